@@ -52,6 +52,8 @@ class DedupStream:
         settings = {
             "spark.sql.streaming.stateStore.providerClass": ROCKSDB,
             "spark.sql.streaming.stateStore.rocksdb.changelogCheckpointing.enabled": "true",
+            # many small stores: do not pre-allocate megabytes of log for each
+            "spark.sql.streaming.stateStore.rocksdb.allowFAllocate": "false",
             "spark.sql.streaming.stateStore.rocksdb.boundedMemoryUsage": "true",
             "spark.sql.streaming.stateStore.rocksdb.maxMemoryUsageMB": "256",
         }
