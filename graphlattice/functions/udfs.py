@@ -131,6 +131,6 @@ def generalised_patterns(labels: list[int], tax: Taxonomy) -> DataFrame:
     for k in range(len(labels)):
         up = tax.closure().select(F.col("label").alias("o"), "anc")
         rows = rows.withColumn("o", F.element_at("vec", k + 1)).join(F.broadcast(up), "o").select(
-            F.transform("vec", lambda x, i, k=k: F.when(i == k, F.col("anc")).otherwise(x)).alias("vec")
+            F.concat(F.slice("vec", 1, k), F.array("anc"), F.slice("vec", k + 2, len(labels))).alias("vec")
         )
     return rows

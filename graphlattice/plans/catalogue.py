@@ -479,12 +479,12 @@ def join_range_bands(spark, folder):
     return joined.groupBy("band").agg(F.count(F.lit(1)).alias("n"), F.round(F.sum("value"), 2).alias("total"))
 
 
-@query("join_asof_error", "SELECT event_id, (SELECT arg_max(p.event_id, (p.ts, p.event_id)) FROM events p WHERE p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts < e.ts OR p.ts = e.ts AND p.event_id < e.event_id)) AS purchase_id FROM events e WHERE event_type = 'error'")
+@query("join_asof_error", "SELECT event_id, coalesce((SELECT arg_max(p.event_id, (p.ts, p.event_id)) FROM events p WHERE p.user_id = e.user_id AND p.event_type = 'purchase' AND (p.ts < e.ts OR p.ts = e.ts AND p.event_id < e.event_id)), -1) AS purchase_id FROM events e WHERE event_type = 'error'")
 def join_asof_error(spark, folder):
     """The last purchase before each error: one sort per user instead of a join of all pairs."""
     order = Window.partitionBy("user_id").orderBy("ts", "event_id").rowsBetween(Window.unboundedPreceding, -1)
     bought = F.last(F.when(F.col("event_type") == "purchase", F.col("event_id")), ignorenulls=True).over(order)
-    return read(spark, folder, "events").select("event_id", "user_id", "ts", "event_type").withColumn("purchase_id", bought).where("event_type = 'error'").select("event_id", "purchase_id")
+    return read(spark, folder, "events").select("event_id", "user_id", "ts", "event_type").withColumn("purchase_id", bought).where("event_type = 'error'").select("event_id", F.coalesce("purchase_id", F.lit(-1)).alias("purchase_id"))
 
 
 @query("set_ops_methods", f"WITH a AS ({sql.mined_1edge(sql.DIALOGUE, 0.1)}), b AS ({sql.exact_1edge(sql.DIALOGUE, 0.1)}) SELECT (SELECT count(*) FROM (SELECT * FROM a INTERSECT SELECT * FROM b)) AS both_, (SELECT count(*) FROM (SELECT * FROM a EXCEPT SELECT * FROM b)) AS only_taxonomy, (SELECT count(*) FROM (SELECT * FROM b EXCEPT SELECT * FROM a)) AS only_exact")
@@ -542,7 +542,7 @@ def udtf_generalisations(spark, folder):
 
 
 @query("gen_iso_pairs", f"""WITH RECURSIVE {sql.NATION_PAR}, {sql._UP}, p AS (SELECT * FROM (VALUES ('N0', 'N1'), ('R0', 'N1'), ('R0', 'R1'), ('world', 'R1'), ('world', 'world')) t(a, b))
-SELECT x.a || ' > ' || x.b AS general, y.a || ' > ' || y.b AS special, EXISTS (SELECT 1 FROM anc u, anc v WHERE u.l = y.a AND u.x = x.a AND v.l = y.b AND v.x = x.b) AS iso FROM p x, p y""")
+SELECT t.a || ' > ' || t.b AS general, s.a || ' > ' || s.b AS special, EXISTS (SELECT 1 FROM anc u, anc v WHERE u.l = s.a AND u.x = t.a AND v.l = s.b AND v.x = t.b) AS iso FROM p t, p s""")
 def gen_iso_pairs(spark, folder):
     tax = db.nation_taxonomy(spark, folder)
     number = {r["name"]: r["label_id"] for r in tax.labels.collect()}

@@ -22,6 +22,10 @@ def events(spark: SparkSession, path: str, max_files: int | None = None, late: s
     reader = spark.readStream.schema(schema)
     if max_files:
         reader = reader.option("maxFilesPerTrigger", max_files)
+    # a stream watches folders: a single file is watched as that name in its folder
+    target = spark._jvm.org.apache.hadoop.fs.Path(path)
+    if target.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).getFileStatus(target).isFile():
+        reader, path = reader.option("pathGlobFilter", target.getName()), target.getParent().toString()
     rows = reader.parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
     return rows.withWatermark("ts", late)
 
