@@ -19,6 +19,8 @@ from pyspark.sql import functions as F
 
 from .shared import cut, free_name, has_column, lower_ascii, new_folder, one_row_each
 
+#: Digests with hits that are sent to all tasks, to keep texts without a hit from the shuffle.
+BROADCAST_HITS = 200_000
 ROCKSDB = "org.apache.spark.sql.execution.streaming.state.RocksDBStateStoreProvider"
 
 
@@ -105,7 +107,10 @@ def decide(docs: DataFrame, digest=sha256_of) -> DataFrame:
         keepers = stream.keepers()
     keepers = cut(keepers, "dedup-keepers")
     hits = keepers.where("group_size > 1").select("digest")
-    bytes_of_hits = docs.select(digest(normal).alias("digest"), normal.alias("bytes")).join(hits, "digest", "left_semi")
+    bytes_of_hits = docs.select(digest(normal).alias("digest"), normal.alias("bytes"))
+    if hits.limit(BROADCAST_HITS + 1).count() <= BROADCAST_HITS:
+        bytes_of_hits = bytes_of_hits.join(F.broadcast(hits), "digest", "left_semi")
+    # with more hits every digest is compared: copies are folded to two texts per task before the shuffle either way
     collided = cut(
         bytes_of_hits.groupBy("digest").agg(F.min("bytes").alias("low"), F.max("bytes").alias("high")).where("low <> high").select("digest"),
         "dedup-collided",

@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from urllib.parse import urlparse
 
@@ -10,26 +9,16 @@ from pyspark.errors import AnalysisException
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from graphlattice.storage import cut, keep_track, shared_dir
+
+__all__ = ["cut", "shared_dir"]
+
 #: Words are runs of anything but ASCII white space.
 WORD = r"[^\x20\x09-\x0D]+"
 _UPPER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ"
 
-_own_dir: dict[str, str] = {}
-
-
-def shared_dir(spark: SparkSession) -> str:
-    """The folder all executors share: ``spark.checkpoint.dir`` of the session, or (in tests) one of our own."""
-    configured = spark.conf.get("spark.checkpoint.dir", None)
-    if configured:
-        return configured.rstrip("/")
-    app = spark.sparkContext.applicationId
-    if app not in _own_dir:
-        _own_dir[app] = "file://" + tempfile.mkdtemp(prefix="graphlattice-")
-    return _own_dir[app]
-
-
 def new_folder(spark: SparkSession, purpose: str) -> str:
-    return f"{shared_dir(spark)}/{purpose}-{uuid.uuid4().hex}"
+    return keep_track(f"{shared_dir(spark)}/{purpose}-{uuid.uuid4().hex}")
 
 
 def posix_folder(spark: SparkSession, purpose: str) -> str:
@@ -43,13 +32,6 @@ def posix_folder(spark: SparkSession, purpose: str) -> str:
     return url.path
 
 
-def cut(df: DataFrame, purpose: str) -> DataFrame:
-    """Write df as Parquet to the shared folder and read it back: later plans start from durable files."""
-    path = new_folder(df.sparkSession, purpose)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
