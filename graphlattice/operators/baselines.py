@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from ..model import GraphDb
 from ..storage import cut
-from ..taxonomy import Taxonomy, small
+from ..taxonomy import Taxonomy, sendable
 from . import growth
 from .class_first import NONE, RunStats, global_label_support, mine as class_first, render
 from .walkcode import canonical, edges_of, labels_of, smallest_code
@@ -41,7 +41,7 @@ def _generalised_vertices(db: GraphDb, tax: Taxonomy, m: int) -> DataFrame:
     """Every vertex once per frequent ancestor of its label."""
     frequent = global_label_support(db.vertices, tax).where(F.col("n_graphs") >= m).select(F.col("label_id").alias("anc"))
     up = tax.closure().select("label", "anc").join(frequent, "anc", "left_semi")
-    return db.vertices.join(F.broadcast(up) if small(up) else up, "label").select("graph_id", "vid", F.col("anc").alias("mine"), F.col("label").alias("orig"))
+    return db.vertices.join(sendable(tax, up), "label").select("graph_id", "vid", F.col("anc").alias("mine"), F.col("label").alias("orig"))
 
 
 def overgeneral_codes(found: dict[tuple, int], parents: dict[int, list[int]]) -> set[tuple]:
@@ -143,9 +143,8 @@ def join_levels(vertices: DataFrame, db: GraphDb, m: int, max_edges: int | None,
     spark = vertices.sparkSession
     half = growth.half_edges(vertices, db.edges, db.directed)
     stats = growth.GrowthStats(scans=1)
-    triples_frame = growth.frequent_triples(half, m)
-    half = cut(half.join(triples_frame.select(F.col("vl").alias("vlabel"), "dir", "elabel", F.col("dl").alias("dlabel")), ["vlabel", "dir", "elabel", "dlabel"], "left_semi"), "half-edges")
-    level = growth.seeds(half, m, stats, max_classes=MAX_PATTERNS)
+    half, rows = growth.pruned(half, m, MAX_PATTERNS)
+    level = growth.seeds(half, rows, stats)
     triples = {(c[0][2], c[0][3], c[0][4]) for c in level.codes.values()}
     triples |= {(dl, ({0: 0, 1: 2, 2: 1}[e[0]], e[1]), vl) for vl, e, dl in triples}
     levels = []

@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from ..model import GraphDb
 from ..shipping import ship
 from ..storage import cut
-from ..taxonomy import Taxonomy, most_general, small
+from ..taxonomy import Local, Taxonomy, most_general, sendable
 from . import growth, occindex, specialize
 from .walkcode import automorphisms, edges_of, labels_of, smallest_code
 
@@ -63,7 +63,7 @@ class Mined:
 def global_label_support(vertices: DataFrame, tax: Taxonomy) -> DataFrame:
     """(label_id, n_graphs): graphs in which a label, or a descendant, occurs."""
     return (
-        vertices.select("graph_id", "label").distinct().join(tax.closure(), "label").select("graph_id", F.col("anc").alias("label_id")).distinct().groupBy("label_id").agg(F.count(F.lit(1)).alias("n_graphs"))
+        vertices.select("graph_id", "label").distinct().join(sendable(tax, tax.closure()), "label").select("graph_id", F.col("anc").alias("label_id")).distinct().groupBy("label_id").agg(F.count(F.lit(1)).alias("n_graphs"))
     )
 
 
@@ -112,7 +112,7 @@ def render(vectors: DataFrame, codes: dict[int, tuple], tax: Taxonomy, n_graphs:
 
     ordered = vectors.select("cid", "vec", "support_cnt").mapInPandas(run, f"cid int, vec array<int>, support_cnt long, {shape}")
     names = tax.labels.select(F.col("label_id").alias("l"), "name", "is_artificial")
-    flat = ordered.select("cid", "vec", "support_cnt", "edges", F.posexplode("vec").alias("pos", "l")).join(F.broadcast(names) if small(names) else names, "l")
+    flat = ordered.select("cid", "vec", "support_cnt", "edges", F.posexplode("vec").alias("pos", "l")).join(sendable(tax, names), "l")
     named = flat.groupBy("cid", "vec", "support_cnt", "edges").agg(
         F.transform(F.array_sort(F.collect_list(F.struct("pos", "name"))), lambda x: x["name"]).alias("labels"), F.max("is_artificial").alias("artificial")
     )
@@ -130,74 +130,122 @@ def render(vectors: DataFrame, codes: dict[int, tuple], tax: Taxonomy, n_graphs:
     )
 
 
-def mine(db: GraphDb, tax: Taxonomy, eps: float, enh: Enhancements = ALL, max_edges: int | None = None, physical: str = "rows", row_budget: int | None = None, enumerator: str = "walk") -> tuple[DataFrame, RunStats]:
+#: A class of at most so many occurrences is specialised by one task, in memory.
+SMALL_CLASS = 100_000
+
+
+def mine(db: GraphDb, tax: Taxonomy, eps: float, enh: Enhancements = ALL, max_edges: int | None = None, physical: str = "auto", row_budget: int | None = None, enumerator: str = "walk", small_class: int = SMALL_CLASS) -> tuple[DataFrame, RunStats]:
     """All frequent patterns that are not over-general, and the run's statistics.
 
-    physical: 'rows' keeps occurrences as rows; 'bitmap' intersects bit sets per shard of graphs.
+    physical: 'rows' keeps occurrences as rows of distributed tables; 'bitmap' intersects bit sets per shard of graphs;
+    'auto' specialises classes of up to ``small_class`` occurrences in one task each and larger ones as rows.
     """
+    return _mine(db, tax, db.min_count(eps), eps, enh, max_edges, physical, row_budget, enumerator, small_class)
+
+
+def _mine(db, tax, m, eps, enh, max_edges, physical, row_budget, enumerator, small_class) -> tuple[DataFrame, RunStats]:
     spark = db.vertices.sparkSession
-    m = db.min_count(eps)
     run = RunStats("class_first" if enh != NONE else "plain_class_first", {"eps": eps, "min_count": m, "n_graphs": db.n_graphs})
     at = time.perf_counter()
     tax = tax.unify_roots()
     work = tax
     if enh.taxonomy_cut:
-        support = cut(global_label_support(db.vertices, tax), "label-support")
-        frequent = support.where(F.col("n_graphs") >= m).select("label_id")
+        frequent = cut(global_label_support(db.vertices, tax).where(F.col("n_graphs") >= m).select("label_id"), "frequent-labels")
         work = tax.restricted(frequent)
-        # a vertex keeps its original label for the index, where only frequent ancestors count
-        run.add(labels_kept=frequent.count())
+        if work.local() is not None:
+            run.add(labels_kept=len(work.local().names))
     run.add(step1_s=time.perf_counter() - at)
     at = time.perf_counter()
     mined = mine_classes(db, tax, m, max_edges, row_budget, enumerator)
-    n_occ = mined.occ.count()
+    sizes = {r["cid"]: r["n"] for r in mined.occ.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row per class
+    n_occ = sum(sizes.values())
     run.add(step2_s=time.perf_counter() - at, classes=len(mined.codes), occurrences=n_occ, iso_tests=n_occ, scans=mined.stats.scans, not_minimal=mined.stats.not_minimal, budget_exceeded=mined.stats.budget_exceeded)
     if not mined.codes:
-        empty = spark.createDataFrame([], "cid int, vec array<int>, support_cnt long")
-        run.add(pattern_count=0)
+        empty = spark.createDataFrame([], specialize.VECTORS)
+        run.add(pattern_count=0, vectors=0, overgeneral=0)
         return render(empty, {}, tax, max(1, db.n_graphs)), run
     at = time.perf_counter()
-    index_tax = _over(work, tax) if enh.taxonomy_cut else tax
-    entry = cut(occindex.entries(mined.occ, index_tax, m if enh.index_cut or enh.descend_cut else 1), "entries")
-    link = occindex.links(entry, work, contract=enh.contract)
-    if enh.start_lower and not enh.contract:
-        link = _only_roots_contracted(entry, work)
-    link = cut(link, "links")
-    run.add(index_s=time.perf_counter() - at, index_labels=entry.count())
-    at = time.perf_counter()
-    starts = spark.createDataFrame([(cid, labels_of(c), mined.counts[cid]) for cid, c in mined.codes.items()], specialize.VECTORS)
-    steps: dict = {}
     least = m if enh.descend_cut else 1
-    if physical == "bitmap":
-        vectors = specialize.enumerate_bitsets(mined.occ, starts, link, index_tax, least, stats=steps)
-    else:
-        vectors = specialize.enumerate_vectors(mined.occ, starts, link, index_tax, least, stats=steps)
-    vectors = cut(vectors.where(F.col("support_cnt") >= m), "vectors")
-    kept = specialize.drop_overgeneral(specialize.drop_suppressed(vectors, link), link)
-    # a start that contraction left out has been made only to reach the labels below it
-    kept = specialize.canonical_vectors(kept, symmetries(spark, mined.codes))
+    entry_least = m if enh.index_cut or enh.descend_cut else 1
+    contract = True if enh.contract else "top" if enh.start_lower else False
+    local, work_local = tax.local(), work.local()
+    in_memory = {c for c, n in sizes.items() if n <= small_class} if physical == "auto" and local is not None and work_local is not None else set()
+    kept, counters, n_vectors = None, {}, 0
+    if in_memory:
+        # labels that the taxonomy cut has dropped still lead up to those that it kept
+        reach = {x: [a for a in above if a in work_local.names] for x, above in local.reach().items()}
+        perms = {c: a for c in in_memory if len(a := automorphisms(mined.codes[c])) > 1}
+        occ = mined.occ if len(in_memory) == len(sizes) else mined.occ.join(F.broadcast(_ids(spark, in_memory)), "cid", "left_semi")
+        done = cut(specialize.specialise_small(occ, {c: tuple(labels_of(mined.codes[c])) for c in in_memory}, perms, reach, work_local.parents, m, least, entry_least, contract), "vectors")
+        ands, n_vectors, entries = done.where("support_cnt < 0").agg(*[F.coalesce(F.sum(F.element_at("vec", k)), F.lit(0)) for k in (1, 2, 3)]).first()
+        counters = {"and_operations": ands, "index_labels": entries}
+        kept = done.where("support_cnt >= 0")
+    large = set(sizes) - in_memory
+    if large:
+        occ = mined.occ if len(large) == len(sizes) else mined.occ.join(F.broadcast(_ids(spark, large)), "cid", "left_semi")
+        index_tax = _over(work, tax) if enh.taxonomy_cut else tax
+        entry = cut(occindex.entries(occ, index_tax, entry_least), "entries")
+        link = cut(occindex.links(entry, work, contract), "links")
+        counters["index_labels"] = counters.get("index_labels", 0) + entry.count()
+        codes = {c: mined.codes[c] for c in large}
+        starts = spark.createDataFrame([(cid, labels_of(c), mined.counts[cid]) for cid, c in codes.items()], specialize.VECTORS)
+        by = specialize.enumerate_bitsets if physical == "bitmap" else specialize.enumerate_vectors
+        vectors = cut(by(occ, starts, link, index_tax, least, stats=counters).where(F.col("support_cnt") >= m), "vectors")
+        n_vectors += vectors.count()
+        rest = specialize.drop_overgeneral(specialize.drop_suppressed(vectors, link), link)
+        rest = specialize.canonical_vectors(rest, symmetries(spark, codes))
+        kept = rest if kept is None else kept.unionByName(rest)
     patterns = cut(render(kept, mined.codes, tax, db.n_graphs), "patterns")
-    n_vectors, n_kept = vectors.count(), patterns.count()
-    run.add(step3_s=time.perf_counter() - at, vectors=n_vectors, pattern_count=n_kept, overgeneral=n_vectors - n_kept, **steps)
+    n_kept = patterns.count()
+    run.add(step3_s=time.perf_counter() - at, vectors=n_vectors, pattern_count=n_kept, overgeneral=n_vectors - n_kept, **counters)
     return patterns, run
 
 
+def _ids(spark, cids: set[int]) -> DataFrame:
+    return spark.createDataFrame([(c,) for c in sorted(cids)], "cid int")
+
+
+def mine_groups(db: GraphDb, groups: DataFrame, tax: Taxonomy, eps: float, max_edges: int | None = None, **options) -> tuple[DataFrame, dict[int, RunStats]]:
+    """Many databases over one taxonomy in one run: patterns of each group of graphs, with a column ``grp``.
+
+    groups: (graph_id, grp int), every graph in one group.  Each group gets its own copy of the taxonomy, whose labels
+    are numbered apart; classes then never join groups, and one pass serves all.  Groups with the same least count
+    are mined together.
+    """
+    spark = db.vertices.sparkSession
+    tax = tax.unify_roots()
+    local = tax.local()
+    if local is None:
+        raise ValueError("groups are mined over taxonomies with a local copy")
+    step = max(local.names) + 1
+    sizes = {r["grp"]: r["n"] for r in groups.groupBy("grp").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row per group
+    by_least: dict[int, list[int]] = {}
+    for g, n in sorted(sizes.items()):
+        by_least.setdefault(GraphDb(db.vertices, db.edges, db.directed, n).min_count(eps), []).append(g)
+    out, runs = None, {}
+    marked = db.vertices.join(groups, "graph_id")
+    for m, members in by_least.items():
+        names = {k * step + x: f"{g}\x1f{n}" for k, g in enumerate(members) for x, n in local.names.items()}
+        parents = {k * step + c: [k * step + p for p in ps] for k in range(len(members)) for c, ps in local.parents.items()}
+        many = Taxonomy.from_local(spark, Local(names, parents, {k * step + x for k in range(len(members)) for x in local.artificial}))
+        place = F.broadcast(spark.createDataFrame([(g, k) for k, g in enumerate(members)], "grp int, k int"))
+        vertices = marked.join(place, "grp").select("graph_id", "vid", (F.col("k") * step + F.col("label")).cast("int").alias("label"))
+        edges = db.edges.join(groups.where(F.col("grp").isin(members)), "graph_id", "left_semi")
+        part = GraphDb(vertices, edges, db.directed, sum(sizes[g] for g in members))
+        patterns, run = _mine(part, many, m, eps, ALL, max_edges, "auto", None, "walk", options.get("small_class", SMALL_CLASS))
+        patterns = patterns.withColumn("grp", F.split_part(F.element_at("labels", 1), F.lit("\x1f"), F.lit(1)).cast("int"))
+        patterns = patterns.withColumn("labels", F.transform("labels", lambda x: F.split_part(x, F.lit("\x1f"), F.lit(2))))
+        patterns = patterns.withColumn("code", F.regexp_replace("code", "[0-9]+\x1f", "")).withColumn("pattern_id", F.sha2("code", 256))
+        n_of = F.broadcast(spark.createDataFrame(list(sizes.items()), "grp int, n long"))
+        patterns = patterns.join(n_of, "grp").withColumn("support", F.round(F.col("support_cnt") / F.col("n"), 6)).drop("n")
+        out = patterns if out is None else out.unionByName(patterns)
+        runs[m] = run
+    return out, runs
+
+
 def _over(work: Taxonomy, tax: Taxonomy) -> Taxonomy:
     """work's labels as ancestors of all labels of tax: vertices of infrequent labels still count above."""
     joined = Taxonomy(work.labels, work.isa)
     keep = work.labels.select(F.col("label_id").alias("anc"))
     joined._closure = cut(tax.closure().join(keep, "anc", "left_semi").select("label", "anc", "dist"), "closure")
     return joined
-
-
-def _only_roots_contracted(entry: DataFrame, work: Taxonomy) -> DataFrame:
-    """Links where only class labels (the top of each position) may be left out."""
-    full = occindex.links(entry, work, contract=False)
-    n = entry.select("cid", "pos", F.col("label").alias("l"), "n_occ")
-    tops = full.join(full.select("cid", "pos", F.col("child").alias("label")).distinct(), ["cid", "pos", "label"], "left_anti")
-    same = (
-        tops.join(n.withColumnRenamed("l", "label").withColumnRenamed("n_occ", "a"), ["cid", "pos", "label"])
-        .join(n.withColumnRenamed("l", "child").withColumnRenamed("n_occ", "b"), ["cid", "pos", "child"])
-        .where("a = b").select("cid", "pos", "label").distinct().withColumn("hit", F.lit(True))
-    )
-    return full.join(same, ["cid", "pos", "label"], "left").withColumn("suppressed", F.coalesce("hit", F.lit(False))).drop("hit")

@@ -79,13 +79,20 @@ def _check(n: int, limit: int) -> None:
         raise RuntimeError(f"more than {limit} frequent extensions in one level; raise max_classes or the threshold")
 
 
-def seeds(half: DataFrame, m: int, stats: GrowthStats, first_cid: int = 0, max_classes: int = MAX_CLASSES) -> Level:
-    """All frequent one-edge patterns with their embeddings."""
+def pruned(half: DataFrame, m: int, max_classes: int = MAX_CLASSES) -> tuple[DataFrame, list]:
+    """The half-edges of frequent one-edge extensions, written once, and those extensions."""
+    half = cut(half, "half-edges")
     rows = frequent_triples(half, m).limit(max_classes + 1).collect()
     _check(len(rows), max_classes)
-    stats.candidates += len(rows)
+    keep = half.sparkSession.createDataFrame([(r["vl"], r["dir"], r["elabel"], r["dl"]) for r in rows], "vlabel int, dir int, elabel int, dlabel int")
+    return half.join(F.broadcast(keep), ["vlabel", "dir", "elabel", "dlabel"], "left_semi"), rows  # at most max_classes rows are sent
+
+
+def seeds(half: DataFrame, triples: list, stats: GrowthStats, first_cid: int = 0) -> Level:
+    """All frequent one-edge patterns with their embeddings."""
+    stats.candidates += len(triples)
     codes, counts = {}, {}
-    for r in sorted(rows, key=lambda r: (r["vl"], r["dir"], r["elabel"], r["dl"])):
+    for r in sorted(triples, key=lambda r: (r["vl"], r["dir"], r["elabel"], r["dl"])):
         code = ((0, 1, r["vl"], (r["dir"], r["elabel"]), r["dl"]),)
         if is_minimal(code):
             cid = first_cid + len(codes)
@@ -175,9 +182,8 @@ def grow(level: Level, half: DataFrame, m: int, stats: GrowthStats, max_classes:
 def mine(half: DataFrame, m: int, max_edges: int | None = None, max_classes: int = MAX_CLASSES, row_budget: int | None = None) -> tuple[list[Level], GrowthStats]:
     """All frequent connected patterns on the mined labels, level by level."""
     stats = GrowthStats(scans=1)
-    triples = frequent_triples(half, m)
-    half = cut(half.join(triples.select(F.col("vl").alias("vlabel"), "dir", "elabel", F.col("dl").alias("dlabel")), ["vlabel", "dir", "elabel", "dlabel"], "left_semi"), "half-edges")
-    level = seeds(half, m, stats, 0, max_classes)
+    half, triples = pruned(half, m, max_classes)
+    level = seeds(half, triples, stats)
     levels = []
     while level is not None and level.codes:
         levels.append(level)

@@ -13,7 +13,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..shipping import ship
-from ..taxonomy import Taxonomy, small
+from ..taxonomy import Taxonomy, sendable
 
 ENTRY = "cid int, pos int, label int, n_occ long, n_graphs long"
 
@@ -28,13 +28,43 @@ def entries(occ: DataFrame, tax: Taxonomy, m: int, cut_infrequent: bool = True)
     placed = occ.select("cid", "graph_id", F.posexplode("orig").alias("pos", "o"))
     # one row per graph first: graphs and occurrences are then counted without a second pass over occurrences
     per_graph = placed.groupBy("cid", "pos", "graph_id", "o").agg(F.count(F.lit(1)).alias("k"))
-    up = per_graph.join(F.broadcast(closure) if small(closure) else closure, "o")
+    up = per_graph.join(sendable(tax, closure), "o")
     counted = up.groupBy("cid", "pos", F.col("anc").alias("label"), "graph_id").agg(F.sum("k").alias("k"))
     counted = counted.groupBy("cid", "pos", "label").agg(F.sum("k").alias("n_occ"), F.count(F.lit(1)).alias("n_graphs"))
     return counted.where(F.col("n_graphs") >= m) if cut_infrequent else counted
 
 
-def links(entry: DataFrame, tax: Taxonomy, contract: bool = True) -> DataFrame:
+def position_links(n_occ: dict[int, int], parents: dict[int, list[int]], contract: bool | str = True) -> tuple[list[tuple[int, int, bool]], set[int]]:
+    """((label, child, first) links, left-out labels) of one position's sub-taxonomy.
+
+    contract: True for all labels, 'top' for those without a parent here, False for none.
+    """
+    children: dict[int, set[int]] = {x: set() for x in n_occ}
+    for x in n_occ:
+        for p in parents.get(x, ()):
+            if p in n_occ:
+                children[p].add(x)
+    roots = {x for x in n_occ if not any(p in n_occ for p in parents.get(x, ()))}
+    gone = {x for x, cs in children.items() if (contract is True or contract == "top" and x in roots) and any(n_occ[c] == n_occ[x] for c in cs)}
+    seen: dict[int, set[int]] = {}
+
+    def standing(x: int) -> set[int]:
+        """The nearest labels below x that stay."""
+        if x not in seen:
+            out: set[int] = set()
+            for c in children[x]:
+                out |= standing(c) if c in gone else {c}
+            seen[x] = out
+        return seen[x]
+
+    pairs = [(x, c) for x in n_occ if x not in gone or x in roots for c in standing(x)]
+    first: dict[int, int] = {}
+    for x, c in pairs:
+        first[c] = min(first.get(c, x), x)
+    return [(x, c, first[c] == x) for x, c in pairs], gone
+
+
+def links(entry: DataFrame, tax: Taxonomy, contract: bool | str = True) -> DataFrame:
     """(cid, pos, label, child, first, suppressed): the links of each position's sub-taxonomy.
 
     ``first`` marks the child's smallest parent, the only one that may create it; ``suppressed`` marks labels that
@@ -44,33 +74,9 @@ def links(entry: DataFrame, tax: Taxonomy, contract: bool = True) -> DataFrame:
     held = entry.sparkSession.sparkContext.broadcast(tax.local_parents())
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
-        parents = held.value
         cid, pos = int(frame["cid"].iloc[0]), int(frame["pos"].iloc[0])
-        n_occ = dict(zip(frame["label"].tolist(), frame["n_occ"].tolist(), strict=True))
-        children: dict[int, set[int]] = {x: set() for x in n_occ}
-        for x in n_occ:
-            for p in parents.get(x, ()):
-                if p in n_occ:
-                    children[p].add(x)
-        gone = {x for x, cs in children.items() if contract and any(n_occ[c] == n_occ[x] for c in cs)}
-
-        seen: dict[int, set[int]] = {}
-
-        def standing(x: int) -> set[int]:
-            """The nearest labels below x that stay."""
-            if x not in seen:
-                out: set[int] = set()
-                for c in children[x]:
-                    out |= standing(c) if c in gone else {c}
-                seen[x] = out
-            return seen[x]
-
-        roots = {x for x in n_occ if not any(p in n_occ for p in parents.get(x, ()))}
-        pairs = [(x, c) for x in n_occ if x not in gone or x in roots for c in standing(x)]
-        first: dict[int, int] = {}
-        for x, c in pairs:
-            first[c] = min(first.get(c, x), x)
-        out = [(cid, pos, x, c, first[c] == x, x in gone) for x, c in pairs]
+        pairs, gone = position_links(dict(zip(frame["label"].tolist(), frame["n_occ"].tolist(), strict=True)), held.value, contract)
+        out = [(cid, pos, x, c, f, x in gone) for x, c, f in pairs]
         out += [(cid, pos, x, -1, False, True) for x in gone]  # facts only: no child
         return pd.DataFrame(out, columns=["cid", "pos", "label", "child", "first", "suppressed"])
 

@@ -22,7 +22,8 @@ from pyspark.sql import functions as F
 
 from ..shipping import ship
 from ..storage import cut
-from ..taxonomy import Taxonomy, small
+from ..taxonomy import Taxonomy, sendable
+from .occindex import position_links
 
 VECTORS = "cid int, vec array<int>, support_cnt long"
 
@@ -40,7 +41,7 @@ def enumerate_vectors(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: T
     stats = stats if stats is not None else {}
     steps = link.where("first").select("cid", "pos", F.col("label").alias("here"), "child")
     closure = tax.closure().select(F.col("label").alias("o"), F.col("anc").alias("child"))
-    closure = F.broadcast(closure) if small(closure) else closure
+    closure = sendable(tax, closure)
     # equal label vectors in one graph count once, so they are folded
     members = cut(occ.select("cid", "graph_id", "orig").distinct().join(starts.select("cid", "vec"), "cid").withColumn("last", F.lit(0)), "members")
     found = starts.select("cid", "vec", "support_cnt")
@@ -155,3 +156,90 @@ def enumerate_bitsets(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: T
             found.append((r["cid"], vec, r["n"]))
             frontier.append((r["cid"], tuple(vec), pos))
     return spark.createDataFrame(found, VECTORS)
+
+
+def specialise_class(graph: np.ndarray, orig: np.ndarray, start: tuple[int, ...], perms: list, reach: dict, parents: dict, m: int, least: int, entry_least: int, contract: bool | str) -> tuple[list[tuple], dict]:
+    """All of step 3 for one class in memory: (kept (vector, support), counters).
+
+    graph: graph of each occurrence; orig: original labels, a row per occurrence.  Occurrence sets are bit arrays over
+    the occurrences in graph order; a vector's set is its predecessor's, cut by the set of the new label.
+    """
+    order = np.argsort(graph, kind="stable")
+    graph, orig = graph[order], orig[order]
+    begin = np.flatnonzero(np.concatenate(([True], graph[1:] != graph[:-1])))
+
+    def support(bits: np.ndarray) -> int:
+        return int(np.logical_or.reduceat(bits, begin).sum())
+
+    sets: list[dict[int, np.ndarray]] = []
+    steps: list[dict[int, list[int]]] = []
+    up: list[dict[int, list[int]]] = []
+    out_of: list[set[int]] = []
+    n_entries = 0
+    for pos in range(orig.shape[1]):
+        values, inverse = np.unique(orig[:, pos], return_inverse=True)
+        above: dict[int, list[int]] = {}
+        for k, o in enumerate(values.tolist()):
+            for a in reach.get(o, ()):
+                above.setdefault(a, []).append(k)
+        own = {}
+        for a, ks in above.items():
+            hit = np.zeros(len(values), dtype=bool)
+            hit[ks] = True
+            bits = hit[inverse]
+            if support(bits) >= entry_least:
+                own[a] = bits
+        pairs, gone = position_links({a: int(b.sum()) for a, b in own.items()}, parents, contract)
+        down: dict[int, list[int]] = {}
+        general: dict[int, list[int]] = {}
+        for x, c, first in pairs:
+            general.setdefault(c, []).append(x)
+            if first:
+                down.setdefault(x, []).append(c)
+        sets.append(own)
+        steps.append(down)
+        up.append(general)
+        out_of.append(gone)
+        n_entries += len(own)
+    everything = np.ones(len(graph), dtype=bool)
+    found: dict[tuple, int] = {start: support(everything)}
+    tried, todo = 0, [(start, 0, everything)]
+    while todo:
+        vec, last, bits = todo.pop()
+        for pos in range(last, len(vec)):
+            for child in steps[pos].get(vec[pos], ()):
+                tried += 1
+                cut_bits = bits & sets[pos][child]
+                n = support(cut_bits)
+                if n >= least:
+                    new = (*vec[:pos], child, *vec[pos + 1 :])
+                    found[new] = n
+                    todo.append((new, pos, cut_bits))
+    found = {v: n for v, n in found.items() if n >= m}
+    gone = {g for v, n in found.items() for pos, x in enumerate(v) for p in up[pos].get(x, ()) if found.get(g := (*v[:pos], p, *v[pos + 1 :])) == n}
+    kept = [
+        (v, n) for v, n in found.items()
+        if v not in gone and not any(x in out_of[pos] for pos, x in enumerate(v)) and (not perms or v == min(tuple(v[i] for i in p) for p in perms))
+    ]
+    return kept, {"and_operations": tried, "vectors": len(found), "index_labels": n_entries}
+
+
+def specialise_small(occ: DataFrame, starts: dict[int, tuple], perms: dict[int, list], reach: dict, parents: dict, m: int, least: int, entry_least: int, contract: bool | str) -> DataFrame:
+    """Step 3 for classes of bounded size, a task per class: (cid, vec, support_cnt) and a row of counters per class.
+
+    The counters come as rows with vec [and_operations, vectors, index_labels] and support_cnt -1.
+    """
+    spark = occ.sparkSession
+    ship(spark)
+    held = spark.sparkContext.broadcast((starts, perms, reach, parents))
+
+    def run(frame: pd.DataFrame) -> pd.DataFrame:
+        starts, perms, reach, parents = held.value
+        cid = int(frame["cid"].iloc[0])
+        kept, counts = specialise_class(frame["graph_id"].to_numpy(), np.array(frame["orig"].tolist()), starts[cid], perms.get(cid, []), reach, parents, m, least, entry_least, contract)
+        rows = [(cid, list(v), n) for v, n in kept]
+        rows.append((cid, [counts["and_operations"], counts["vectors"], counts["index_labels"]], -1))
+        return pd.DataFrame(rows, columns=["cid", "vec", "support_cnt"])
+
+    # equal label vectors in one graph count once
+    return occ.select("cid", "graph_id", "orig").distinct().groupBy("cid").applyInPandas(run, VECTORS)

@@ -11,7 +11,7 @@ from .. import measures
 from ..functions import udfs
 from ..model import profile
 from ..operators import baselines, growth, occindex
-from ..operators.class_first import ALL, Enhancements, global_label_support, mine, mine_classes
+from ..operators.class_first import ALL, Enhancements, global_label_support, mine, mine_classes, mine_groups
 from ..operators.walkcode import edges_of, labels_of
 from ..sources.tables import read
 from ..streaming import stream
@@ -77,6 +77,7 @@ def _register_mined() -> None:
     query("mined_2edge_cohort0", sql.mined_2edge(sql.cohort(0), 0.2))(_mined(cohort0, 0.2, 2))
     query("mined_2edge_tag_chain", sql.mined_2edge(sql.TAGS, 0.5))(_mined(db.page_tag_chain, 0.5, 2))
     query("bitmap_2edge_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2, physical="bitmap"))
+    query("rows_2edge_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2, physical="rows"))
     query("join_enumerator_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2, enumerator="join"))
     query("level_join_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2, "level_join"))
     query("plain_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2, "plain_class_first"))
@@ -310,12 +311,13 @@ def implicit_gain_trade(spark, folder):
     return spark.createDataFrame([(a.count(), b.count())], "n_exact long, n_taxonomy long")
 
 
-@query("methods_agree", "SELECT * FROM (VALUES ('bitmap', CAST(1.0 AS DOUBLE), CAST(1.0 AS DOUBLE)), ('join_enumerator', 1.0, 1.0), ('level_join', 1.0, 1.0), ('naive', 1.0, 1.0), ('plain_class_first', 1.0, 1.0)) t(method, precision, recall)")
+@query("methods_agree", "SELECT * FROM (VALUES ('rows', CAST(1.0 AS DOUBLE), CAST(1.0 AS DOUBLE)), ('bitmap', 1.0, 1.0), ('join_enumerator', 1.0, 1.0), ('level_join', 1.0, 1.0), ('naive', 1.0, 1.0), ('plain_class_first', 1.0, 1.0)) t(method, precision, recall)")
 def methods_agree(spark, folder):
     """Precision and recall of every method's pattern set against the class-first miner's."""
     graphs, tax = db.dialogue_path(spark, folder)
     base, _ = mine(graphs, tax, 0.2, max_edges=2)
     others = {
+        "rows": mine(graphs, tax, 0.2, max_edges=2, physical="rows")[0],
         "bitmap": mine(graphs, tax, 0.2, max_edges=2, physical="bitmap")[0],
         "join_enumerator": mine(graphs, tax, 0.2, max_edges=2, enumerator="join")[0],
         "level_join": baselines.level_join(graphs, tax, 0.2, 2)[0],
@@ -339,12 +341,11 @@ _COHORTS = range(25)
 
 @query("cohort_conservation", f"WITH c AS ({' UNION ALL '.join(f'SELECT {k} AS cohort, count(*) AS pattern_count FROM ({sql.mined_1edge(sql.cohort(k), 0.2)})' for k in _COHORTS)}) SELECT CAST(cohort AS INTEGER) AS cohort, pattern_count, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c")
 def cohort_conservation(spark, folder):
-    rows = []
-    for k in _COHORTS:
-        graphs, tax = db.nation_cohort(spark, folder, k)
-        patterns, _ = mine(graphs, tax, 0.2, max_edges=1)
-        rows.append((k, patterns.count()))
-    return measures.conservation_rank(spark.createDataFrame(rows, "cohort int, pattern_count long"))
+    """All cohorts in one run; the one with most patterns is the most conserved."""
+    graphs, groups, tax = db.nation_cohorts(spark, folder)
+    patterns, _ = mine_groups(graphs, groups, tax, 0.2, max_edges=1)
+    counts = spark.range(25).select(F.col("id").cast("int").alias("cohort")).join(patterns.groupBy(F.col("grp").alias("cohort")).agg(F.count(F.lit(1)).alias("pattern_count")), "cohort", "left")
+    return measures.conservation_rank(counts.select("cohort", F.coalesce("pattern_count", F.lit(0)).alias("pattern_count")))
 
 
 @query("hidden_overgeneral_cohort", " UNION ALL ".join(f"SELECT {k} AS cohort, n_frequent, n_kept FROM ({sql.overgeneral_1edge(sql.cohort(k), 0.2)})" for k in range(6)))

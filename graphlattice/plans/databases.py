@@ -139,6 +139,16 @@ def nation_cohort(spark: SparkSession, folder: str, nation: int, size: int = 30)
     return _path(rows, ["o_orderdate", "o_orderkey"], tax, db_name=f"cohort{nation}"), tax
 
 
+def nation_cohorts(spark: SparkSession, folder: str, size: int = 30) -> tuple[GraphDb, DataFrame, Taxonomy]:
+    """All 25 cohorts as one database with (graph_id, grp), the nation of each graph."""
+    tax = history_taxonomy(spark, folder)
+    customers = read(spark, folder, "customer").select(F.col("c_custkey").alias("graph_id"), F.col("c_nationkey").cast("int").alias("grp"))
+    with_orders = customers.join(_history(spark, folder).select("graph_id").distinct(), "graph_id", "left_semi")
+    chosen = with_orders.withColumn("r", F.row_number().over(Window.partitionBy("grp").orderBy("graph_id"))).where(F.col("r") <= size).select("graph_id", "grp")
+    rows = _history(spark, folder).join(chosen, "graph_id", "left_semi")
+    return _path(rows, ["o_orderdate", "o_orderkey"], tax, db_name="cohorts"), chosen, tax
+
+
 def sessions(events: DataFrame, gap_hours: int = 12) -> DataFrame:
     """events with session, the first event's id of the user's session that it is in."""
     order = Window.partitionBy("user_id").orderBy("ts", "event_id")

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+import time
+
 from pyspark.sql import DataFrame, SparkSession
 
 from .. import measures
 from ..model import GraphDb, profile
-from ..operators.class_first import ALL, NONE, Enhancements, mine
+from ..operators.class_first import ALL, NONE, Enhancements, mine, mine_groups
+from ..storage import cut
 from ..taxonomy import Taxonomy
 from . import databases as db
 
@@ -69,13 +72,14 @@ def w7_conserved_fragments(spark, folder, eps=0.2, max_edges=2) -> DataFrame:
     """A row per cohort: time, patterns, average nodes and edges of its patterns, rank."""
     from pyspark.sql import functions as F
 
-    rows = []
-    for k in range(25):
-        graphs, tax = db.nation_cohort(spark, folder, k)
-        patterns, m = measures.timed("class_first", graphs, tax, eps, max_edges=max_edges)
-        a = patterns.agg(F.avg("n_nodes"), F.avg("n_edges")).first()
-        rows.append((f"nation{k}", graphs.n_graphs, m["time_ms"], m["pattern_count"], a[0], a[1]))
-    return measures.conservation_rank(spark.createDataFrame(rows, "cohort string, n_graphs long, time_ms double, pattern_count long, avg_nodes double, avg_edges double"))
+    at = time.perf_counter()
+    graphs, groups, tax = db.nation_cohorts(spark, folder)
+    patterns, _ = mine_groups(graphs, groups, tax, eps, max_edges=max_edges)
+    counts = patterns.groupBy(F.col("grp").alias("cohort")).agg(F.count(F.lit(1)).alias("pattern_count"), F.avg("n_nodes").alias("avg_nodes"), F.avg("n_edges").alias("avg_edges"))
+    ranked = cut(measures.conservation_rank(counts), "cohorts")
+    ranked.count()
+    # one run mines all cohorts: its time is shared evenly
+    return ranked.withColumn("time_ms", F.lit(1000 * (time.perf_counter() - at) / 25))
 
 
 def w8_small_alphabet(spark, folder, supports=(0.9, 0.7, 0.5, 0.3), max_edges=2, methods=("class_first",)) -> DataFrame:

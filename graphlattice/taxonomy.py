@@ -3,7 +3,9 @@
 from __future__ import annotations
 
 from collections import defaultdict
+from dataclasses import dataclass
 
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,6 +19,66 @@ LOCAL_LINKS = 2_000_000
 SMALL_LINKS = 100_000
 
 
+_ARROW = {"int": pa.int32(), "string": pa.string(), "bool": pa.bool_()}
+
+
+def arrow_frame(spark: SparkSession, columns: dict[str, tuple[str, list]]) -> DataFrame:
+    """A small table from columns {name: (int|string|bool, values)}."""
+    return spark.createDataFrame(pa.table({n: pa.array(v, _ARROW[t]) for n, (t, v) in columns.items()}))
+
+
+def _groups(pairs: list[tuple[int, int]]) -> list[list[int]]:
+    """Sorted components of a few pairs."""
+    parent: dict[int, int] = {}
+
+    def top(x):
+        while parent.setdefault(x, x) != x:
+            parent[x] = x = parent[parent[x]]
+        return x
+
+    for a, b in pairs:
+        p, q = top(a), top(b)
+        parent[max(p, q)] = min(p, q)
+    out = defaultdict(list)
+    for x in sorted(parent):
+        out[top(x)].append(x)
+    return [out[g] for g in sorted(out)]
+
+
+@dataclass
+class Local:
+    """A taxonomy of bounded size as dictionaries: names and parents by label id, ids of artificial labels."""
+
+    names: dict[int, str]
+    parents: dict[int, list[int]]
+    artificial: set[int]
+    _reach: dict[int, dict[int, int]] | None = None
+
+    def reach(self) -> dict[int, dict[int, int]]:
+        """Per label its ancestors, itself included, with the longest distance; raises on a cycle."""
+        if self._reach is None:
+            done: dict[int, dict[int, int]] = {}
+            for start in self.names:
+                todo = [start]
+                while todo:
+                    x = todo[-1]
+                    missing = [p for p in self.parents.get(x, ()) if p not in done]
+                    if x not in done and missing:
+                        if len(todo) > len(self.names):
+                            raise ValueError("the taxonomy has a cycle")
+                        todo.append(missing[0])
+                        continue
+                    todo.pop()
+                    if x not in done:
+                        own = {x: 0}
+                        for p in self.parents.get(x, ()):
+                            for a, d in done[p].items():
+                                own[a] = max(own.get(a, 0), d + 1)
+                        done[x] = own
+            self._reach = done
+        return self._reach
+
+
 class Taxonomy:
     """labels (label_id, name, is_artificial) and isa (child, parent)."""
 
@@ -27,16 +89,37 @@ class Taxonomy:
         self.labels = labels
         self.isa = isa.select("child", "parent").distinct()
         self._closure: DataFrame | None = None
-        self._roots: DataFrame | None = None
+        self._local: Local | None = None
+        self._asked = False
 
     @classmethod
     def of(cls, spark: SparkSession, parents: dict[str, list[str]]) -> Taxonomy:
         """From names: {label: [parents]}; a label without parents is a root."""
         names = sorted(set(parents) | {p for ps in parents.values() for p in ps})
         number = {n: i + 1 for i, n in enumerate(names)}
-        labels = spark.createDataFrame([(number[n], n) for n in names], LABELS)
-        isa = spark.createDataFrame([(number[c], number[p]) for c, ps in parents.items() for p in ps], ISA)
-        return cls(labels, isa)
+        return cls.from_local(spark, Local({number[n]: n for n in names}, {number[c]: sorted({number[p] for p in ps}) for c, ps in parents.items() if ps}, set()))
+
+    @classmethod
+    def from_local(cls, spark: SparkSession, local: Local) -> Taxonomy:
+        labels = arrow_frame(spark, {"label_id": ("int", list(local.names)), "name": ("string", list(local.names.values())), "is_artificial": ("bool", [x in local.artificial for x in local.names])})
+        links = [(c, p) for c, ps in local.parents.items() for p in ps]
+        out = cls(labels, arrow_frame(spark, {"child": ("int", [x[0] for x in links]), "parent": ("int", [x[1] for x in links])}))
+        out._local, out._asked = local, True
+        return out
+
+    def local(self) -> Local | None:
+        """The taxonomy as dictionaries, if it has at most SMALL_LINKS labels and links; asked once."""
+        if not self._asked:
+            self._asked = True
+            links = self.isa.limit(SMALL_LINKS + 1).collect()
+            if len(links) <= SMALL_LINKS:
+                labels = self.labels.select("label_id", "name", "is_artificial").limit(SMALL_LINKS + 1).collect()
+                if len(labels) <= SMALL_LINKS:
+                    parents: dict[int, list[int]] = defaultdict(list)
+                    for r in links:
+                        parents[r["child"]].append(r["parent"])
+                    self._local = Local({r["label_id"]: r["name"] for r in labels}, {k: sorted(v) for k, v in parents.items()}, {r["label_id"] for r in labels if r["is_artificial"]})
+        return self._local
 
     # -- checks -------------------------------------------------------------------------------------
 
@@ -90,42 +173,13 @@ class Taxonomy:
         return self._closure
 
     def _local_closure(self) -> DataFrame | None:
-        """The closure by a walk on the driver, for taxonomies of at most SMALL_LINKS links; None for others."""
-        import pyarrow as pa
-
-        links = self.isa.select("child", "parent").limit(SMALL_LINKS + 1).collect()
-        if len(links) > SMALL_LINKS:
-            return None
-        labels = [r["label_id"] for r in self.labels.select("label_id").limit(SMALL_LINKS + 1).collect()]
-        if len(labels) > SMALL_LINKS:
+        """The closure by a walk on the driver, for taxonomies that have a local copy; None for others."""
+        local = self.local()
+        if local is None:
             return None
-        parents = defaultdict(list)
-        for r in links:
-            parents[r["child"]].append(r["parent"])
-        reach: dict[int, dict[int, int]] = {}
-        for start in labels:
-            todo = [start]
-            while todo:
-                x = todo[-1]
-                if x in reach:
-                    todo.pop()
-                    continue
-                missing = [p for p in parents[x] if p not in reach]
-                if missing:
-                    if len(todo) > len(labels):
-                        raise ValueError("the taxonomy has a cycle")
-                    todo += missing
-                    continue
-                own = {x: 0}
-                for p in parents[x]:
-                    for a, d in reach[p].items():
-                        own[a] = max(own.get(a, 0), d + 1)
-                reach[x] = own
-                todo.pop()
-        rows = [(x, a, d) for x in labels for a, d in reach[x].items()]
+        rows = [(x, a, d) for x, above in local.reach().items() for a, d in above.items()]
         columns = list(zip(*rows, strict=True)) if rows else [(), (), ()]
-        table = pa.table({n: pa.array(c, pa.int32()) for n, c in zip(("label", "anc", "dist"), columns, strict=True)})
-        return self.spark.createDataFrame(table)
+        return arrow_frame(self.spark, {n: ("int", list(c)) for n, c in zip(("label", "anc", "dist"), columns, strict=True)})
 
     def descendants(self) -> DataFrame:
         return self.closure().select(F.col("anc").alias("label"), F.col("label").alias("desc"), "dist")
@@ -151,6 +205,9 @@ class Taxonomy:
 
     def roots_of(self) -> DataFrame:
         """(label, root): every most general ancestor of a label."""
+        if self.local() is not None:
+            rows = [(x, a) for x, above in self._local.reach().items() for a in above if not self._local.parents.get(a)]
+            return arrow_frame(self.spark, {"label": ("int", [r[0] for r in rows]), "root": ("int", [r[1] for r in rows])})
         return self.closure().join(F.broadcast(self.root_labels()), F.col("anc") == F.col("root"), "left_semi").select("label", F.col("anc").alias("root"))
 
     def unify_roots(self) -> Taxonomy:
@@ -159,23 +216,21 @@ class Taxonomy:
         Roots sharing a label form an edge; groups are the components, so that {r1, r2} and {r2, r3} become one.
         The roots are a small part of a taxonomy; their groups are found on the driver.
         """
+        local = self.local()
+        if local is not None:
+            tops = [sorted(a for a in above if not local.parents.get(a)) for above in local.reach().values()]
+            groups = _groups([(t[0], x) for t in tops for x in t[1:]])
+            if not groups:
+                return self
+            free = max(local.names) + 1
+            names = local.names | {free + k: f"*{g[0]}" for k, g in enumerate(groups)}
+            parents = local.parents | {x: [free + k] for k, g in enumerate(groups) for x in g}
+            return Taxonomy.from_local(self.spark, Local(names, parents, local.artificial | {free + k for k in range(len(groups))}))
         of = self.roots_of()
         shared = of.alias("a").join(of.alias("b"), "label").where("a.root < b.root").select(F.col("a.root").alias("x"), F.col("b.root").alias("y")).distinct().limit(LOCAL_LINKS).collect()
         if not shared:
             return self
-        parent: dict[int, int] = {}
-
-        def top(x):
-            while parent.setdefault(x, x) != x:
-                parent[x] = x = parent[parent[x]]
-            return x
-
-        for r in shared:
-            p, q = top(r["x"]), top(r["y"])
-            parent[max(p, q)] = min(p, q)
-        groups = defaultdict(list)
-        for x in sorted(parent):
-            groups[top(x)].append(x)
+        groups = {g[0]: g for g in _groups([(r["x"], r["y"]) for r in shared])}
         free = self.labels.agg(F.max("label_id")).first()[0] + 1
         added = [(free + k, f"*{g}", True) for k, g in enumerate(sorted(groups))]
         links = [(x, free + k) for k, g in enumerate(sorted(groups)) for x in groups[g]]
@@ -184,12 +239,19 @@ class Taxonomy:
 
     def restricted(self, keep: DataFrame) -> Taxonomy:
         """The taxonomy of the labels in keep (label_id) alone."""
+        local = self.local()
+        if local is not None:
+            kept = {r["label_id"] for r in keep.select("label_id").collect()} & set(local.names)  # at most the taxonomy
+            parents = {c: [p for p in ps if p in kept] for c, ps in local.parents.items() if c in kept}
+            return Taxonomy.from_local(self.spark, Local({x: n for x, n in local.names.items() if x in kept}, {c: ps for c, ps in parents.items() if ps}, local.artificial & kept))
         labels = self.labels.join(keep, "label_id", "left_semi")
         isa = self.isa.join(keep.select(F.col("label_id").alias("child")), "child", "left_semi").join(keep.select(F.col("label_id").alias("parent")), "parent", "left_semi")
         return Taxonomy(labels, isa)
 
     def local_parents(self) -> dict[int, list[int]]:
         """{child: [parents]} for tasks and the driver; raises when the taxonomy is too large to be sent around."""
+        if self.local() is not None:
+            return self._local.parents
         rows = self.isa.limit(LOCAL_LINKS + 1).collect()
         if len(rows) > LOCAL_LINKS:
             raise ValueError("the taxonomy has too many links for a local copy")
@@ -212,7 +274,12 @@ class Taxonomy:
 def most_general(db_vertices: DataFrame, tax: Taxonomy) -> DataFrame:
     """vertices with ``root``, the one most general ancestor of the label; the label stays."""
     roots = tax.roots_of()
-    return db_vertices.join(F.broadcast(roots) if small(roots) else roots, "label").select("graph_id", "vid", "label", "root")
+    return db_vertices.join(F.broadcast(roots) if tax.local() is not None or small(roots) else roots, "label").select("graph_id", "vid", "label", "root")
+
+
+def sendable(tax: Taxonomy, derived: DataFrame) -> DataFrame:
+    """A table derived from the taxonomy, marked for broadcast where its size is known to be small."""
+    return F.broadcast(derived) if tax.local() is not None or small(derived) else derived
 
 
 def small(df: DataFrame, rows: int = 1_000_000) -> bool:

@@ -20,9 +20,8 @@ def _half(spark):
 
 
 def test_growth_stays_in_the_jvm_and_has_no_cross_join(spark):
-    half, _ = _half(spark)
-    stats = growth.GrowthStats()
-    level = growth.seeds(half, 1, stats)
+    half, triples = growth.pruned(_half(spark)[0], 1)
+    level = growth.seeds(half, triples, growth.GrowthStats())
     plan = plan_of(growth.extensions(level, half))
     assert "Cartesian" not in plan and "NestedLoop" not in plan and "Python" not in plan and "Pandas" not in plan
     assert "Generate" in plan
@@ -30,7 +29,8 @@ def test_growth_stays_in_the_jvm_and_has_no_cross_join(spark):
 
 def test_index_counts_with_partial_aggregates(spark):
     half, tax = _half(spark)
-    level = growth.seeds(half, 1, growth.GrowthStats())
+    half, triples = growth.pruned(half, 1)
+    level = growth.seeds(half, triples, growth.GrowthStats())
     plan = plan_of(occindex.entries(level.embeddings.select("cid", "graph_id", "vmap", "orig"), tax, 1))
     assert "partial_count" in plan and "Python" not in plan and "Cartesian" not in plan
 
