@@ -52,6 +52,8 @@ NOT_MAIN_NAME = re.compile(
 NOT_MAIN_ROLE = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
 TEXTUAL = frozenset("p h1 h2 h3 h4 h5 h6 li blockquote pre td th dd dt b i em strong a br figcaption".split())
 
+PROSE = frozenset("p h1 h2 h3 h4 h5 h6 li blockquote pre td th dd dt figcaption".split())
+
 _TOKEN = re.compile(r"<!--.*?(?:-->|$)|<!\[CDATA\[.*?(?:\]\]>|$)|<[!?][^>]*(?:>|$)|<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)(?:>|$)|[^<]+|<", re.S)
 _ATTRIBUTE = re.compile(r"([^\s=/>\"']+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\s>]+)))?", re.S)
 
@@ -141,7 +143,7 @@ def _pieces(node: Node, out: list[str], skip: frozenset[str]) -> None:
         if isinstance(c, str):
             out.append(c)
         elif c.main:
-            if skip and c.tag not in TEXTUAL and text_of(c) in skip:
+            if skip and _phrase(c) and text_of(c) in skip:
                 continue
             if c.tag == "br":
                 out.append(" ")
@@ -153,6 +155,15 @@ def _pieces(node: Node, out: list[str], skip: frozenset[str]) -> None:
                 _pieces(c, out, skip)
 
 
+def _phrase(node: Node) -> bool:
+    """Whether an element is no part of running text and holds no paragraph, heading, list item or cell."""
+    return node.tag not in TEXTUAL and not _holds_prose(node)
+
+
+def _holds_prose(node: Node) -> bool:
+    return any(c.tag in PROSE or _holds_prose(c) for c in elements(node))
+
+
 def text_of(node: Node, skip: frozenset[str] = frozenset()) -> str:
     if node.text is not None and not skip:
         return node.text
@@ -237,7 +248,7 @@ def induce(pages: list[str]) -> dict:
                 continue
             a, b = text_of(x), text_of(y)
             if a and a == b:
-                if x.tag not in TEXTUAL and len(a) <= 200:
+                if _phrase(x) and len(a) <= 200:
                     seen.add(a)
             elif a or b:
                 varying[path_of(x)] += min(len(a), len(b)) + 1

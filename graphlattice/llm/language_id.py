@@ -100,7 +100,7 @@ class LanguageModel:
         for li, language in enumerate(languages):
             own = [texts[i] for i in counted if marks[i] == language] or [texts[i] for i in range(len(texts)) if marks[i] == language]
             codes, _, _ = characters(own)
-            symbols.update(np.unique(codes).tolist())
+            symbols.update(np.unique(codes[codes != 0]).tolist())
             keys = gram_keys(codes)
             real = codes != 0
             tables = []

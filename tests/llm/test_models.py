@@ -85,18 +85,12 @@ def test_language_probabilities_sum_to_one():
     model = language_id.LanguageModel.fit(texts, marks)
     symbols = sorted(set("".join(texts)))
     # every possible next character after a history, and one unseen character for the rest
-    for history in ("ab", "zz", ""):
+    for history in ("ab", "zz", "cdc", ""):
         for li in range(2):
             total = 0.0
             for c in [*symbols, "q"]:
-                codes, offsets, _ = language_id.characters([history + c])
-                ce, _ = model.cross_entropies([history + c])
-                n = int((codes[offsets[0] : offsets[1]] != 0).sum())
-                shorter, _ = model.cross_entropies([history]) if history else (np.zeros((1, 2)), 0)
-                m = int((language_id.characters([history])[0] != 0).sum()) if history else 0
-                del n, m, ce, shorter
                 total += _next(model, history, c, li)
-            assert abs(total - 1) < 0.02
+            assert abs(total - 1) < 1e-5
 
 
 def _next(model, history, c, li):
