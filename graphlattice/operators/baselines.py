@@ -72,6 +72,15 @@ def naive(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None,
     return patterns, run
 
 
+def frequent_generalised(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None) -> tuple[DataFrame, RunStats]:
+    """Every frequent generalised pattern, over-general ones included."""
+    m = db.min_count(eps)
+    tax = tax.unify_roots()
+    levels, stats = growth.mine(growth.half_edges(cut(_generalised_vertices(db, tax, m), "generalised"), db.edges, db.directed), m, max_edges, max_classes=MAX_PATTERNS)
+    found = {c: level.counts[cid] for level in levels for cid, c in level.codes.items()}
+    return _patterns(found, tax, db.n_graphs), RunStats("frequent_generalised", {"pattern_count": len(found), "scans": stats.scans})
+
+
 def plain(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None) -> tuple[DataFrame, RunStats]:
     """The class-first miner without any of its efficiency measures."""
     return class_first(db, tax, eps, NONE, max_edges)

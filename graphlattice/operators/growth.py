@@ -39,6 +39,7 @@ class GrowthStats:
     embeddings: int = 0
     budget_exceeded: bool = False
     scans: int = 0
+    next_cid: int = 0
     per_level: list = field(default_factory=list)
 
 
@@ -88,14 +89,15 @@ def pruned(half: DataFrame, m: int, max_classes: int = MAX_CLASSES) -> tuple[Dat
     return half.join(F.broadcast(keep), ["vlabel", "dir", "elabel", "dlabel"], "left_semi"), rows  # at most max_classes rows are sent
 
 
-def seeds(half: DataFrame, triples: list, stats: GrowthStats, first_cid: int = 0) -> Level:
+def seeds(half: DataFrame, triples: list, stats: GrowthStats) -> Level:
     """All frequent one-edge patterns with their embeddings."""
     stats.candidates += len(triples)
     codes, counts = {}, {}
     for r in sorted(triples, key=lambda r: (r["vl"], r["dir"], r["elabel"], r["dl"])):
         code = ((0, 1, r["vl"], (r["dir"], r["elabel"]), r["dl"]),)
         if is_minimal(code):
-            cid = first_cid + len(codes)
+            cid = stats.next_cid
+            stats.next_cid += 1
             codes[cid], counts[cid] = code, r["n_graphs"]
         else:
             stats.not_minimal += 1
@@ -150,11 +152,11 @@ def grow(level: Level, half: DataFrame, m: int, stats: GrowthStats, max_classes:
     stats.candidates += len(rows)
     stats.scans += 1
     codes, counts, chosen = {}, {}, []
-    first = max(level.codes, default=-1) + 1
     for r in sorted(rows, key=lambda r: tuple(r[c] for c in _EXTENSION)):
         code = (*level.codes[r["cid"]], (r["pos"], r["to"], r["vl"], (r["dir"], r["elabel"]), r["dl"]))
         if is_minimal(code):
-            cid = first + len(codes)
+            cid = stats.next_cid
+            stats.next_cid += 1
             codes[cid], counts[cid] = code, r["n_graphs"]
             chosen.append((cid, *[r[c] for c in _EXTENSION]))
         else:
@@ -179,16 +181,50 @@ def grow(level: Level, half: DataFrame, m: int, stats: GrowthStats, max_classes:
     return Level(level.n_edges + 1, codes, counts, embeddings)
 
 
-def mine(half: DataFrame, m: int, max_edges: int | None = None, max_classes: int = MAX_CLASSES, row_budget: int | None = None) -> tuple[list[Level], GrowthStats]:
-    """All frequent connected patterns on the mined labels, level by level."""
+def split(level: Level, rows: int) -> list[Level]:
+    """The level in parts of about ``rows`` embeddings, whole patterns each; one part if it is small enough."""
+    if len(level.codes) < 2:
+        return [level]
+    sizes = {r["cid"]: r["n"] for r in level.embeddings.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row per pattern
+    parts, now, size = [], [], 0
+    for cid in sorted(level.codes):
+        if now and size + sizes.get(cid, 0) > rows:
+            parts.append(now)
+            now, size = [], 0
+        now.append(cid)
+        size += sizes.get(cid, 0)
+    parts.append(now)
+    if len(parts) == 1:
+        return [level]
+    spark = level.embeddings.sparkSession
+    return [
+        Level(level.n_edges, {c: level.codes[c] for c in p}, {c: level.counts[c] for c in p}, level.embeddings.join(F.broadcast(spark.createDataFrame([(c,) for c in p], "cid int")), "cid", "left_semi"))
+        for p in parts
+    ]
+
+
+def mine(half: DataFrame, m: int, max_edges: int | None = None, max_classes: int = MAX_CLASSES, row_budget: int | None = None, chunk_rows: int | None = None) -> tuple[list[Level], GrowthStats]:
+    """All frequent connected patterns on the mined labels, level by level.
+
+    With chunk_rows a level of more embeddings is grown in parts, each to its end before the next: a pattern has one
+    parent only, so parts are independent, and the candidates of one part bound what is in flight.
+    """
     stats = GrowthStats(scans=1)
     half, triples = pruned(half, m, max_classes)
-    level = seeds(half, triples, stats)
-    levels = []
-    while level is not None and level.codes:
+    todo = [seeds(half, triples, stats)]
+    levels: list[Level] = []
+    while todo:
+        level = todo.pop()
+        if not level.codes:
+            continue
         levels.append(level)
         stats.per_level.append(len(level.codes))
         if max_edges is not None and level.n_edges >= max_edges:
-            break
-        level = grow(level, half, m, stats, max_classes, row_budget)
+            continue
+        for part in reversed(split(level, chunk_rows)) if chunk_rows else [level]:
+            grown = grow(part, half, m, stats, max_classes, row_budget)
+            if grown is not None:
+                todo.append(grown)
+            if stats.budget_exceeded:
+                return levels, stats
     return levels, stats

@@ -11,6 +11,7 @@ from .. import measures
 from ..functions import udfs
 from ..model import profile
 from ..operators import baselines, growth, occindex
+from ..operators import patterns as given
 from ..operators.class_first import ALL, Enhancements, global_label_support, mine, mine_classes, mine_groups
 from ..operators.walkcode import edges_of, labels_of
 from ..sources.tables import read
@@ -300,6 +301,61 @@ def gen_count_per_pattern(spark, folder):
     return measures.generalisation_counts(spark.createDataFrame(rows, "key string, pos int, label int"), tax).select(F.col("key").alias("pattern"), "n_generalised")
 
 
+@query("index_updates_trade", f"WITH RECURSIVE {sql.TRADE}, {sql._UP}, n AS (SELECT l, count(DISTINCT x) AS k FROM anc GROUP BY l) SELECT CAST(sum(p.k + q.k) AS BIGINT) AS updates FROM (SELECT DISTINCT g, v, a, b FROM e) e JOIN n p ON p.l = e.a JOIN n q ON q.l = e.b")
+def index_updates_trade(spark, folder):
+    graphs, tax = db.trade_star(spark, folder)
+    mined = mine_classes(graphs, tax, 1, 1)
+    return measures.index_updates(mined.occ, tax).agg(F.sum("updates").alias("updates"))
+
+
+@query("index_space_trade", f"SELECT count(*) AS labels, CAST(sum(n_occ) AS BIGINT) AS occurrence_bits FROM ({sql.occurrence_index(sql.TRADE, 0.05)})")
+def index_space_trade(spark, folder):
+    graphs, tax = db.trade_star(spark, folder)
+    m = graphs.min_count(0.05)
+    return measures.index_space(occindex.entries(mine_classes(graphs, tax, m, 1).occ, tax, m)).select("labels", "occurrence_bits")
+
+
+@query("support_given_patterns", f"""WITH RECURSIVE {sql.TRADE}, {sql._UP}, p AS (SELECT * FROM (VALUES ('R1', 'R4'), ('world', 'R1'), ('N3', 'world'), ('N1', 'N1')) t(a, b)),
+one AS (SELECT p.a || ' > ' || p.b AS pattern, count(DISTINCT e.g) AS support_cnt FROM p LEFT JOIN (e JOIN anc u ON u.l = e.a JOIN anc v ON v.l = e.b) ON u.x = p.a AND v.x = p.b GROUP BY p.a, p.b),
+two AS (SELECT 'R0 < world > R1' AS pattern, count(DISTINCT x.g) AS support_cnt FROM e x JOIN e y ON x.g = y.g AND x.v <> y.v JOIN anc u ON u.l = x.b AND u.x = 'R0' JOIN anc w ON w.l = y.b AND w.x = 'R1')
+SELECT * FROM one UNION ALL SELECT * FROM two""")
+def support_given_patterns(spark, folder):
+    """Supports of patterns that are handed in, matched together."""
+    graphs, tax = db.trade_star(spark, folder)
+    number = {n: x for x, n in tax.local().names.items()}
+    names = [("R1", "R4"), ("world", "R1"), ("N3", "world"), ("N1", "N1")]
+    codes = {k: given.code_of([number[a], number[b]], [(0, 1, 0, 1)]) for k, (a, b) in enumerate(names)}
+    codes[len(names)] = given.code_of([number["world"], number["R0"], number["R1"]], [(0, 1, 0, 1), (0, 2, 0, 1)])
+    shown = spark.createDataFrame([(k, f"{a} > {b}") for k, (a, b) in enumerate(names)] + [(len(names), "R0 < world > R1")], "cid int, pattern string")
+    return given.support(graphs, tax, codes).join(shown, "cid").select("pattern", "support_cnt")
+
+
+@query("overgeneral_literal_dialogue", f"{sql.frequent_pairs(sql.DIALOGUE, 0.2)} SELECT f.a || ' > ' || f.b AS pattern, f.n AS support_cnt FROM f JOIN over_ o ON f.a = o.a AND f.b = o.b AND f.n = o.n")
+def overgeneral_literal_dialogue(spark, folder):
+    """Over-general patterns found by comparing patterns with each other, as the definition words it."""
+    graphs, tax = db.dialogue_path(spark, folder)
+    frequent, _ = baselines.frequent_generalised(graphs, tax, 0.2, 1)
+    return as_text(given.overgeneral(frequent, tax))
+
+
+@query("gen_sub_iso_graphs", f"""WITH RECURSIVE {sql.DIALOGUE}, {sql._UP} SELECT g AS graph_id, bool_or(u.x = 'human' AND v.x = 'machine') AS matches FROM e JOIN anc u ON u.l = e.a JOIN anc v ON v.l = e.b GROUP BY g""")
+def gen_sub_iso_graphs(spark, folder):
+    """Whether a pattern generalises some part of each graph, by the pairwise test."""
+    graphs, tax = db.dialogue_path(spark, folder)
+    number = {n: x for x, n in tax.local().names.items()}
+    v = graphs.vertices.groupBy("graph_id").agg(F.transform(F.array_sort(F.collect_list(F.struct("vid", "label"))), lambda x: x["label"]).alias("labels"))
+    e = graphs.edges.groupBy("graph_id").agg(F.collect_list(F.struct(F.col("src").alias("i"), F.col("dst").alias("j"), "elabel", F.lit(1).alias("dir"))).alias("edges"))
+    rows = v.join(e, "graph_id").select("graph_id", F.struct("labels", "edges").alias("g"))
+    pattern = F.struct(F.array(F.lit(number["human"]), F.lit(number["machine"])).alias("labels"), F.array(F.struct(F.lit(0).alias("i"), F.lit(1).alias("j"), F.lit(0).alias("elabel"), F.lit(1).alias("dir"))).alias("edges"))
+    return rows.select("graph_id", udfs.gen_sub_iso(tax)(pattern, F.col("g")).alias("matches"))
+
+
+@query("growth_shapes", "SELECT * FROM (VALUES ('doubling', 'exponential'), ('steady', 'linear')) t(series, shape)")
+def growth_shapes(spark, folder):
+    points = [("doubling", float(x), 2.0**x) for x in range(1, 9)] + [("steady", float(x), 3.0 * x + 1) for x in range(1, 9)]
+    return measures.growth_shape(spark.createDataFrame(points, "series string, x double, t double")).select("series", "shape")
+
+
 # -- comparisons and workloads ----------------------------------------------------------------------------------
 
 
