@@ -5,7 +5,8 @@ aggregation reads the log and keeps, per digest and without any expiry, the larg
 its content and the number of rows so far; its state lives in RocksDB on the executors' disks and is
 checkpointed to the shared folder, so a lost executor resumes and later arrivals join the same state.
 Every group with a hit is then checked on its full bytes: if the smallest and the largest text under a
-digest differ, the digest has collided, and its rows are grouped by the text itself.
+digest differ, the digest has collided, and its rows are grouped by the text itself.  The check folds copies to two
+texts per task before anything is shuffled, so a hot group costs no more than any other.
 
 Texts are equal when identical after lower-casing A-Z.  Defined results: a null text counts as empty; the
 row with the largest id stays, a null id being smallest; of repeated rows (same id, same text) ``keep_rows``

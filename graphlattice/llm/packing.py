@@ -30,7 +30,7 @@ from .shared import cut, lower_ascii, word_count
 CAPACITY = 2048
 SHARD_DOCS = 4000
 
-_SCHEMA = "doc_id long, piece int, start long, n_words long, bin_id string, slot int, room_left long"
+_SCHEMA = "doc_id string, piece int, start long, n_words long, bin_id string, slot int, room_left long"
 
 
 def best_fit(pieces: list[tuple[int, int, int]], capacity: int) -> list[int]:
@@ -80,7 +80,6 @@ def _pack_shard(rows: pd.DataFrame, capacity: int) -> pd.DataFrame:
         used[k] = used.get(k, 0) + n
         out.append((doc, piece, start, n, f"{shard}-{k}", slots[k], k))
     frame = pd.DataFrame(out, columns=["doc_id", "piece", "start", "n_words", "bin_id", "slot", "k"])
-    frame["doc_id"] = frame["doc_id"].astype("Int64")
     frame["room_left"] = [capacity - used[k] for k in frame["k"]]
     return frame.drop(columns="k")
 
@@ -92,7 +91,7 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, shard_docs: int = SHARD_DOCS
     """
     ship(docs.sparkSession)
     slim = cut(
-        docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("source").cast("string").alias("source"), F.xxhash64(lower_ascii(F.col("text"))).alias("cluster"), word_count(F.col("text")).alias("size")),
+        docs.select(F.col("doc_id").cast("string").alias("doc_id"), F.col("source").cast("string").alias("source"), F.xxhash64(lower_ascii(F.col("text"))).alias("cluster"), word_count(F.col("text")).alias("size")),
         "pack-sizes",
     )
     shards = max(1, -(-slim.count() // shard_docs))
@@ -104,4 +103,5 @@ def pack(docs: DataFrame, capacity: int = CAPACITY, shard_docs: int = SHARD_DOCS
 
     packed = dealt.groupBy("shard").applyInPandas(run, _SCHEMA)
     empty = slim.where("size = 0").select("doc_id", F.lit(0).alias("piece"), F.lit(0).cast("long").alias("start"), F.lit(0).cast("long").alias("n_words"), F.lit(None).cast("string").alias("bin_id"), F.lit(0).alias("slot"), F.lit(capacity).cast("long").alias("room_left"))
-    return packed.unionByName(empty)
+    # ids travel as text: pandas would round large whole numbers in a column with nulls
+    return packed.unionByName(empty).withColumn("doc_id", F.col("doc_id").cast("long"))
