@@ -1,7 +1,7 @@
 """Quality classifier with supervised subword embeddings.
 
-Every word and every run of three and of four bytes of a text is a feature; features are hashed to the rows
-of one embedding table.  A text is the average of its features' vectors, and a softmax over two classes
+Every word, every run of three and of four bytes, and every step from a word to the next (the same again, or
+another) is a feature; features are hashed to the rows of one embedding table.  A text is the average of its features' vectors, and a softmax over two classes
 scores it.  Vectors and softmax are learned together by stochastic gradient descent in numpy, from at most
 ``MAX_TRAIN`` labelled texts (a documented bound: the training set, not the scored one).  For scoring, the
 average and the softmax of two classes collapse to one weight per table row, so a text costs one hash and
@@ -14,6 +14,8 @@ table; other columns are ignored by ``score`` and kept by ``keep_good``.
 
 from __future__ import annotations
 
+from zlib import crc32
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
@@ -34,10 +36,18 @@ EPOCHS = 6
 _SPREAD = (np.uint32(2654435761), np.uint32(2246822519))
 
 
+def table_rows(bits: int) -> int:
+    """Rows for words and both kinds of runs, and two for steps between words."""
+    return (3 << bits) + 2
+
+
 def feature_columns(text: np.ndarray, offsets: np.ndarray, bits: int = TABLE_BITS) -> list[tuple[np.ndarray, np.ndarray]]:
     """For each kind of feature: (table rows of the features in order, offsets of the texts within them)."""
     hashes, at = words(text, offsets, lower=False)
-    found = [((hashes >> np.uint64(64 - bits)).astype(np.int32), at)]
+    again = np.zeros(len(hashes), dtype=np.int32)
+    again[1:] = hashes[1:] == hashes[:-1]
+    again[at[:-1][at[:-1] < len(again)]] = 0  # the first word of a text repeats nothing
+    found = [((hashes >> np.uint64(64 - bits)).astype(np.int32), at), (again + np.int32(3 << bits), at)]
     # a run is counted in the text in which it lies as a whole
     shift = np.uint32(32 - bits)
     wide = text.astype(np.uint32)
@@ -106,7 +116,7 @@ class QualityModel:
 def descend(examples: list[tuple[np.ndarray, np.ndarray, int]], bits: int = TABLE_BITS, dimensions: int = DIMENSIONS, epochs: int = EPOCHS, rate: float = 2.0, seed: int = 7) -> QualityModel:
     """Fit vectors and softmax by stochastic gradient descent, one text a step, with a falling rate."""
     rng = np.random.default_rng(seed)
-    table = rng.uniform(-1 / dimensions, 1 / dimensions, (3 << bits, dimensions)).astype(np.float32)
+    table = rng.uniform(-1 / dimensions, 1 / dimensions, (table_rows(bits), dimensions)).astype(np.float32)
     soft = np.zeros((dimensions, 2), dtype=np.float32)
     bias = np.zeros(2, dtype=np.float32)
     steps, step = max(1, epochs * len(examples)), 0
@@ -139,7 +149,7 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, bits:
     # 4294967296 hash values; the share that is expected to give max_train of them
     n = marks.count()
     if not n:
-        return QualityModel(np.zeros(3 << bits), 0.0, bits)
+        return QualityModel(np.zeros(table_rows(bits)), 0.0, bits)
     marks = marks.orderBy(F.xxhash64("label_id"), "label_id").limit(max_train)  # at most max_train small rows
     chosen = docs.select("doc_id", "text").join(F.broadcast(marks), F.col("doc_id") == F.col("label_id")).select("text", "label")
 
@@ -149,10 +159,11 @@ def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, bits:
     got = chosen.mapInArrow(run, "rows array<int>, shares array<float>, label int").toArrow()
     label = got.column("label").to_numpy()
     rows, shares = got.column("rows").combine_chunks(), got.column("shares").combine_chunks()
-    order = sorted(range(len(label)), key=lambda i: (len(rows[i]), int(label[i]), hash(rows[i].values.to_numpy(zero_copy_only=False)[:64].tobytes())))
+    # the same order on every run, however tasks deliver the rows
+    order = sorted(range(len(label)), key=lambda i: (len(rows[i]), int(label[i]), crc32(rows[i].values.to_numpy(zero_copy_only=False).tobytes())))
     examples = [(rows[i].values.to_numpy(zero_copy_only=False), shares[i].values.to_numpy(zero_copy_only=False), int(label[i] > 0)) for i in order]
     examples = [e for e in examples if len(e[0])]
-    return descend(examples, bits) if examples else QualityModel(np.zeros(3 << bits), 0.0, bits)
+    return descend(examples, bits) if examples else QualityModel(np.zeros(table_rows(bits)), 0.0, bits)
 
 
 def with_scores(docs: DataFrame, model: QualityModel, columns: list[str], name: str, least: float | None = None) -> DataFrame:
@@ -160,7 +171,7 @@ def with_scores(docs: DataFrame, model: QualityModel, columns: list[str], name:
     ship(docs.sparkSession)
     source = docs.select(*[docs[c] for c in columns], docs["text"].cast("string").alias("_scored_text"))
     schema = docs.select(*columns).withColumn(name, F.lit(0.0)).schema
-    held = docs.sparkSession.sparkContext.broadcast(model)  # 3 * 2**bits floats, whatever the corpus
+    held = docs.sparkSession.sparkContext.broadcast(model)  # table_rows(bits) floats, whatever the corpus
 
     def run(batches):
         for batch in batches:
