@@ -4,7 +4,7 @@ Build: vectors are normalised; identical ones are folded first.  Centroids are f
 (``SAMPLE`` vectors, documented), and every distinct vector goes to the ``OVERLAP`` nearest clusters.  In each
 shard a flat graph is built: every point takes its nearest points and some random ones as candidates, and robust
 pruning keeps a candidate only if no kept one is closer to it, by the factor ``ALPHA``, than the point is; edges
-are made mutual and pruned again.  The adjacency lists of a point from all its shards are united.
+are made mutual and pruned again, and a point that the medoid does not reach gets an edge from the nearest that it does.  The adjacency lists of a point from all its shards are united.
 
 Search: each shard is searched by all its points, in lockstep.  From the shard's medoid a greedy beam search
 walks to the query's surroundings; then the range expands: every point found within the threshold opens its
@@ -36,9 +36,9 @@ SAMPLE = 20_000
 SHARD_SIZE = 1500
 SHARD_LIMIT = 4000
 OVERLAP = 2
-DEGREE = 24
+DEGREE = 32
 ALPHA = 1.2
-BEAM = 24
+BEAM = 48
 
 
 def fit_centroids(sample: np.ndarray, k: int, rounds: int = 6, seed: int = 5) -> np.ndarray:
@@ -113,7 +113,42 @@ def build_graph(points: np.ndarray, degree: int = DEGREE, alpha: float = ALPHA,
     both = np.concatenate([kept, back], axis=1)
     both.sort(axis=1)
     both[:, 1:][both[:, 1:] == both[:, :-1]] = -1
-    return robust_prune(points, both, degree, alpha)
+    return _reachable(points, robust_prune(points, both, degree, alpha))
+
+
+def _reachable(points: np.ndarray, graph: np.ndarray) -> np.ndarray:
+    """graph with an edge to every point that the medoid does not reach, from the nearest point that it does."""
+    n = len(points)
+    seen = np.zeros(n, dtype=bool)
+    front = np.array([medoid_of(points)])
+    extra: list[tuple[int, int]] = []
+    while True:
+        while len(front):
+            seen[front] = True
+            onward = np.unique(graph[front])
+            onward = onward[onward >= 0]
+            front = onward[~seen[onward]]
+        left = np.flatnonzero(~seen)
+        if not len(left):
+            break
+        inside = np.flatnonzero(seen)
+        u = left[0]
+        extra.append((int(inside[(points[inside] @ points[u]).argmax()]), int(u)))
+        front = np.array([u])
+    if not extra:
+        return graph
+    source = np.array([a for a, _ in extra])
+    place = np.zeros(n, dtype=int)
+    wide = np.full((n, graph.shape[1] + int(np.bincount(source).max())), -1, dtype=graph.dtype)
+    wide[:, : graph.shape[1]] = graph
+    for a, b in extra:
+        wide[a, graph.shape[1] + place[a]] = b
+        place[a] += 1
+    return wide
+
+
+def medoid_of(points: np.ndarray) -> int:
+    return int((points @ points.mean(axis=0)).argmax())
 
 
 def range_search(points: np.ndarray, graph: list[np.ndarray] | np.ndarray, queries: np.ndarray, threshold: float = THRESHOLD, beam: int = BEAM, rounds: int = 400) -> list[np.ndarray]:
@@ -122,8 +157,7 @@ def range_search(points: np.ndarray, graph: list[np.ndarray] | np.ndarray, queri
     graph = np.asarray(graph)
     if not n:
         return [np.zeros(0, dtype=np.int64) for _ in queries]
-    centre = points.mean(axis=0)
-    medoid = int((points @ centre).argmax())
+    medoid = medoid_of(points)
     out = []
     for first in range(0, len(queries), 256):
         q = queries[first : first + 256]
@@ -207,7 +241,7 @@ def _unit(vectors) -> np.ndarray:
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int = SAMPLE, shard_size: int = SHARD_SIZE, limit: int = SHARD_LIMIT, overlap: int = OVERLAP, details: bool = False) -> DataFrame:
+def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int = SAMPLE, shard_size: int = SHARD_SIZE, limit: int = SHARD_LIMIT, overlap: int = OVERLAP, degree: int = DEGREE, beam: int = BEAM) -> DataFrame:
     """Per row of table: vec_id, n_links, component_id, kept."""
     spark = table.sparkSession
     ship(table.sparkSession)
@@ -250,7 +284,7 @@ def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int
     members = members.join(F.broadcast(sizes), "shard").withColumn("block", F.pmod(F.xxhash64("point"), F.col("blocks")).cast("int"))
 
     def build(key, frame: pd.DataFrame) -> pd.DataFrame:
-        graph = build_graph(_unit(frame["v"]))
+        graph = build_graph(_unit(frame["v"]), degree)
         names = frame["point"].to_numpy()
         return pd.DataFrame({"point": names, "nbrs": [names[g[g >= 0]] for g in graph]})
 
@@ -280,7 +314,7 @@ def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int
             inside = order[at][names[order][at] == a]
             graph[i, : len(inside)] = inside
         data = x[stored]
-        found = range_search(data, graph, x, threshold)
+        found = range_search(data, graph, x, threshold, beam)
         asked = frame["point"].to_numpy()
         near, at = [np.concatenate(f) if len(f) else np.zeros(0, dtype=np.int64) for f in (found, [np.full(len(f), i) for i, f in enumerate(found)])]
         near, at = near.astype(np.int64), at.astype(np.int64)

@@ -63,8 +63,8 @@ def test_graph_is_searchable():
     x = x / np.linalg.norm(x, axis=1, keepdims=True)
     x = np.unique(x, axis=0).astype(np.float64)
     graph = e.build_graph(x)
-    assert graph.shape[1] == e.DEGREE
+    assert graph.shape[1] >= e.DEGREE
     found = e.range_search(x, graph, x)
     truth = [np.flatnonzero(r >= 0.9) for r in x @ x.T]
     hit = sum(len(np.intersect1d(a, b)) for a, b in zip(found, truth, strict=True))
-    assert hit / sum(map(len, truth)) > 0.97
+    assert hit / sum(map(len, truth)) > 0.99
