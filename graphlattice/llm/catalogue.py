@@ -105,7 +105,7 @@ r AS (
   SELECT d.*, CASE WHEN size > 0 THEN length(bin(size)) ELSE 0 END AS class, CAST(source_size AS BIGINT) AS source_size, target,
          CASE WHEN source_size > 0 THEN target / source_size ELSE 0.0 END AS rate
   FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source),
-b AS (SELECT *, draw % CAST(ceil(count(*) OVER (PARTITION BY source, class) / 2000.0) AS BIGINT) AS bucket FROM r),
+b AS (SELECT *, draw % CAST(ceil(count(*) OVER (PARTITION BY source, class) / 250.0) AS BIGINT) AS bucket FROM r),
 k AS (
   SELECT *, row_number() OVER (PARTITION BY source, class, bucket ORDER BY draw, doc_id NULLS LAST) AS rank,
          CAST('0x' || substr(md5('mix:' || coalesce(source, chr(0)) || ':' || class || ':' || bucket), 1, 13) AS BIGINT) / CAST(4503599627370496 AS DOUBLE) AS off,

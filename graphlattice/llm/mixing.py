@@ -28,7 +28,7 @@ WEIGHTS = (3, 1, 2)
 BUDGET = 1.5
 MAX_REPEAT = 2
 #: Expected number of documents in a stratum.
-STRATUM = 2000
+STRATUM = 250
 
 
 def source_targets(sizes: DataFrame, weights=WEIGHTS, budget: float = BUDGET, max_repeat: int = MAX_REPEAT) -> DataFrame:
