@@ -398,7 +398,10 @@ _COHORTS = range(25)
 @query("cohort_conservation", f"WITH c AS ({' UNION ALL '.join(f'SELECT {k} AS cohort, count(*) AS pattern_count FROM ({sql.mined_1edge(sql.cohort(k), 0.2)})' for k in _COHORTS)}) SELECT CAST(cohort AS INTEGER) AS cohort, pattern_count, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c")
 def cohort_conservation(spark, folder):
     """All cohorts in one run; the one with most patterns is the most conserved."""
-    graphs, groups, tax = db.nation_cohorts(spark, folder)
+    return _conservation(spark, *db.nation_cohorts(spark, folder))
+
+
+def _conservation(spark, graphs, groups, tax) -> DataFrame:
     patterns, _ = mine_groups(graphs, groups, tax, 0.2, max_edges=1)
     counts = spark.range(25).select(F.col("id").cast("int").alias("cohort")).join(patterns.groupBy(F.col("grp").alias("cohort")).agg(F.count(F.lit(1)).alias("pattern_count")), "cohort", "left")
     return measures.conservation_rank(counts.select("cohort", F.coalesce("pattern_count", F.lit(0)).alias("pattern_count")))
@@ -406,9 +409,13 @@ def cohort_conservation(spark, folder):
 
 @query("hidden_overgeneral_cohort", " UNION ALL ".join(f"SELECT {k} AS cohort, n_frequent, n_kept FROM ({sql.overgeneral_1edge(sql.cohort(k), 0.2)})" for k in range(6)))
 def hidden_overgeneral_cohort(spark, folder):
+    return _hidden(spark, folder, range(6), 30)
+
+
+def _hidden(spark, folder, nations, size: int | None) -> DataFrame:
     out = None
-    for k in range(6):
-        part = _overgeneral(lambda s, f, k=k: db.nation_cohort(s, f, k), 0.2)(spark, folder).select(F.lit(k).alias("cohort"), "n_frequent", "n_kept")
+    for k in nations:
+        part = _overgeneral(lambda s, f, k=k: db.nation_cohort(s, f, k, size), 0.2)(spark, folder).select(F.lit(k).alias("cohort"), "n_frequent", "n_kept")
         out = part if out is None else out.unionByName(part)
     return out
 
@@ -450,6 +457,46 @@ def taxonomy_size_sweep(spark, folder):
     return workloads.w5_taxonomy_size(spark, folder, sizes=(25, 100, 400), n=300).select("param", "method", "pattern_count", "n_graphs")
 
 
+# -- the same over whole tables: every order, every edge, every customer ---------------------------------------
+
+#: As a LIMIT of the SQL, beyond any table.
+_ALL = 1 << 60
+
+
+def _register_whole() -> None:
+    basket = sql.basket()
+    query("mined_1edge_basket_whole", sql.mined_1edge(basket, 0.05, False))(_mined(db.basket_chain, 0.05, 1))
+    query("naive_1edge_basket_whole", sql.mined_1edge(basket, 0.05, False))(_mined(db.basket_chain, 0.05, 1, "naive"))
+    _sweep("support_sweep_basket_whole", [(f"eps={e}", db.basket_chain, basket, e, False) for e in (0.6, 0.4, 0.2, 0.1, 0.05)])
+    _sweep("density_sweep_basket_whole", [(f"w{w}", lambda s, f, w=w: db.basket_chain(s, f, window=w), sql.basket(window=w), 0.1, False) for w in (1, 2, 3)])
+    customers = sql.basket(None, "o_custkey", "JOIN orders ON o_orderkey = l_orderkey")
+    _sweep("graph_size_whole", [("NC", lambda s, f: db.basket_chain(s, f, graph="customer"), customers, 0.3, False)])
+    query("mined_2edge_cohort0_whole", sql.mined_2edge(sql.cohort(0, _ALL), 0.2))(_mined(lambda s, f: db.nation_cohort(s, f, 0, None), 0.2, 2))
+
+
+_register_whole()
+
+
+@query("cohort_conservation_whole", f"WITH c AS ({' UNION ALL '.join(f'SELECT {k} AS cohort, count(*) AS pattern_count FROM ({sql.mined_1edge(sql.cohort(k, _ALL), 0.2)})' for k in _COHORTS)}) SELECT CAST(cohort AS INTEGER) AS cohort, pattern_count, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c")
+def cohort_conservation_whole(spark, folder):
+    return _conservation(spark, *db.nation_cohorts(spark, folder, None))
+
+
+@query("hidden_overgeneral_cohort_whole", " UNION ALL ".join(f"SELECT {k} AS cohort, n_frequent, n_kept FROM ({sql.overgeneral_1edge(sql.cohort(k, _ALL), 0.2)})" for k in _COHORTS))
+def hidden_overgeneral_cohort_whole(spark, folder):
+    return _hidden(spark, folder, _COHORTS, None)
+
+
+@query("depth_sweep_whole")
+def depth_sweep_whole(spark, folder):
+    return workloads.w4_taxonomy_depth(spark, folder).select("param", "method", "pattern_count", "n_graphs")
+
+
+@query("taxonomy_size_sweep_whole")
+def taxonomy_size_sweep_whole(spark, folder):
+    return workloads.w5_taxonomy_size(spark, folder).select("param", "method", "pattern_count", "n_graphs")
+
+
 @query("shared_occurrences_toy", "SELECT CAST(4 AS INTEGER) AS shared_tests, CAST(6 AS INTEGER) AS separate_tests, CAST(2 AS INTEGER) AS patterns")
 def shared_occurrences_toy(spark, folder):
     return workloads.w11_shared_occurrences(spark, folder)

@@ -130,21 +130,24 @@ def customer_history(spark: SparkSession, folder: str, one_root: bool = True) ->
     return _path(_history(spark, folder), ["o_orderdate", "o_orderkey"], tax, db_name="customer_history"), tax
 
 
-def nation_cohort(spark: SparkSession, folder: str, nation: int, size: int = 30) -> Built:
-    """The histories of a nation's customers with the smallest keys; every such customer with orders counts."""
+def nation_cohort(spark: SparkSession, folder: str, nation: int, size: int | None = 30) -> Built:
+    """The histories of a nation's customers with the smallest keys, or of all; every such customer with orders counts."""
     tax = history_taxonomy(spark, folder)
     customers = read(spark, folder, "customer").where(F.col("c_nationkey") == nation).select(F.col("c_custkey").alias("graph_id"))
     with_orders = customers.join(_history(spark, folder).select("graph_id").distinct(), "graph_id", "left_semi")
-    rows = _history(spark, folder).join(F.broadcast(with_orders.orderBy("graph_id").limit(size)), "graph_id", "left_semi")
+    chosen = with_orders if size is None else F.broadcast(with_orders.orderBy("graph_id").limit(size))
+    rows = _history(spark, folder).join(chosen, "graph_id", "left_semi")
     return _path(rows, ["o_orderdate", "o_orderkey"], tax, db_name=f"cohort{nation}"), tax
 
 
-def nation_cohorts(spark: SparkSession, folder: str, size: int = 30) -> tuple[GraphDb, DataFrame, Taxonomy]:
-    """All 25 cohorts as one database with (graph_id, grp), the nation of each graph."""
+def nation_cohorts(spark: SparkSession, folder: str, size: int | None = 30) -> tuple[GraphDb, DataFrame, Taxonomy]:
+    """All 25 cohorts as one database with (graph_id, grp), the nation of each graph; size None takes all customers."""
     tax = history_taxonomy(spark, folder)
     customers = read(spark, folder, "customer").select(F.col("c_custkey").alias("graph_id"), F.col("c_nationkey").cast("int").alias("grp"))
     with_orders = customers.join(_history(spark, folder).select("graph_id").distinct(), "graph_id", "left_semi")
-    chosen = with_orders.withColumn("r", F.row_number().over(Window.partitionBy("grp").orderBy("graph_id"))).where(F.col("r") <= size).select("graph_id", "grp")
+    chosen = with_orders
+    if size is not None:
+        chosen = with_orders.withColumn("r", F.row_number().over(Window.partitionBy("grp").orderBy("graph_id"))).where(F.col("r") <= size).select("graph_id", "grp")
     rows = _history(spark, folder).join(chosen, "graph_id", "left_semi")
     return _path(rows, ["o_orderdate", "o_orderkey"], tax, db_name="cohorts"), chosen, tax
 
