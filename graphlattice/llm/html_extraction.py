@@ -3,11 +3,14 @@
 For each host up to ``REFERENCES`` pages of different content are taken, by a hash of their html, and their
 DOM trees are aligned pairwise by simple tree matching (the matching that keeps parents and the order of
 siblings and has most nodes).  Matched nodes with the same text on all pages are template, nodes whose text
-varies are slots.  The wrapper of a host is the tag path under which most of the varying text of the pages
-lies, once menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and reader comments
-are set aside, and the short constant phrases (not paragraphs, headings or list items) found inside it.  All
-pages of the host are read through that wrapper, whole.  A page where the wrapper's path is missing, or whose
-host has only one page, falls back to its own article or main element, or else to the densest element.
+varies are slots.  The wrapper of a host is the path of tags and class names under which most of the varying
+text of the pages lies, once menus, headers, footers, sidebars, notices, adverts, forms, scripts, styles and
+reader comments are set aside, and the short constant phrases (not paragraphs, headings or list items) found
+inside it.  The path ends above an element that holds varying paragraphs or headings of its own, so that no
+title beside the body is lost.  All pages of the host are read through that wrapper, whole, whatever article
+or main elements they have.  A page where the wrapper's path is missing or empty, or whose host has only one
+page, falls back to its own article or main element, or else to the densest element; so does a host where the
+path leads no deeper than the body, if its article or main elements hold most of the varying text.
 
 Defined results: a null or empty html gives an empty text; broken markup (unclosed or stray tags) is
 repaired as browsers do for the common cases; a null url is a host of its own; repeated pages give repeated
@@ -216,12 +219,20 @@ def match_trees(a: Node, b: Node, budget: int = 200_000) -> list[tuple[Node, Nod
     return pairs
 
 
-def path_of(node: Node) -> str:
-    tags = []
+_NUMBER = re.compile(r"\d+")
+
+
+def _step(node: Node) -> tuple[str, str]:
+    """An element as a step of a path: its tag and its names, whatever numbers these carry."""
+    return node.tag, _NUMBER.sub("#", " ".join(node.names.split()))
+
+
+def path_of(node: Node) -> tuple[tuple[str, str], ...]:
+    steps = []
     while node.parent is not None:
-        tags.append(node.tag)
+        steps.append(_step(node))
         node = node.parent
-    return "/".join(reversed(tags))
+    return tuple(reversed(steps))
 
 
 def _in_main(node: Node) -> bool:
@@ -233,17 +244,24 @@ def _in_main(node: Node) -> bool:
 
 
 def induce(pages: list[str]) -> dict:
-    """The wrapper of a host from a few of its pages: {"path": ..., "constant": [...]}."""
+    """The wrapper of a host from a few of its pages: {"path": ..., "steps": [...], "article": ..., "constant": [...]}.
+
+    The steps are tags and names; a name is null where the pages' matched elements differ in it.
+    """
     pages = list(dict.fromkeys(p for p in pages if p))
     if len(pages) < 2:
         return {}
     sys.setrecursionlimit(max(sys.getrecursionlimit(), DEEPEST))
     trees = [parse(p) for p in pages]
-    varying: Counter[str] = Counter()
+    varying: Counter[tuple] = Counter()
+    loose: set[tuple[str, str]] = set()
+    tagged = 0
     constant: Counter[str] = Counter()
     for k in range(1, len(trees)):
         seen = set()
-        for x, y in match_trees(trees[0], trees[k]):
+        matched = match_trees(trees[0], trees[k])
+        loose |= {_step(x) for x, y in matched if _step(x) != _step(y)}
+        for x, y in matched:
             if not x.main or x.tag == "#root" or not _in_main(x):
                 continue
             a, b = text_of(x), text_of(y)
@@ -251,16 +269,33 @@ def induce(pages: list[str]) -> dict:
                 if _phrase(x) and len(a) <= 200:
                     seen.add(a)
             elif a or b:
-                varying[path_of(x)] += min(len(a), len(b)) + 1
+                mass = min(len(a), len(b)) + 1
+                varying[path_of(x)] += mass
+                if x.tag in ("article", "main") and not any(p.tag in ("article", "main") for p in _parents(x)):
+                    tagged += mass
         constant.update(seen)
     if not varying:
         return {}
     total = max(varying.values())
-    # the deepest path that still holds nearly all of the varying text
-    path = max((p for p, v in varying.items() if v >= 0.9 * total), key=lambda p: (p.count("/"), varying[p]))
-    while path.rsplit("/", 1)[-1] in TEXTUAL and "/" in path:
-        path = path.rsplit("/", 1)[0]
-    return {"path": path, "constant": sorted(t for t, n in constant.items() if n == len(trees) - 1 and n >= 3)}
+    below: dict[tuple, list[tuple]] = {}
+    for p in varying:
+        below.setdefault(p[:-1], []).append(p)
+    # down to the deepest path that still holds nearly all of the varying text, never past paragraphs beside it
+    path = ()
+    while True:
+        onward = below.get(path, ())
+        step = max(onward, key=lambda p: varying[p], default=None)
+        if step is None or varying[step] < 0.9 * total or step[-1][0] in TEXTUAL or any(p[-1][0] in PROSE for p in onward):
+            break
+        path = step
+    if not path:
+        return {}
+    return {
+        "path": "/".join(tag for tag, _ in path),
+        "steps": [[tag, None if (tag, names) in loose else names] for tag, names in path],
+        "article": path[-1][0] in ("html", "body") and 2 * tagged >= total,
+        "constant": sorted(t for t, n in constant.items() if n == len(trees) - 1 and n >= 3),
+    }
 
 
 def _walk(root: Node):
@@ -271,10 +306,10 @@ def _walk(root: Node):
         todo += [c for c in reversed(node.children) if not isinstance(c, str) and c.main]
 
 
-def _by_path(root: Node, path: str) -> list[Node]:
+def _by_path(root: Node, steps: list) -> list[Node]:
     level = [root]
-    for tag in path.split("/"):
-        level = [c for node in level for c in node.children if not isinstance(c, str) and c.tag == tag and c.main]
+    for tag, names in steps:
+        level = [c for node in level for c in node.children if not isinstance(c, str) and c.tag == tag and c.main and (names is None or _step(c)[1] == names)]
     return level
 
 
@@ -285,15 +320,13 @@ def extract(page: str | None, wrapper: dict | None = None) -> str:
     sys.setrecursionlimit(max(sys.getrecursionlimit(), DEEPEST))
     root = parse(page)
     skip = frozenset((wrapper or {}).get("constant", ()))
-    # an article or main element, where a page has one, bounds the wrapper's slot from within
+    if wrapper and wrapper.get("steps") and not wrapper.get("article"):
+        text = " ".join(t for t in (text_of(n, skip) for n in _by_path(root, wrapper["steps"])) if t)
+        if text:
+            return text
+    # no wrapper for this page: its own article or main element
     nodes = [n for n in _walk(root) if n.tag == "article"] or [n for n in _walk(root) if n.tag == "main"]
     nodes = [n for n in nodes if not any(p in nodes for p in _parents(n))]
-    if wrapper and wrapper.get("path"):
-        slots = _by_path(root, wrapper["path"])
-        if nodes and slots and not any(n in slots or any(p in slots for p in _parents(n)) or any(n in _parents(s) for s in slots) for n in nodes):
-            slots = []
-        if slots and not nodes:
-            nodes = slots
     if not nodes:
         nodes = [_densest(root)]
     return " ".join(t for t in (text_of(n, skip) for n in nodes) if t)

@@ -83,3 +83,23 @@ def test_rows(spark):
     assert [g[2] for g in got if g[0] == 4] == ["C First & bold d line Second d <tag> one two"]
     assert sorted(map(tuple, h.extract_pages(frame, broadcast_hosts=0).collect()), key=repr) == got
     assert h.extract_pages(frame.limit(0)).count() == 0
+
+
+STORY = """<html><body><div class="cards"><article class="card"><a href=x>teaser {0}</a></article></div><div class="story" id="s{0}"><h1>Title {0}</h1>{1}</div></body></html>"""
+
+
+def test_varying_slots_decide_against_article_tags():
+    body = lambda k: "".join(f"<p>paragraph {j} of story {k} with words of its own {k * j}</p>" for j in range(6))
+    pages = [STORY.format(k, body(k)) for k in range(5)]
+    wrapper = h.induce(pages)
+    for k, page in enumerate(pages):
+        want = " ".join([f"Title {k}", *[f"paragraph {j} of story {k} with words of its own {k * j}" for j in range(6)]])
+        assert h.extract(page, wrapper) == want
+    assert h.extract("<body><main><p>elsewhere</main>", wrapper) == "elsewhere"
+
+
+def test_no_title_beside_the_body_is_lost():
+    page = "<html><body><article><h1>Title {0}</h1><div>{1}</div></article><div>note {0}</div></body></html>"
+    pages = [page.format(k, f"<p>words {k} " * 40) for k in range(4)]
+    wrapper = h.induce(pages)
+    assert all(h.extract(p, wrapper).startswith(f"Title {k} words {k}") for k, p in enumerate(pages))
