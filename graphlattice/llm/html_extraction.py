@@ -26,6 +26,7 @@ import sys
 from collections import Counter
 from urllib.parse import urlsplit
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -140,22 +141,22 @@ def parse(page: str) -> Node:
     return root
 
 
-def _pieces(node: Node, out: list[str], skip: frozenset[str]) -> None:
+def _pieces(node: Node, out: list[str], skip: frozenset[tuple[str, str]], places: frozenset[str] = frozenset()) -> None:
     """Text of a node with a line feed (\\x00) at block edges; set-aside nodes and template phrases are left out."""
     for c in node.children:
         if isinstance(c, str):
             out.append(c)
         elif c.main:
-            if skip and _phrase(c) and text_of(c) in skip:
+            if skip and c.tag not in TEXTUAL and (place := _tags(c)) in places and (place, text_of(c)) in skip and _phrase(c):
                 continue
             if c.tag == "br":
                 out.append(" ")
             elif c.tag in BLOCK:
                 out.append("\x00")
-                _pieces(c, out, skip)
+                _pieces(c, out, skip, places)
                 out.append("\x00")
             else:
-                _pieces(c, out, skip)
+                _pieces(c, out, skip, places)
 
 
 def _phrase(node: Node) -> bool:
@@ -167,11 +168,11 @@ def _holds_prose(node: Node) -> bool:
     return any(c.tag in PROSE or _holds_prose(c) for c in elements(node))
 
 
-def text_of(node: Node, skip: frozenset[str] = frozenset()) -> str:
+def text_of(node: Node, skip: frozenset[tuple[str, str]] = frozenset()) -> str:
     if node.text is not None and not skip:
         return node.text
     out: list[str] = []
-    _pieces(node, out, skip)
+    _pieces(node, out, skip, frozenset(place for place, _ in skip))
     blocks = (" ".join(b.split()) for b in "".join(x.replace("\x00", " ") if len(x) > 1 else x for x in out).split("\x00"))
     text = " ".join(b for b in blocks if b)
     if not skip:
@@ -183,39 +184,108 @@ def elements(node: Node) -> list[Node]:
     return [c for c in node.children if not isinstance(c, str)]
 
 
-def match_trees(a: Node, b: Node, budget: int = 200_000) -> list[tuple[Node, Node]]:
-    """Pairs of nodes of the largest matching that keeps tags, parents and the order of siblings.
+class _Matcher:
+    """Simple tree matching of whole trees.
 
-    Sibling lists whose product passes the budget are matched in order of position instead.
+    The size of a matching depends on the tags alone, so it is worked out once per two shapes of subtrees.  Among
+    the largest matchings of two lists of siblings one with most identical subtrees is taken.
     """
+
+    def __init__(self):
+        self.shapes: dict[tuple, int] = {}
+        self.tags: list[str] = []
+        self.below: list[tuple[int, ...]] = []
+        self.contents: dict[tuple, int] = {}
+        self.sizes: dict[tuple[int, int], int] = {}
+
+    def read(self, root: Node) -> dict[Node, tuple[int, int]]:
+        """(shape, content) of every element; equal subtrees have equal numbers."""
+        order = [root]
+        for node in order:
+            order += elements(node)
+        out: dict[Node, tuple[int, int]] = {}
+        for node in reversed(order):
+            below = tuple(out[c][0] for c in elements(node))
+            key = (node.tag, below)
+            shape = self.shapes.setdefault(key, len(self.shapes))
+            if shape == len(self.tags):
+                self.tags.append(node.tag)
+                self.below.append(below)
+            held = tuple(" ".join(c.split()) if isinstance(c, str) else out[c][1] for c in node.children)
+            out[node] = shape, self.contents.setdefault((node.tag, node.names, held), len(self.contents))
+        return out
+
+    def size(self, a: int, b: int) -> int:
+        """Nodes in the largest matching of two shapes."""
+        if self.tags[a] != self.tags[b]:
+            return 0
+        if (a, b) not in self.sizes:
+            left, right = self.below[a], self.below[b]
+            self.sizes[a, b] = 1 + (int(self._last_row(left, right, self._gains(left, right))[-1]) if left and right else 0)
+        return self.sizes[a, b]
+
+    def _gains(self, left, right) -> dict[int, np.ndarray]:
+        """For each shape on the left, what a match with each position on the right adds."""
+        kinds, at = np.unique(np.array(right), return_inverse=True)
+        return {x: np.array([self.size(x, int(y)) for y in kinds], dtype=np.int64)[at] for x in set(left)}
+
+    @staticmethod
+    def _next(row: np.ndarray, gain: np.ndarray) -> np.ndarray:
+        out = row.copy()
+        np.maximum(row[1:], row[:-1] + gain, out=out[1:])
+        return np.maximum.accumulate(out)
+
+    def _last_row(self, left, right, gains) -> np.ndarray:
+        row = np.zeros(len(right) + 1, dtype=np.int64)
+        for x in left:
+            row = self._next(row, gains[x])
+        return row
+
+    def align(self, left: list[tuple[int, int]], right: list[tuple[int, int]]) -> list[tuple[int, int]]:
+        """Positions matched in two lists of siblings, ascending."""
+        gains = self._gains([x for x, _ in left], [y for y, _ in right])
+        unit = min(len(left), len(right)) + 1
+        content = np.array([c for _, c in right])
+        gain = lambda i, j, k: gains[left[i][0]][j:k] * unit + ((content[j:k] == left[i][1]) & (gains[left[i][0]][j:k] > 0))
+        out: list[tuple[int, int]] = []
+        todo = [(0, len(left), 0, len(right))]
+        while todo:
+            i, k, j, m = todo.pop()
+            if i == k or j == m:
+                continue
+            if k - i == 1:
+                g = gain(i, j, m)
+                best = int(g.argmax())
+                if g[best] > 0:
+                    out.append((i, j + best))
+                continue
+            # halves of the left list share out the right one where their best scores add up to most: memory stays linear
+            half = (i + k) // 2
+            fore = np.zeros(m - j + 1, dtype=np.int64)
+            for x in range(i, half):
+                fore = self._next(fore, gain(x, j, m))
+            back = np.zeros(m - j + 1, dtype=np.int64)
+            for x in range(k - 1, half - 1, -1):
+                back = self._next(back, gain(x, j, m)[::-1])
+            cut_at = j + int((fore + back[::-1]).argmax())
+            todo += [(i, half, j, cut_at), (half, k, cut_at, m)]
+        return sorted(out)
+
+
+def match_trees(a: Node, b: Node) -> list[tuple[Node, Node]]:
+    """Pairs of nodes of the largest matching that keeps tags, parents and the order of siblings, from the top."""
     if a.tag != b.tag:
         return []
-    left, right = elements(a), elements(b)
-    pairs = [(a, b)]
-    if not left or not right:
-        return pairs
-    if len(left) * len(right) > budget:
-        for x, y in zip(left, right, strict=False):
-            pairs += match_trees(x, y, budget)
-        return pairs
-    sub = {}
-    best = [[0] * (len(right) + 1) for _ in range(len(left) + 1)]
-    for i, x in enumerate(left, 1):
-        for j, y in enumerate(right, 1):
-            if x.tag == y.tag:
-                sub[i, j] = match_trees(x, y, max(1, budget // (len(left) * len(right))))
-            best[i][j] = max(best[i - 1][j], best[i][j - 1], best[i - 1][j - 1] + len(sub.get((i, j), ())))
-    i, j, back = len(left), len(right), []
-    while i and j:
-        if best[i][j] == best[i - 1][j]:
-            i -= 1
-        elif best[i][j] == best[i][j - 1]:
-            j -= 1
-        else:
-            back.append((i, j))
-            i, j = i - 1, j - 1
-    for key in reversed(back):
-        pairs += sub[key]
+    matcher = _Matcher()
+    one, two = matcher.read(a), matcher.read(b)
+    pairs, todo = [], [(a, b)]
+    while todo:
+        x, y = todo.pop()
+        pairs.append((x, y))
+        left, right = elements(x), elements(y)
+        if left and right:
+            found = matcher.align([one[c] for c in left], [two[c] for c in right])
+            todo += [(left[i], right[j]) for i, j in reversed(found)]
     return pairs
 
 
@@ -243,10 +313,15 @@ def _in_main(node: Node) -> bool:
     return True
 
 
+def _tags(node: Node) -> str:
+    return "/".join(tag for tag, _ in path_of(node))
+
+
 def induce(pages: list[str]) -> dict:
     """The wrapper of a host from a few of its pages: {"path": ..., "steps": [...], "article": ..., "constant": [...]}.
 
-    The steps are tags and names; a name is null where the pages' matched elements differ in it.
+    The steps are tags and names; a name is null where the pages' matched elements differ in it.  A constant is the
+    place, as tags, and the text of an element that is the same on all the pages.
     """
     pages = list(dict.fromkeys(p for p in pages if p))
     if len(pages) < 2:
@@ -256,7 +331,7 @@ def induce(pages: list[str]) -> dict:
     varying: Counter[tuple] = Counter()
     loose: set[tuple[str, str]] = set()
     tagged = 0
-    constant: Counter[str] = Counter()
+    constant: Counter[Node] = Counter()
     for k in range(1, len(trees)):
         seen = set()
         matched = match_trees(trees[0], trees[k])
@@ -266,8 +341,8 @@ def induce(pages: list[str]) -> dict:
                 continue
             a, b = text_of(x), text_of(y)
             if a and a == b:
-                if _phrase(x) and len(a) <= 200:
-                    seen.add(a)
+                if _phrase(x):
+                    seen.add(x)
             elif a or b:
                 mass = min(len(a), len(b)) + 1
                 varying[path_of(x)] += mass
@@ -294,7 +369,7 @@ def induce(pages: list[str]) -> dict:
         "path": "/".join(tag for tag, _ in path),
         "steps": [[tag, None if (tag, names) in loose else names] for tag, names in path],
         "article": path[-1][0] in ("html", "body") and 2 * tagged >= total,
-        "constant": sorted(t for t, n in constant.items() if n == len(trees) - 1 and n >= 3),
+        "constant": sorted({(_tags(x), text_of(x)) for x, n in constant.items() if n == len(trees) - 1}),
     }
 
 
@@ -319,7 +394,7 @@ def extract(page: str | None, wrapper: dict | None = None) -> str:
         return ""
     sys.setrecursionlimit(max(sys.getrecursionlimit(), DEEPEST))
     root = parse(page)
-    skip = frozenset((wrapper or {}).get("constant", ()))
+    skip = frozenset((place, text) for place, text in (wrapper or {}).get("constant", ()))
     if wrapper and wrapper.get("steps") and not wrapper.get("article"):
         text = " ".join(t for t in (text_of(n, skip) for n in _by_path(root, wrapper["steps"])) if t)
         if text:

@@ -1,3 +1,4 @@
+import random
 from html.parser import HTMLParser
 
 from graphlattice.llm import html_extraction as h
@@ -103,3 +104,42 @@ def test_no_title_beside_the_body_is_lost():
     pages = [page.format(k, f"<p>words {k} " * 40) for k in range(4)]
     wrapper = h.induce(pages)
     assert all(h.extract(p, wrapper).startswith(f"Title {k} words {k}") for k, p in enumerate(pages))
+
+
+def size_by_hand(a, b):
+    """Nodes of the largest matching, by the plain recursion."""
+    if a.tag != b.tag:
+        return 0
+    left, right = h.elements(a), h.elements(b)
+    best = [[0] * (len(right) + 1) for _ in range(len(left) + 1)]
+    for i, x in enumerate(left, 1):
+        for j, y in enumerate(right, 1):
+            best[i][j] = max(best[i - 1][j], best[i][j - 1], best[i - 1][j - 1] + size_by_hand(x, y))
+    return 1 + best[-1][-1]
+
+
+def test_matching_of_long_lists_is_maximal_and_in_order():
+    rng = random.Random(3)
+
+    def some(depth):
+        return "".join(f"<{t}>{some(depth - 1) if depth else 'x'}</{t}>" for t in rng.choices(["div", "section", "b"], k=rng.randint(0, 5)))
+
+    for _ in range(60):
+        a, b = h.parse(some(2)), h.parse(some(2))
+        pairs = h.match_trees(a, b)
+        assert len(pairs) == size_by_hand(a, b)
+        assert all(x.tag == y.tag and (x.parent is None or (x.parent, y.parent) in pairs) for x, y in pairs)
+    a, b = (h.parse("<html><body><div><div><article>" + "<p>t</p>" * n + "<div>end</div>" + "<ul></ul>" * m + "</article></div></div></body></html>") for n, m in ((15, 3), (40, 30)))
+    assert [x.tag for x, _ in h.match_trees(a, b)].count("div") == 3
+    many = [h.parse("<ul>" + "<li><a>x</a></li>" * n + "</ul>") for n in (2000, 2500)]
+    assert len(h.match_trees(*many)) == 2 + 2 * 2000
+
+
+def test_template_after_a_varying_number_of_paragraphs_is_dropped():
+    long = "all rights to this text are kept by its owner and no part of it may be copied " * 5
+    page = "<html><body><article>{0}<div>Follow us</div><div>{1}</div></article></body></html>"
+    for n in (2, 3, 6):  # pages of the host
+        pages = [page.format("".join(f"<p>page {k} paragraph {j}</p>" for j in range(15 + 9 * k)), long) for k in range(n)]
+        wrapper = h.induce(pages)
+        for k, p in enumerate(pages):
+            assert h.extract(p, wrapper) == " ".join(f"page {k} paragraph {j}" for j in range(15 + 9 * k))
