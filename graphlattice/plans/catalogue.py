@@ -680,3 +680,27 @@ def flagship(spark: SparkSession, folder: str) -> DataFrame:
 
 
 query("flagship_trade")(flagship)
+
+
+# -- patterns of every size ---------------------------------------------------------------------------------------
+
+
+def _every_size(build, eps: float, method: str) -> Query:
+    def run(spark: SparkSession, folder: str) -> DataFrame:
+        graphs, tax = build(spark, folder)
+        patterns, _ = measures.METHODS[method](graphs, tax, eps, max_edges=None)
+        return patterns.select("code", "n_edges", "support_cnt")
+
+    return run
+
+
+for _method in ("class_first", "plain_class_first", "level_join", "naive", "exact"):
+    query(f"{_method}_dialogue_every_size")(_every_size(db.dialogue_path, 0.6, _method))
+
+
+@query("flagship_trade_every_size")
+def flagship_trade_every_size(spark, folder):
+    """The flagship without a limit of edges, at a support where growth ends by itself."""
+    graphs, tax = db.trade_star(spark, folder)
+    patterns, _ = mine(graphs, tax, 0.6, ALL)
+    return patterns
