@@ -214,7 +214,7 @@ class Taxonomy:
         """Give every group of roots that share descendants, directly or in a chain, one artificial parent.
 
         Roots sharing a label form an edge; groups are the components, so that {r1, r2} and {r2, r3} become one.
-        The roots are a small part of a taxonomy; their groups are found on the driver.
+        The groups of a large taxonomy are found by contraction, on distributed rows.
         """
         local = self.local()
         if local is not None:
@@ -227,15 +227,20 @@ class Taxonomy:
             parents = local.parents | {x: [free + k] for k, g in enumerate(groups) for x in g}
             return Taxonomy.from_local(self.spark, Local(names, parents, local.artificial | {free + k for k in range(len(groups))}))
         of = self.roots_of()
-        shared = of.alias("a").join(of.alias("b"), "label").where("a.root < b.root").select(F.col("a.root").alias("x"), F.col("b.root").alias("y")).distinct().limit(LOCAL_LINKS).collect()
-        if not shared:
+        # the roots of a label form a chain from the first of them, so that pairs are never listed
+        first = of.groupBy("label").agg(F.min("root").alias("a"))
+        shared = of.join(first, "label").where("a < root").select("a", F.col("root").alias("b")).distinct()
+        from .llm.components import connected_components
+
+        member = connected_components(shared)
+        if member.isEmpty():
             return self
-        groups = {g[0]: g for g in _groups([(r["x"], r["y"]) for r in shared])}
+        group = member.groupBy("root").agg(F.min("node").alias("g"))
+        links = member.join(group, "root").select("node", "g")
         free = self.labels.agg(F.max("label_id")).first()[0] + 1
-        added = [(free + k, f"*{g}", True) for k, g in enumerate(sorted(groups))]
-        links = [(x, free + k) for k, g in enumerate(sorted(groups)) for x in groups[g]]
-        labels = self.labels.select("label_id", "name", "is_artificial").union(self.spark.createDataFrame(added, "label_id int, name string, is_artificial boolean"))
-        return Taxonomy(labels, self.isa.union(self.spark.createDataFrame(links, ISA)))
+        added = links.select((F.col("g") + F.lit(free)).cast("int").alias("label_id"), F.concat(F.lit("*"), "g").alias("name"), F.lit(True).alias("is_artificial")).distinct()
+        labels = self.labels.select("label_id", "name", "is_artificial").union(added)
+        return Taxonomy(labels, self.isa.union(links.select(F.col("node").cast("int").alias("child"), (F.col("g") + F.lit(free)).cast("int").alias("parent"))))
 
     def restricted(self, keep: DataFrame) -> Taxonomy:
         """The taxonomy of the labels in keep (label_id) alone."""
