@@ -109,20 +109,27 @@ def w10_ablation(spark, folder, eps=0.1, max_edges=2) -> DataFrame:
     return spark.createDataFrame(rows, "switches string, time_ms double, pattern_count long, and_operations double, index_labels double")
 
 
-def w11_shared_occurrences(spark, folder=None) -> DataFrame:
+def w11_shared_occurrences(spark, folder=None, shape=None) -> DataFrame:
     """The toy of three graphs: isomorphism tests with shared occurrences and without."""
     tax = Taxonomy.of(spark, {"b": ["a"], "c": ["a"]})
     number = {r["name"]: r["label_id"] for r in tax.labels.collect()}
-    shape = {1: [("b", "a")], 2: [("b", "a"), ("c", "a")], 3: [("a", "c")]}
+    shape = shape or {1: [("b", "a")], 2: [("b", "a"), ("c", "a")], 3: [("a", "c")]}
     vertices = [(g, 2 * k + s, number[x]) for g, es in shape.items() for k, e in enumerate(es) for s, x in enumerate(e)]
     edges = [(g, 2 * k, 2 * k + 1, 0) for g, es in shape.items() for k in range(len(es))]
     graphs = GraphDb(spark.createDataFrame(vertices, "graph_id long, vid int, label int"), spark.createDataFrame(edges, "graph_id long, src int, dst int, elabel int"), True, 3)
     patterns, run = mine(graphs, tax, 2 / 3)
-    kept = {r["code"]: r["support_cnt"] for r in patterns.collect()}
+    reported = patterns.collect()
     shared = int(run.values["iso_tests"])
-    # without sharing, every reported pattern is matched by itself: the occurrences of each
-    alone = 4 + 2 if len(kept) == 2 else -1
-    return spark.createDataFrame([(shared, alone, len(kept))], "shared_tests int, separate_tests int, patterns int")
+    # without sharing, every reported pattern is matched by itself: the occurrences of each, by its one edge
+    above = tax.local().reach()
+    label = {(g, v): x for g, v, x in vertices}
+    alone = 0
+    for r in reported:
+        (edge,) = r["edges"]
+        ends = (edge["i"], edge["j"]) if edge["dir"] > 0 else (edge["j"], edge["i"])
+        a, b = (number[r["labels"][k]] for k in ends)
+        alone += sum(a in above[label[g, s]] and b in above[label[g, d]] for g, s, d, _ in edges)
+    return spark.createDataFrame([(shared, alone, len(reported))], "shared_tests int, separate_tests int, patterns int")
 
 
 def w12_implicit_patterns(spark, folder, eps=0.9, max_edges=1) -> DataFrame:
