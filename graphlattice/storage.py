@@ -22,10 +22,15 @@ def _tidy() -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir`` of the session; a folder of our own only where that is unset, as in tests."""
+    """``spark.checkpoint.dir`` of the session; a folder of our own only in local mode without it, as in tests.
+
+    On a cluster a local folder would hold a different part of each table on every machine, so it is refused.
+    """
     configured = spark.conf.get("spark.checkpoint.dir", None)
     if configured:
         return configured.rstrip("/")
+    if not (spark.sparkContext.master + "[").startswith("local["):
+        raise RuntimeError("spark.checkpoint.dir must name a folder that all executors share")
     app = spark.sparkContext.applicationId
     if app not in _own_dir:
         _own_dir[app] = "file://" + tempfile.mkdtemp(prefix="graphlattice-")
