@@ -27,8 +27,8 @@ def op3_embedding_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 def op4_shard_compaction(spark: SparkSession, sf_dir: str) -> DataFrame:
     store = compaction.ShardStore(spark)
     store.append(table(spark, sf_dir, "documents"))
-    store.compact()
-    store.vacuum()
+    store.compact(final=True)
+    store.vacuum(older_than_s=0)  # this query is the store's only writer and reader
     return compaction.placement(store)
 
 
