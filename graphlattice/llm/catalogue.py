@@ -6,7 +6,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from . import compaction, embedding_dedup, exact_dedup, html_extraction, language_id, lm_scoring, mixing, packing, quality, simhash
-from .shared import crc_mod, table
+from .shared import crc_mod, table, word_count
 
 
 def op1_source_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -33,7 +33,10 @@ def op4_shard_compaction(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return packing.pack(table(spark, sf_dir, "documents"))
+    docs = table(spark, sf_dir, "documents").withColumn("size", word_count(F.col("text")))
+    # near-duplicates, exact copies among them, are the duplicate clusters
+    grouped = simhash.near_duplicate_groups(docs, more=("source", "size"))
+    return packing.pack_sizes(grouped.select(F.col("doc_id").cast("string").alias("doc_id"), F.col("source").cast("string").alias("source"), F.col("root").alias("cluster"), "size"))
 
 
 def op6_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -82,38 +85,34 @@ def queries():
 _SIZE = r"len(regexp_extract_all(coalesce(text, ''), '[^\x20\x09-\x0D]+'))"
 _LOWER = "translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 
+# the targets by sharing and resharing in rounds, as the contract words it: in each round the open sources share what the
+# closed ones leave, and those whose share is above their cap are closed
 OP1_SQL = rf"""
-WITH d AS (
+WITH RECURSIVE d AS (
   SELECT doc_id, source, CAST({_SIZE} AS BIGINT) AS size,
-         CAST('0x' || substr(md5('mix:' || coalesce(CAST(doc_id AS VARCHAR), '')), 1, 13) AS BIGINT) AS draw
+         CAST('0x' || substr(md5('mix:' || coalesce(CAST(doc_id AS VARCHAR), 'text:' || md5(coalesce(text, '')))), 1, 13) AS BIGINT) / CAST(4503599627370496 AS DOUBLE) AS draw
   FROM documents),
-s AS (SELECT source, sum(size) AS source_size FROM d GROUP BY source),
-w AS (
-  SELECT source, source_size, 2.0 * CAST(source_size AS DOUBLE) AS cap,
+s AS (
+  SELECT source, sum(size) AS source_size, 2.0 * CAST(sum(size) AS DOUBLE) AS cap,
          CAST([3, 1, 2][1 + (row_number() OVER (ORDER BY encode(source) NULLS LAST) - 1) % 3] AS DOUBLE) AS w
-  FROM s),
-l AS (
-  SELECT *, (sum(source_size) OVER () * CAST(1.5 AS DOUBLE)
-             - coalesce(sum(cap) OVER (ORDER BY cap / w, encode(source) NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0))
-            / (sum(w) OVER () - coalesce(sum(w) OVER (ORDER BY cap / w, encode(source) NULLS LAST ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING), 0)) AS level
-  FROM w),
+  FROM d GROUP BY source),
+shares(round, source, source_size, cap, w, closed) AS (
+  SELECT 0, source, source_size, cap, w, false FROM s
+  UNION ALL
+  SELECT round + 1, source, source_size, cap, w,
+         closed OR cap < (sum(source_size) OVER () * CAST(1.5 AS DOUBLE) - coalesce(sum(cap) FILTER (closed) OVER (), 0)) / sum(w) FILTER (NOT closed) OVER () * w
+  FROM shares WHERE round <= (SELECT count(*) FROM s)),
 t AS (
   SELECT source, source_size,
-         least(cap, max(level) OVER () * w) AS target
-  FROM l),
+         CASE WHEN closed THEN cap
+              ELSE (sum(source_size) OVER () * CAST(1.5 AS DOUBLE) - coalesce(sum(cap) FILTER (closed) OVER (), 0)) / sum(w) FILTER (NOT closed) OVER () * w END AS target
+  FROM shares WHERE round = (SELECT max(round) FROM shares)),
 r AS (
-  SELECT d.*, CASE WHEN size > 0 THEN length(bin(size)) ELSE 0 END AS class, CAST(source_size AS BIGINT) AS source_size, target,
-         CASE WHEN source_size > 0 THEN target / source_size ELSE 0.0 END AS rate
-  FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source),
-b AS (SELECT *, draw % CAST(ceil(count(*) OVER (PARTITION BY source, class) / 250.0) AS BIGINT) AS bucket FROM r),
-k AS (
-  SELECT *, row_number() OVER (PARTITION BY source, class, bucket ORDER BY draw, doc_id NULLS LAST) AS rank,
-         CAST('0x' || substr(md5('mix:' || coalesce(source, chr(0)) || ':' || class || ':' || bucket), 1, 13) AS BIGINT) / CAST(4503599627370496 AS DOUBLE) AS off,
-         rate - floor(rate) AS part
-  FROM b)
+  SELECT d.*, CAST(source_size AS BIGINT) AS source_size, target, CASE WHEN source_size > 0 THEN target / source_size ELSE 0.0 END AS rate
+  FROM d JOIN t ON d.source IS NOT DISTINCT FROM t.source)
 SELECT doc_id, size, source_size, target,
-       CAST(size * (floor(rate) + floor(rank * part + off) - floor((rank - 1) * part + off)) AS BIGINT) AS taken
-FROM k
+       CAST(size * (floor(rate) + CASE WHEN draw < rate - floor(rate) THEN 1 ELSE 0 END) AS BIGINT) AS taken
+FROM r
 """
 
 OP7_SQL = f"""

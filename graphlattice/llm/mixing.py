@@ -5,11 +5,9 @@ A source's target is the share of a word budget that its weight gives it, never
 repetition rate of a source is target / size.  Every document is taken floor(rate) times, plus one
 copy with probability equal to the fraction.
 
-The extra copy is drawn from a hash: within a small stratum (source, power-of-two size class,
-hash bucket) the documents stand in hash order, and one hash-seeded offset u selects those where
-rank * fraction + u passes a whole number.  Each document is selected with probability equal to the
-fraction, draws repeat on every rerun, and a stratum misses its expectation by less than one
-document, so even sources of a few dozen documents come near their target.
+The extra copy is a draw of its own for every document: a 52-bit number hashed from the seed and the id (or the text,
+where the id is null) lies below the fraction or not.  Draws do not depend on each other or on how the table is cut, and
+repeat on every rerun; a source's taken words differ from its target as a sum of independent draws does.
 
 Defined results: a null text has size 0 and is taken at the source's rate like any other; null
 sources form one source, ordered last; repeated rows are mixed as separate rows; an empty table
@@ -27,8 +25,8 @@ from .shared import cut, free_name, word_count
 WEIGHTS = (3, 1, 2)
 BUDGET = 1.5
 MAX_REPEAT = 2
-#: Expected number of documents in a stratum.
-STRATUM = 250
+#: Sources whose targets are sent to all tasks; with more, targets are joined by a shuffle.
+BROADCAST_SOURCES = 100_000
 
 
 def source_targets(sizes: DataFrame, weights=WEIGHTS, budget: float = BUDGET, max_repeat: int = MAX_REPEAT) -> DataFrame:
@@ -61,30 +59,16 @@ def plan_mix(docs: DataFrame, weights=WEIGHTS, budget: float = BUDGET, max_repea
 
     Only the id, the source and the size of a document are shuffled, never its text.
     """
-    slim = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size")), "mix-sizes")
-    # the size class of a document, and an evenly spread 52-bit number of its id
-    draw = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), F.coalesce(F.col("doc_id").cast("string"), F.lit("")))), 1, 13), 16, 10).cast("long")
-    slim = slim.withColumn("class", F.when(F.col("size") > 0, F.length(F.bin("size"))).otherwise(0).cast("int")).withColumn("draw", draw)
-
-    cells = slim.groupBy("source", "class").agg(F.sum("size").alias("cell_size"), F.count(F.lit(1)).alias("cell_rows"))
-    targets = source_targets(cells.groupBy("source").agg(F.sum("cell_size").alias("source_size")), weights, budget, max_repeat)
-    plan = cells.join(targets.withColumnRenamed("source", "t_source"), F.col("source").eqNullSafe(F.col("t_source"))).select(
-        F.col("source").alias("c_source"),
-        F.col("class").alias("c_class"),
-        "source_size",
-        "target",
-        F.ceil(F.col("cell_rows") / F.lit(float(STRATUM))).cast("long").alias("buckets"),
-    )
-    rated = slim.join(plan, F.col("source").eqNullSafe(F.col("c_source")) & (F.col("class") == F.col("c_class"))).drop("c_source", "c_class")
-    rated = rated.withColumn("bucket", F.pmod(F.col("draw"), F.col("buckets"))).withColumn(
+    known = F.coalesce(F.col("doc_id").cast("string"), F.concat(F.lit("text:"), F.md5(F.coalesce(F.col("text"), F.lit("")).cast("binary"))))
+    # an evenly spread 52-bit number of the id
+    draw = F.conv(F.substring(F.md5(F.concat(F.lit(f"{seed}:"), known)), 1, 13), 16, 10).cast("long") / F.lit(float(2**52))
+    slim = cut(docs.select("doc_id", "source", word_count(F.col("text")).alias("size"), draw.alias("draw")), "mix-sizes")
+    targets = cut(source_targets(slim.groupBy("source").agg(F.sum("size").alias("source_size")), weights, budget, max_repeat).withColumnRenamed("source", "t_source"), "mix-targets")
+    few = targets.limit(BROADCAST_SOURCES + 1).count() <= BROADCAST_SOURCES
+    rated = slim.join(F.broadcast(targets) if few else targets, F.col("source").eqNullSafe(F.col("t_source"))).withColumn(
         "rate", F.when(F.col("source_size") > 0, F.col("target") / F.col("source_size")).otherwise(F.lit(0.0))
     )
-    stratum = Window.partitionBy("source", "class", "bucket").orderBy("draw", F.col("doc_id").asc_nulls_last())
-    seed_of = F.md5(F.concat_ws(":", F.lit(seed), F.coalesce(F.col("source"), F.lit("\x00")), F.col("class").cast("string"), F.col("bucket").cast("string")))
-    offset = F.conv(F.substring(seed_of, 1, 13), 16, 10).cast("long") / F.lit(float(2**52))
-    part = F.col("rate") - F.floor("rate")
-    rank = F.row_number().over(stratum)
-    extra = F.floor(rank * part + offset) - F.floor((rank - 1) * part + offset)
+    extra = F.when(F.col("draw") < F.col("rate") - F.floor("rate"), 1).otherwise(0)
     return (
         rated.withColumn("copies", (F.floor("rate") + extra).cast("long"))
         .withColumn("taken", F.col("size") * F.col("copies"))

@@ -38,14 +38,34 @@ def test_targets_follow_resharing(spark):
 
 def test_taken_comes_near_the_target_and_repeats(spark):
     rows = [(i, " ".join(["w"] * (1 + (i * 7919) % 90)), f"s{i % 3}") for i in range(3000)]
-    one, two = (sorted(map(tuple, mixing.plan_mix(docs(spark, rows)).collect())) for _ in range(2))
+    one, two = (sorted(map(tuple, mixing.plan_mix(docs(spark, rows).repartition(n)).collect())) for n in (2, 5))
     assert one == two
-    taken, target = Counter(), {}
+    taken, target, variance = Counter(), {}, Counter()
     for r in mixing.plan_mix(docs(spark, rows)).collect():
+        part = r["rate"] - int(r["rate"])
         taken[r["source"]] += r["taken"]
         target[r["source"]] = r["target"]
-    for s in target:
-        assert taken[s] == pytest.approx(target[s], rel=0.02)
+        variance[r["source"]] += part * (1 - part) * r["size"] ** 2
+        assert r["copies"] in (int(r["rate"]), int(r["rate"]) + 1)
+    for s in target:  # as independent draws allow, and within a few hundredths
+        assert abs(taken[s] - target[s]) <= 4 * variance[s] ** 0.5 + 1e-6
+        assert taken[s] == pytest.approx(target[s], rel=0.1)
+
+
+def test_draws_of_rows_without_an_id_differ_with_their_texts(spark):
+    rows = [(None, f"w{i}", "a") for i in range(400)] + [(10_000 + i, "b " * 3, "b") for i in range(400)]
+    plan = mixing.plan_mix(docs(spark, rows)).collect()
+    of_a = [r["copies"] for r in plan if r["source"] == "a"]
+    rate = next(r["rate"] for r in plan if r["source"] == "b")
+    assert 1 < rate < 2 and {r["copies"] for r in plan if r["source"] == "b"} == {1, 2}
+    assert set(of_a) == {2}  # capped: every document twice
+
+
+def test_very_long_text_and_many_sources(spark):
+    rows = [(1, "w " * 1_000_000, "a")] + [(i, "x y", f"s{i}") for i in range(2, 400)]
+    plan = {r["doc_id"]: r for r in mixing.plan_mix(docs(spark, rows)).collect()}
+    assert len(plan) == 399 and plan[1]["size"] == 1_000_000
+    assert {i: r["target"] for i, r in plan.items()} == pytest.approx({i: t for i, t in zip([1, *range(2, 400)], [water_fill({s: len(t.split()) for _, t, s in rows})[s] for _, _, s in rows], strict=True)})
 
 
 def test_sql_agrees(spark):
