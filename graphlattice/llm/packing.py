@@ -1,13 +1,15 @@
 """Conflict-constrained best-fit packing of documents into fixed-length sequences.
 
 Documents are dealt by a hash to packing shards of about ``SHARD_DOCS`` documents, which are packed
-independently: a shard never grows with the input, and a hot source or group of copies is spread over all.
+independently: a shard never grows with the input, and a hot source or group of copies is spread over all.  The hash is
+of id, source, cluster, size and the ordinal among rows equal in these, so bins do not depend on how the table is cut.
 In a shard the longest pieces go first.  Open bins stand in the order of their residual room, and each
 carries two bitmaps, of the sources and of the duplicate clusters it holds.  The search begins at the
 first bin with room enough and steps to its successors until a bin shares no bit with the piece: the
 tightest compatible bin.  Without one, a bin is opened.
 
-A document longer than a bin is cut into full bins and a rest; pieces of one document share its cluster
+Duplicate clusters come with the documents (a column, such as the groups of near-duplicates), or else are the groups
+of equal texts.  A document longer than a bin is cut into full bins and a rest; pieces of one document share its cluster
 and so never meet.  Nothing is dropped or cut off.
 
 Defined results: a null text or a text without words has no piece and gets one row with bin_id null; null
@@ -29,6 +31,8 @@ from .shared import cut, lower_ascii, word_count
 
 CAPACITY = 2048
 SHARD_DOCS = 4000
+#: Equal rows that are listed at a time.
+STEP = 1000
 
 _SCHEMA = "doc_id string, piece int, start long, n_words long, bin_id string, slot int, room_left long"
 
@@ -61,7 +65,7 @@ def best_fit(pieces: list[tuple[int, int, int]], capacity: int) -> list[int]:
 
 
 def _pack_shard(rows: pd.DataFrame, capacity: int) -> pd.DataFrame:
-    rows = rows.sort_values(["size", "doc_id", "cluster"], ascending=[False, True, True], na_position="last", kind="stable")
+    rows = rows.sort_values(["size", "doc_id", "source", "cluster"], ascending=[False, True, True, True], na_position="last", kind="stable")
     shard = int(rows["shard"].iloc[0])
     source_bit = {s: i for i, s in enumerate(dict.fromkeys(rows["source"].where(rows["source"].notna(), None)))}
     cluster_bit = {c: i for i, c in enumerate(dict.fromkeys(rows["cluster"]))}
@@ -84,19 +88,36 @@ def _pack_shard(rows: pd.DataFrame, capacity: int) -> pd.DataFrame:
     return frame.drop(columns="k")
 
 
-def pack(docs: DataFrame, capacity: int = CAPACITY, shard_docs: int = SHARD_DOCS) -> DataFrame:
+def sizes(docs: DataFrame, cluster: str | None = None) -> DataFrame:
+    """(doc_id, source, cluster, size) of docs: all that packing needs.  Without a column of clusters equal texts are one."""
+    of = F.col(cluster) if cluster else lower_ascii(F.col("text"))
+    return docs.select(F.col("doc_id").cast("string").alias("doc_id"), F.col("source").cast("string").alias("source"), F.xxhash64(of).alias("cluster"), word_count(F.col("text")).alias("size"))
+
+
+def pack(docs: DataFrame, capacity: int = CAPACITY, shard_docs: int = SHARD_DOCS, cluster: str | None = None) -> DataFrame:
     """Per piece of a document: doc_id, piece, start (word), n_words, bin_id, slot in the bin, room_left in the bin.
 
     Only ids, sources, sizes and the digests that tell duplicate clusters are shuffled.
     """
-    ship(docs.sparkSession)
-    slim = cut(
-        docs.select(F.col("doc_id").cast("string").alias("doc_id"), F.col("source").cast("string").alias("source"), F.xxhash64(lower_ascii(F.col("text"))).alias("cluster"), word_count(F.col("text")).alias("size")),
-        "pack-sizes",
-    )
+    return pack_sizes(sizes(docs, cluster), capacity, shard_docs)
+
+
+def _numbered(slim: DataFrame) -> DataFrame:
+    """slim with ``copy``, the ordinal among equal rows.  Equal rows are counted, not sorted, and listed in steps."""
+    key = slim.columns
+    counted = slim.groupBy(*key).agg(F.count(F.lit(1)).alias("n"))
+    steps = counted.withColumn("from", F.explode(F.sequence(F.lit(0).cast("long"), F.col("n") - 1, F.lit(STEP).cast("long"))))
+    last = F.least(F.col("n") - 1, F.col("from") + F.lit(STEP - 1))
+    return steps.withColumn("copy", F.explode(F.sequence(F.col("from"), last))).select(*key, "copy")
+
+
+def pack_sizes(slim: DataFrame, capacity: int = CAPACITY, shard_docs: int = SHARD_DOCS) -> DataFrame:
+    """``pack`` for (doc_id, source, cluster, size)."""
+    ship(slim.sparkSession)
+    slim = cut(slim, "pack-sizes")
     shards = max(1, -(-slim.count() // shard_docs))
-    # rows of one id and text differ only by chance order, so they are dealt by position in the table as well
-    dealt = slim.where("size > 0").withColumn("shard", F.pmod(F.xxhash64("doc_id", F.monotonically_increasing_id()), F.lit(shards)))
+    shard = F.pmod(F.xxhash64("doc_id", "source", "cluster", "size", "copy"), F.lit(shards))
+    dealt = _numbered(slim.where("size > 0")).withColumn("shard", shard).drop("copy")
 
     def run(rows: pd.DataFrame) -> pd.DataFrame:
         return _pack_shard(rows, capacity)

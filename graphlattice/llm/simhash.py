@@ -37,6 +37,8 @@ SEED = 42
 #: Distinct fingerprints that one bucket may hold before it is split.
 BUCKET_LIMIT = 2048
 FAMILIES = 3
+#: Distinct fingerprints that one task lists for all tables.
+PRINTS_PER_TASK = 100_000
 
 _BITS_OF_BYTE = np.unpackbits(np.arange(256, dtype=np.uint8)[:, None], axis=1, bitorder="little").astype(np.int64)
 
@@ -159,16 +161,21 @@ def fingerprint_links(prints: DataFrame, radius: int = RADIUS, limit: int = BUCK
     return found.distinct()
 
 
-def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, limit: int = BUCKET_LIMIT) -> DataFrame:
-    """Per row of docs: doc_id, fp (long), component_id (smallest doc_id reachable over links), root (one fp of the group)."""
-    prints = cut(with_fingerprints(docs, ["doc_id"], "fp"), "simhash-prints")
-    firsts = prints.groupBy("fp").agg(F.min("doc_id").alias("first_id"))
-    edges = cut(fingerprint_links(firsts.select("fp"), radius, limit), "simhash-edges")
+def near_duplicate_groups(docs: DataFrame, radius: int = RADIUS, limit: int = BUCKET_LIMIT, more: tuple[str, ...] = ()) -> DataFrame:
+    """Per row of docs: doc_id, fp (long), component_id (smallest doc_id reachable over links), root (one fp of the group).
+
+    more: further columns of docs to keep.
+    """
+    prints = cut(with_fingerprints(docs, ["doc_id", *more], "fp"), "simhash-prints")
+    firsts = cut(prints.groupBy("fp").agg(F.min("doc_id").alias("first_id")), "simhash-firsts")
+    # a row becomes one per table: they are spread over all tasks first, not left in the few files that they fill
+    tasks = max(docs.sparkSession.sparkContext.defaultParallelism, -(-firsts.count() // PRINTS_PER_TASK))
+    edges = cut(fingerprint_links(firsts.select("fp").repartition(tasks, "fp"), radius, limit), "simhash-edges")
     roots = connected_components(edges)
     linked = firsts.join(roots.withColumnRenamed("node", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp"))
     smallest = linked.groupBy("root").agg(F.min("first_id").alias("component_id"))
     named = cut(linked.join(smallest, "root").select("fp", "root", "component_id"), "simhash-groups")
-    return prints.join(named, "fp").select("doc_id", "fp", "component_id", "root")
+    return prints.join(named, "fp").select("doc_id", "fp", "component_id", "root", *more)
 
 
 def fingerprint_hex(column):

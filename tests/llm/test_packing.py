@@ -52,3 +52,48 @@ def test_packs_whole_documents_without_conflicts(spark):
         assert len({source[m["doc_id"]] for m in members}) == len(members)
         assert sorted(m["slot"] for m in members) == list(range(len(members)))
     assert packing.pack(frame.limit(0)).count() == 0
+
+
+def test_bins_do_not_depend_on_how_the_table_is_cut(spark):
+    rng = random.Random(8)
+    rows = [(i, " ".join(rng.choice(["a", "b"]) for _ in range(rng.randint(0, 60))), "en", rng.choice("xyz"), 1) for i in range(500)]
+    rows += [rows[3]] * 5 + [(None, "a a b", "en", None, 1)] * 3000
+    frame = spark.createDataFrame(rows, SCHEMA)
+    one, two = (sorted(map(repr, packing.pack(frame.repartition(n), capacity=64, shard_docs=90).collect())) for n in (1, 7))
+    assert one == two and len(one) >= len(rows)
+
+
+def test_given_clusters_are_kept_apart(spark):
+    rows = [(i, "w " * 5, "en", f"s{i}", 1) for i in range(40)]
+    frame = spark.createDataFrame(rows, SCHEMA).selectExpr("*", "doc_id % 4 AS grp", "'c' AS copy")
+    bins = defaultdict(list)
+    for r in packing.pack(frame.withColumn("text", packing.F.concat("text", packing.F.col("doc_id").cast("string"))), capacity=1000, cluster="grp").collect():
+        bins[r["bin_id"]].append(r["doc_id"] % 4)
+    assert all(sorted(b) == [0, 1, 2, 3] for b in bins.values()) and len(bins) == 10
+
+
+def test_query_keeps_near_duplicates_and_sources_apart_and_equals_an_exhaustive_search(spark):
+    from graphlattice.llm import catalogue
+
+    folder = "/root/testdata/sf0.001"
+    out = catalogue.op5_best_fit_packing(spark, folder).collect()
+    docs = {r["doc_id"]: r for r in spark.read.parquet(f"{folder}/documents.parquet").collect()}
+    component = {r["doc_id"]: r["component_id"] for r in catalogue.op10_simhash_near_dedup(spark, folder).collect()}
+    words, bins = defaultdict(int), defaultdict(list)
+    for r in out:
+        words[r["doc_id"]] += r["n_words"]
+        if r["bin_id"] is not None:
+            bins[r["bin_id"]].append(r)
+    assert words == {d: len((r["text"] or "").split()) for d, r in docs.items()}
+    for members in bins.values():
+        assert len({component[m["doc_id"]] for m in members}) == len({docs[m["doc_id"]]["source"] for m in members}) == len(members)
+        assert sum(m["n_words"] for m in members) + members[0]["room_left"] == packing.CAPACITY
+    # one shard holds all documents here: the same bins come from looking at every bin for every piece
+    pieces = sorted((r for r in out if r["bin_id"] is not None), key=lambda r: (r["n_words"] < packing.CAPACITY, -r["n_words"], -words[r["doc_id"]], str(r["doc_id"]), r["piece"]))
+    placed = reference([(r["n_words"], docs[r["doc_id"]]["source"], component[r["doc_id"]]) for r in pieces], packing.CAPACITY)
+    assert len(set(placed)) == len(bins) and [f"0-{k}" for k in placed] == [r["bin_id"] for r in pieces]
+
+
+def test_a_very_long_text_fills_bins_of_its_own(spark):
+    out = packing.pack(spark.createDataFrame([(1, "w " * 1_000_001, "en", "x", 1), (2, None, "en", "x", 1)], SCHEMA), capacity=2048).collect()
+    assert sum(r["n_words"] for r in out) == 1_000_001 and len({r["bin_id"] for r in out if r["doc_id"] == 1}) == 489
