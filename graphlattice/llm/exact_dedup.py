@@ -4,9 +4,11 @@ Arrivals (digest, id, locator of the content) are appended to a log of Parquet f
 aggregation reads the log and keeps, per digest and without any expiry, the largest id, the locator of
 its content and the number of rows so far; its state lives in RocksDB on the executors' disks and is
 checkpointed to the shared folder, so a lost executor resumes and later arrivals join the same state.
-Every group with a hit is then checked on its full bytes: if the smallest and the largest text under a
-digest differ, the digest has collided, and its rows are grouped by the text itself.  The check folds copies to two
-texts per task before anything is shuffled, so a hot group costs no more than any other.
+Every group with a hit is then checked on its full bytes: the stored locator leads to the content of the row that the
+state keeps, read at its place in its file, and the texts that arrived under the digest, folded to the smallest and the
+largest of each task before anything is shuffled, must both equal it.  So a hot group costs no more than any other.
+Where a digest has collided its rows are grouped by the text itself.  Rows of tables that are not read from files have no
+locator; there the smallest and the largest text are compared with each other.
 
 Texts are equal when identical after lower-casing A-Z.  Defined results: a null text counts as empty; the
 row with the largest id stays, a null id being smallest; of repeated rows (same id, same text) ``keep_rows``
@@ -82,7 +84,7 @@ class DedupStream:
 def _locator(docs: DataFrame):
     """Where a row's content lies: its file and row, for tables read from files."""
     if has_column(docs, "_metadata.row_index"):
-        return F.concat_ws("#", F.col("_metadata.file_name"), F.col("_metadata.row_index").cast("string"))
+        return F.concat_ws("#", F.col("_metadata.file_path"), F.col("_metadata.row_index").cast("string"))
     return F.lit(None).cast("string")
 
 
@@ -107,15 +109,16 @@ def decide(docs: DataFrame, digest=sha256_of) -> DataFrame:
         stream.advance()
         keepers = stream.keepers()
     keepers = cut(keepers, "dedup-keepers")
-    hits = keepers.where("group_size > 1").select("digest")
-    bytes_of_hits = docs.select(digest(normal).alias("digest"), normal.alias("bytes"))
-    if hits.limit(BROADCAST_HITS + 1).count() <= BROADCAST_HITS:
-        bytes_of_hits = bytes_of_hits.join(F.broadcast(hits), "digest", "left_semi")
+    hits = keepers.where("group_size > 1").select("digest", "locator")
+    texts = docs.select(digest(normal).alias("digest"), normal.alias("bytes"), _locator(docs).alias("at"))
+    few = hits.limit(BROADCAST_HITS + 1).count() <= BROADCAST_HITS
+    sent = F.broadcast(hits) if few else hits
     # with more hits every digest is compared: copies are folded to two texts per task before the shuffle either way
-    collided = cut(
-        bytes_of_hits.groupBy("digest").agg(F.min("bytes").alias("low"), F.max("bytes").alias("high")).where("low <> high").select("digest"),
-        "dedup-collided",
-    )
+    arrived = (texts.join(sent.select("digest"), "digest", "left_semi") if few else texts).groupBy("digest").agg(F.min("bytes").alias("low"), F.max("bytes").alias("high"))
+    # the content that the state's locator names: one text per digest with hits
+    stored = texts.join(sent.select(F.col("locator").alias("at")), "at", "left_semi").select("digest", F.col("bytes").alias("held"))
+    same = F.coalesce(F.col("held"), F.col("low"))
+    collided = cut(arrived.join(stored, "digest", "left").where((F.col("low") != same) | (F.col("high") != same)).select("digest").distinct(), "dedup-collided")
     decisions = arrivals.join(keepers, "digest").select("doc_id", "digest", "keep_id", "group_size")
     if not collided.isEmpty():
         texts = docs.select(F.col("doc_id").cast("long").alias("doc_id"), digest(normal).alias("digest"), normal.alias("bytes")).join(collided, "digest", "left_semi")

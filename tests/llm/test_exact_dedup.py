@@ -49,3 +49,19 @@ def test_later_arrivals_meet_the_same_state(spark):
     stream.advance()
     stream.advance()  # nothing new
     assert {tuple(r) for r in stream.keepers().collect()} == {("a", 5, "g#1", 2), ("b", 2, "f#2", 1), ("c", 3, "g#2", 1)}
+
+
+def test_collisions_are_told_by_the_content_at_the_locator(spark, tmp_path):
+    from pyspark.sql import functions as F
+
+    rows = [(i, f"Text {i % 7}" if i % 5 else None, "en", "s", 1) for i in range(60)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string, source string, n_chars long").repartition(4).write.parquet(f"{tmp_path}/d")
+    table = spark.read.parquet(f"{tmp_path}/d")
+    groups = {}
+    for i, t, *_ in rows:
+        groups.setdefault((t or "").lower(), []).append(i)
+    want = sorted((i, max(g), len(g)) for g in groups.values() for i in g)
+    for weak in (lambda c: F.lit("one"), lambda c: F.substring(F.sha2(c, 256), 1, 1), exact_dedup.sha256_of):
+        got = exact_dedup.decide(table, digest=weak)
+        assert sorted((r["doc_id"], r["keep_id"], r["group_size"]) for r in got.collect()) == want
+    assert table.select(exact_dedup._locator(table).alias("at")).distinct().count() == 60
