@@ -1,15 +1,17 @@
 """Quality classifier with supervised subword embeddings.
 
-Every word, every run of three and of four bytes, and every step from a word to the next (the same again, or
-another) is a feature; features are hashed to the rows of one embedding table.  A text is the average of its features' vectors, and a softmax over two classes
-scores it.  Vectors and softmax are learned together by stochastic gradient descent in numpy, from at most
-``MAX_TRAIN`` labelled texts (a documented bound: the training set, not the scored one).  For scoring, the
-average and the softmax of two classes collapse to one weight per table row, so a text costs one hash and
-one look-up per feature; all of a text is read.
+Every word, every two words in succession and every run of three and of four characters is a feature; features are hashed
+to the rows of one embedding table.  Two words are hashed by the difference of their hashes, so that all immediate
+repetitions share a row.  A text is the average of its features' vectors, and a softmax over two classes scores it.  Vectors and softmax
+are learned together by stochastic gradient descent in numpy, from at most ``MAX_TRAIN`` labelled texts that have
+at most ``TRAIN_CHARS`` characters together (documented bounds on the training set, not the scored one, and so on what
+the driver takes in).  For scoring, the average and the softmax of two classes collapse to one weight per table row, so
+a text costs one hash and one look-up per feature; all of a text is read, a long one in parts that keep every feature.
 
 Defined results: null and empty texts have no feature and get the score of the learned bias; repeated rows
-score alike; without any labelled text the model scores 0.5 (predicted 1); an empty table gives an empty
-table; other columns are ignored by ``score`` and kept by ``keep_good``.
+score alike; ids labelled twice with different marks are not learned from, and of rows that share a labelled id one text is;
+without any labelled text the model scores 0.5 (predicted 1); an empty table gives an empty table; other columns
+are ignored by ``score`` and kept by ``keep_good``.
 """
 
 from __future__ import annotations
@@ -18,79 +20,129 @@ from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphlattice.shipping import ship
 
-from .bytetext import row_sums, slices, words
-from .shared import crc_mod, free_name
+from .bytetext import slices, words
+from .shared import crc_mod, cut, free_name
 
-#: Rows of the embedding table for each of: words, three-byte runs, four-byte runs.
+#: Rows of the embedding table for each of: words, three-character runs, four-character runs, pairs of words.
 TABLE_BITS = 16
 DIMENSIONS = 12
-#: At most so many labelled texts are fitted, chosen by a hash of their id.
+#: At most so many labelled texts are fitted, chosen by a hash of their id, and together at most so many characters.
 MAX_TRAIN = 3000
+TRAIN_CHARS = 16 << 20
 EPOCHS = 6
+#: Bytes of a long text that are looked at together.
+PART = 4 << 20
 
-_SPREAD = (np.uint32(2654435761), np.uint32(2246822519))
+_SPREAD = np.uint64(0x9E3779B97F4A7C15)
 
 
 def table_rows(bits: int) -> int:
-    """Rows for words and both kinds of runs, and two for steps between words."""
-    return (3 << bits) + 2
+    """Rows for words, both kinds of runs, and pairs of words."""
+    return 4 << bits
 
 
-def feature_columns(text: np.ndarray, offsets: np.ndarray, bits: int = TABLE_BITS) -> list[tuple[np.ndarray, np.ndarray]]:
-    """For each kind of feature: (table rows of the features in order, offsets of the texts within them)."""
+def code_points(text: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The characters of UTF-8 bytes, and the offsets of the texts within them."""
+    starts = np.concatenate(([0], np.cumsum((text & 0xC0) != 0x80)))
+    return np.frombuffer(text.tobytes().decode("utf-8", "replace").encode("utf-32-le"), dtype=np.uint32), starts[offsets]
+
+
+def _runs(codes: np.ndarray, n: int, bits: int) -> np.ndarray:
+    """Hashed rows of all runs of n characters (21 bits a character: three of them tell a run exactly, four are folded)."""
+    if len(codes) < n:
+        return np.zeros(0, dtype=np.int32)
+    with np.errstate(over="ignore"):
+        key = codes[: len(codes) - n + 1].astype(np.uint64)
+        for k in range(1, n):
+            key = key * np.uint64(0x1FFFFF) + codes[k : len(codes) - n + 1 + k]
+        return ((key * _SPREAD) >> np.uint64(64 - bits)).astype(np.int32)
+
+
+def _pairs(hashes: np.ndarray, bits: int) -> np.ndarray:
+    """Hashed rows of the words that follow one another, by the difference of their hashes."""
+    with np.errstate(over="ignore"):
+        return (((hashes[1:] - hashes[:-1]) * _SPREAD) >> np.uint64(64 - bits)).astype(np.int32) + np.int32(3 << bits)
+
+
+def feature_columns(text: np.ndarray, offsets: np.ndarray, bits: int = TABLE_BITS) -> list[tuple[np.ndarray, np.ndarray, np.ndarray]]:
+    """For each kind of feature: (table rows in order, begin and end of each text within them)."""
     hashes, at = words(text, offsets, lower=False)
-    again = np.zeros(len(hashes), dtype=np.int32)
-    again[1:] = hashes[1:] == hashes[:-1]
-    again[at[:-1][at[:-1] < len(again)]] = 0  # the first word of a text repeats nothing
-    found = [((hashes >> np.uint64(64 - bits)).astype(np.int32), at), (again + np.int32(3 << bits), at)]
-    # a run is counted in the text in which it lies as a whole
-    shift = np.uint32(32 - bits)
-    wide = text.astype(np.uint32)
-    two = wide[:-1] | (wide[1:] << np.uint32(8)) if len(wide) > 1 else wide[:0]
-    for k, (n, spread) in enumerate(zip((3, 4), _SPREAD, strict=True)):
-        if len(wide) >= n:
-            runs = two[:-1] | (wide[2:] << np.uint32(16)) if n == 3 else two[:-2] | (two[2:] << np.uint32(16))
-        else:
-            runs = wide[:0]
-        rows = ((runs * spread) >> shift).astype(np.int32) + np.int32((k + 1) << bits)
-        found.append((rows, (offsets, n)))
+    pairs = _pairs(hashes, bits)
+    begin = np.minimum(at[:-1], len(pairs))
+    found = [((hashes >> np.uint64(64 - bits)).astype(np.int32), at[:-1], at[1:]), (pairs, begin, np.maximum(begin, np.minimum(at[1:] - 1, len(pairs))))]
+    codes, at = code_points(text, offsets)
+    for k, n in enumerate((3, 4), 1):
+        rows = _runs(codes, n, bits) + np.int32(k << bits)
+        # a run is counted in the text in which it lies as a whole
+        begin = np.minimum(at[:-1], len(rows))
+        found.append((rows, begin, np.maximum(begin, np.minimum(at[1:] - n + 1, len(rows)))))
     return found
 
 
-def _sums(weights: np.ndarray, column) -> tuple[np.ndarray, np.ndarray]:
-    """Per text: the sum of the weights of its features of one kind, and their number."""
-    rows, at = column
-    if isinstance(at, tuple):
-        offsets, n = at
-        begin = np.minimum(offsets[:-1], len(rows))
-        end = np.maximum(begin, np.minimum(offsets[1:] - n + 1, len(rows)))
-        total = np.zeros(len(rows) + 1)
-        np.cumsum(weights[rows], out=total[1:])
-        return total[end] - total[begin], end - begin
-    return row_sums(weights[rows], at), at[1:] - at[:-1]
+def parts(text: np.ndarray, size: int = PART):
+    """A long text in parts: (bytes, bytes of them that follow).  A cut lies behind white space; what follows is what the
+    runs that begin before the cut still need."""
+    at = 0
+    while len(text) - at > 2 * size:
+        space = np.flatnonzero(text[at + size : at + 2 * size] == 32)
+        if not len(space):
+            break
+        end = at + size + int(space[0]) + 1
+        more = end
+        for _ in range(3):  # three characters
+            more += 1
+            while more < len(text) and text[more] & 0xC0 == 0x80:
+                more += 1
+        yield text[at : min(more, len(text))], min(more, len(text)) - end
+        at = end
+    yield text[at:], 0
+
+
+def long_features(text: np.ndarray, bits: int):
+    """Table rows of the features of one long text, part by part: words up to the cut, and runs that begin before it."""
+    last = np.zeros(0, dtype=np.uint64)
+    for piece, follow in parts(text):
+        own = len(piece) - follow
+        hashes, _ = words(piece[:own], np.array([0, own]), lower=False)
+        out = [(hashes >> np.uint64(64 - bits)).astype(np.int32), _pairs(np.concatenate((last, hashes)), bits)]
+        last = hashes[-1:] if len(hashes) else last
+        codes, at = code_points(piece, np.array([0, own, len(piece)]))
+        for k, n in enumerate((3, 4), 1):
+            out.append(_runs(codes, n, bits)[: at[1]] + np.int32(k << bits))
+        yield np.concatenate(out)
+
+
+def _text_rows(text: np.ndarray, offsets: np.ndarray, bits: int):
+    """Per text of a slice the table rows of its features, in parts."""
+    if len(offsets) == 2 and len(text) > 2 * PART:
+        yield long_features(text, bits)
+        return
+    columns = feature_columns(text, offsets, bits)
+    for i in range(len(offsets) - 1):
+        yield (rows[begin[i] : end[i]] for rows, begin, end in columns)
 
 
 def _document_features(batches, bits: int):
     """Per text: its distinct table rows and their shares of its features."""
     for batch in batches:
         rows_out, share_out = [], []
-        for first, end, text, offsets in slices(batch.column(0)):
-            columns = feature_columns(text, offsets, bits)
-            for i in range(end - first):
-                parts = []
-                for rows, at in columns:
-                    if isinstance(at, tuple):
-                        parts.append(rows[at[0][i] : max(at[0][i], at[0][i + 1] - at[1] + 1)])
-                    else:
-                        parts.append(rows[at[i] : at[i + 1]])
-                rows, counts = np.unique(np.concatenate(parts), return_counts=True)
+        for _, _, text, offsets in slices(batch.column(0)):
+            for found in _text_rows(text, offsets, bits):
+                tally = np.zeros(0, dtype=np.int64)
+                for rows in found:
+                    more = np.bincount(rows)
+                    wide = np.zeros(max(len(tally), len(more)), dtype=np.int64)
+                    wide[: len(tally)] += tally
+                    wide[: len(more)] += more
+                    tally = wide
+                rows = np.flatnonzero(tally)
                 rows_out.append(rows.astype(np.int32))
-                share_out.append((counts / max(1, counts.sum())).astype(np.float32))
+                share_out.append((tally[rows] / max(1, tally.sum())).astype(np.float32))
         yield pa.RecordBatch.from_arrays(
             [pa.array(rows_out, pa.list_(pa.int32())), pa.array(share_out, pa.list_(pa.float32())), batch.column(1)], names=["rows", "shares", "label"]
         )
@@ -102,13 +154,23 @@ class QualityModel:
     def __init__(self, weights: np.ndarray, bias: float, bits: int):
         self.weights, self.bias, self.bits = weights.astype(np.float32), float(bias), bits
 
+    def _totals(self, text: np.ndarray, offsets: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """Per text of a slice: the sum of its features' weights, and their number."""
+        if len(offsets) == 2 and len(text) > 2 * PART:
+            found = [(float(self.weights[rows].sum(dtype=np.float64)), len(rows)) for rows in long_features(text, self.bits)]
+            return np.array([sum(w for w, _ in found)]), np.array([sum(n for _, n in found)])
+        total, n = np.zeros(len(offsets) - 1), np.zeros(len(offsets) - 1)
+        for rows, begin, end in feature_columns(text, offsets, self.bits):
+            running = np.zeros(len(rows) + 1)
+            np.cumsum(self.weights[rows], out=running[1:])
+            total += running[end] - running[begin]
+            n += end - begin
+        return total, n
+
     def scores(self, column: pa.Array) -> np.ndarray:
         out = [np.zeros(0)]
         for _, _, text, offsets in slices(column):
-            total, n = np.zeros(len(offsets) - 1), np.zeros(len(offsets) - 1)
-            for features in feature_columns(text, offsets, self.bits):
-                s, m = _sums(self.weights, features)
-                total, n = total + s, n + m
+            total, n = self._totals(text, offsets)
             out.append(1 / (1 + np.exp(-np.clip(total / np.maximum(n, 1) + self.bias, -30, 30))))
         return np.concatenate(out)
 
@@ -137,21 +199,22 @@ def descend(examples: list[tuple[np.ndarray, np.ndarray, int]], bits: int = TABL
     return QualityModel(table @ (soft[:, 1] - soft[:, 0]), bias[1] - bias[0], bits)
 
 
-def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, bits: int = TABLE_BITS) -> QualityModel:
-    """Fit on the labelled texts that are not held out (crc32(doc_id) mod 3 = 1), at most max_train of them.
+def train(docs: DataFrame, labels: DataFrame, max_train: int = MAX_TRAIN, bits: int = TABLE_BITS, max_chars: int = TRAIN_CHARS) -> QualityModel:
+    """Fit on the labelled texts that are not held out (crc32(doc_id) mod 3 = 1), within the two bounds.
 
-    The labelled ids are thinned by a hash before their texts are fetched; ids labelled twice with different
-    marks are left out.
+    The labelled ids are thinned by a hash before their texts are fetched.
     """
     ship(docs.sparkSession)
     marks = labels.where(F.col("quality").isNotNull() & F.col("doc_id").isNotNull() & (crc_mod(F.col("doc_id"), 3) != 1))
     marks = marks.groupBy("doc_id").agg(F.min("quality").alias("label"), F.max("quality").alias("high")).where("label = high").select(F.col("doc_id").alias("label_id"), F.col("label").cast("int").alias("label"))
-    # 4294967296 hash values; the share that is expected to give max_train of them
-    n = marks.count()
-    if not n:
+    marks = cut(marks.orderBy(F.xxhash64("label_id"), "label_id").limit(max_train), "quality-marks")  # at most max_train small rows
+    if marks.isEmpty():
         return QualityModel(np.zeros(table_rows(bits)), 0.0, bits)
-    marks = marks.orderBy(F.xxhash64("label_id"), "label_id").limit(max_train)  # at most max_train small rows
-    chosen = docs.select("doc_id", "text").join(F.broadcast(marks), F.col("doc_id") == F.col("label_id")).select("text", "label")
+    chosen = docs.select("doc_id", "text").join(F.broadcast(marks), F.col("doc_id") == F.col("label_id")).where("length(text) > 0")
+    chosen = cut(chosen.groupBy("label_id").agg(F.min("text").alias("text"), F.min("label").alias("label")), "quality-texts")
+    so_far = F.sum(F.length("text")).over(Window.orderBy(F.xxhash64("label_id"), "label_id"))
+    within = chosen.select("label_id", so_far.alias("n")).where(F.col("n") <= max_chars).select("label_id")  # at most max_train small rows
+    chosen = chosen.join(F.broadcast(within), "label_id", "left_semi").select("text", "label")
 
     def run(batches):
         return _document_features(batches, bits)
