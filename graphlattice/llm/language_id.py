@@ -8,8 +8,9 @@ lowest cross-entropy per character.  The confidence is a softmax over the cross-
 calibrated on texts kept back from counting, and a text whose best cross-entropy is unusual for that language
 (over the calibration mean by ``REJECT`` deviations) is marked rejected.
 
-The model is fitted on at most ``MAX_TRAIN`` labelled texts (a documented bound on the training set);
-scoring reads every text whole.
+The model is fitted on at most ``MAX_TRAIN`` labelled texts, evenly over the languages, that have at most ``TRAIN_CHARS``
+characters together (documented bounds on the training set, and so on what the driver takes in).  Scoring reads every
+text whole; a long one is walked in parts, each of which continues the one before.
 
 Defined results: a null text or one without a letter is ``und`` with score 0; repeated rows score alike;
 without labelled texts every text is ``und`` with score 0; an empty table gives an empty table; other columns
@@ -21,16 +22,19 @@ from __future__ import annotations
 import numpy as np
 import pyarrow as pa
 import pyarrow.compute as pc
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from graphlattice.shipping import ship
 
 from .bytetext import SLICE, mix64
-from .shared import crc_mod
+from .shared import crc_mod, cut
 
 ORDER = 5
 MAX_TRAIN = 2000
+TRAIN_CHARS = 16 << 20
+#: Characters of a long text that are looked at together.
+PART = 1 << 20
 REJECT = 4.0
 UNKNOWN = "und"
 
@@ -50,16 +54,34 @@ def characters(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray, np.ndar
     """
     pad = "\x00" * (ORDER - 1)
     lowered = [pad + (t or "").replace("\x00", " ").lower() + " " for t in texts]
-    codes = np.frombuffer("".join(lowered).encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
     offsets = np.zeros(len(texts) + 1, dtype=np.int64)
     np.cumsum(np.fromiter(map(len, lowered), dtype=np.int64, count=len(texts)), out=offsets[1:])
+    codes, keep, letter = _normal("".join(lowered))
+    total = np.concatenate(([0], np.cumsum(keep)))
+    of_letters = np.concatenate(([0], np.cumsum(letter)))
+    return codes[keep], total[offsets], of_letters[offsets[1:]] - of_letters[offsets[:-1]]
+
+
+def _normal(lowered: str, after_letter: bool = True) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """(code points with all but letters and starts as spaces, those that stay, letters): of a run of spaces the first stays."""
+    codes = np.frombuffer(lowered.encode("utf-32-le", "surrogatepass"), dtype=np.uint32)
     letter = _letter_table()[codes]
     codes = np.where(letter, codes, np.where(codes == 0, 0, 32).astype(np.uint32))
     keep = codes != 32
     keep[1:] |= letter[:-1]
-    total = np.concatenate(([0], np.cumsum(keep)))
-    of_letters = np.concatenate(([0], np.cumsum(letter)))
-    return codes[keep], total[offsets], of_letters[offsets[1:]] - of_letters[offsets[:-1]]
+    keep[:1] |= after_letter
+    return codes, keep, letter
+
+
+def parts(text: str, size: int = PART):
+    """A text in parts that end behind white space, where it has any."""
+    at = 0
+    while len(text) - at > 2 * size:
+        end = max(text.find(" ", at + size, at + 2 * size), text.find("\n", at + size, at + 2 * size)) + 1
+        end = end or at + size
+        yield text[at:end]
+        at = end
+    yield text[at:]
 
 
 def gram_keys(codes: np.ndarray) -> list[np.ndarray]:
@@ -138,14 +160,12 @@ class LanguageModel:
         model._calibrate([texts[i] for i in held] or texts, [marks[i] for i in held] or marks)
         return model
 
-    def cross_entropies(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
-        """(nats per character for each text and language, letters per text)."""
-        codes, offsets, letters = characters(texts)
-        if not len(codes):
-            return np.zeros((len(texts), len(self.languages))), letters
+    def _bits(self, codes: np.ndarray, asked: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+        """(nats of each distinct n-gram and language, which of them each asked position has)."""
         keys = gram_keys(codes)
         # a top-order n-gram decides its own probability: compute it once for each distinct one
-        distinct, first, inverse = np.unique(keys[-1], return_index=True, return_inverse=True)
+        distinct, first, inverse = np.unique(keys[-1][asked], return_index=True, return_inverse=True)
+        first = asked[first]
         p = np.full((len(distinct), len(self.languages)), self.floor)
         for j in range(ORDER):
             (grams, share), (histories, mass) = self.grams[j], self.histories[j]
@@ -156,16 +176,42 @@ class LanguageModel:
             at, hit = _find(grams, own)
             if len(share):
                 p += np.where(hit[:, None], share[at], 0.0)
-        bits = -np.log(np.maximum(p, 1e-12))
-        real = codes != 0
+        return -np.log(np.maximum(p, 1e-12)), inverse
+
+    def cross_entropies(self, texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+        """(nats per character for each text and language, letters per text)."""
+        if len(texts) == 1 and len(texts[0] or "") > 2 * PART:
+            return self._long(texts[0])
+        codes, offsets, letters = characters(texts)
         out = np.zeros((len(texts), len(self.languages)))
-        n = np.concatenate(([0], np.cumsum(real)))
-        n = n[offsets[1:]] - n[offsets[:-1]]
+        asked = np.flatnonzero(codes != 0)
+        if not len(asked):
+            return out, letters
+        bits, which = self._bits(codes, asked)
+        at = np.searchsorted(asked, offsets)
+        n = at[1:] - at[:-1]
         for li in range(len(self.languages)):
-            total = np.concatenate(([0.0], np.cumsum(np.where(real, bits[:, li][inverse], 0.0))))
-            out[:, li] = (total[offsets[1:]] - total[offsets[:-1]]) / np.maximum(n, 1)
+            total = np.concatenate(([0.0], np.cumsum(bits[:, li][which])))
+            out[:, li] = (total[at[1:]] - total[at[:-1]]) / np.maximum(n, 1)
         return out, letters
 
+    def _long(self, text: str) -> tuple[np.ndarray, np.ndarray]:
+        """The same for one long text, part by part; each part begins with the last characters of the one before."""
+        tail, after_letter = np.zeros(ORDER - 1, dtype=np.uint32), True
+        total, n, letters = np.zeros(len(self.languages)), 0, 0
+        for k, part in enumerate([*parts(text), " "]):  # a space ends every text
+            codes, keep, letter = _normal(part.replace("\x00", " ").lower(), after_letter if k else False)
+            after_letter = bool(letter[-1]) if len(letter) else after_letter
+            letters += int(letter.sum())
+            codes = np.concatenate((tail, codes[keep]))
+            asked = np.arange(ORDER - 1, len(codes))
+            if len(asked):
+                bits, which = self._bits(codes, asked)
+                total += np.bincount(which, minlength=len(bits)) @ bits
+                n += len(asked)
+                tail = codes[-(ORDER - 1) :]
+        return (total / max(n, 1))[None, :], np.array([letters])
+
     def _calibrate(self, texts: list[str], marks: list[str]) -> None:
         ce, letters = self.cross_entropies(texts)
         true = np.array([self.languages.index(m) for m in marks])
@@ -197,24 +243,25 @@ class LanguageModel:
         return names, score, low, rejected
 
 
-def train(docs: DataFrame, max_train: int = MAX_TRAIN) -> LanguageModel:
+def train(docs: DataFrame, max_train: int = MAX_TRAIN, max_chars: int = TRAIN_CHARS) -> LanguageModel:
     """Fit on at most max_train texts of a known language outside the held-out fifth (crc32(doc_id) mod 5 = 0).
 
     The texts are chosen evenly over the languages: those with the smallest hashes of each.
     """
     usable = docs.where(F.col("lang").isNotNull() & F.col("text").isNotNull() & (crc_mod(F.col("doc_id"), 5) != 0))
-    counts = usable.groupBy("lang").count().collect()  # a row per language
-    if not counts:
+    counts = cut(usable.groupBy("lang").agg(F.count(F.lit(1)).alias("n")), "language-counts")  # a row per language
+    languages = counts.count()
+    if not languages:
         return LanguageModel([])
-    each = max(20, max_train // len(counts))
-    parts = None
+    each = max(20, max_train // languages)
     spread = F.pmod(F.xxhash64(F.col("doc_id")), F.lit(1 << 30))
-    for r in counts:
-        # a hash threshold that passes about `each` texts of the language, then a bounded top
-        below = (1 << 30) if r["count"] <= 2 * each else int((1 << 30) * 2 * each / r["count"])
-        part = usable.where((F.col("lang") == r["lang"]) & (spread < below)).select("lang", "text", spread.alias("h"), "doc_id").orderBy("h", "doc_id").limit(each)
-        parts = part if parts is None else parts.unionByName(part)
-    rows = parts.select("lang", "text").collect()  # at most max_train texts
+    # a hash threshold that passes about twice as many texts of a language as are wanted, then the first of them
+    below = F.when(F.col("n") <= 2 * each, F.lit(1 << 30)).otherwise(F.floor(F.lit(2.0 * each * (1 << 30)) / F.col("n")))
+    some = usable.join(F.broadcast(counts.select("lang", below.alias("below"))), "lang").select("lang", "text", spread.alias("h"), "doc_id", F.length("text").alias("size"), "below").where("h < below")
+    order = Window.partitionBy("lang").orderBy("h", "doc_id", "size", "text")
+    some = cut(some.select("lang", "h", "doc_id", "text", F.row_number().over(order).alias("rank"), F.sum("size").over(order.rowsBetween(Window.unboundedPreceding, 0)).alias("so_far")), "language-texts")
+    rows = some.where((F.col("rank") <= each) & ((F.col("so_far") <= max_chars // languages) | (F.col("rank") == 1) & (F.col("so_far") <= max_chars))).select("lang", "rank", "text").collect()  # within both bounds
+    rows = sorted(rows, key=lambda r: (r["lang"], r["rank"]))
     return LanguageModel.fit([r["text"] for r in rows], [r["lang"] for r in rows])
 
 

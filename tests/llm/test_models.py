@@ -73,6 +73,52 @@ def test_quality_odd_rows(spark):
     assert quality.with_scores(frame.limit(0), none, ["doc_id"], "score").count() == 0
 
 
+def plain_features(text):
+    """Words, pairs of words and runs of characters of one text, by the book."""
+    words = (text or "").encode().split()
+    runs = [(text or "")[i : i + n] for n in (3, 4) for i in range(len(text or "") - n + 1)]
+    return len(words) + max(0, len(words) - 1) + len(runs)
+
+
+def test_quality_scores_equal_plain_sums(spark, monkeypatch):
+    """A text's score is its features' mean weight, however texts lie together and long ones are cut."""
+    rng = np.random.default_rng(4)
+    model = quality.QualityModel(rng.normal(size=quality.table_rows(10)) * 20, 0.25, 10)
+    texts = ["", None, "a", "éa é", "the the the cat", " \n ", "x" * 40, "añb ñ " * 30, "ok. \u4e2d\u6587 \U0001f600 ok"]
+    got = model.scores(pa.array(texts))
+    for t, score in zip(texts, got, strict=True):
+        if not t:
+            assert math.isclose(score, 1 / (1 + math.exp(-0.25)))
+            continue
+        raw = np.frombuffer(t.encode(), dtype=np.uint8)
+        hashes, _ = bytetext.words(raw, np.array([0, len(raw)]), lower=False)
+        rows = [int(h) >> 54 for h in hashes.tolist()]
+        rows += [(3 << 10) + (((b - a) * 0x9E3779B97F4A7C15 & (2**64 - 1)) >> 54) for a, b in zip(hashes.tolist(), hashes.tolist()[1:], strict=False)]
+        for k, n in enumerate((3, 4), 1):
+            for i in range(len(t) - n + 1):
+                key = 0
+                for c in t[i : i + n]:
+                    key = (key * 0x1FFFFF + ord(c)) & (2**64 - 1)
+                rows.append((k << 10) + ((key * 0x9E3779B97F4A7C15 & (2**64 - 1)) >> 54))
+        assert len(rows) == plain_features(t)
+        assert math.isclose(score, 1 / (1 + math.exp(-min(max(float(model.weights[rows].astype(np.float64).mean()) + 0.25, -30), 30))), rel_tol=1e-6)
+    long = "añb cé ñññ the the " * 400
+    whole = model.scores(pa.array([long]))
+    monkeypatch.setattr(quality, "PART", 100)
+    monkeypatch.setattr(quality.parts, "__defaults__", (100,))
+    assert np.allclose(model.scores(pa.array([long])), whole, rtol=1e-9)
+    (cut_up,) = quality._document_features([pa.RecordBatch.from_arrays([pa.array([long]), pa.array([1])], names=["t", "l"])], 10)
+    assert math.isclose(float(np.sum(cut_up.column(1)[0].values.to_numpy())), 1, rel_tol=1e-5)
+
+
+def test_quality_training_is_bounded_and_ids_may_repeat(spark):
+    docs = spark.createDataFrame([(i % 40, f"good plain text {i}" if i % 2 else f"BAD!! {i}", "en", "s", 1) for i in range(200)] + [(41, "w " * 5000, "en", "s", 1)], SCHEMA)
+    labels = spark.createDataFrame([(i, i % 2) for i in range(42)], "doc_id long, quality int")
+    model = quality.train(docs, labels, max_train=30, max_chars=2000)
+    scores = {r["doc_id"]: r["score"] for r in quality.with_scores(docs, model, ["doc_id"], "score").collect()}
+    assert min(scores[k] for k in range(1, 40, 2)) > max(scores[k] for k in range(0, 40, 2))
+
+
 def test_language_on_held_out_rows(spark):
     got = {r["doc_id"]: r for r in catalogue.op8_language_id(spark, SF).collect()}
     docs = spark.read.parquet(f"{SF}/documents.parquet").collect()
@@ -109,6 +155,36 @@ def _next(model, history, c, li):
     return float(p)
 
 
+def test_language_cross_entropies_equal_a_walk_character_by_character(monkeypatch):
+    texts, marks = ["abab abba", "aabb ba", "cdcd dc", "ccdd c"], ["x", "x", "y", "y"]
+    model = language_id.LanguageModel.fit(texts, marks)
+    asked = ["ab cd", "aabb!!ba", "  dd  cc ", "q", "abba" * 40 + " dc, dc"]
+    together, letters = model.cross_entropies(asked)
+    for t, found, n in zip(asked, together, letters, strict=True):
+        clean = "".join(c if c.isalpha() else " " for c in t) + " "
+        kept = "".join(c for i, c in enumerate(clean) if c != " " or i and clean[i - 1] != " ")
+        want = [-sum(math.log(_next(model, kept[:i], c, li)) for i, c in enumerate(kept)) / len(kept) for li in range(2)]
+        assert np.allclose(found, want, rtol=1e-5) and n == sum(c.isalpha() for c in t)
+    long = "Abba cd, dc!  ab " * 300
+    whole = model.cross_entropies([long])
+    monkeypatch.setattr(language_id, "PART", 50)
+    monkeypatch.setattr(language_id.parts, "__defaults__", (50,))
+    cut_up = model.cross_entropies([long])
+    assert np.allclose(cut_up[0], whole[0], rtol=1e-9) and cut_up[1] == whole[1]
+
+
+def test_very_long_texts_are_read_whole(spark):
+    long = "the cat sat on the mat " * 500_000
+    docs = spark.createDataFrame([(1, long, "en", "s", 1), (2, "le chat noir", "fr", "s", 1)], SCHEMA)
+    model = quality.QualityModel(np.zeros(quality.table_rows(8)), 0.0, 8)
+    assert [r["score"] for r in quality.with_scores(docs, model, ["doc_id"], "score").collect()] == [0.5, 0.5]
+    known = language_id.LanguageModel.fit(["the cat sat on a mat"] * 5 + ["le chat noir et blanc"] * 5, ["en"] * 5 + ["fr"] * 5)
+    assert {r["doc_id"]: r["lang_pred"] for r in language_id.identify(docs, known).collect()} == {1: "en", 2: "fr"}
+    lm = lm_scoring.fit(docs)
+    scored = {r["doc_id"]: r for r in lm_scoring.score(docs, lm).collect()}
+    assert scored[1]["n_tokens"] == 3_000_001 == scored[1]["n_known"] and lm.n == 3_000_005
+
+
 def test_language_odd_rows(spark):
     frame = odd(spark)
     model = language_id.train(spark.read.parquet(f"{SF}/documents.parquet"))
