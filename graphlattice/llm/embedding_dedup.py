@@ -1,22 +1,28 @@
 """Near-duplicate vectors by a robust-pruned flat neighbour graph over overlapping shards.
 
 Build: vectors are normalised; identical ones are folded first.  Centroids are fitted on a bounded sample
-(``SAMPLE`` vectors, documented), and every distinct vector goes to the ``OVERLAP`` nearest clusters.  In each
+(``SAMPLE`` vectors, documented), and every distinct vector is stored in the ``OVERLAP`` nearest clusters.  In each
 shard a flat graph is built: every point takes its nearest points and some random ones as candidates, and robust
 pruning keeps a candidate only if no kept one is closer to it, by the factor ``ALPHA``, than the point is; edges
-are made mutual and pruned again, and a point that the medoid does not reach gets an edge from the nearest that it does.  The adjacency lists of a point from all its shards are united.
+are made mutual and pruned again, and a point that the medoid does not reach gets an edge from the nearest that it does.
+The adjacency lists of a point from all its shards are united.
 
-Search: each shard is searched by all its points, in lockstep.  From the shard's medoid a greedy beam search
-walks to the query's surroundings; then the range expands: every point found within the threshold opens its
-own list, until no new one turns up.  A pair counts in the first shard that both points share, once.  Cosines
-are verified in double precision.  ``audit`` measures recall against brute force for a query set.
+Search: every point searches the shards that store it and, as a guest, the next nearest ones, ``PROBES`` clusters in all,
+so that pairs whose stores do not meet are found from either side.  From the shard's medoid a greedy beam search
+walks to the query's surroundings, all queries of a block in lockstep; then the range expands: every point found within
+the threshold opens its own list, until no new one turns up.  A pair counts in the first shard in which its points can
+meet, for both of them, once.  Cosines are verified in double precision.  ``audit`` measures recall against brute force for a
+query set.
 
-A cluster larger than ``SHARD_LIMIT`` is cut by a hash into blocks; every point of the cluster searches all of
-its blocks, so a hot cluster costs blocks, not memory, and no pair is lost to the cut.
+A cluster larger than ``SHARD_LIMIT`` is cut by a hash into blocks, and every point of the cluster searches all of
+its blocks.  The queries of a block that it does not store come in groups of at most about ``SHARD_LIMIT``, each with a copy of
+the block: a hot cluster costs more groups, not larger ones.  Their number grows with the square of the cluster, as its
+true links can.
 
 Defined results: a null vector, one of zero length or with null or non-finite components, or of another length than
 most is linked with nothing and is its own component; equal ids are one vector each for links and share the id in
-results; an empty table gives an empty table; labels and other columns are ignored.
+results; vectors of very large or small magnitude are compared like any other; an empty table gives an empty table;
+labels and other columns are ignored.
 """
 
 from __future__ import annotations
@@ -36,6 +42,9 @@ SAMPLE = 20_000
 SHARD_SIZE = 1500
 SHARD_LIMIT = 4000
 OVERLAP = 2
+PROBES = 6
+#: A distinct vector with more rows than this has its result sent to all tasks; there are at most rows / HOT_ROWS of them.
+HOT_ROWS = 100_000
 DEGREE = 32
 ALPHA = 1.2
 BEAM = 48
@@ -237,11 +246,64 @@ def _forest(a: np.ndarray, b: np.ndarray) -> list[tuple[int, int]]:
 
 
 def _unit(vectors) -> np.ndarray:
+    """Rows of length one.  Dividing by the largest magnitude first keeps squares from overflowing or vanishing."""
     x = np.array(list(vectors), dtype=np.float64)
+    x = x / np.abs(x).max(axis=1, keepdims=True)
     return x / np.linalg.norm(x, axis=1, keepdims=True)
 
 
-def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int = SAMPLE, shard_size: int = SHARD_SIZE, limit: int = SHARD_LIMIT, overlap: int = OVERLAP, degree: int = DEGREE, beam: int = BEAM) -> DataFrame:
+def _meeting(mine_stored: np.ndarray, mine_probed: np.ndarray, their_stored: np.ndarray, their_probed: np.ndarray) -> np.ndarray:
+    """The first shard of each pair in which one point is stored that the other searches."""
+    none = np.iinfo(np.int32).max
+    one = np.where((mine_probed[:, :, None] == their_stored[:, None, :]).any(axis=2), mine_probed, none).min(axis=1)
+    two = np.where((their_probed[:, :, None] == mine_stored[:, None, :]).any(axis=2), their_probed, none).min(axis=1)
+    return np.minimum(one, two)
+
+
+def _search_block(shard: int, frame: pd.DataFrame, threshold: float, beam: int) -> pd.DataFrame:
+    """Links that the queries of one group find in the block's stored points.
+
+    Rows (a, a, links) count links of point a, rows (a, b, 0) are edges of a spanning forest.
+    """
+    frame = frame.sort_values(["stored", "h", "point"], ascending=[False, True, True], kind="stable").reset_index(drop=True)
+    stored, asks = frame["stored"].to_numpy(dtype=bool), frame["asks"].to_numpy(dtype=bool)
+    own, asking = frame[stored], frame[asks]
+    if not len(own) or not len(asking):
+        return pd.DataFrame({"a": [], "b": [], "links": []}, dtype=np.int64)
+    x = _unit(frame["v"])
+    data, queries = x[stored], x[asks]
+    names = own["point"].to_numpy()
+    order = np.argsort(names)
+    width = max([1, *(len(a) for a in own["nbrs"])])
+    graph = np.full((len(own), width), -1, dtype=np.int64)
+    for i, a in enumerate(own["nbrs"]):
+        a = np.asarray(a, dtype=np.int64)
+        at = np.minimum(np.searchsorted(names[order], a), len(names) - 1)
+        inside = order[at][names[order][at] == a]
+        graph[i, : len(inside)] = inside
+    found = range_search(data, graph, queries, threshold, beam)
+    asked = asking["point"].to_numpy()
+    near = np.concatenate(found).astype(np.int64)
+    at = np.repeat(np.arange(len(found)), [len(f) for f in found])
+    lists = {n: np.array([list(s) for s in frame[n]], dtype=np.int32) for n in ("stores", "probes")}
+    use = np.zeros(len(near), dtype=bool)
+    for i in range(0, len(near), 50_000):  # pairs at a time
+        j, k = near[i : i + 50_000], at[i : i + 50_000]
+        exact = np.einsum("kd,kd->k", data[j], queries[k])
+        meet = _meeting(lists["stores"][asks][k], lists["probes"][asks][k], lists["stores"][stored][j], lists["probes"][stored][j])
+        use[i : i + 50_000] = (exact >= threshold) & (names[j] != asked[k]) & (meet == shard)
+    near, at = near[use], at[use]
+    links = np.bincount(at, weights=own["copies"].to_numpy()[near], minlength=len(asking)).astype(np.int64)
+    # a guest is not stored in the shard, so what it finds cannot find it here: the link counts for both
+    guest = asking["guest"].to_numpy(dtype=bool)[at]
+    back = np.bincount(near[guest], weights=asking["copies"].to_numpy()[at[guest]], minlength=len(own)).astype(np.int64)
+    forest = _forest(asked[at], names[near])
+    a = np.concatenate([asked[links > 0], names[back > 0], np.array([e[0] for e in forest], dtype=np.int64)])
+    b = np.concatenate([asked[links > 0], names[back > 0], np.array([e[1] for e in forest], dtype=np.int64)])
+    return pd.DataFrame({"a": a, "b": b, "links": np.concatenate([links[links > 0], back[back > 0], np.zeros(len(forest), dtype=np.int64)])})
+
+
+def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int = SAMPLE, shard_size: int = SHARD_SIZE, limit: int = SHARD_LIMIT, overlap: int = OVERLAP, probes: int = PROBES, degree: int = DEGREE, beam: int = BEAM, hot_rows: int = HOT_ROWS) -> DataFrame:
     """Per row of table: vec_id, n_links, component_id, kept."""
     spark = table.sparkSession
     ship(table.sparkSession)
@@ -249,11 +311,9 @@ def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int
     finite = F.forall("v", lambda x: x.isNotNull() & ~F.isnan(x) & (F.abs(x) < F.lit(float("inf"))))
     rows = table.select("vec_id", vector.alias("v"))
     rows = rows.withColumn("ok", F.coalesce(finite & F.exists("v", lambda x: x != 0), F.lit(False)))
-    # fold identical vectors: one point per distinct vector, with the smallest id and the number of rows
-    points = (
-        rows.where("ok").groupBy("v").agg(F.min("vec_id").alias("first_id"), F.count(F.lit(1)).alias("copies")).withColumn("point", F.xxhash64("v"))
-    )
-    points = cut(points, "embed-points")
+    # fold identical vectors: one point per distinct vector, numbered once by the written table, with the smallest id and the number of rows
+    points = rows.where("ok").groupBy("v").agg(F.min("vec_id").alias("first_id"), F.count(F.lit(1)).alias("copies"))
+    points = cut(points.withColumn("point", F.monotonically_increasing_id()).withColumn("h", F.xxhash64("v")), "embed-points")
     n = points.count()
     if not n:
         return rows.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
@@ -261,7 +321,7 @@ def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int
     common = points.groupBy(width.alias("w")).count().orderBy(F.desc("count"), "w").first()["w"]
     points = points.where(width == common)
     below = min(1.0, 1.2 * sample / n)
-    chosen = points.where(F.pmod(F.xxhash64(F.lit("sample"), "point"), F.lit(1 << 30)) < int(below * (1 << 30))).select("v").limit(sample)
+    chosen = points.where(F.pmod(F.xxhash64(F.lit("sample"), "h"), F.lit(1 << 30)) < int(below * (1 << 30))).select("v", "h").orderBy("h").limit(sample)
     drawn = chosen.toArrow().column("v")  # at most `sample` vectors
     centres = fit_centroids(_unit(drawn.to_pylist()), -(-n // shard_size)) if len(drawn) else _unit([[1.0] * common])
     held = spark.sparkContext.broadcast(centres)
@@ -271,74 +331,62 @@ def near_duplicates(table: DataFrame, threshold: float = THRESHOLD, sample: int
         for frame in frames:
             if not len(frame):
                 continue
-            x = _unit(frame["v"])
-            k = min(overlap, len(centres))
-            close = x @ centres.T
-            near = np.argpartition(-close, k - 1, axis=1)[:, :k]
-            near.sort(axis=1)
-            yield pd.DataFrame({"point": frame["point"], "v": frame["v"], "copies": frame["copies"], "shards": list(near.astype(np.int32))})
-
-    placed = cut(points.select("point", "v", "copies").mapInPandas(assign, "point long, v array<double>, copies long, shards array<int>"), "embed-placed")
-    members = placed.select("point", "v", "copies", "shards", F.explode("shards").alias("shard"))
+            k, more = min(overlap, len(centres)), min(max(probes, overlap), len(centres))
+            x, stores, asks = _unit(frame["v"]), [], []
+            for i in range(0, len(x), 1024):
+                close = x[i : i + 1024] @ centres.T
+                near = np.argpartition(-close, more - 1, axis=1)[:, :more]
+                near = np.take_along_axis(near, np.argsort(-np.take_along_axis(close, near, axis=1), axis=1, kind="stable"), axis=1)
+                stores.append(np.sort(near[:, :k], axis=1))
+                asks.append(np.sort(near, axis=1))
+            yield frame[["point", "h", "v", "copies"]].assign(stores=list(np.concatenate(stores).astype(np.int32)), probes=list(np.concatenate(asks).astype(np.int32)))
+
+    placed = cut(points.select("point", "h", "v", "copies").mapInPandas(assign, "point long, h long, v array<double>, copies long, stores array<int>, probes array<int>"), "embed-placed")
+    members = placed.select("point", "h", "v", "copies", "stores", "probes", F.explode("stores").alias("shard"))
     sizes = members.groupBy("shard").agg(F.ceil(F.count(F.lit(1)) / F.lit(limit)).cast("int").alias("blocks"))  # a row per centroid
-    members = members.join(F.broadcast(sizes), "shard").withColumn("block", F.pmod(F.xxhash64("point"), F.col("blocks")).cast("int"))
+    asking = placed.select(F.explode("probes").alias("shard")).groupBy("shard").agg(F.ceil(F.count(F.lit(1)) / F.lit(limit)).cast("int").alias("chunks"))
+    sizes = F.broadcast(cut(asking.join(sizes, "shard"), "embed-sizes"))  # a row per centroid
+    block = F.pmod(F.xxhash64("h"), F.col("blocks")).cast("int")
+    members = members.join(sizes, "shard").withColumn("block", block)
 
-    def build(key, frame: pd.DataFrame) -> pd.DataFrame:
+    def build(frame: pd.DataFrame) -> pd.DataFrame:
+        frame = frame.sort_values(["h", "point"])
         graph = build_graph(_unit(frame["v"]), degree)
         names = frame["point"].to_numpy()
         return pd.DataFrame({"point": names, "nbrs": [names[g[g >= 0]] for g in graph]})
 
-    lists = members.select("shard", "block", "point", "v").groupBy("shard", "block").applyInPandas(build, "point long, nbrs array<long>")
+    lists = members.select("shard", "block", "point", "h", "v").groupBy("shard", "block").applyInPandas(build, "point long, nbrs array<long>")
     # a point is in at most `overlap` shards, so its united list has at most overlap * DEGREE entries
     union = cut(lists.groupBy("point").agg(F.array_distinct(F.flatten(F.collect_list("nbrs"))).alias("nbrs")), "embed-graph")
-    data = members.join(union, "point").select("shard", "block", "point", "v", "copies", "shards", "nbrs", F.lit(True).alias("stored"))
-    # the points of a cut cluster search its other blocks as well
-    guests = (
-        members.where("blocks > 1")
-        .withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1)))
-        .where("other <> block")
-        .select("shard", F.col("other").alias("block"), "point", "v", "copies", "shards", F.array().cast("array<long>").alias("nbrs"), F.lit(False).alias("stored"))
-    )
-
-    def search(key, frame: pd.DataFrame) -> pd.DataFrame:
-        shard = int(key[0])
-        stored = frame["stored"].to_numpy(dtype=bool)
-        own, x = frame[stored], _unit(frame["v"])
-        names = own["point"].to_numpy()
-        order = np.argsort(names)
-        width = max([1, *(len(a) for a in own["nbrs"])])
-        graph = np.full((len(own), width), -1, dtype=np.int64)
-        for i, a in enumerate(own["nbrs"]):
-            a = np.asarray(a, dtype=np.int64)
-            at = np.minimum(np.searchsorted(names[order], a), len(names) - 1)
-            inside = order[at][names[order][at] == a]
-            graph[i, : len(inside)] = inside
-        data = x[stored]
-        found = range_search(data, graph, x, threshold, beam)
-        asked = frame["point"].to_numpy()
-        near, at = [np.concatenate(f) if len(f) else np.zeros(0, dtype=np.int64) for f in (found, [np.full(len(f), i) for i, f in enumerate(found)])]
-        near, at = near.astype(np.int64), at.astype(np.int64)
-        exact = np.concatenate([[], *[np.einsum("kd,kd->k", data[near[i : i + 50_000]], x[at[i : i + 50_000]]) for i in range(0, len(near), 50_000)]])
-        shards = np.array([list(s) for s in frame["shards"]])
-        mine = shards[at]
-        theirs = np.array([list(s) for s in own["shards"]])[near] if len(own) else mine
-        shared_first = np.where((mine[:, :, None] == theirs[:, None, :]).any(axis=2), mine, np.iinfo(np.int32).max).min(axis=1)
-        use = (exact >= threshold) & (names[near] != asked[at]) & (shared_first == shard)
-        near, at = near[use], at[use]
-        links = np.bincount(at, weights=own["copies"].to_numpy()[near], minlength=len(frame)).astype(np.int64)
-        some = np.flatnonzero(links)
-        forest = _forest(asked[at], names[near])
-        return pd.DataFrame({"a": np.concatenate([asked[some], np.array([e[0] for e in forest], dtype=np.int64)]), "b": np.concatenate([asked[some], np.array([e[1] for e in forest], dtype=np.int64)]), "links": np.concatenate([links[some], np.zeros(len(forest), dtype=np.int64)])})
-
-    found = cut(data.unionByName(guests).groupBy("shard", "block").applyInPandas(search, "a long, b long, links long"), "embed-links")
+    columns = ["shard", "block", "chunk", "point", "h", "v", "copies", "stores", "probes", "nbrs", "stored", "asks", "guest"]
+    # a block's points stand in each of its groups of queries, and search in the first
+    data = members.join(union, "point").withColumn("chunk", F.explode(F.sequence(F.lit(0), F.col("chunks") - 1)))
+    data = data.withColumn("stored", F.lit(True)).withColumn("asks", F.col("chunk") == 0).withColumn("guest", F.lit(False)).select(*columns)
+    # others search it in groups: points of the cluster's other blocks, and guests from elsewhere
+    others = placed.select("point", "h", "v", "copies", "stores", "probes", F.explode("probes").alias("shard")).join(sizes, "shard").withColumn("guest", ~F.array_contains("stores", F.col("shard")))
+    others = others.withColumn("own", F.when(F.col("guest"), -1).otherwise(block)).withColumn("block", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).where("own <> block")
+    others = others.withColumn("chunk", F.pmod(F.xxhash64("h", F.lit("chunk")), F.col("chunks")).cast("int"))
+    others = others.withColumn("nbrs", F.array().cast("array<long>")).withColumn("stored", F.lit(False)).withColumn("asks", F.lit(True)).select(*columns)
+
+    def search(frame: pd.DataFrame) -> pd.DataFrame:
+        return _search_block(int(frame["shard"].iloc[0]), frame, threshold, beam)
+
+    found = cut(data.unionByName(others).groupBy("shard", "block", "chunk").applyInPandas(search, "a long, b long, links long"), "embed-links")
     linked = found.where("links > 0").groupBy("a").agg(F.sum("links").alias("links"))
     roots = connected_components(found.where("links = 0").select("a", "b"))
     named = points.join(linked.withColumnRenamed("a", "point"), "point", "left").join(roots.withColumnRenamed("node", "point"), "point", "left")
     named = named.withColumn("root", F.coalesce("root", "point"))
     smallest = named.groupBy("root").agg(F.min("first_id").alias("component_id"))
-    named = named.join(smallest, "root").select(F.col("v").alias("pv"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).cast("long").alias("links"), "component_id")
+    named = named.join(smallest, "root").select(F.col("v").alias("pv"), "copies", (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).cast("long").alias("links"), "component_id")
+    named = cut(named, "embed-named")
     folded = rows.where("ok").select("vec_id", "v")
-    good = folded.join(named, folded["v"] == named["pv"], "left").select("vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id"))
+    answer = ["vec_id", F.coalesce("links", F.lit(0)).cast("long").alias("n_links"), F.coalesce("component_id", "vec_id").alias("component_id")]
+    # rows of a vector that very many share meet its one result where they are
+    hot = named.where(F.col("copies") > hot_rows)
+    good = folded.join(F.broadcast(hot), folded["v"] == hot["pv"]).select(*answer)
+    rare = folded.join(F.broadcast(hot.select(F.col("pv").alias("v"))), "v", "left_anti")
+    rest = named.where(F.col("copies") <= hot_rows)
+    good = good.unionByName(rare.join(rest, rare["v"] == rest["pv"], "left").select(*answer))
     bad = rows.where(~F.col("ok")).select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"))
     return good.unionByName(bad).withColumn("kept", F.col("vec_id").eqNullSafe(F.col("component_id")))
 

@@ -68,3 +68,53 @@ def test_graph_is_searchable():
     truth = [np.flatnonzero(r >= 0.9) for r in x @ x.T]
     hit = sum(len(np.intersect1d(a, b)) for a, b in zip(found, truth, strict=True))
     assert hit / sum(map(len, truth)) > 0.99
+
+
+def test_magnitudes_do_not_matter(spark):
+    rows = [(1, [1e200, 1e200]), (2, [1.1e200, 1e200]), (3, [1e-200, 0.0]), (4, [3e-200, 0.0]), (5, [5e-324, 0.0]), (6, [-1.7e308, 1.7e308]), (7, [-1.0, 1.0])]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    got = {r["vec_id"]: (r["n_links"], r["component_id"]) for r in e.near_duplicates(frame).collect()}
+    assert got == {1: (1, 1), 2: (1, 1), 3: (2, 3), 4: (2, 3), 5: (2, 3), 6: (1, 6), 7: (1, 6)}
+
+
+def test_rows_of_one_vector_and_a_long_vector(spark):
+    rows = [(i, [1.0, 2.0]) for i in range(300)] + [(1000 + i, [2.0, -1.0 - i]) for i in range(3)] + [(2000, [2.0, 4.0])]
+    frame = spark.createDataFrame(rows, "vec_id long, embedding array<double>")
+    one, two = (sorted(map(tuple, e.near_duplicates(frame, hot_rows=h).collect())) for h in (100, 10**9))
+    assert one == two and [r for r in one if r[0] == 7] == [(7, 300, 0, False)]
+    long = np.random.default_rng(0).normal(size=(4, 20_000))
+    long[1] = long[0] * 3
+    frame = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(long)], "vec_id long, embedding array<double>")
+    assert sorted(r["n_links"] for r in e.near_duplicates(frame).collect()) == [0, 0, 1, 1]
+
+
+def test_recall_with_hundreds_of_clusters(spark):
+    """Diffuse vectors, pairs near the threshold: their stores often do not meet, their searches do."""
+    rng = np.random.default_rng(11)
+    d, n = 32, 8000
+    base = rng.normal(size=(n, d))
+    base /= np.linalg.norm(base, axis=1, keepdims=True)
+    side = rng.normal(size=(n // 4, d))
+    side -= (side * base[: n // 4]).sum(axis=1, keepdims=True) * base[: n // 4]
+    side /= np.linalg.norm(side, axis=1, keepdims=True)
+    cos = rng.uniform(0.905, 0.95, size=(n // 4, 1))
+    x = np.concatenate([base, cos * base[: n // 4] + np.sqrt(1 - cos**2) * side])
+    frame = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>").repartition(4)
+    links, _ = brute(x)
+    recall = {}
+    for probes in (2, e.PROBES):
+        got = {r["vec_id"]: r["n_links"] for r in e.near_duplicates(frame, shard_size=50, limit=150, probes=probes).collect()}
+        assert all(got[i] <= links[i] for i in got)
+        recall[probes] = sum(got.values()) / links.sum()
+    print(recall)
+    assert recall[e.PROBES] >= 0.9 and recall[e.PROBES] >= recall[2]
+
+
+def test_groups_stay_bounded(spark, monkeypatch):
+    """No group of a hot cluster holds many more than the limit of stored points and of queries each."""
+    rng = np.random.default_rng(3)
+    x = rng.normal(size=(1, 16)) + rng.normal(scale=0.05, size=(900, 16))
+    frame = spark.createDataFrame([(i, v.tolist()) for i, v in enumerate(x)], "vec_id long, embedding array<double>")
+    got = {r["vec_id"]: r["n_links"] for r in e.near_duplicates(frame, shard_size=400, limit=100).collect()}
+    links, _ = brute(x)
+    assert sum(got.values()) / links.sum() > 0.99 and all(got[i] <= links[i] for i in got)
