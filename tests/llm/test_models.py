@@ -258,5 +258,15 @@ def test_packed_rows_round_trip():
     rng = np.random.default_rng(1)
     keys = np.unique(rng.integers(0, 2**63, 5000).astype(np.uint64) * np.uint64(2))
     counts = rng.integers(1, 10**6, len(keys))
-    back = lm_scoring.unpacked(lm_scoring.packed(keys, counts), 1)
-    assert (back[0] == keys).all() and (back[1] == counts).all()
+    counts[:4] = [2**32 - 1, 2**32, 2**33, 2**53 + 1]  # counts of a large corpus
+    for n in (0, 1, len(keys)):
+        back = lm_scoring.unpacked(lm_scoring.packed(keys[:n], counts[:n], counts[:n] // 2), 2)
+        assert (back[0] == keys[:n]).all() and (back[1] == counts[:n]).all() and (back[2] == counts[:n] // 2).all()
+    both = lm_scoring.merged([back, back])
+    assert both[1][2] == 2**34 and lm_scoring.narrow(both[1]).dtype == np.uint64 and (lm_scoring.narrow(both[1]) == both[1]).all()
+    assert lm_scoring.narrow(np.array([1, 255])).dtype == np.uint8
+
+
+def test_buckets_at_every_size():
+    counts = [lm_scoring.bucket_count(n, 16 << 20) for n in (0, 1, 1 << 30, 1 << 36, 1 << 37, 100 << 40)]
+    assert counts == sorted(counts) and counts[0] == 1 and counts[2] == 64 and counts[-1] < 200_000
