@@ -110,13 +110,13 @@ def decide(docs: DataFrame, digest=sha256_of) -> DataFrame:
         keepers = stream.keepers()
     keepers = cut(keepers, "dedup-keepers")
     hits = keepers.where("group_size > 1").select("digest", "locator")
-    texts = docs.select(digest(normal).alias("digest"), normal.alias("bytes"), _locator(docs).alias("at"))
     few = hits.limit(BROADCAST_HITS + 1).count() <= BROADCAST_HITS
     sent = F.broadcast(hits) if few else hits
+    texts = docs.select(digest(normal).alias("digest"), normal.alias("bytes"))
     # with more hits every digest is compared: copies are folded to two texts per task before the shuffle either way
     arrived = (texts.join(sent.select("digest"), "digest", "left_semi") if few else texts).groupBy("digest").agg(F.min("bytes").alias("low"), F.max("bytes").alias("high"))
-    # the content that the state's locator names: one text per digest with hits
-    stored = texts.join(sent.select(F.col("locator").alias("at")), "at", "left_semi").select("digest", F.col("bytes").alias("held"))
+    # the content that the state's locator names, one text per digest with hits: told by place, with nothing hashed again
+    stored = docs.select(_locator(docs).alias("at"), F.col("text").alias("raw")).join(sent.withColumnRenamed("locator", "at"), "at").select("digest", lower_ascii(F.col("raw")).alias("held"))
     same = F.coalesce(F.col("held"), F.col("low"))
     collided = cut(arrived.join(stored, "digest", "left").where((F.col("low") != same) | (F.col("high") != same)).select("digest").distinct(), "dedup-collided")
     decisions = arrivals.join(keepers, "digest").select("doc_id", "digest", "keep_id", "group_size")
