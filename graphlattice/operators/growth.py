@@ -4,7 +4,9 @@ An embedding row is (cid, graph_id, vmap, orig, eids): the graph vertex, and its
 of the pattern ``cid``, and the edges used.  All placements are kept, also those that symmetry makes alike.  A level
 extends the canonical code of each pattern along its rightmost path by joining embeddings with half-edges on
 (graph_id, vertex), counts distinct graphs per extension, and keeps the frequent extensions whose code is minimal, so
-each pattern is made by one parent only and no embedding appears twice.
+each pattern is made by one parent only and no embedding appears twice.  The join, the dearest step, runs once a level: its
+rows are written, counted, and read on.  Where the possible extensions are few enough to be listed beforehand, those
+without a minimal code are never joined.
 
 The join key is a vertex of a graph, not the graph, so a hub graph spreads over tasks; levels are written tables
 that spill and survive lost executors.  The driver handles frequent codes only, never embeddings; beyond
@@ -19,9 +21,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..storage import cut
-from .walkcode import is_minimal, rightmost_path
+from .walkcode import is_minimal, labels_of, rightmost_path
 
 MAX_CLASSES = 200_000
+#: Up to so many possible extensions of a level are listed, and their codes tested, before the join.
+LISTED = 50_000
 
 
 @dataclass
@@ -106,7 +110,7 @@ def seeds(half: DataFrame, triples: list, stats: GrowthStats) -> Level:
     embeddings = half.join(F.broadcast(chosen), ["vlabel", "dir", "elabel", "dlabel"]).select(
         "cid", "graph_id", F.array("vid", "dst").alias("vmap"), F.array("vorig", "dorig").alias("orig"), F.array("eid").alias("eids")
     )
-    return Level(1, codes, counts, cut(embeddings, "level-1"))
+    return Level(1, codes, counts, embeddings)
 
 
 def extensions(level: Level, half: DataFrame) -> DataFrame:
@@ -137,44 +141,92 @@ def _labelled(code_table: DataFrame, met: DataFrame) -> DataFrame:
     )
 
 
-def grow(level: Level, half: DataFrame, m: int, stats: GrowthStats, max_classes: int = MAX_CLASSES, row_budget: int | None = None) -> Level | None:
-    """The next level, or None when nothing frequent is left or the row budget is passed."""
-    from .walkcode import labels_of
+def listed(level: Level, triples: list, first_cid: int, stats: GrowthStats) -> dict[int, tuple] | None:
+    """{new cid: (cid, extension)} of all extensions with frequent edges and minimal codes; None if they are too many."""
+    if len(level.codes) * len(triples) > LISTED:
+        return None
+    by_label: dict[int, list] = {}
+    for r in triples:
+        by_label.setdefault(r["vl"], []).append((r["dir"], r["elabel"], r["dl"]))
+    out: dict[int, tuple] = {}
+    for cid, code in sorted(level.codes.items()):
+        labels, path = labels_of(code), rightmost_path(code)
+        for pos in path:
+            for d, el, dl in by_label.get(labels[pos], ()):
+                ends = [len(labels)]
+                if pos == path[0]:  # the rightmost vertex also closes cycles, to where no equal edge leads yet
+                    ends += [to for to in path[1:] if labels[to] == dl and not _present(code, pos, to, d, el)]
+                for to in ends:
+                    if is_minimal((*code, (pos, to, labels[pos], (d, el), dl))):
+                        out[first_cid + len(out)] = (cid, pos, to, d, el, labels[pos], dl)
+                    else:
+                        stats.not_minimal += 1
+    return out
+
+
+def _present(code: tuple, pos: int, to: int, d: int, el: int) -> bool:
+    flipped = {0: 0, 1: 2, 2: 1}[d]
+    return any((i, j, e) in ((pos, to, (d, el)), (to, pos, (flipped, el))) for i, j, _, e, _ in code)
+
+
+def _counted(rows: DataFrame, key: list[str], m: int) -> DataFrame:
+    """Distinct graphs of each key, where they are m or more."""
+    return rows.select(*key, "graph_id").distinct().groupBy(*key).agg(F.count(F.lit(1)).alias("n_graphs")).where(F.col("n_graphs") >= m)
+
+
+def _grown(met: DataFrame, cid: str) -> DataFrame:
+    """Embeddings of the extended patterns."""
+    new_vertex = F.col("found") < 0
+    return met.select(
+        F.col(cid).alias("cid"),
+        "graph_id",
+        F.when(new_vertex, F.array_append("vmap", F.col("dst"))).otherwise(F.col("vmap")).alias("vmap"),
+        F.when(new_vertex, F.array_append("orig", F.col("dorig"))).otherwise(F.col("orig")).alias("orig"),
+        F.array_append("eids", F.col("eid")).alias("eids"),
+    )
+
 
+def grow(level: Level, half: DataFrame, triples: list, m: int, stats: GrowthStats, max_classes: int = MAX_CLASSES, row_budget: int | None = None) -> Level | None:
+    """The next level, or None when nothing frequent is left or the row budget is passed."""
     spark = half.sparkSession
-    labels = spark.createDataFrame([(cid, labels_of(code)) for cid, code in level.codes.items()], "cid int, plabels array<int>")
-    met = _labelled(labels, extensions(level, half))
-    frequent = (
-        met.select(*_EXTENSION, "graph_id").distinct().groupBy(*_EXTENSION).agg(F.count(F.lit(1)).alias("n_graphs")).where(F.col("n_graphs") >= m)
-    )
-    rows = frequent.limit(max_classes + 1).collect()
-    _check(len(rows), max_classes)
-    stats.candidates += len(rows)
+    purpose = f"level-{level.n_edges + 1}"
+    codes, counts = {}, {}
+    asked = listed(level, triples, stats.next_cid, stats)
+    if asked is not None:
+        if not asked:
+            return None
+        picks = spark.createDataFrame([(new, *x) for new, x in asked.items()], "new int, cid int, pos int, to int, dir int, elabel int, vl int, dl int")
+        embeddings = cut(_grown(extensions(level, half).join(F.broadcast(picks), _EXTENSION), "new"), purpose)
+        rows = _counted(embeddings, ["cid"], m).collect()  # at most LISTED rows
+        for r in sorted(rows, key=lambda r: r["cid"]):
+            cid, pos, to, d, el, vl, dl = asked[r["cid"]]
+            codes[r["cid"]], counts[r["cid"]] = (*level.codes[cid], (pos, to, vl, (d, el), dl)), r["n_graphs"]
+        stats.candidates += len(rows)
+        stats.next_cid += len(asked)
+        if 0 < len(codes) < len(asked):
+            embeddings = embeddings.join(F.broadcast(spark.createDataFrame([(c,) for c in codes], "cid int")), "cid", "left_semi")
+    else:
+        labels = spark.createDataFrame([(cid, labels_of(code)) for cid, code in level.codes.items()], "cid int, plabels array<int>")
+        met = cut(_labelled(labels, extensions(level, half)).select(*_EXTENSION, "graph_id", "found", "vmap", "orig", "eids", "eid", "dst", "dorig"), purpose)
+        rows = _counted(met, _EXTENSION, m).limit(max_classes + 1).collect()
+        _check(len(rows), max_classes)
+        stats.candidates += len(rows)
+        chosen = []
+        for r in sorted(rows, key=lambda r: tuple(r[c] for c in _EXTENSION)):
+            code = (*level.codes[r["cid"]], (r["pos"], r["to"], r["vl"], (r["dir"], r["elabel"]), r["dl"]))
+            if is_minimal(code):
+                cid = stats.next_cid
+                stats.next_cid += 1
+                codes[cid], counts[cid] = code, r["n_graphs"]
+                chosen.append((cid, *[r[c] for c in _EXTENSION]))
+            else:
+                stats.not_minimal += 1
+        picks = spark.createDataFrame(chosen, "new int, cid int, pos int, to int, dir int, elabel int, vl int, dl int")
+        embeddings = _grown(met.join(F.broadcast(picks), _EXTENSION), "new")
     stats.scans += 1
-    codes, counts, chosen = {}, {}, []
-    for r in sorted(rows, key=lambda r: tuple(r[c] for c in _EXTENSION)):
-        code = (*level.codes[r["cid"]], (r["pos"], r["to"], r["vl"], (r["dir"], r["elabel"]), r["dl"]))
-        if is_minimal(code):
-            cid = stats.next_cid
-            stats.next_cid += 1
-            codes[cid], counts[cid] = code, r["n_graphs"]
-            chosen.append((cid, *[r[c] for c in _EXTENSION]))
-        else:
-            stats.not_minimal += 1
     if not codes:
         return None
-    picks = spark.createDataFrame(chosen, "new int, cid int, pos int, to int, dir int, elabel int, vl int, dl int")
-    new_vertex = F.col("found") < 0
-    embeddings = cut(
-        met.join(F.broadcast(picks), _EXTENSION).select(
-            F.col("new").alias("cid"),
-            "graph_id",
-            F.when(new_vertex, F.array_append("vmap", F.col("dst"))).otherwise(F.col("vmap")).alias("vmap"),
-            F.when(new_vertex, F.array_append("orig", F.col("dorig"))).otherwise(F.col("orig")).alias("orig"),
-            F.array_append("eids", F.col("eid")).alias("eids"),
-        ),
-        f"level-{level.n_edges + 1}",
-    )
+    _check(len(codes), max_classes)
     if row_budget is not None and embeddings.limit(row_budget + 1).count() > row_budget:
         stats.budget_exceeded = True
         return None
@@ -222,7 +274,7 @@ def mine(half: DataFrame, m: int, max_edges: int | None = None, max_classes: int
         if max_edges is not None and level.n_edges >= max_edges:
             continue
         for part in reversed(split(level, chunk_rows)) if chunk_rows else [level]:
-            grown = grow(part, half, m, stats, max_classes, row_budget)
+            grown = grow(part, half, triples, m, stats, max_classes, row_budget)
             if grown is not None:
                 todo.append(grown)
             if stats.budget_exceeded:

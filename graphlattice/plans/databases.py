@@ -16,7 +16,8 @@ from ..functions.html import elements_of
 from ..model import GraphDb, clean_edges
 from ..shipping import ship
 from ..sources.tables import read
-from ..taxonomy import Taxonomy
+from ..storage import cut
+from ..taxonomy import Local, Taxonomy
 
 Built = tuple[GraphDb, Taxonomy]
 
@@ -273,59 +274,103 @@ def vector_neighbours(spark: SparkSession, folder: str, least: float = 0.3) -> B
 # -- generated data ---------------------------------------------------------------------------------------
 
 
-def synthetic_taxonomy(spark: SparkSession, n_concepts: int, n_links: int, depth: int, seed: int = 1) -> Taxonomy:
-    """n_concepts labels on ``depth`` levels with n_links is-a links, by arithmetic alone.
+def level_sizes(n_concepts: int, depth: int) -> list[int]:
+    """Labels per level, from one root on: each level is larger than the one above by the same factor, as far as whole
+    numbers allow; the last takes the rest."""
+    depth = min(depth, n_concepts)
+    low, high = 1.0, float(n_concepts)
+    for _ in range(60):
+        r = (low + high) / 2
+        low, high = (low, r) if sum(r**k for k in range(depth)) > n_concepts else (r, high)
+    sizes = [1]
+    for k in range(1, depth):
+        left = n_concepts - sum(sizes) - (depth - 1 - k)  # one at least for each level that follows
+        sizes.append(left if k == depth - 1 else max(1, min(left, round(low**k))))
+    return sizes
+
+
+def synthetic_links(sizes: list[int], n_links: int, seed: int = 1) -> set[tuple[int, int]]:
+    """Is-a links between labels that are numbered level by level from 0, by arithmetic alone.
 
-    Concept k stands on level k mod depth (one root); each has one parent on the level above, and the remaining
-    links go to further labels of higher levels without repeats.
+    Each label has one parent on the level above; the remaining links go to labels of higher levels, without repeats.
     """
-    depth = min(depth, n_concepts)
-    level = [0] + [1 + (k - 1) % max(1, depth - 1) for k in range(1, n_concepts)]
-    on: dict[int, list[int]] = {}
-    for k, lv in enumerate(level):
-        on.setdefault(lv, []).append(k)
-    links: set[tuple[int, int]] = set()
-    for k in range(1, n_concepts):
-        above = on[level[k] - 1]
-        links.add((k, above[(k * 7 + seed) % len(above)]))
-    step = 0
-    while len(links) < n_links and step < 50 * n_links and depth > 1:
-        k = 1 + (step * 31 + seed * 17) % (n_concepts - 1)
-        up = (step * 13 + seed) % level[k] if level[k] else 0
-        above = on[up]
-        links.add((k, above[(step * 11 + k) % len(above)]))
-        step += 1
-    labels = spark.createDataFrame([(k + 1, f"C{k:05d}") for k in range(n_concepts)], "label_id int, name string")
-    tax = Taxonomy(labels, spark.createDataFrame(sorted((c + 1, p + 1) for c, p in links), "child int, parent int"))
-    tax.by_level = {lv: [k + 1 for k in ks] for lv, ks in on.items()}
+    first = [sum(sizes[:k]) for k in range(len(sizes))]
+    level = [lv for lv, size in enumerate(sizes) for _ in range(size)]
+    links = {(k, first[level[k] - 1] + (k * 7 + seed) % sizes[level[k] - 1]) for k in range(1, len(level))}
+    for step in range(20 * n_links if len(sizes) > 1 else 0):
+        if len(links) >= n_links:
+            break
+        k = 1 + (step * 31 + seed * 17) % (len(level) - 1)
+        up = (step * 13 + seed) % level[k]
+        links.add((k, first[up] + (step * 11 + k) % sizes[up]))
+    return links
+
+
+def synthetic_taxonomy(spark: SparkSession, n_concepts: int, n_links: int, depth: int, seed: int = 1) -> Taxonomy:
+    """n_concepts labels on ``depth`` levels, which widen downwards, with n_links is-a links; label C00000 is the root."""
+    sizes = level_sizes(n_concepts, depth)
+    parents: dict[int, list[int]] = {}
+    for c, p in sorted(synthetic_links(sizes, n_links, seed)):
+        parents.setdefault(c + 1, []).append(p + 1)
+    tax = Taxonomy.from_local(spark, Local({k + 1: f"C{k:05d}" for k in range(n_concepts)}, parents, set()))
+    tax.by_level = {lv: list(range(sum(sizes[:lv]) + 1, sum(sizes[: lv + 1]) + 1)) for lv in range(len(sizes))}
     return tax
 
 
-def synthetic_graphs(spark: SparkSession, n: int, tax: Taxonomy, max_nodes: int, max_edges: int, density: float | None = None, n_elabels: int = 10, seed: int = 1) -> GraphDb:
-    """n graphs of uniform sizes up to the maxima, labels uniform over the levels, everything by hashes of ids.
+#: Hash values of the generators: the first eight hexadecimal digits of an md5, which SQL can follow.
+_SPREAD = 1 << 32
+
+
+def _hash(*parts):
+    return F.conv(F.substring(F.md5(F.concat_ws(":", *[F.lit(p) if isinstance(p, (str, int)) else p.cast("string") for p in parts])), 1, 8), 16, 10).cast("long")
 
-    A graph gets a spanning tree first, as far as its number of edges goes, then further pairs in hash order.
+
+def synthetic_graphs(spark: SparkSession, n: int, tax: Taxonomy, density: float, max_edges: int | None = None, max_nodes: int | None = None, n_elabels: int = 10, seed: int = 1) -> GraphDb:
+    """n undirected graphs whose sizes are uniform up to the maximum and whose density is 2 * edges / nodes^2.
+
+    With max_edges the number of edges is drawn and that of the nodes follows from the density; with max_nodes the other way
+    round.  Labels are uniform over the levels, then over the labels of a level; everything comes from hashes of ids.  A
+    graph gets a random tree first, as far as its number of edges goes, then further pairs in hash order.
     """
-    h = lambda *c: F.pmod(F.xxhash64(F.lit(seed), *c), F.lit(1 << 30))
-    graphs = spark.range(n).select((F.col("id") + 1).alias("graph_id")).withColumn("v", (2 + h(F.col("graph_id"), F.lit("v")) % (max_nodes - 1)).cast("int"))
-    if density is None:
-        e = 1 + h(F.col("graph_id"), F.lit("e")) % max_edges
+    graphs = spark.range(1, n + 1).select(F.col("id").alias("graph_id"))
+    if max_edges is not None:
+        graphs = graphs.withColumn("e", 1 + _hash(seed, "e", F.col("graph_id")) % max_edges)
+        graphs = graphs.withColumn("v", F.greatest(F.lit(2), F.round(F.sqrt(2 * F.col("e") / F.lit(density)))).cast("int"))
     else:
-        e = F.greatest(F.lit(1), F.round(F.col("v") * F.col("v") * F.lit(density / 2)))
-    graphs = graphs.withColumn("e", F.least(e, (F.col("v") * (F.col("v") - 1) / 2)).cast("int"))
+        graphs = graphs.withColumn("v", (2 + _hash(seed, "v", F.col("graph_id")) % (max_nodes - 1)).cast("int"))
+        graphs = graphs.withColumn("e", F.greatest(F.lit(1), F.round(F.col("v") * F.col("v") * F.lit(density / 2))))
+    graphs = graphs.withColumn("e", F.least("e", F.col("v") * (F.col("v") - 1) / 2).cast("int")).select("graph_id", "v", "e")
     levels = sorted(tax.by_level)
     table = F.array(*[F.array(*[F.lit(x) for x in tax.by_level[lv]]) for lv in levels])
     vertices = graphs.select("graph_id", F.explode(F.sequence(F.lit(0), F.col("v") - 1)).alias("vid"))
-    own = F.element_at(table, (h(F.col("graph_id"), F.col("vid"), F.lit("level")) % len(levels) + 1).cast("int"))
-    vertices = vertices.select("graph_id", "vid", F.element_at(own, (h(F.col("graph_id"), F.col("vid"), F.lit("label")) % F.size(own) + 1).cast("int")).alias("label"))
-    tree = graphs.select("graph_id", "v", "e", F.explode(F.sequence(F.lit(1), F.col("v") - 1)).alias("dst")).where("dst <= e")
-    tree = tree.select("graph_id", (h(F.col("graph_id"), F.col("dst"), F.lit("tree")) % F.col("dst")).cast("int").alias("src"), "dst")
-    pairs = graphs.where("e >= v").select("graph_id", "v", "e", F.explode(F.sequence(F.lit(1), F.col("v") - 1)).alias("dst")).select("*", F.explode(F.sequence(F.lit(0), F.col("dst") - 1)).alias("src"))
-    rest = pairs.join(tree, ["graph_id", "src", "dst"], "left_anti")
-    rank = F.row_number().over(Window.partitionBy("graph_id").orderBy(h(F.col("graph_id"), F.col("src"), F.col("dst")), "src", "dst"))
-    more = rest.withColumn("r", rank).where(F.col("r") <= F.col("e") - F.col("v") + 1).select("graph_id", "src", "dst")
-    edges = tree.unionByName(more).withColumn("elabel", (h(F.col("graph_id"), F.col("src"), F.col("dst"), F.lit("l")) % n_elabels).cast("int"))
-    return GraphDb(vertices, edges, False, n, "synthetic")
+    own = F.element_at(table, (_hash(seed, "level", F.col("graph_id"), F.col("vid")) % len(levels) + 1).cast("int"))
+    vertices = vertices.withColumn("own", own).select("graph_id", "vid", F.element_at("own", (_hash(seed, "label", F.col("graph_id"), F.col("vid")) % F.size("own") + 1).cast("int")).alias("label"))
+    ends = graphs.select("graph_id", "v", "e", F.explode(F.sequence(F.lit(1), F.col("v") - 1)).alias("dst"))
+    ends = ends.withColumn("up", (_hash(seed, "tree", F.col("graph_id"), F.col("dst")) % F.col("dst")).cast("int"))
+    tree = ends.where("dst <= e").select("graph_id", F.col("up").alias("src"), "dst")
+    pairs = ends.where("e >= v").select("*", F.explode(F.sequence(F.lit(0), F.col("dst") - 1)).alias("src")).where("src <> up")
+    rank = F.row_number().over(Window.partitionBy("graph_id").orderBy(_hash(seed, "pair", F.col("graph_id"), F.col("src"), F.col("dst")), "src", "dst"))
+    more = pairs.withColumn("r", rank).where(F.col("r") <= F.col("e") - F.col("v") + 1).select("graph_id", "src", "dst")
+    elabel = (_hash(seed, "edge", F.col("graph_id"), F.col("src"), F.col("dst")) % n_elabels).cast("int")
+    return GraphDb(vertices, tree.unionByName(more).withColumn("elabel", elabel), False, n, "synthetic")
+
+
+#: Sets of the published table of data sets: graphs, largest number of edges or nodes, density; concepts, links, depth of the
+#: taxonomy.  Fixed values.  Where the published runs take a biological taxonomy, which is not given here, a generated one of
+#: as many concepts (7,800) and levels (14) stands in, with two links a concept.
+_SETS = {f"D{n}": (n, 20, None, 0.26, 7800, 15600, 14) for n in (1000, 2000, 3000, 4000, 5000)}
+_SETS |= {f"NC{e}": (4000, e, None, d, 7800, 15600, 14) for e, d in ((10, 0.30), (20, 0.26), (30, 0.21), (40, 0.18))}
+_SETS |= {f"ED{round(100 * d):02d}": (3000, None, 25, d, 7800, 15600, 14) for d in (0.06, 0.09, 0.10, 0.11)}
+_SETS |= {f"TD{d}": (4000, 40, None, 0.18, 1000, 2000, d) for d in range(5, 16)}
+_SETS |= {f"TS{c}": (4000, 40, None, 0.18, c, 2 * c, 5) for c in (25, 50, 100, 200, 400, 800, 1600, 3200)}
+
+
+def published_set(spark: SparkSession, name: str) -> Built:
+    """A generated database with the published parameters; written once, as every method reads it again."""
+    n, edges, nodes, density, concepts, links, depth = _SETS[name]
+    tax = synthetic_taxonomy(spark, concepts, links, depth)
+    made = synthetic_graphs(spark, n, tax, density, edges, nodes)
+    return GraphDb(cut(made.vertices, "set-vertices"), cut(made.edges, "set-edges"), False, n, name), tax
 
 
 DATABASES: dict[str, Callable[[SparkSession, str], Built]] = {
