@@ -24,6 +24,7 @@ class Enhancements:
     descend_cut: stop below an infrequent child (off: vectors of any support are made, and cut at the end);
     taxonomy_cut: drop globally infrequent labels first; start_lower: contract the class labels of a class;
     contract: contract the other labels; index_cut: leave labels infrequent at a position out of the index.
+    Each acts by itself, and the result is the same under all settings.
     """
 
     descend_cut: bool = True
@@ -67,7 +68,7 @@ def global_label_support(vertices: DataFrame, tax: Taxonomy) -> DataFrame:
     )
 
 
-def mine_classes(db: GraphDb, tax: Taxonomy, m: int, max_edges: int | None = None, row_budget: int | None = None, enumerator: str = "walk") -> Mined:
+def mine_classes(db: GraphDb, tax: Taxonomy, m: int, max_edges: int | None = None, row_budget: int | None = None, enumerator: str = "walk", chunk_rows: int | None = None) -> Mined:
     """Step 1 and step 2: every frequent connected skeleton on most general labels, with all occurrences."""
     vertices = most_general(db.vertices, tax).select("graph_id", "vid", F.col("root").alias("mine"), F.col("label").alias("orig"))
     if enumerator == "join":
@@ -75,7 +76,7 @@ def mine_classes(db: GraphDb, tax: Taxonomy, m: int, max_edges: int | None = Non
 
         levels, stats = join_levels(cut(vertices, "mine-vertices"), db, m, max_edges, row_budget)
     else:
-        levels, stats = growth.mine(growth.half_edges(vertices, db.edges, db.directed), m, max_edges, row_budget=row_budget)
+        levels, stats = growth.mine(growth.half_edges(vertices, db.edges, db.directed), m, max_edges, row_budget=row_budget, chunk_rows=chunk_rows)
     codes, counts, occ = {}, {}, None
     for level in levels:
         codes |= level.codes
@@ -134,16 +135,18 @@ def render(vectors: DataFrame, codes: dict[int, tuple], tax: Taxonomy, n_graphs:
 SMALL_CLASS = 100_000
 
 
-def mine(db: GraphDb, tax: Taxonomy, eps: float, enh: Enhancements = ALL, max_edges: int | None = None, physical: str = "auto", row_budget: int | None = None, enumerator: str = "walk", small_class: int = SMALL_CLASS) -> tuple[DataFrame, RunStats]:
+def mine(db: GraphDb, tax: Taxonomy, eps: float, enh: Enhancements = ALL, max_edges: int | None = None, physical: str = "auto", row_budget: int | None = None, enumerator: str = "walk", small_class: int = SMALL_CLASS, chunk_rows: int | None = None, dedupe: str = "canonical", classes: Mined | None = None) -> tuple[DataFrame, RunStats]:
     """All frequent patterns that are not over-general, and the run's statistics.
 
     physical: 'rows' keeps occurrences as rows of distributed tables; 'bitmap' intersects bit sets per shard of graphs;
-    'auto' specialises classes of up to ``small_class`` occurrences in one task each and larger ones as rows.
+    'auto' specialises classes of up to ``small_class`` occurrences in one task each, and larger ones by bit sets, or as rows
+    where a round's frontier is too large.  chunk_rows grows levels of more embeddings in parts.  dedupe: see ``specialize``.
+    classes: what ``mine_classes`` has found for the same database, taxonomy and threshold, to be specialised again.
     """
-    return _mine(db, tax, db.min_count(eps), eps, enh, max_edges, physical, row_budget, enumerator, small_class)
+    return _mine(db, tax, db.min_count(eps), eps, enh, max_edges, physical, row_budget, enumerator, small_class, chunk_rows, dedupe, classes)
 
 
-def _mine(db, tax, m, eps, enh, max_edges, physical, row_budget, enumerator, small_class) -> tuple[DataFrame, RunStats]:
+def _mine(db, tax, m, eps, enh, max_edges, physical, row_budget, enumerator, small_class, chunk_rows=None, dedupe="canonical", classes=None) -> tuple[DataFrame, RunStats]:
     spark = db.vertices.sparkSession
     run = RunStats("class_first" if enh != NONE else "plain_class_first", {"eps": eps, "min_count": m, "n_graphs": db.n_graphs})
     at = time.perf_counter()
@@ -156,51 +159,80 @@ def _mine(db, tax, m, eps, enh, max_edges, physical, row_budget, enumerator, sma
             run.add(labels_kept=len(work.local().names))
     run.add(step1_s=time.perf_counter() - at)
     at = time.perf_counter()
-    mined = mine_classes(db, tax, m, max_edges, row_budget, enumerator)
+    mined = classes or mine_classes(db, tax, m, max_edges, row_budget, enumerator, chunk_rows)
     sizes = {r["cid"]: r["n"] for r in mined.occ.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row per class
     n_occ = sum(sizes.values())
     run.add(step2_s=time.perf_counter() - at, classes=len(mined.codes), occurrences=n_occ, iso_tests=n_occ, scans=mined.stats.scans, not_minimal=mined.stats.not_minimal, budget_exceeded=mined.stats.budget_exceeded)
     if not mined.codes:
         empty = spark.createDataFrame([], specialize.VECTORS)
-        run.add(pattern_count=0, vectors=0, overgeneral=0)
+        run.add(pattern_count=0, artificial=0, **dict.fromkeys(specialize.COUNTERS, 0))
         return render(empty, {}, tax, max(1, db.n_graphs)), run
     at = time.perf_counter()
     least = m if enh.descend_cut else 1
-    entry_least = m if enh.index_cut or enh.descend_cut else 1
-    contract = True if enh.contract else "top" if enh.start_lower else False
+    entry_least = m if enh.index_cut else 1
+    lower = (enh.start_lower, enh.contract)
     local, work_local = tax.local(), work.local()
     in_memory = {c for c, n in sizes.items() if n <= small_class} if physical == "auto" and local is not None and work_local is not None else set()
-    kept, counters, n_vectors = None, {}, 0
+    kept, counters = None, dict.fromkeys(specialize.COUNTERS, 0)
     if in_memory:
         # labels that the taxonomy cut has dropped still lead up to those that it kept
         reach = {x: [a for a in above if a in work_local.names] for x, above in local.reach().items()}
         perms = {c: a for c in in_memory if len(a := automorphisms(mined.codes[c])) > 1}
         occ = mined.occ if len(in_memory) == len(sizes) else mined.occ.join(F.broadcast(_ids(spark, in_memory)), "cid", "left_semi")
-        done = cut(specialize.specialise_small(occ, {c: tuple(labels_of(mined.codes[c])) for c in in_memory}, perms, reach, work_local.parents, m, least, entry_least, contract), "vectors")
-        ands, n_vectors, entries = done.where("support_cnt < 0").agg(*[F.coalesce(F.sum(F.element_at("vec", k)), F.lit(0)) for k in (1, 2, 3)]).first()
-        counters = {"and_operations": ands, "index_labels": entries}
+        done = cut(specialize.specialise_small(occ, {c: tuple(labels_of(mined.codes[c])) for c in in_memory}, perms, reach, work_local.parents, m, least, entry_least, *lower, dedupe), "vectors")
+        sums = done.where("support_cnt < 0").agg(*[F.coalesce(F.sum(F.element_at("vec", k + 1)), F.lit(0)).alias(c) for k, c in enumerate(specialize.COUNTERS)]).first()
+        counters = sums.asDict()
         kept = done.where("support_cnt >= 0")
     large = set(sizes) - in_memory
     if large:
         occ = mined.occ if len(large) == len(sizes) else mined.occ.join(F.broadcast(_ids(spark, large)), "cid", "left_semi")
         index_tax = _over(work, tax) if enh.taxonomy_cut else tax
         entry = cut(occindex.entries(occ, index_tax, entry_least), "entries")
-        link = cut(occindex.links(entry, work, contract), "links")
-        counters["index_labels"] = counters.get("index_labels", 0) + entry.count()
+        link = cut(occindex.links(entry, work, *lower), "links")
+        counters["index_labels"] += entry.count()
+        above = link.where("suppressed and child < 0").join(_tops(entry, work), ["cid", "pos", "label"], "left").agg(F.count("is_top"), F.count(F.lit(1))).first()
+        counters["lowered"] += above[0]
+        counters["contracted"] += above[1] - above[0]
         codes = {c: mined.codes[c] for c in large}
         starts = spark.createDataFrame([(cid, labels_of(c), mined.counts[cid]) for cid, c in codes.items()], specialize.VECTORS)
-        by = specialize.enumerate_bitsets if physical == "bitmap" else specialize.enumerate_vectors
-        vectors = cut(by(occ, starts, link, index_tax, least, stats=counters).where(F.col("support_cnt") >= m), "vectors")
-        n_vectors += vectors.count()
-        rest = specialize.drop_overgeneral(specialize.drop_suppressed(vectors, link), link)
-        rest = specialize.canonical_vectors(rest, symmetries(spark, codes))
+        own: dict = {}
+        vectors = _enumerated(occ, starts, link, index_tax, tax, least, own, physical, dedupe, max(sizes[c] for c in large), small_class)
+        for k, v in own.items():
+            counters[k] += v
+        flagged = cut(specialize.judged(vectors.where(F.col("support_cnt") >= m), starts, link, symmetries(spark, codes)), "vectors")
+        single = flagged.where("not copy")
+        sums = flagged.agg(F.count(F.lit(1)).alias("vectors"), F.count_if("copy").alias("copies"), F.count_if(~F.col("copy") & F.col("over")).alias("overgeneral"), F.count_if(~F.col("copy") & F.col("hidden")).alias("hidden")).first()
+        for k, v in sums.asDict().items():
+            counters[k] += v
+        rest = single.where("not over").select("cid", "vec", "support_cnt")
         kept = rest if kept is None else kept.unionByName(rest)
     patterns = cut(render(kept, mined.codes, tax, db.n_graphs), "patterns")
     n_kept = patterns.count()
-    run.add(step3_s=time.perf_counter() - at, vectors=n_vectors, pattern_count=n_kept, overgeneral=n_vectors - n_kept, **counters)
+    artificial = counters["vectors"] - counters["copies"] - counters["overgeneral"] - n_kept
+    run.add(step3_s=time.perf_counter() - at, pattern_count=n_kept, artificial=artificial, **counters)
     return patterns, run
 
 
+def _enumerated(occ, starts, link, index_tax, tax, least, counters, physical, dedupe, largest, small_class) -> DataFrame:
+    """Frequent vectors of large classes: bit sets where the taxonomy and each round's frontier can travel, else rows."""
+    if physical == "bitmap" or physical == "auto" and dedupe == "canonical":
+        try:
+            return specialize.enumerate_bitsets(occ, starts, link, tax, least, max(16, -(-largest // max(1, small_class))), counters)
+        except specialize.FrontierTooLarge:
+            if physical == "bitmap":
+                raise
+            counters.clear()
+    return specialize.enumerate_vectors(occ, starts, link, index_tax, least, counters, dedupe)
+
+
+def _tops(entry: DataFrame, work: Taxonomy) -> DataFrame:
+    """(cid, pos, label, is_top): labels of a position none of whose parents is there."""
+    own = entry.select("cid", "pos", "label")
+    up = sendable(work, work.isa.select(F.col("child").alias("label"), "parent"))
+    under = own.join(up, "label").join(own.select("cid", "pos", F.col("label").alias("parent")), ["cid", "pos", "parent"], "left_semi").select("cid", "pos", "label").distinct()
+    return own.join(under, ["cid", "pos", "label"], "left_anti").withColumn("is_top", F.lit(True))
+
+
 def _ids(spark, cids: set[int]) -> DataFrame:
     return spark.createDataFrame([(c,) for c in sorted(cids)], "cid int")
 

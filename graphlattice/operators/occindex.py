@@ -34,10 +34,11 @@ def entries(occ: DataFrame, tax: Taxonomy, m: int, cut_infrequent: bool = True)
     return counted.where(F.col("n_graphs") >= m) if cut_infrequent else counted
 
 
-def position_links(n_occ: dict[int, int], parents: dict[int, list[int]], contract: bool | str = True) -> tuple[list[tuple[int, int, bool]], set[int]]:
+def position_links(n_occ: dict[int, int], parents: dict[int, list[int]], top: bool = True, rest: bool = True) -> tuple[list[tuple[int, int, bool]], set[int]]:
     """((label, child, first) links, left-out labels) of one position's sub-taxonomy.
 
-    contract: True for all labels, 'top' for those without a parent here, False for none.
+    Labels with the occurrences of a child are left out: with ``top`` those without a parent here (the class label, whose
+    start is so lowered), with ``rest`` all others.
     """
     children: dict[int, set[int]] = {x: set() for x in n_occ}
     for x in n_occ:
@@ -45,7 +46,7 @@ def position_links(n_occ: dict[int, int], parents: dict[int, list[int]], contrac
             if p in n_occ:
                 children[p].add(x)
     roots = {x for x in n_occ if not any(p in n_occ for p in parents.get(x, ()))}
-    gone = {x for x, cs in children.items() if (contract is True or contract == "top" and x in roots) and any(n_occ[c] == n_occ[x] for c in cs)}
+    gone = {x for x, cs in children.items() if (top if x in roots else rest) and any(n_occ[c] == n_occ[x] for c in cs)}
     seen: dict[int, set[int]] = {}
 
     def standing(x: int) -> set[int]:
@@ -64,7 +65,14 @@ def position_links(n_occ: dict[int, int], parents: dict[int, list[int]], contrac
     return [(x, c, first[c] == x) for x, c in pairs], gone
 
 
-def links(entry: DataFrame, tax: Taxonomy, contract: bool | str = True) -> DataFrame:
+def covered(occ: DataFrame, tax: Taxonomy) -> DataFrame:
+    """(cid, pos, label): the labels that a position covers, that is those met there in some occurrence or standing above one."""
+    placed = occ.select("cid", F.posexplode("orig").alias("pos", "o")).distinct()
+    closure = tax.closure().select(F.col("label").alias("o"), F.col("anc").alias("label"))
+    return placed.join(sendable(tax, closure), "o").select("cid", "pos", "label").distinct()
+
+
+def links(entry: DataFrame, tax: Taxonomy, top: bool = True, rest: bool = True) -> DataFrame:
     """(cid, pos, label, child, first, suppressed): the links of each position's sub-taxonomy.
 
     ``first`` marks the child's smallest parent, the only one that may create it; ``suppressed`` marks labels that
@@ -75,7 +83,7 @@ def links(entry: DataFrame, tax: Taxonomy, contract: bool | str = True) -> DataF
 
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         cid, pos = int(frame["cid"].iloc[0]), int(frame["pos"].iloc[0])
-        pairs, gone = position_links(dict(zip(frame["label"].tolist(), frame["n_occ"].tolist(), strict=True)), held.value, contract)
+        pairs, gone = position_links(dict(zip(frame["label"].tolist(), frame["n_occ"].tolist(), strict=True)), held.value, top, rest)
         out = [(cid, pos, x, c, f, x in gone) for x, c, f in pairs]
         out += [(cid, pos, x, -1, False, True) for x in gone]  # facts only: no child
         return pd.DataFrame(out, columns=["cid", "pos", "label", "child", "first", "suppressed"])

@@ -33,66 +33,76 @@ def _set(array: str, pos: str, value: str):
     return F.transform(F.col(array), lambda x, i: F.when(i == F.col(pos), F.col(value)).otherwise(x))
 
 
-def enumerate_vectors(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: Taxonomy, m: int, stats: dict | None = None) -> DataFrame:
+def enumerate_vectors(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: Taxonomy, m: int, stats: dict | None = None, dedupe: str = "canonical") -> DataFrame:
     """All frequent vectors (cid, vec, support_cnt), class vectors included.
 
-    occ: cid, graph_id, orig; starts: cid, vec, support_cnt; link: the positions' links.
+    occ: cid, graph_id, orig; starts: cid, vec, support_cnt; link: the positions' links.  dedupe 'canonical' makes each vector
+    from its one predecessor; 'distinct' makes it from all of them and removes the duplicates, which are counted.
     """
     stats = stats if stats is not None else {}
-    steps = link.where("first").select("cid", "pos", F.col("label").alias("here"), "child")
+    canonical = dedupe == "canonical"
+    steps = link.where("first" if canonical else "child >= 0").select("cid", "pos", F.col("label").alias("here"), "child")
     closure = tax.closure().select(F.col("label").alias("o"), F.col("anc").alias("child"))
     closure = sendable(tax, closure)
     # equal label vectors in one graph count once, so they are folded
     members = cut(occ.select("cid", "graph_id", "orig").distinct().join(starts.select("cid", "vec"), "cid").withColumn("last", F.lit(0)), "members")
     found = starts.select("cid", "vec", "support_cnt")
-    tried = 0
+    seen = starts.select("cid", "vec")
+    tried = duplicates = 0
     while True:
         wider = (
-            members.withColumn("pos", F.explode(F.sequence(F.col("last"), F.size("vec") - 1)))
+            members.withColumn("pos", F.explode(F.sequence(F.col("last") if canonical else F.lit(0), F.size("vec") - 1)))
             .withColumn("here", F.element_at("vec", F.col("pos") + 1))
             .withColumn("o", F.element_at("orig", F.col("pos") + 1))
             .join(steps, ["cid", "pos", "here"])
             .join(closure, ["o", "child"])
-            .select("cid", _set("vec", "pos", "child").alias("vec"), F.col("pos").alias("last"), "graph_id", "orig")
+            .select("cid", _set("vec", "pos", "child").alias("vec"), F.col("pos").alias("last"), "here", "graph_id", "orig")
         )
+        wider = cut(wider, "wider")  # counted, and extended again where it lives
+        if not canonical:
+            made = wider.select("cid", "vec", "last", "here").distinct()
+            ways, distinct, fresh = made.count(), made.select("cid", "vec").distinct().count(), made.select("cid", "vec").distinct().join(seen, ["cid", "vec"], "left_anti").count()
+            duplicates += ways - fresh
+            tried += ways - distinct
+            wider = wider.dropDuplicates(["cid", "vec", "graph_id", "orig"]).join(seen, ["cid", "vec"], "left_anti")
         counted = cut(wider.select("cid", "vec", "graph_id").distinct().groupBy("cid", "vec").agg(F.count(F.lit(1)).alias("support_cnt")), "counted")
         alive = counted.where(F.col("support_cnt") >= m)
         n, more = counted.agg(F.count(F.lit(1)), F.count_if(F.col("support_cnt") >= m)).first()
         tried += n
         if not more:
             stats["and_operations"] = stats.get("and_operations", 0) + tried
+            stats["duplicates"] = stats.get("duplicates", 0) + duplicates
             return found
         found = found.unionByName(alive)
-        # extending again is cheaper than writing the candidates that die
-        members = cut(wider.join(alive.select("cid", "vec"), ["cid", "vec"], "left_semi"), "members")
+        seen = seen.unionByName(counted.select("cid", "vec"))
+        members = wider.drop("here").join(alive.select("cid", "vec"), ["cid", "vec"], "left_semi")
 
 
-def drop_overgeneral(vectors: DataFrame, link: DataFrame) -> DataFrame:
-    """vectors without those that a one-label specialisation of equal support makes redundant."""
-    up = link.where("child >= 0").select("cid", "pos", F.col("child").alias("here"), F.col("label").alias("parent"))
+def judged(vectors: DataFrame, starts: DataFrame, link: DataFrame, symmetries: DataFrame) -> DataFrame:
+    """vectors with flags: ``copy`` (a symmetry of the skeleton gives a smaller one), ``over`` (over-general, found by an equal
+    support one step below or by contraction) and ``hidden`` (over-general, but none of the vectors made from it shows that)."""
+    up = link.where("child >= 0").select("cid", "pos", F.col("child").alias("here"), F.col("label").alias("parent"), "first")
+    base = starts.select("cid", F.col("vec").alias("start"))
+    flat = vectors.join(base, "cid").withColumn("last", F.coalesce(F.array_max(F.transform(F.arrays_zip("vec", "start"), lambda x, i: F.when(x["vec"] != x["start"], i))), F.lit(-1)))
     general = (
-        vectors.select("cid", "support_cnt", "vec", F.posexplode("vec").alias("pos", "here"))
+        flat.select("cid", "support_cnt", "vec", "last", F.posexplode("vec").alias("pos", "here"))
         .join(up, ["cid", "pos", "here"])
-        .select("cid", "support_cnt", _set("vec", "pos", "parent").alias("vec"))
+        .select("cid", "support_cnt", _set("vec", "pos", "parent").alias("vec"), ((F.col("pos") == F.col("last")) & F.col("first")).alias("own"))
     )
-    return vectors.join(general.distinct(), ["cid", "vec", "support_cnt"], "left_anti")
-
-
-def drop_suppressed(vectors: DataFrame, link: DataFrame) -> DataFrame:
-    """vectors without any label that contraction has left out at its position."""
+    general = general.groupBy("cid", "vec", "support_cnt").agg(F.max("own").alias("shown"))
     gone = link.where("suppressed").select("cid", "pos", F.col("label").alias("here")).distinct()
-    hit = vectors.select("cid", "vec", F.posexplode("vec").alias("pos", "here")).join(gone, ["cid", "pos", "here"], "left_semi")
-    return vectors.join(hit.select("cid", "vec").distinct(), ["cid", "vec"], "left_anti")
-
+    left_out = vectors.select("cid", "vec", F.posexplode("vec").alias("pos", "here")).join(gone, ["cid", "pos", "here"], "left_semi").select("cid", "vec").distinct().withColumn("left_out", F.lit(True))
+    smallest = F.array_min(F.transform("perms", lambda p: F.transform(p, lambda i: F.element_at("vec", i + 1))))
+    flagged = vectors.join(general, ["cid", "vec", "support_cnt"], "left").join(left_out, ["cid", "vec"], "left").join(F.broadcast(symmetries), "cid", "left")
+    over = F.col("shown").isNotNull() | F.col("left_out").isNotNull()
+    return flagged.select(
+        "cid", "vec", "support_cnt",
+        (F.col("perms").isNotNull() & (F.col("vec") != smallest)).alias("copy"), over.alias("over"), (F.col("shown").isNotNull() & ~F.col("shown") & F.col("left_out").isNull()).alias("hidden"),
+    )
 
-def canonical_vectors(vectors: DataFrame, symmetries: DataFrame) -> DataFrame:
-    """One vector of those that a symmetry of the skeleton turns into each other: the smallest.
 
-    symmetries: cid, perms array<array<int>>, for classes with more than the identity.
-    """
-    joined = vectors.join(F.broadcast(symmetries), "cid", "left")
-    smallest = F.array_min(F.transform("perms", lambda p: F.transform(p, lambda i: F.element_at("vec", i + 1))))
-    return joined.where(F.col("perms").isNull() | (F.col("vec") == smallest)).select(*vectors.columns)
+class FrontierTooLarge(RuntimeError):
+    """A round asks for more vectors than may travel with a plan."""
 
 
 def enumerate_bitsets(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: Taxonomy, m: int, shards: int = 16, stats: dict | None = None, max_frontier: int = 200_000) -> DataFrame:
@@ -100,18 +110,22 @@ def enumerate_bitsets(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: T
 
     Occurrences are dealt by a hash of the graph; a task holds one shard of one class, numbers its occurrences in graph
     order, and intersects the sets of a vector's labels.  Shards have no graph in common, so their supports add.  The
-    frontier travels with the plan and is bounded by ``max_frontier`` vectors a round.
+    frontier travels with the plan and is bounded by ``max_frontier`` vectors a round; links and ancestors do too, so the
+    taxonomy must have a local copy.
     """
     spark = occ.sparkSession
     ship(spark)
     stats = stats if stats is not None else {}
+    if tax.local() is None:
+        raise FrontierTooLarge("the taxonomy has no local copy; use the row form")
     children: dict[tuple, list[int]] = {}
-    for r in link.where("first").select("cid", "pos", "label", "child").toLocalIterator():
+    for r in link.where("first").select("cid", "pos", "label", "child").toLocalIterator():  # classes of frequent codes, labels of a local taxonomy
         children.setdefault((r["cid"], r["pos"], r["label"]), []).append(r["child"])
-    anc = spark.sparkContext.broadcast({r["label"]: set(r["a"]) for r in tax.closure().groupBy("label").agg(F.collect_list("anc").alias("a")).toLocalIterator()})
+    anc = spark.sparkContext.broadcast({x: set(above) for x, above in tax.local().reach().items()})
     sharded = cut(occ.select("cid", "graph_id", "orig").distinct().withColumn("shard", F.pmod(F.xxhash64("graph_id"), F.lit(shards)).cast("int")), "shards")
     found = [(r["cid"], list(r["vec"]), r["support_cnt"]) for r in starts.select("cid", "vec", "support_cnt").toLocalIterator()]
     frontier = [(cid, tuple(vec), 0) for cid, vec, _ in found]
+    tried = 0
     while frontier:
         asked: dict[int, list[tuple]] = {}
         for cid, vec, last in frontier:
@@ -119,9 +133,11 @@ def enumerate_bitsets(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: T
                 for child in children.get((cid, pos, vec[pos]), ()):
                     asked.setdefault(cid, []).append((*vec[:pos], child, *vec[pos + 1 :], pos))
         n = sum(map(len, asked.values()))
-        stats["and_operations"] = stats.get("and_operations", 0) + n
+        tried += n
         if n > max_frontier:
-            raise RuntimeError(f"more than {max_frontier} vectors in a round; use the row form")
+            raise FrontierTooLarge(f"more than {max_frontier} vectors in a round; use the row form")
+        if not asked:
+            break
         held = spark.sparkContext.broadcast(asked)
 
         def count(frame: pd.DataFrame) -> pd.DataFrame:
@@ -134,8 +150,8 @@ def enumerate_bitsets(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: T
 
             def bits(pos: int, label: int) -> np.ndarray:
                 if (pos, label) not in sets:
-                    own = {o: label in anc.value[o] for o in np.unique(orig[:, pos]).tolist()}
-                    sets[pos, label] = np.fromiter((own[o] for o in orig[:, pos].tolist()), dtype=bool, count=len(orig))
+                    values, inverse = np.unique(orig[:, pos], return_inverse=True)
+                    sets[pos, label] = np.array([label in anc.value[o] for o in values.tolist()])[inverse]
                 return sets[pos, label]
 
             out = []
@@ -143,26 +159,33 @@ def enumerate_bitsets(occ: DataFrame, starts: DataFrame, link: DataFrame, tax: T
                 hit = bits(0, vec[0])
                 for pos in range(1, len(vec)):
                     hit = hit & bits(pos, vec[pos])
-                out.append((cid, k, int(np.logical_or.reduceat(hit, start).sum())))
+                if hit.any():
+                    out.append((cid, k, int(np.logical_or.reduceat(hit, start).sum())))
             return pd.DataFrame(out, columns=["cid", "k", "n"])
 
-        wanted = sharded.join(F.broadcast(spark.createDataFrame([(c,) for c in asked], "cid int")), "cid", "left_semi") if asked else None
-        if wanted is None:
-            break
-        rows = wanted.groupBy("cid", "shard").applyInPandas(count, "cid int, k int, n long").groupBy("cid", "k").agg(F.sum("n").alias("n")).where(F.col("n") >= m).collect()
+        wanted = sharded.join(F.broadcast(spark.createDataFrame([(c,) for c in asked], "cid int")), "cid", "left_semi")
+        rows = wanted.groupBy("cid", "shard").applyInPandas(count, "cid int, k int, n long").groupBy("cid", "k").agg(F.sum("n").alias("n")).where(F.col("n") >= m).collect()  # at most max_frontier
         frontier = []
         for r in sorted(rows, key=lambda r: (r["cid"], r["k"])):
             *vec, pos = asked[r["cid"]][r["k"]]
             found.append((r["cid"], vec, r["n"]))
             frontier.append((r["cid"], tuple(vec), pos))
+    stats["and_operations"] = stats.get("and_operations", 0) + tried
     return spark.createDataFrame(found, VECTORS)
 
 
-def specialise_class(graph: np.ndarray, orig: np.ndarray, start: tuple[int, ...], perms: list, reach: dict, parents: dict, m: int, least: int, entry_least: int, contract: bool | str) -> tuple[list[tuple], dict]:
+#: What step 3 counts per class: children tried; vectors made again ('distinct' only); frequent vectors; those that a symmetry
+#: turns into a smaller one; of the others the over-general, and those of these that no vector made from them shows; labels
+#: of the index; class labels lowered and other labels contracted.
+COUNTERS = ("and_operations", "duplicates", "vectors", "copies", "overgeneral", "hidden", "index_labels", "lowered", "contracted")
+
+
+def specialise_class(graph: np.ndarray, orig: np.ndarray, start: tuple[int, ...], perms: list, reach: dict, parents: dict, m: int, least: int, entry_least: int, top: bool = True, rest: bool = True, dedupe: str = "canonical") -> tuple[list[tuple], dict]:
     """All of step 3 for one class in memory: (kept (vector, support), counters).
 
     graph: graph of each occurrence; orig: original labels, a row per occurrence.  Occurrence sets are bit arrays over
-    the occurrences in graph order; a vector's set is its predecessor's, cut by the set of the new label.
+    the occurrences in graph order; a vector's set is its predecessor's, cut by the set of the new label.  The walk goes in
+    depth, so the sets of one path are held at a time.
     """
     order = np.argsort(graph, kind="stable")
     graph, orig = graph[order], orig[order]
@@ -175,7 +198,8 @@ def specialise_class(graph: np.ndarray, orig: np.ndarray, start: tuple[int, ...]
     steps: list[dict[int, list[int]]] = []
     up: list[dict[int, list[int]]] = []
     out_of: list[set[int]] = []
-    n_entries = 0
+    n = dict.fromkeys(COUNTERS, 0)
+    canonical = dedupe == "canonical"
     for pos in range(orig.shape[1]):
         values, inverse = np.unique(orig[:, pos], return_inverse=True)
         above: dict[int, list[int]] = {}
@@ -189,45 +213,72 @@ def specialise_class(graph: np.ndarray, orig: np.ndarray, start: tuple[int, ...]
             bits = hit[inverse]
             if support(bits) >= entry_least:
                 own[a] = bits
-        pairs, gone = position_links({a: int(b.sum()) for a, b in own.items()}, parents, contract)
+        pairs, gone = position_links({a: int(b.sum()) for a, b in own.items()}, parents, top, rest)
         down: dict[int, list[int]] = {}
         general: dict[int, list[int]] = {}
         for x, c, first in pairs:
             general.setdefault(c, []).append(x)
-            if first:
+            if first or not canonical:
                 down.setdefault(x, []).append(c)
         sets.append(own)
         steps.append(down)
         up.append(general)
         out_of.append(gone)
-        n_entries += len(own)
+        n["index_labels"] += len(own)
+        lowered = sum(not any(p in own for p in parents.get(x, ())) for x in gone)
+        n["lowered"] += lowered
+        n["contracted"] += len(gone) - lowered
     everything = np.ones(len(graph), dtype=bool)
     found: dict[tuple, int] = {start: support(everything)}
-    tried, todo = 0, [(start, 0, everything)]
-    while todo:
-        vec, last, bits = todo.pop()
-        for pos in range(last, len(vec)):
+    shown: set[tuple] = set()  # vectors that a vector made from them proves over-general
+
+    def below(vec: tuple, last: int):
+        for pos in range(last if canonical else 0, len(vec)):
             for child in steps[pos].get(vec[pos], ()):
-                tried += 1
-                cut_bits = bits & sets[pos][child]
-                n = support(cut_bits)
-                if n >= least:
-                    new = (*vec[:pos], child, *vec[pos + 1 :])
-                    found[new] = n
-                    todo.append((new, pos, cut_bits))
-    found = {v: n for v, n in found.items() if n >= m}
-    gone = {g for v, n in found.items() for pos, x in enumerate(v) for p in up[pos].get(x, ()) if found.get(g := (*v[:pos], p, *v[pos + 1 :])) == n}
-    kept = [
-        (v, n) for v, n in found.items()
-        if v not in gone and not any(x in out_of[pos] for pos, x in enumerate(v)) and (not perms or v == min(tuple(v[i] for i in p) for p in perms))
-    ]
-    return kept, {"and_operations": tried, "vectors": len(found), "index_labels": n_entries}
-
-
-def specialise_small(occ: DataFrame, starts: dict[int, tuple], perms: dict[int, list], reach: dict, parents: dict, m: int, least: int, entry_least: int, contract: bool | str) -> DataFrame:
+                yield pos, child
+
+    path = [(start, everything, below(start, 0))]
+    while path:
+        vec, bits, onward = path[-1]
+        step = next(onward, None)
+        if step is None:
+            path.pop()
+            continue
+        pos, child = step
+        n["and_operations"] += 1
+        new = (*vec[:pos], child, *vec[pos + 1 :])
+        if not canonical and new in found:
+            n["duplicates"] += 1
+            continue
+        cut_bits = bits & sets[pos][child]
+        k = support(cut_bits)
+        if k == found[vec]:
+            shown.add(vec)
+        if k >= least or not canonical:
+            found[new] = k
+        if k >= least:
+            path.append((new, cut_bits, below(new, pos)))
+    found = {v: k for v, k in found.items() if k >= m}
+    gone = {g for v, k in found.items() for pos, x in enumerate(v) for p in up[pos].get(x, ()) if found.get(g := (*v[:pos], p, *v[pos + 1 :])) == k}
+    n["vectors"] = len(found)
+    kept = []
+    for v, k in found.items():
+        if perms and v != min(tuple(v[i] for i in p) for p in perms):
+            n["copies"] += 1
+        elif any(x in out_of[pos] for pos, x in enumerate(v)):
+            n["overgeneral"] += 1
+        elif v in gone:
+            n["overgeneral"] += 1
+            n["hidden"] += v not in shown
+        else:
+            kept.append((v, k))
+    return kept, n
+
+
+def specialise_small(occ: DataFrame, starts: dict[int, tuple], perms: dict[int, list], reach: dict, parents: dict, m: int, least: int, entry_least: int, top: bool = True, rest: bool = True, dedupe: str = "canonical") -> DataFrame:
     """Step 3 for classes of bounded size, a task per class: (cid, vec, support_cnt) and a row of counters per class.
 
-    The counters come as rows with vec [and_operations, vectors, index_labels] and support_cnt -1.
+    The counters come as rows with vec in the order of COUNTERS and support_cnt -1.
     """
     spark = occ.sparkSession
     ship(spark)
@@ -236,9 +287,9 @@ def specialise_small(occ: DataFrame, starts: dict[int, tuple], perms: dict[int,
     def run(frame: pd.DataFrame) -> pd.DataFrame:
         starts, perms, reach, parents = held.value
         cid = int(frame["cid"].iloc[0])
-        kept, counts = specialise_class(frame["graph_id"].to_numpy(), np.array(frame["orig"].tolist()), starts[cid], perms.get(cid, []), reach, parents, m, least, entry_least, contract)
+        kept, counts = specialise_class(frame["graph_id"].to_numpy(), np.array(frame["orig"].tolist()), starts[cid], perms.get(cid, []), reach, parents, m, least, entry_least, top, rest, dedupe)
         rows = [(cid, list(v), n) for v, n in kept]
-        rows.append((cid, [counts["and_operations"], counts["vectors"], counts["index_labels"]], -1))
+        rows.append((cid, [counts[k] for k in COUNTERS], -1))
         return pd.DataFrame(rows, columns=["cid", "vec", "support_cnt"])
 
     # equal label vectors in one graph count once

@@ -387,9 +387,20 @@ def methods_agree(spark, folder):
     return out
 
 
-@query("ablation_counts", " UNION ALL ".join(f"SELECT '{n}' AS switches, (SELECT count(*) FROM ({sql.mined_2edge(sql.DIALOGUE, 0.2)})) AS pattern_count" for n in ("all", "no_contract", "no_descend_cut", "no_index_cut", "no_start_lower", "no_taxonomy_cut", "none")))
+_SETTINGS = ", ".join(f"('{n}')" for n in workloads.settings())
+
+
+@query("ablation_counts", f"SELECT switches, pattern_count FROM (VALUES {_SETTINGS}) t(switches), (SELECT count(*) AS pattern_count FROM ({sql.mined_2edge(sql.DIALOGUE, 0.2)}))")
 def ablation_counts(spark, folder):
-    return workloads.w10_ablation(spark, folder, eps=0.2, max_edges=2).select("switches", "pattern_count")
+    """All 32 settings of the five switches give one pattern set."""
+    return workloads.w10_ablation(spark, db.dialogue_path(spark, folder), eps=0.2).select("switches", "pattern_count")
+
+
+@query("ablation_counters_dom")
+def ablation_counters_dom(spark, folder):
+    """What each switch saves, on the page trees; the tests check the direction of each counter."""
+    one_off = {k: v for k, v in workloads.settings().items() if "," not in k or k.count(",") == 4}
+    return workloads.w10_ablation(spark, db.page_dom(spark, folder), eps=0.5, max_edges=1, chosen=one_off).drop("time_ms")
 
 
 _COHORTS = range(25)

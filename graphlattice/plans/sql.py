@@ -178,3 +178,61 @@ v AS (SELECT g, count(*) AS v FROM rows_ GROUP BY g), x AS (SELECT g, count(*) A
 SELECT count(*) AS n_graphs, round(avg(v), 6) AS avg_nodes, round(avg(coalesce(e, 0)), 6) AS avg_edges,
        (SELECT count(DISTINCT a) FROM rows_) AS distinct_labels, round(avg(2 * coalesce(e, 0) / CAST(v * v AS DOUBLE)), 6) AS avg_density
 FROM v LEFT JOIN x USING (g)"""
+
+
+# -- generated databases ------------------------------------------------------------------------------------------
+
+
+def _h(*parts: str) -> str:
+    return f"CAST('0x' || substr(md5(concat_ws(':', {', '.join(parts)})), 1, 8) AS BIGINT)"
+
+
+def synthetic(n: int, max_edges: int | None, max_nodes: int | None, density: float, sizes: list[int], n_links: int, n_elabels: int = 10) -> str:
+    """A generated database, by the same arithmetic: par, lab, anc, vert(g, v, l), one(g, id, a, b, va, vb, el), size."""
+    levels = ", ".join(f"({lv}, {sum(sizes[:lv])}, {k})" for lv, k in enumerate(sizes))
+    name = lambda x: f"'C' || lpad(CAST({x} AS VARCHAR), 5, '0')"
+    if max_edges is not None:
+        drawn = f"SELECT g, e, greatest(2, CAST(round(sqrt(2 * e / CAST({density} AS DOUBLE))) AS BIGINT)) AS v FROM (SELECT g, 1 + {_h('1', chr(39) + 'e' + chr(39), 'g')} % {max_edges} AS e FROM range(1, {n + 1}) t(g))"
+    else:
+        drawn = f"SELECT g, v, greatest(1, CAST(round(v * v * CAST({density / 2} AS DOUBLE)) AS BIGINT)) AS e FROM (SELECT g, 2 + {_h('1', chr(39) + 'v' + chr(39), 'g')} % {max_nodes - 1} AS v FROM range(1, {n + 1}) t(g))"
+    total = sum(sizes)
+    return f"""lv(level, first, size_) AS (VALUES {levels}),
+concept AS (SELECT first + i AS k, level FROM lv, range(size_) t(i)),
+main_ AS (SELECT k AS c, first + (k * 7 + 1) % size_ AS p FROM concept JOIN lv ON lv.level = concept.level - 1),
+tried AS (SELECT step, k AS c, first + (step * 11 + k) % size_ AS p
+          FROM (SELECT step, 1 + (step * 31 + 17) % {total - 1} AS k FROM range({20 * n_links}) t(step)) s JOIN concept USING (k) JOIN lv ON lv.level = (step * 13 + 1) % concept.level),
+more_ AS (SELECT c, p FROM (SELECT c, p, min(step) AS step FROM tried GROUP BY c, p) t ANTI JOIN main_ USING (c, p) ORDER BY step LIMIT {n_links - total + 1}),
+par AS MATERIALIZED (SELECT {name('c')} AS child, {name('p')} AS parent FROM (SELECT c, p FROM main_ UNION ALL SELECT c, p FROM more_)),
+{_UP.strip()},
+graph_ AS MATERIALIZED (SELECT g, v, least(e, v * (v - 1) // 2) AS e FROM ({drawn})),
+vert AS MATERIALIZED (SELECT g, vid, {name(f"first + {_h('1', chr(39) + 'label' + chr(39), 'g', 'vid')} % size_")} AS l
+         FROM (SELECT g, vid, {_h('1', chr(39) + 'level' + chr(39), 'g', 'vid')} % {len(sizes)} AS level FROM graph_, range(v) t(vid)) JOIN lv USING (level)),
+ends AS MATERIALIZED (SELECT g, v, e, dst, {_h('1', chr(39) + 'tree' + chr(39), 'g', 'dst')} % dst AS up FROM graph_, range(1, v) t(dst)),
+pairs AS (SELECT g, src, dst, e - v + 1 AS wanted, row_number() OVER (PARTITION BY g ORDER BY {_h('1', chr(39) + 'pair' + chr(39), 'g', 'src', 'dst')}, src, dst) AS r FROM ends, range(dst) t(src) WHERE e >= v AND src <> up),
+link_ AS (SELECT g, up AS src, dst FROM ends WHERE dst <= e UNION ALL SELECT g, src, dst FROM pairs WHERE r <= wanted),
+one AS MATERIALIZED (SELECT g, src AS va, dst AS vb, x.l AS a, y.l AS b, {_h('1', chr(39) + 'edge' + chr(39), 'g', 'src', 'dst')} % {n_elabels} AS el
+        FROM link_ JOIN vert x USING (g) JOIN vert y USING (g) WHERE x.vid = src AND y.vid = dst),
+size AS (SELECT {n} AS n)"""
+
+
+def undirected_counts(base: str, eps: float) -> str:
+    """Numbers of one-edge and two-edge patterns of an undirected database with edge labels, as one row per size.
+
+    A two-edge pattern is a middle with two arms.  Labels that are infrequent by themselves, and arms that are infrequent
+    one-edge patterns, occur in no frequent pattern, and are left out first.
+    """
+    return f"""WITH RECURSIVE {base},
+often AS MATERIALIZED (SELECT x FROM vert JOIN anc USING (l) GROUP BY x HAVING count(DISTINCT g) >= {_least(eps)}),
+up AS MATERIALIZED (SELECT l, x FROM anc SEMI JOIN often USING (x)),
+half AS MATERIALIZED (SELECT g, va AS v, vb AS w, a, b, el FROM one UNION ALL SELECT g, vb, va, b, a, el FROM one),
+f1 AS MATERIALIZED (SELECT el, p, q, count(*) AS n FROM (SELECT DISTINCT g, el, s.x AS p, t.x AS q FROM half JOIN up s ON s.l = a JOIN up t ON t.l = b) GROUP BY el, p, q HAVING count(*) >= {_least(eps)}),
+o1 AS (SELECT DISTINCT f.el, s.x AS p, t.x AS q, f.n FROM f1 f JOIN up s ON s.l = f.p JOIN up t ON t.l = f.q WHERE (s.x, t.x) <> (f.p, f.q)),
+k1 AS (SELECT DISTINCT el, least(p, q), greatest(p, q) FROM f1 ANTI JOIN o1 USING (el, p, q, n)),
+arms AS MATERIALIZED (SELECT DISTINCT g, v, w, el, s.x AS c, t.x AS q FROM half JOIN up s ON s.l = a JOIN up t ON t.l = b SEMI JOIN f1 ON f1.el = half.el AND f1.p = s.x AND f1.q = t.x),
+f2 AS MATERIALIZED (SELECT c, e1, q1, e2, q2, count(*) AS n FROM (
+        SELECT DISTINCT x.g, x.c, x.el AS e1, x.q AS q1, y.el AS e2, y.q AS q2 FROM arms x JOIN arms y ON x.g = y.g AND x.v = y.v AND x.c = y.c AND x.w <> y.w AND (x.el, x.q) <= (y.el, y.q))
+       GROUP BY ALL HAVING count(*) >= {_least(eps)}),
+o2 AS (SELECT DISTINCT r.x AS c, f.e1, s.x AS q1, f.e2, t.x AS q2, f.n FROM f2 f JOIN up r ON r.l = f.c JOIN up s ON s.l = f.q1 JOIN up t ON t.l = f.q2 WHERE (r.x, s.x, t.x) <> (f.c, f.q1, f.q2)),
+g2 AS (SELECT DISTINCT c, least((e1, q1), (e2, q2)) AS x, greatest((e1, q1), (e2, q2)) AS y, n FROM o2),
+k2 AS (SELECT c, (e1, q1) AS x, (e2, q2) AS y, n FROM f2 ANTI JOIN g2 ON f2.c = g2.c AND (e1, q1) = g2.x AND (e2, q2) = g2.y AND f2.n = g2.n)
+SELECT * FROM (SELECT 1 AS n_edges, count(*) AS pattern_count FROM k1 UNION ALL SELECT 2, count(*) FROM k2) WHERE pattern_count > 0"""

@@ -8,7 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from .. import measures
 from ..model import GraphDb, profile
-from ..operators.class_first import ALL, NONE, Enhancements, mine, mine_groups
+from ..operators.class_first import Enhancements, mine, mine_classes, mine_groups
 from ..storage import cut
 from ..taxonomy import Taxonomy
 from . import databases as db
@@ -97,16 +97,30 @@ def w9_profiles(spark, folder) -> DataFrame:
     return out
 
 
-def w10_ablation(spark, folder, eps=0.1, max_edges=2) -> DataFrame:
-    """Each measure of efficiency off in turn, and all off: time and pattern count."""
-    graphs, tax = db.dialogue_path(spark, folder)
-    switches = {"all": ALL, "none": NONE} | {f"no_{k}": Enhancements(**{k: False}) for k in Enhancements.__dataclass_fields__}
+def settings() -> dict[str, Enhancements]:
+    """All 32 settings of the five switches, named by those that are off."""
+    names = list(Enhancements.__dataclass_fields__)
+    out = {}
+    for k in range(1 << len(names)):
+        off = [n for i, n in enumerate(names) if k >> i & 1]
+        out["no " + ", ".join(off) if off else "all"] = Enhancements(**dict.fromkeys(off, False))
+    return out
+
+
+ABLATION = "switches string, time_ms double, pattern_count long, and_operations long, index_labels long, lowered long, contracted long, vectors long, overgeneral long, hidden long, labels_kept long"
+
+
+def w10_ablation(spark, built: tuple[GraphDb, Taxonomy], eps=0.1, max_edges=2, chosen: dict[str, Enhancements] | None = None, **options) -> DataFrame:
+    """Settings of the switches: time of steps 1 and 3, patterns and counters.  The classes are mined once: no switch bears on them."""
+    graphs, tax = built
+    classes = mine_classes(graphs, tax.unify_roots(), graphs.min_count(eps), max_edges)
+    every = len(tax.local().names)
     rows = []
-    for name, enh in switches.items():
-        _, run = mine(graphs, tax, eps, enh, max_edges)
+    for name, enh in (chosen or settings()).items():
+        _, run = mine(graphs, tax, eps, enh, max_edges, classes=classes, **options)
         v = run.values
-        rows.append((name, float(1000 * sum(v.get(s, 0) for s in ("step1_s", "step2_s", "index_s", "step3_s"))), int(v["pattern_count"]), float(v.get("and_operations", 0)), float(v.get("index_labels", 0))))
-    return spark.createDataFrame(rows, "switches string, time_ms double, pattern_count long, and_operations double, index_labels double")
+        rows.append((name, 1000 * (v["step1_s"] + v["step3_s"]), *[int(v.get(k, 0)) for k in ("pattern_count", "and_operations", "index_labels", "lowered", "contracted", "vectors", "overgeneral", "hidden")], int(v.get("labels_kept", every))))
+    return spark.createDataFrame(rows, ABLATION)
 
 
 def w11_shared_occurrences(spark, folder=None, shape=None) -> DataFrame:

@@ -1,11 +1,12 @@
 import random
 
+import numpy as np
 import pytest
 from bruteforce import mine as brute
 
 from graphlattice import measures
 from graphlattice.model import GraphDb, clean_edges, profile
-from graphlattice.operators import baselines, class_first
+from graphlattice.operators import baselines, class_first, growth, specialize
 from graphlattice.operators.class_first import ALL, NONE, Enhancements
 from graphlattice.operators.walkcode import smallest_code
 from graphlattice.plans import workloads
@@ -92,15 +93,93 @@ def test_all_methods_equal_brute_force(spark, seed, directed):
         assert found == truth, name
 
 
-@pytest.mark.parametrize("off", ["descend_cut", "taxonomy_cut", "start_lower", "contract", "index_cut"])
-def test_enhancements_do_not_change_the_result(spark, off):
+def test_enhancements_do_not_change_the_result(spark):
     parents, graphs = random_case(5, True)
     tax = Taxonomy.of(spark, parents)
     db, _ = database(spark, tax, graphs, True)
-    want = {(r["code"], r["support_cnt"]) for r in class_first.mine(db, tax, 2 / 6, ALL, 2)[0].collect()}
-    got = {(r["code"], r["support_cnt"]) for r in class_first.mine(db, tax, 2 / 6, Enhancements(**{off: False}), 2)[0].collect()}
-    assert got == want and want
-    assert NONE != ALL
+    result = lambda *a, **k: {(r["code"], r["support_cnt"]) for r in class_first.mine(db, tax, 2 / 6, *a, **k)[0].collect()}
+    want = result(ALL, 2)
+    assert want and NONE != ALL
+    for off in ("descend_cut", "start_lower", "index_cut"):
+        assert result(Enhancements(**{off: False}), 2) == want, off
+    for how in ({"physical": "rows"}, {"small_class": 0}, {"physical": "rows", "dedupe": "distinct"}, {"dedupe": "distinct"}, {"chunk_rows": 5}):
+        assert result(ALL, 2, **how) == want, how
+    assert result(NONE, 2, physical="rows") == want
+
+
+def test_counters_agree_between_forms(spark):
+    parents, graphs = random_case(7, True)
+    tax = Taxonomy.of(spark, parents)
+    db, _ = database(spark, tax, graphs, True)
+    for enh in (ALL, NONE, Enhancements(contract=False, start_lower=False)):
+        by = {}
+        for how in ("auto", "rows", "bitmap"):
+            v = class_first.mine(db, tax, 2 / 6, enh, 2, physical=how)[1].values
+            by[how] = {k: v[k] for k in (*specialize.COUNTERS, "pattern_count", "artificial")}
+        if not enh.descend_cut:  # the bit sets and the walk try children of infrequent vectors alike; rows see only those met
+            for v in by.values():
+                v.pop("and_operations")
+        assert by["auto"] == by["rows"] == by["bitmap"], enh
+        v = by["auto"]
+        assert v["vectors"] == v["copies"] + v["overgeneral"] + v["artificial"] + v["pattern_count"] and v["hidden"] <= v["overgeneral"]
+
+
+def test_listing_extensions_beforehand_changes_nothing(spark, monkeypatch):
+    for seed, directed in ((11, True), (12, False)):
+        parents, graphs = random_case(seed, directed)
+        tax = Taxonomy.of(spark, parents)
+        db, _ = database(spark, tax, graphs, directed)
+        runs = []
+        for limit in (growth.LISTED, 0):
+            monkeypatch.setattr(growth, "LISTED", limit)
+            mined = class_first.mine_classes(db, tax.unify_roots(), 2)
+            occ = sorted((mined.codes[r["cid"]], r["graph_id"], tuple(r["vmap"]), tuple(r["orig"])) for r in mined.occ.collect())
+            runs.append(({c: mined.counts[k] for k, c in mined.codes.items()}, occ))
+        assert runs[0] == runs[1] and runs[0][1]
+
+
+def test_every_setting_in_memory():
+    """All switches of step 3 on random classes: one result, and each switch saves what it is for."""
+    rng = np.random.default_rng(0)
+    parents = {2: [1], 3: [1], 4: [2], 5: [2, 3], 6: [4], 7: [5], 8: [3], 9: [8]}
+    reach = {}
+    for x in range(1, 10):
+        todo, above = [x], {x}
+        while todo:
+            more = [p for p in parents.get(todo.pop(), ()) if p not in above]
+            above.update(more)
+            todo += more
+        reach[x] = sorted(above)
+    saved = dict.fromkeys(("descend", "lower", "contract", "index", "distinct", "hidden"), 0)
+    for case in range(60):
+        graph = rng.integers(0, 6, 24)
+        orig = rng.choice([4, 6, 7, 9] if case % 3 else [6, 7], (24, 2))
+        run = lambda least=3, entry=3, top=True, rest=True, dedupe="canonical": specialize.specialise_class(graph, orig, (1, 1), [(0, 1), (1, 0)], reach, parents, 3, least, entry, top, rest, dedupe)  # noqa: B023, E731
+        want, base = run()
+        for least in (1, 3):
+            for entry in (1, 3):
+                for top in (False, True):
+                    for rest in (False, True):
+                        for dedupe in ("canonical", "distinct"):
+                            assert sorted(run(least, entry, top, rest, dedupe)[0]) == sorted(want)
+        saved["descend"] += run(least=1)[1]["and_operations"] - base["and_operations"]
+        saved["index"] += run(entry=1)[1]["index_labels"] - base["index_labels"]
+        saved["lower"] += base["lowered"] - run(top=False)[1]["lowered"]
+        saved["contract"] += base["contracted"] - run(rest=False)[1]["contracted"]
+        saved["distinct"] += run(dedupe="distinct")[1]["duplicates"] - base["duplicates"]
+        saved["hidden"] += base["hidden"]
+        assert run(top=False)[1]["contracted"] == base["contracted"] and run(rest=False)[1]["lowered"] == base["lowered"]
+    assert all(n > 0 for n in saved.values()), saved
+
+
+def test_classes_of_the_relabelled_database_are_the_same(spark):
+    """Mining classes again on labels that are already most general gives the same classes and supports."""
+    parents, graphs = random_case(9, True)
+    tax = Taxonomy.of(spark, parents).unify_roots()
+    db, _ = database(spark, tax, graphs, True)
+    roots = class_first.most_general(db.vertices, tax).selectExpr("graph_id", "vid", "root AS label")
+    one, two = (class_first.mine_classes(GraphDb(v, db.edges, True, db.n_graphs), tax, 2, 3) for v in (db.vertices, roots))
+    assert {c: one.counts[k] for k, c in one.codes.items()} == {c: two.counts[k] for k, c in two.codes.items()} and one.codes
 
 
 def test_single_vertex_graphs_count_and_loops_do_not(spark):
