@@ -131,7 +131,7 @@ def render(vectors: DataFrame, codes: dict[int, tuple], tax: Taxonomy, n_graphs:
     )
 
 
-#: A class of at most so many occurrences is specialised by one task, in memory.
+#: A class of at most so many occurrences, equal ones of a graph folded, is specialised by one task, in memory.
 SMALL_CLASS = 100_000
 
 
@@ -160,8 +160,11 @@ def _mine(db, tax, m, eps, enh, max_edges, physical, row_budget, enumerator, sma
     run.add(step1_s=time.perf_counter() - at)
     at = time.perf_counter()
     mined = classes or mine_classes(db, tax, m, max_edges, row_budget, enumerator, chunk_rows)
-    sizes = {r["cid"]: r["n"] for r in mined.occ.groupBy("cid").agg(F.count(F.lit(1)).alias("n")).collect()}  # a row per class
-    n_occ = sum(sizes.values())
+    # equal label vectors in one graph count once, so step 3 reads them folded
+    folded = cut(mined.occ.groupBy("cid", "graph_id", "orig").agg(F.count(F.lit(1)).alias("k")), "occurrences")
+    told = folded.groupBy("cid").agg(F.sum("k").alias("occ"), F.count(F.lit(1)).alias("n")).collect()  # a row per class
+    sizes, n_occ = {r["cid"]: r["n"] for r in told}, sum(r["occ"] for r in told)
+    folded = folded.select("cid", "graph_id", "orig")
     run.add(step2_s=time.perf_counter() - at, classes=len(mined.codes), occurrences=n_occ, iso_tests=n_occ, scans=mined.stats.scans, not_minimal=mined.stats.not_minimal, budget_exceeded=mined.stats.budget_exceeded)
     if not mined.codes:
         empty = spark.createDataFrame([], specialize.VECTORS)
@@ -178,14 +181,14 @@ def _mine(db, tax, m, eps, enh, max_edges, physical, row_budget, enumerator, sma
         # labels that the taxonomy cut has dropped still lead up to those that it kept
         reach = {x: [a for a in above if a in work_local.names] for x, above in local.reach().items()}
         perms = {c: a for c in in_memory if len(a := automorphisms(mined.codes[c])) > 1}
-        occ = mined.occ if len(in_memory) == len(sizes) else mined.occ.join(F.broadcast(_ids(spark, in_memory)), "cid", "left_semi")
+        occ = folded if len(in_memory) == len(sizes) else folded.join(F.broadcast(_ids(spark, in_memory)), "cid", "left_semi")
         done = cut(specialize.specialise_small(occ, {c: tuple(labels_of(mined.codes[c])) for c in in_memory}, perms, reach, work_local.parents, m, least, entry_least, *lower, dedupe), "vectors")
         sums = done.where("support_cnt < 0").agg(*[F.coalesce(F.sum(F.element_at("vec", k + 1)), F.lit(0)).alias(c) for k, c in enumerate(specialize.COUNTERS)]).first()
         counters = sums.asDict()
         kept = done.where("support_cnt >= 0")
     large = set(sizes) - in_memory
     if large:
-        occ = mined.occ if len(large) == len(sizes) else mined.occ.join(F.broadcast(_ids(spark, large)), "cid", "left_semi")
+        occ = folded if len(large) == len(sizes) else folded.join(F.broadcast(_ids(spark, large)), "cid", "left_semi")
         index_tax = _over(work, tax) if enh.taxonomy_cut else tax
         entry = cut(occindex.entries(occ, index_tax, entry_least), "entries")
         link = cut(occindex.links(entry, work, *lower), "links")
@@ -237,7 +240,7 @@ def _ids(spark, cids: set[int]) -> DataFrame:
     return spark.createDataFrame([(c,) for c in sorted(cids)], "cid int")
 
 
-def mine_groups(db: GraphDb, groups: DataFrame, tax: Taxonomy, eps: float, max_edges: int | None = None, **options) -> tuple[DataFrame, dict[int, RunStats]]:
+def mine_groups(db: GraphDb, groups: DataFrame, tax: Taxonomy, eps: float, max_edges: int | None = None, enh: Enhancements = ALL, **options) -> tuple[DataFrame, dict[int, RunStats]]:
     """Many databases over one taxonomy in one run: patterns of each group of graphs, with a column ``grp``.
 
     groups: (graph_id, grp int), every graph in one group.  Each group gets its own copy of the taxonomy, whose labels
@@ -264,7 +267,7 @@ def mine_groups(db: GraphDb, groups: DataFrame, tax: Taxonomy, eps: float, max_e
         vertices = marked.join(place, "grp").select("graph_id", "vid", (F.col("k") * step + F.col("label")).cast("int").alias("label"))
         edges = db.edges.join(groups.where(F.col("grp").isin(members)), "graph_id", "left_semi")
         part = GraphDb(vertices, edges, db.directed, sum(sizes[g] for g in members))
-        patterns, run = _mine(part, many, m, eps, ALL, max_edges, "auto", None, "walk", options.get("small_class", SMALL_CLASS))
+        patterns, run = _mine(part, many, m, eps, enh, max_edges, "auto", None, "walk", options.get("small_class", SMALL_CLASS))
         patterns = patterns.withColumn("grp", F.split_part(F.element_at("labels", 1), F.lit("\x1f"), F.lit(1)).cast("int"))
         patterns = patterns.withColumn("labels", F.transform("labels", lambda x: F.split_part(x, F.lit("\x1f"), F.lit(2))))
         patterns = patterns.withColumn("code", F.regexp_replace("code", "[0-9]+\x1f", "")).withColumn("pattern_id", F.sha2("code", 256))

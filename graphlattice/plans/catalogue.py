@@ -61,11 +61,10 @@ def _mined(build, eps: float, max_edges: int, method: str = "class_first", **opt
 
 
 def _register_mined() -> None:
-    basket = lambda s, f: db.basket_chain(s, f, 1000)
     cases = [
         ("trade", db.trade_star, sql.TRADE, 0.05, True),
         ("history", db.customer_history, sql.HISTORY, 0.2, True),
-        ("basket", basket, sql.basket(1000), 0.05, False),
+        ("basket", db.basket_chain, sql.basket(), 0.05, False),
         ("session", db.session_path, sql.SESSION, 0.05, True),
         ("tag_chain", db.page_tag_chain, sql.TAGS, 0.3, True),
         ("dialogue", db.dialogue_path, sql.DIALOGUE, 0.1, True),
@@ -73,9 +72,7 @@ def _register_mined() -> None:
     for name, build, base, eps, directed in cases:
         query(f"mined_1edge_{name}", sql.mined_1edge(base, eps, directed))(_mined(build, eps, 1))
         query(f"naive_1edge_{name}", sql.mined_1edge(base, eps, directed))(_mined(build, eps, 1, "naive"))
-    cohort0 = lambda s, f: db.nation_cohort(s, f, 0)
     query("mined_2edge_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2))
-    query("mined_2edge_cohort0", sql.mined_2edge(sql.cohort(0), 0.2))(_mined(cohort0, 0.2, 2))
     query("mined_2edge_tag_chain", sql.mined_2edge(sql.TAGS, 0.5))(_mined(db.page_tag_chain, 0.5, 2))
     query("bitmap_2edge_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2, physical="bitmap"))
     query("rows_2edge_dialogue", sql.mined_2edge(sql.DIALOGUE, 0.2))(_mined(db.dialogue_path, 0.2, 2, physical="rows"))
@@ -404,108 +401,119 @@ def ablation_counters_dom(spark, folder):
 
 
 _COHORTS = range(25)
+#: As a LIMIT of the SQL, beyond any table: a cohort is all customers of a nation.
+_ALL = 1 << 60
 
 
-@query("cohort_conservation", f"WITH c AS ({' UNION ALL '.join(f'SELECT {k} AS cohort, count(*) AS pattern_count FROM ({sql.mined_1edge(sql.cohort(k), 0.2)})' for k in _COHORTS)}) SELECT CAST(cohort AS INTEGER) AS cohort, pattern_count, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c")
+@query("cohort_conservation", f"WITH c AS ({' UNION ALL '.join(f'SELECT {k} AS cohort, count(*) AS pattern_count FROM ({sql.mined_1edge(sql.cohort(k, _ALL), 0.2)})' for k in _COHORTS)}) SELECT CAST(cohort AS INTEGER) AS cohort, pattern_count, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c")
 def cohort_conservation(spark, folder):
     """All cohorts in one run; the one with most patterns is the most conserved."""
-    return _conservation(spark, *db.nation_cohorts(spark, folder))
-
-
-def _conservation(spark, graphs, groups, tax) -> DataFrame:
-    patterns, _ = mine_groups(graphs, groups, tax, 0.2, max_edges=1)
+    patterns, _ = mine_groups(*db.nation_cohorts(spark, folder, None), 0.2, max_edges=1)
     counts = spark.range(25).select(F.col("id").cast("int").alias("cohort")).join(patterns.groupBy(F.col("grp").alias("cohort")).agg(F.count(F.lit(1)).alias("pattern_count")), "cohort", "left")
     return measures.conservation_rank(counts.select("cohort", F.coalesce("pattern_count", F.lit(0)).alias("pattern_count")))
 
 
-@query("hidden_overgeneral_cohort", " UNION ALL ".join(f"SELECT {k} AS cohort, n_frequent, n_kept FROM ({sql.overgeneral_1edge(sql.cohort(k), 0.2)})" for k in range(6)))
-def hidden_overgeneral_cohort(spark, folder):
-    return _hidden(spark, folder, range(6), 30)
+@query("mined_2edge_cohorts", " UNION ALL ".join(f"SELECT CAST({k} AS INTEGER) AS cohort, pattern, support_cnt FROM ({sql.mined_2edge(sql.cohort(k, _ALL), 0.2)})" for k in _COHORTS))
+def mined_2edge_cohorts(spark, folder):
+    patterns, _ = mine_groups(*db.nation_cohorts(spark, folder, None), 0.2, max_edges=2)
+    walk = as_text(patterns.withColumn("labels", F.transform("labels", lambda x: F.concat(F.col("grp").cast("string"), F.lit("\x1f"), x))))
+    own = F.split_part("pattern", F.lit("\x1f"), F.lit(1)).cast("int")
+    return walk.select(own.alias("cohort"), F.regexp_replace("pattern", "[0-9]+\x1f", "").alias("pattern"), "support_cnt")
 
 
-def _hidden(spark, folder, nations, size: int | None) -> DataFrame:
-    out = None
-    for k in nations:
-        part = _overgeneral(lambda s, f, k=k: db.nation_cohort(s, f, k, size), 0.2)(spark, folder).select(F.lit(k).alias("cohort"), "n_frequent", "n_kept")
-        out = part if out is None else out.unionByName(part)
-    return out
+@query("hidden_overgeneral_cohorts", f"SELECT CAST(sum(n_frequent) AS BIGINT) AS n_frequent, CAST(sum(n_kept) AS BIGINT) AS n_kept FROM ({' UNION ALL '.join(f'SELECT * FROM ({sql.overgeneral_1edge(sql.cohort(k, _ALL), 0.2)})' for k in _COHORTS)})")
+def hidden_overgeneral_cohorts(spark, folder):
+    """Over all cohorts: frequent one-edge patterns, and those that are left without the over-general."""
+    # contraction skips over-general vectors; without it every frequent one is made
+    _, runs = mine_groups(*db.nation_cohorts(spark, folder, None), 0.2, max_edges=1, enh=Enhancements(contract=False, start_lower=False))
+    total = {k: sum(run.values[k] for run in runs.values()) for k in ("vectors", "copies", "pattern_count")}
+    return spark.createDataFrame([(total["vectors"] - total["copies"], total["pattern_count"])], "n_frequent long, n_kept long")
 
 
-def _sweep(name: str, points: list[tuple[str, Callable, str, float, bool]]) -> None:
-    """Pattern counts along a parameter, without times, so that SQL can follow."""
-    oracle = " UNION ALL ".join(f"SELECT '{p}' AS param, count(*) AS pattern_count FROM ({sql.mined_1edge(base, eps, directed)})" for p, _, base, eps, directed in points)
+@query("conserved_fragments", f"""WITH c AS ({' UNION ALL '.join(f"SELECT CAST({k} AS INTEGER) AS cohort, count(*) AS pattern_count FROM ({sql.mined_2edge(sql.cohort(k, _ALL), 0.2)})" for k in _COHORTS)}),
+g AS (SELECT c_nationkey AS cohort, o_custkey AS g, count(*) AS v FROM orders JOIN customer ON c_custkey = o_custkey GROUP BY ALL),
+p AS (SELECT cohort, count(*) AS n_graphs, round(avg(v), 6) AS avg_nodes, round(avg(v - 1), 6) AS avg_edges FROM g GROUP BY cohort)
+SELECT cohort, pattern_count, coalesce(n_graphs, 0) AS n_graphs, avg_nodes, avg_edges, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c LEFT JOIN p USING (cohort)""")
+def conserved_fragments(spark, folder):
+    """Each cohort by a run of its own, with the sizes of its graphs."""
+    return workloads.w7_conserved_fragments(spark, folder).drop("time_ms")
 
-    def run(spark, folder):
-        rows = []
-        for p, build, _, eps, _ in points:
-            graphs, tax = build(spark, folder)
-            patterns, _ = mine(graphs, tax, eps, max_edges=1)
-            rows.append((p, patterns.count()))
-        return spark.createDataFrame(rows, "param string, pattern_count long")
 
-    query(name, oracle)(run)
+# -- sweeps over generated databases with the published parameters ----------------------------------------------
 
 
-_sweep("support_sweep_basket", [(f"eps={e}", lambda s, f: db.basket_chain(s, f, 1000), sql.basket(1000), e, False) for e in (0.6, 0.4, 0.2, 0.1, 0.05)])
-_sweep("size_sweep_basket", [(f"D{n}", lambda s, f, n=n: db.basket_chain(s, f, n), sql.basket(n), 0.1, False) for n in (250, 500, 1000)])
-_sweep("density_sweep_basket", [(f"w{w}", lambda s, f, w=w, t=t: db.basket_chain(s, f, 500, window=w, thin=t), sql.basket(500, window=w, thin=t), 0.1, False) for w, t in ((1, 50), (1, 100), (2, 100))])
-_sweep(
-    "graph_size_sweep",
-    [
-        (f"NC{k}", lambda s, f, k=k: db.basket_chain(s, f, 300, graph="customer", max_edges=k), sql.basket(300, "o_custkey", "JOIN orders ON o_orderkey = l_orderkey", k), 0.3, False)
-        for k in (10, 20)
-    ],
-)
+def _set_sql(name: str) -> str:
+    n, edges, nodes, density, concepts, links, depth = db._SETS[name]
+    return sql.synthetic(n, edges, nodes, density, db.level_sizes(concepts, depth), links)
 
 
-@query("depth_sweep")
-def depth_sweep(spark, folder):
-    return workloads.w4_taxonomy_depth(spark, folder, depths=(5, 9, 13), n=300, concepts=200, links=400).select("param", "method", "pattern_count", "n_graphs")
+def _by_size(spark, rows: dict[str, DataFrame]) -> DataFrame:
+    out = None
+    for param, patterns in rows.items():
+        part = patterns.groupBy("n_edges").agg(F.count(F.lit(1)).alias("pattern_count")).select(F.lit(param).alias("param"), "n_edges", "pattern_count")
+        out = part if out is None else out.unionByName(part)
+    return out
 
 
-@query("taxonomy_size_sweep")
-def taxonomy_size_sweep(spark, folder):
-    return workloads.w5_taxonomy_size(spark, folder, sizes=(25, 100, 400), n=300).select("param", "method", "pattern_count", "n_graphs")
+def _published(name: str, sets: list[str]) -> None:
+    """Patterns of every size of some published sets, at support 0.2; the SQL knows of one and two edges, and none is larger."""
+    oracle = " UNION ALL ".join(f"SELECT '{p}' AS param, CAST(n_edges AS INTEGER) AS n_edges, pattern_count FROM ({sql.undirected_counts(_set_sql(p), 0.2)})" for p in sets)
+    query(name, oracle)(lambda spark, folder: _by_size(spark, {p: mine(*db.published_set(spark, p), 0.2)[0] for p in sets}))
 
 
-# -- the same over whole tables: every order, every edge, every customer ---------------------------------------
+_published("size_sweep", [f"D{n}" for n in (1000, 2000, 3000, 4000, 5000)])
+_published("graph_size_sweep", [f"NC{n}" for n in (10, 20, 30, 40)])
+_published("density_sweep", ["ED06", "ED09", "ED10", "ED11"])
+_published("depth_sweep", [f"TD{n}" for n in range(5, 16)])
+_published("taxonomy_size_sweep", [f"TS{n}" for n in (25, 50, 100, 200, 400, 800, 1600, 3200)])
 
-#: As a LIMIT of the SQL, beyond any table.
-_ALL = 1 << 60
+_SUPPORTS = (0.6, 0.5, 0.4, 0.3, 0.2, 0.1, 0.05, 0.02)
 
 
-def _register_whole() -> None:
-    basket = sql.basket()
-    query("mined_1edge_basket_whole", sql.mined_1edge(basket, 0.05, False))(_mined(db.basket_chain, 0.05, 1))
-    query("naive_1edge_basket_whole", sql.mined_1edge(basket, 0.05, False))(_mined(db.basket_chain, 0.05, 1, "naive"))
-    _sweep("support_sweep_basket_whole", [(f"eps={e}", db.basket_chain, basket, e, False) for e in (0.6, 0.4, 0.2, 0.1, 0.05)])
-    _sweep("density_sweep_basket_whole", [(f"w{w}", lambda s, f, w=w: db.basket_chain(s, f, window=w), sql.basket(window=w), 0.1, False) for w in (1, 2, 3)])
-    customers = sql.basket(None, "o_custkey", "JOIN orders ON o_orderkey = l_orderkey")
-    _sweep("graph_size_whole", [("NC", lambda s, f: db.basket_chain(s, f, graph="customer"), customers, 0.3, False)])
-    query("mined_2edge_cohort0_whole", sql.mined_2edge(sql.cohort(0, _ALL), 0.2))(_mined(lambda s, f: db.nation_cohort(s, f, 0, None), 0.2, 2))
+@query("support_sweep", " UNION ALL ".join(f"SELECT 'eps={e}' AS param, CAST(n_edges AS INTEGER) AS n_edges, pattern_count FROM ({sql.undirected_counts(_set_sql('D4000'), e)})" for e in _SUPPORTS[:-2]))
+def support_sweep(spark, folder):
+    """Supports down to a tenth, patterns of every size; below, three edges appear and SQL ends."""
+    built = db.published_set(spark, "D4000")
+    return _by_size(spark, {f"eps={e}": mine(*built, e)[0] for e in _SUPPORTS[:-2]})
 
 
-_register_whole()
+@query("support_sweep_low")
+def support_sweep_low(spark, folder):
+    """The lowest supports, where the number of patterns jumps."""
+    built = db.published_set(spark, "D4000")
+    return _by_size(spark, {f"eps={e}": mine(*built, e)[0] for e in _SUPPORTS[-2:]})
 
 
-@query("cohort_conservation_whole", f"WITH c AS ({' UNION ALL '.join(f'SELECT {k} AS cohort, count(*) AS pattern_count FROM ({sql.mined_1edge(sql.cohort(k, _ALL), 0.2)})' for k in _COHORTS)}) SELECT CAST(cohort AS INTEGER) AS cohort, pattern_count, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c")
-def cohort_conservation_whole(spark, folder):
-    return _conservation(spark, *db.nation_cohorts(spark, folder, None))
+@query("published_profiles", " UNION ALL ".join(f"""SELECT '{p}' AS name, n_graphs, avg_nodes, avg_edges, distinct_labels, avg_density FROM (
+WITH RECURSIVE {_set_sql(p)}, c AS (SELECT g, v, coalesce(k, 0) AS e FROM graph_ LEFT JOIN (SELECT g, count(*) AS k FROM one GROUP BY g) USING (g))
+SELECT count(*) AS n_graphs, round(avg(v), 6) AS avg_nodes, round(avg(e), 6) AS avg_edges, (SELECT count(DISTINCT l) FROM vert) AS distinct_labels, round(avg(2 * e / CAST(v * v AS DOUBLE)), 6) AS avg_density FROM c)""" for p in db._SETS))
+def published_profiles(spark, folder):
+    """The profile of every generated set, as the published table has it."""
+    out = None
+    for name in db._SETS:
+        row = profile(db.published_set(spark, name)[0]).withColumn("name", F.lit(name))
+        out = row if out is None else out.unionByName(row)
+    return out
 
 
-@query("hidden_overgeneral_cohort_whole", " UNION ALL ".join(f"SELECT {k} AS cohort, n_frequent, n_kept FROM ({sql.overgeneral_1edge(sql.cohort(k, _ALL), 0.2)})" for k in _COHORTS))
-def hidden_overgeneral_cohort_whole(spark, folder):
-    return _hidden(spark, folder, _COHORTS, None)
+def _sweep(name: str, points: list[tuple[str, Callable, str, float, bool]]) -> None:
+    """One-edge pattern counts along a parameter over whole tables, without times, so that SQL can follow."""
+    oracle = " UNION ALL ".join(f"SELECT '{p}' AS param, count(*) AS pattern_count FROM ({sql.mined_1edge(base, eps, directed)})" for p, _, base, eps, directed in points)
 
+    def run(spark, folder):
+        rows = []
+        for p, build, _, eps, _ in points:
+            graphs, tax = build(spark, folder)
+            patterns, _ = mine(graphs, tax, eps, max_edges=1)
+            rows.append((p, patterns.count()))
+        return spark.createDataFrame(rows, "param string, pattern_count long")
 
-@query("depth_sweep_whole")
-def depth_sweep_whole(spark, folder):
-    return workloads.w4_taxonomy_depth(spark, folder).select("param", "method", "pattern_count", "n_graphs")
+    query(name, oracle)(run)
 
 
-@query("taxonomy_size_sweep_whole")
-def taxonomy_size_sweep_whole(spark, folder):
-    return workloads.w5_taxonomy_size(spark, folder).select("param", "method", "pattern_count", "n_graphs")
+_sweep("support_sweep_basket", [(f"eps={e}", db.basket_chain, sql.basket(), e, False) for e in (0.6, 0.4, 0.2, 0.1, 0.05)])
+_sweep("density_sweep_basket", [(f"w{w}", lambda s, f, w=w: db.basket_chain(s, f, window=w), sql.basket(window=w), 0.1, False) for w in (1, 2, 3)])
+_sweep("customer_basket", [("NC", lambda s, f: db.basket_chain(s, f, graph="customer"), sql.basket("o_custkey", "JOIN orders ON o_orderkey = l_orderkey"), 0.3, False)])
 
 
 @query("shared_occurrences_toy", "SELECT CAST(4 AS INTEGER) AS shared_tests, CAST(6 AS INTEGER) AS separate_tests, CAST(2 AS INTEGER) AS patterns")

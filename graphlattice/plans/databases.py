@@ -83,12 +83,8 @@ def part_taxonomy(spark: SparkSession, folder: str) -> Taxonomy:
     return tax
 
 
-def basket_chain(spark: SparkSession, folder: str, n_orders: int | None = None, window: int = 1, thin: int | None = None, graph: str = "order", max_edges: int | None = None, n_elabels: int = 1) -> Built:
-    """An order (or a customer): its line items in shipping order, joined when at most ``window`` ranks apart.
-
-    n_orders keeps the orders with the smallest keys; thin keeps of each hundred edges about that many, by arithmetic
-    on the keys; max_edges cuts a chain; n_elabels deals edge labels by arithmetic.
-    """
+def basket_chain(spark: SparkSession, folder: str, window: int = 1, graph: str = "order") -> Built:
+    """An order (or a customer): its line items in shipping order, joined when at most ``window`` ranks apart."""
     tax = part_taxonomy(spark, folder)
     lines = read(spark, folder, "lineitem").select("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "l_shipdate")
     if graph == "customer":
@@ -96,19 +92,11 @@ def basket_chain(spark: SparkSession, folder: str, n_orders: int | None = None,
         lines = lines.join(owners, "l_orderkey")
     else:
         lines = lines.withColumn("graph_id", F.col("l_orderkey"))
-    if n_orders is not None:
-        smallest = lines.select("graph_id").distinct().orderBy("graph_id").limit(n_orders)  # n_orders ids
-        lines = lines.join(F.broadcast(smallest), "graph_id", "left_semi")
     order = Window.partitionBy("graph_id").orderBy("l_shipdate", "l_linenumber", "l_partkey", "l_suppkey", "l_orderkey")
     placed = lines.withColumn("vid", (F.row_number().over(order) - 1).cast("int"))
-    if max_edges is not None:
-        placed = placed.where(F.col("vid") <= max_edges)
     vertices = placed.select("graph_id", "vid", (F.col("l_partkey") + F.lit(tax.first_leaf)).cast("int").alias("label"))
     steps = vertices.withColumn("step", F.explode(F.sequence(F.lit(1), F.lit(window))))
-    edges = steps.where(F.col("vid") >= F.col("step")).select("graph_id", (F.col("vid") - F.col("step")).cast("int").alias("src"), F.col("vid").alias("dst"))
-    if thin is not None:
-        edges = edges.where((F.col("graph_id") * 31 + F.col("src") * 7 + F.col("dst") * 13) % 100 < thin)
-    edges = edges.withColumn("elabel", ((F.col("graph_id") * 17 + F.col("dst") * 5) % n_elabels).cast("int") if n_elabels > 1 else F.lit(0))
+    edges = steps.where(F.col("vid") >= F.col("step")).select("graph_id", (F.col("vid") - F.col("step")).cast("int").alias("src"), F.col("vid").alias("dst"), F.lit(0).alias("elabel"))
     return GraphDb(vertices, edges, False, vertices.select("graph_id").distinct().count(), "basket_chain"), tax
 
 

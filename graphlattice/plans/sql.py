@@ -59,13 +59,10 @@ def cohort(nation: int, size: int = 30) -> str:
     return _history(f"o_custkey IN (SELECT c_custkey FROM customer WHERE c_nationkey = {nation} AND c_custkey IN (SELECT o_custkey FROM orders) ORDER BY c_custkey LIMIT {size})")
 
 
-def basket(n_orders: int | None = None, graph: str = "l_orderkey", join: str = "", cut: int | None = None, window: int = 1, thin: int | None = None) -> str:
-    some = f"WHERE {graph} IN (SELECT DISTINCT {graph} FROM lineitem {join} ORDER BY {graph} LIMIT {n_orders})" if n_orders else ""
-    kept = f"AND x.k <= {cut} AND y.k <= {cut}" if cut is not None else ""
-    thinned = f"AND (x.g * 31 + x.k * 7 + y.k * 13) % 100 < {thin}" if thin is not None else ""
+def basket(graph: str = "l_orderkey", join: str = "", window: int = 1) -> str:
     return f"""{PART_PAR},
-rows_ AS (SELECT {graph} AS g, 'P' || l_partkey AS a, row_number() OVER (PARTITION BY {graph} ORDER BY l_shipdate, l_linenumber, l_partkey, l_suppkey, l_orderkey) - 1 AS k FROM lineitem {join} {some}),
-one AS (SELECT x.g, x.k AS v, x.a, y.a AS b FROM rows_ x JOIN rows_ y ON x.g = y.g AND y.k > x.k AND y.k <= x.k + {window} {kept} {thinned}),
+rows_ AS (SELECT {graph} AS g, 'P' || l_partkey AS a, row_number() OVER (PARTITION BY {graph} ORDER BY l_shipdate, l_linenumber, l_partkey, l_suppkey, l_orderkey) - 1 AS k FROM lineitem {join}),
+one AS (SELECT x.g, x.k AS v, x.a, y.a AS b FROM rows_ x JOIN rows_ y ON x.g = y.g AND y.k > x.k AND y.k <= x.k + {window}),
 e AS (SELECT * FROM one UNION SELECT g, v, b, a FROM one),
 size AS (SELECT count(DISTINCT g) AS n FROM rows_)"""
 

@@ -35,63 +35,63 @@ def _run(spark: SparkSession, workload: str, points, methods, eps, max_edges, bu
 THREE = ("class_first", "plain_class_first", "level_join")
 
 
-def w1_database_size(spark, folder, sizes=(1000, 2000, 3000, 4000, 5000), eps=0.2, max_edges=3, methods=THREE) -> DataFrame:
-    return _run(spark, "W1", [(f"D{n}", n, db.basket_chain(spark, folder, n), None) for n in sizes], methods, eps, max_edges)
+def _sets(spark: SparkSession, workload: str, points: dict[str, float], methods, eps, max_edges, **options) -> DataFrame:
+    return _run(spark, workload, [(name, x, db.published_set(spark, name), None) for name, x in points.items()], methods, eps, max_edges, **options)
 
 
-def w2_graph_size(spark, folder, edges=(10, 20, 30, 40), n=4000, eps=0.2, max_edges=3, methods=THREE) -> DataFrame:
-    return _run(spark, "W2", [(f"NC{k}", k, db.basket_chain(spark, folder, n, graph="customer", max_edges=k, n_elabels=10), None) for k in edges], methods, eps, max_edges)
+def w1_database_size(spark, folder=None, sizes=(1000, 2000, 3000, 4000, 5000), eps=0.2, max_edges=None, methods=THREE, **options) -> DataFrame:
+    return _sets(spark, "W1", {f"D{n}": n for n in sizes}, methods, eps, max_edges, **options)
 
 
-def w3_edge_density(spark, folder, density=((1, 20), (1, 60), (1, 100), (2, 100), (3, 100)), n=3000, eps=0.2, max_edges=3, methods=("class_first",)) -> DataFrame:
-    return _run(spark, "W3", [(f"w{w}/{t}%", w * t / 100, db.basket_chain(spark, folder, n, window=w, thin=t), None) for w, t in density], methods, eps, max_edges)
+def w2_graph_size(spark, folder=None, edges=(10, 20, 30, 40), eps=0.2, max_edges=None, methods=THREE, **options) -> DataFrame:
+    return _sets(spark, "W2", {f"NC{e}": e for e in edges}, methods, eps, max_edges, **options)
 
 
-def w4_taxonomy_depth(spark, folder, depths=tuple(range(5, 16)), n=4000, concepts=1000, links=2000, eps=0.2, max_edges=2, methods=("class_first",)) -> DataFrame:
-    points = []
-    for d in depths:
-        tax = db.synthetic_taxonomy(spark, concepts, links, d)
-        points.append((f"TD{d}", d, (db.synthetic_graphs(spark, n, tax, 16, 40), tax), None))
-    return _run(spark, "W4", points, methods, eps, max_edges)
+def w3_edge_density(spark, folder=None, density=(6, 9, 10, 11), eps=0.2, max_edges=None, methods=("class_first",)) -> DataFrame:
+    return _sets(spark, "W3", {f"ED{d:02d}": d / 100 for d in density}, methods, eps, max_edges)
 
 
-def w5_taxonomy_size(spark, folder, sizes=(25, 50, 100, 200, 400, 800, 1600, 3200), n=4000, depth=5, eps=0.2, max_edges=2, methods=("class_first",)) -> DataFrame:
-    points = []
-    for s in sizes:
-        tax = db.synthetic_taxonomy(spark, s, 2 * s, depth)
-        points.append((f"TS{s}", s, (db.synthetic_graphs(spark, n, tax, 16, 40), tax), None))
-    return _run(spark, "W5", points, methods, eps, max_edges)
+def w4_taxonomy_depth(spark, folder=None, depths=tuple(range(5, 16)), eps=0.2, max_edges=None, methods=("class_first",)) -> DataFrame:
+    return _sets(spark, "W4", {f"TD{d}": d for d in depths}, methods, eps, max_edges)
 
 
-def w6_support(spark, folder, supports=(0.6, 0.5, 0.4, 0.3, 0.2, 0.1, 0.05, 0.02), n=4000, max_edges=3, methods=("class_first", "level_join")) -> DataFrame:
-    graphs = db.basket_chain(spark, folder, n)
-    return _run(spark, "W6", [(f"eps={e}", e, graphs, e) for e in supports], methods, None, max_edges)
+def w5_taxonomy_size(spark, folder=None, sizes=(25, 50, 100, 200, 400, 800, 1600, 3200), eps=0.2, max_edges=None, methods=("class_first",)) -> DataFrame:
+    return _sets(spark, "W5", {f"TS{s}": s for s in sizes}, methods, eps, max_edges)
 
 
-def w7_conserved_fragments(spark, folder, eps=0.2, max_edges=2) -> DataFrame:
-    """A row per cohort: time, patterns, average nodes and edges of its patterns, rank."""
-    from pyspark.sql import functions as F
-
-    at = time.perf_counter()
-    graphs, groups, tax = db.nation_cohorts(spark, folder)
-    patterns, _ = mine_groups(graphs, groups, tax, eps, max_edges=max_edges)
-    counts = patterns.groupBy(F.col("grp").alias("cohort")).agg(F.count(F.lit(1)).alias("pattern_count"), F.avg("n_nodes").alias("avg_nodes"), F.avg("n_edges").alias("avg_edges"))
-    ranked = cut(measures.conservation_rank(counts), "cohorts")
-    ranked.count()
-    # one run mines all cohorts: its time is shared evenly
-    return ranked.withColumn("time_ms", F.lit(1000 * (time.perf_counter() - at) / 25))
+def w6_support(spark, folder=None, supports=(0.6, 0.5, 0.4, 0.3, 0.2, 0.1, 0.05, 0.02), max_edges=None, methods=("class_first", "level_join"), **options) -> DataFrame:
+    graphs = db.published_set(spark, "D4000")
+    return _run(spark, "W6", [(f"eps={e}", e, graphs, e) for e in supports], methods, None, max_edges, **options)
 
 
-def w8_small_alphabet(spark, folder, supports=(0.9, 0.7, 0.5, 0.3), max_edges=2, methods=("class_first",)) -> DataFrame:
+def w7_conserved_fragments(spark, folder, eps=0.2, max_edges=2, size: int | None = None) -> DataFrame:
+    """A row per cohort: the time of its own run, its patterns and their rank, its graphs and their average nodes and edges."""
+    rows = []
+    for k in range(25):
+        graphs, tax = db.nation_cohort(spark, folder, k, size)
+        if not graphs.n_graphs:
+            rows.append((k, 0.0, 0, 0, None, None))
+            continue
+        graphs = GraphDb(cut(graphs.vertices, "cohort-vertices"), cut(graphs.edges, "cohort-edges"), True, graphs.n_graphs, graphs.name)
+        facts = profile(graphs).first()
+        at = time.perf_counter()
+        _, run = mine(graphs, tax, eps, max_edges=max_edges)
+        rows.append((k, 1000 * (time.perf_counter() - at), run.values["pattern_count"], graphs.n_graphs, facts["avg_nodes"], facts["avg_edges"]))
+    counts = spark.createDataFrame(rows, "cohort int, time_ms double, pattern_count long, n_graphs long, avg_nodes double, avg_edges double")
+    return measures.conservation_rank(counts)
+
+
+def w8_small_alphabet(spark, folder, supports=(0.9, 0.7, 0.5, 0.3), max_edges=4, methods=("class_first",)) -> DataFrame:
     graphs = db.page_dom(spark, folder)
     return _run(spark, "W8", [(f"eps={e}", e, graphs, e) for e in supports], methods, None, max_edges)
 
 
-def w9_profiles(spark, folder) -> DataFrame:
+def w9_profiles(spark, folder, generated: tuple[str, ...] = ()) -> DataFrame:
+    """Profiles of the databases over the given tables, and of generated ones by name."""
     from pyspark.sql import functions as F
 
     out = None
-    for name, build in db.DATABASES.items():
+    for name, build in (db.DATABASES | {n: lambda s, f, n=n: db.published_set(s, n) for n in generated}).items():
         row = profile(build(spark, folder)[0]).withColumn("name", F.lit(name))
         out = row if out is None else out.unionByName(row)
     return out

@@ -25,7 +25,7 @@ EVERY = Enhancements(contract=False, start_lower=False)
 def test_one_edge_counts(spark, build, eps, frequent, kept):
     graphs, tax = build(spark, SF)
     _, run = mine(graphs, tax, eps, EVERY, max_edges=1)
-    assert (run.values["vectors"], run.values["pattern_count"]) == (frequent, kept)
+    assert (run.values["vectors"] - run.values["copies"], run.values["pattern_count"]) == (frequent, kept)
     assert mine(graphs, tax, eps, max_edges=1)[0].count() == kept
 
 
@@ -44,8 +44,11 @@ def test_generators(spark):
     tax.validate()
     assert tax.isa.count() == 120
     assert tax.levels().agg({"level": "max"}).first()[0] == 5
-    graphs = db.synthetic_graphs(spark, 50, tax, 10, 20)
+    graphs = db.synthetic_graphs(spark, 50, tax, 0.3, max_edges=20)
     assert graphs.edges.where("src >= dst").count() == 0
     assert graphs.edges.groupBy("graph_id").count().agg({"count": "max"}).first()[0] <= 20
-    again = db.synthetic_graphs(spark, 50, tax, 10, 20)
+    again = db.synthetic_graphs(spark, 50, tax, 0.3, max_edges=20)
     assert graphs.edges.exceptAll(again.edges).count() == 0
+    assert db.level_sizes(1000, 5)[0] == 1 and sum(db.level_sizes(1000, 15)) == 1000 and len(db.level_sizes(25, 5)) == 5
+    by_nodes = db.synthetic_graphs(spark, 50, tax, 0.1, max_nodes=12)
+    assert by_nodes.vertices.groupBy("graph_id").count().agg({"count": "max"}).first()[0] <= 12

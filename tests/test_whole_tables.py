@@ -3,6 +3,9 @@
 import duckdb
 import pytest
 
+from graphlattice.operators.class_first import mine
+from graphlattice.plans import catalogue, sql
+from graphlattice.plans import databases as db
 from graphlattice.plans.catalogue import QUERIES, SQL
 
 SF = "/root/testdata/sf0.001"
@@ -17,16 +20,27 @@ def by_sql(name):
     return columns, sorted(got.fetchall(), key=repr)
 
 
-@pytest.mark.parametrize("name", ["mined_1edge_basket_whole", "naive_1edge_basket_whole", "density_sweep_basket_whole", "graph_size_whole", "mined_2edge_cohort0_whole", "cohort_conservation_whole"])
+@pytest.mark.parametrize("name", ["mined_1edge_basket", "density_sweep_basket", "customer_basket", "cohort_conservation", "mined_2edge_cohorts", "hidden_overgeneral_cohorts"])
 def test_equals_sql(spark, name):
     columns, want = by_sql(name)
     assert sorted((tuple(r[c] for c in columns) for r in QUERIES[name](spark, SF).collect()), key=repr) == want
 
 
 def test_every_order_counts(spark):
-    support = {r["pattern"]: r["support_cnt"] for r in QUERIES["mined_1edge_basket_whole"](spark, SF).collect()}
+    support = {r["pattern"]: r["support_cnt"] for r in QUERIES["mined_1edge_basket"](spark, SF).collect()}
     orders = spark.read.parquet(f"{SF}/lineitem.parquet").groupBy("l_orderkey").count()
-    assert orders.count() > 1000  # more than the subset of the query without the suffix
-    assert max(support.values()) <= orders.where("count > 1").count()
-    subset = {r["pattern"]: r["support_cnt"] for r in QUERIES["mined_1edge_basket"](spark, SF).collect()}
-    assert max(support.values()) > max(subset.values())
+    assert max(support.values()) == orders.where("count > 1").count()  # all items lie under one root
+
+
+@pytest.mark.parametrize("name", ["TS25", "ED06", "D1000"])
+def test_generated_sets_equal_sql(spark, name):
+    """The generators, and every pattern of every size, against SQL that shares only the arithmetic."""
+    con = duckdb.connect()
+    want = con.execute(sql.undirected_counts(catalogue._set_sql(name), 0.2)).fetchall()
+    graphs, tax = db.published_set(spark, name)
+    tax.validate()
+    found = mine(graphs, tax, 0.2)[0].groupBy("n_edges").count().collect()
+    assert sorted(map(tuple, found)) == sorted(want)
+    v = con.execute(f"WITH RECURSIVE {catalogue._set_sql(name)} SELECT g, vid, l FROM vert").fetchall()
+    named = graphs.vertices.join(tax.labels, graphs.vertices["label"] == tax.labels["label_id"])
+    assert sorted(v) == sorted((r["graph_id"], r["vid"], r["name"]) for r in named.select("graph_id", "vid", "name").collect())
