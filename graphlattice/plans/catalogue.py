@@ -390,14 +390,14 @@ _SETTINGS = ", ".join(f"('{n}')" for n in workloads.settings())
 @query("ablation_counts", f"SELECT switches, pattern_count FROM (VALUES {_SETTINGS}) t(switches), (SELECT count(*) AS pattern_count FROM ({sql.mined_2edge(sql.DIALOGUE, 0.2)}))")
 def ablation_counts(spark, folder):
     """All 32 settings of the five switches give one pattern set."""
-    return workloads.w10_ablation(spark, db.dialogue_path(spark, folder), eps=0.2).select("switches", "pattern_count")
+    return workloads.w10_ablation(spark, db.dialogue_path(spark, folder), eps=0.2, workers=4).select("switches", "pattern_count")
 
 
 @query("ablation_counters_dom")
 def ablation_counters_dom(spark, folder):
     """What each switch saves, on the page trees; the tests check the direction of each counter."""
     one_off = {k: v for k, v in workloads.settings().items() if "," not in k or k.count(",") == 4}
-    return workloads.w10_ablation(spark, db.page_dom(spark, folder), eps=0.5, max_edges=1, chosen=one_off).drop("time_ms")
+    return workloads.w10_ablation(spark, db.page_dom(spark, folder), eps=0.5, max_edges=1, chosen=one_off, workers=4).drop("time_ms")
 
 
 _COHORTS = range(25)
@@ -436,7 +436,7 @@ p AS (SELECT cohort, count(*) AS n_graphs, round(avg(v), 6) AS avg_nodes, round(
 SELECT cohort, pattern_count, coalesce(n_graphs, 0) AS n_graphs, avg_nodes, avg_edges, CAST(rank() OVER (ORDER BY pattern_count DESC) AS INTEGER) AS rank FROM c LEFT JOIN p USING (cohort)""")
 def conserved_fragments(spark, folder):
     """Each cohort by a run of its own, with the sizes of its graphs."""
-    return workloads.w7_conserved_fragments(spark, folder).drop("time_ms")
+    return workloads.w7_conserved_fragments(spark, folder, workers=4).drop("time_ms")
 
 
 # -- sweeps over generated databases with the published parameters ----------------------------------------------
@@ -447,18 +447,20 @@ def _set_sql(name: str) -> str:
     return sql.synthetic(n, edges, nodes, density, db.level_sizes(concepts, depth), links)
 
 
-def _by_size(spark, rows: dict[str, DataFrame]) -> DataFrame:
-    out = None
-    for param, patterns in rows.items():
-        part = patterns.groupBy("n_edges").agg(F.count(F.lit(1)).alias("pattern_count")).select(F.lit(param).alias("param"), "n_edges", "pattern_count")
-        out = part if out is None else out.unionByName(part)
-    return out
+def _by_size(spark, runs: dict[str, Callable]) -> DataFrame:
+    """Numbers of patterns by size of several runs."""
+
+    def counted(param: str, run: Callable) -> list[tuple]:
+        return [(param, r["n_edges"], r["count"]) for r in run().groupBy("n_edges").count().collect()]
+
+    rows = workloads.at_once([lambda x=x: counted(*x) for x in runs.items()])
+    return spark.createDataFrame([r for part in rows for r in part], "param string, n_edges int, pattern_count long")
 
 
 def _published(name: str, sets: list[str]) -> None:
     """Patterns of every size of some published sets, at support 0.2; the SQL knows of one and two edges, and none is larger."""
     oracle = " UNION ALL ".join(f"SELECT '{p}' AS param, CAST(n_edges AS INTEGER) AS n_edges, pattern_count FROM ({sql.undirected_counts(_set_sql(p), 0.2)})" for p in sets)
-    query(name, oracle)(lambda spark, folder: _by_size(spark, {p: mine(*db.published_set(spark, p), 0.2)[0] for p in sets}))
+    query(name, oracle)(lambda spark, folder: _by_size(spark, {p: lambda p=p: mine(*db.published_set(spark, p), 0.2)[0] for p in sets}))
 
 
 _published("size_sweep", [f"D{n}" for n in (1000, 2000, 3000, 4000, 5000)])
@@ -474,14 +476,14 @@ _SUPPORTS = (0.6, 0.5, 0.4, 0.3, 0.2, 0.1, 0.05, 0.02)
 def support_sweep(spark, folder):
     """Supports down to a tenth, patterns of every size; below, three edges appear and SQL ends."""
     built = db.published_set(spark, "D4000")
-    return _by_size(spark, {f"eps={e}": mine(*built, e)[0] for e in _SUPPORTS[:-2]})
+    return _by_size(spark, {f"eps={e}": lambda e=e: mine(*built, e)[0] for e in _SUPPORTS[:-2]})
 
 
 @query("support_sweep_low")
 def support_sweep_low(spark, folder):
     """The lowest supports, where the number of patterns jumps."""
     built = db.published_set(spark, "D4000")
-    return _by_size(spark, {f"eps={e}": mine(*built, e)[0] for e in _SUPPORTS[-2:]})
+    return _by_size(spark, {f"eps={e}": lambda e=e: mine(*built, e)[0] for e in _SUPPORTS[-2:]})
 
 
 @query("published_profiles", " UNION ALL ".join(f"""SELECT '{p}' AS name, n_graphs, avg_nodes, avg_edges, distinct_labels, avg_density FROM (
@@ -489,11 +491,8 @@ WITH RECURSIVE {_set_sql(p)}, c AS (SELECT g, v, coalesce(k, 0) AS e FROM graph_
 SELECT count(*) AS n_graphs, round(avg(v), 6) AS avg_nodes, round(avg(e), 6) AS avg_edges, (SELECT count(DISTINCT l) FROM vert) AS distinct_labels, round(avg(2 * e / CAST(v * v AS DOUBLE)), 6) AS avg_density FROM c)""" for p in db._SETS))
 def published_profiles(spark, folder):
     """The profile of every generated set, as the published table has it."""
-    out = None
-    for name in db._SETS:
-        row = profile(db.published_set(spark, name)[0]).withColumn("name", F.lit(name))
-        out = row if out is None else out.unionByName(row)
-    return out
+    rows = workloads.at_once([lambda n=n: (n, *profile(db.published_set(spark, n)[0]).first()) for n in db._SETS])
+    return spark.createDataFrame(rows, "name string, n_graphs long, avg_nodes double, avg_edges double, avg_density double, distinct_labels long")
 
 
 def _sweep(name: str, points: list[tuple[str, Callable, str, float, bool]]) -> None:
@@ -501,11 +500,8 @@ def _sweep(name: str, points: list[tuple[str, Callable, str, float, bool]]) -> N
     oracle = " UNION ALL ".join(f"SELECT '{p}' AS param, count(*) AS pattern_count FROM ({sql.mined_1edge(base, eps, directed)})" for p, _, base, eps, directed in points)
 
     def run(spark, folder):
-        rows = []
-        for p, build, _, eps, _ in points:
-            graphs, tax = build(spark, folder)
-            patterns, _ = mine(graphs, tax, eps, max_edges=1)
-            rows.append((p, patterns.count()))
+        counted = lambda p, build, eps: (p, mine(*build(spark, folder), eps, max_edges=1)[0].count())
+        rows = workloads.at_once([lambda p=p, b=b, e=e: counted(p, b, e) for p, b, _, e, _ in points])
         return spark.createDataFrame(rows, "param string, pattern_count long")
 
     query(name, oracle)(run)

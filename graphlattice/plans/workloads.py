@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import time
+from concurrent.futures import ThreadPoolExecutor
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -35,6 +36,12 @@ def _run(spark: SparkSession, workload: str, points, methods, eps, max_edges, bu
 THREE = ("class_first", "plain_class_first", "level_join")
 
 
+def at_once(jobs: list, workers: int = 4) -> list:
+    """Results of several independent runs that go side by side: each is a chain of small Spark jobs.  Not for timing."""
+    with ThreadPoolExecutor(workers) as pool:
+        return [f.result() for f in [pool.submit(job) for job in jobs]]
+
+
 def _sets(spark: SparkSession, workload: str, points: dict[str, float], methods, eps, max_edges, **options) -> DataFrame:
     return _run(spark, workload, [(name, x, db.published_set(spark, name), None) for name, x in points.items()], methods, eps, max_edges, **options)
 
@@ -64,19 +71,20 @@ def w6_support(spark, folder=None, supports=(0.6, 0.5, 0.4, 0.3, 0.2, 0.1, 0.05,
     return _run(spark, "W6", [(f"eps={e}", e, graphs, e) for e in supports], methods, None, max_edges, **options)
 
 
-def w7_conserved_fragments(spark, folder, eps=0.2, max_edges=2, size: int | None = None) -> DataFrame:
+def w7_conserved_fragments(spark, folder, eps=0.2, max_edges=2, size: int | None = None, workers: int = 1) -> DataFrame:
     """A row per cohort: the time of its own run, its patterns and their rank, its graphs and their average nodes and edges."""
-    rows = []
-    for k in range(25):
+
+    def cohort(k: int) -> tuple:
         graphs, tax = db.nation_cohort(spark, folder, k, size)
         if not graphs.n_graphs:
-            rows.append((k, 0.0, 0, 0, None, None))
-            continue
+            return k, 0.0, 0, 0, None, None
         graphs = GraphDb(cut(graphs.vertices, "cohort-vertices"), cut(graphs.edges, "cohort-edges"), True, graphs.n_graphs, graphs.name)
         facts = profile(graphs).first()
         at = time.perf_counter()
         _, run = mine(graphs, tax, eps, max_edges=max_edges)
-        rows.append((k, 1000 * (time.perf_counter() - at), run.values["pattern_count"], graphs.n_graphs, facts["avg_nodes"], facts["avg_edges"]))
+        return k, 1000 * (time.perf_counter() - at), run.values["pattern_count"], graphs.n_graphs, facts["avg_nodes"], facts["avg_edges"]
+
+    rows = at_once([lambda k=k: cohort(k) for k in range(25)], workers)
     counts = spark.createDataFrame(rows, "cohort int, time_ms double, pattern_count long, n_graphs long, avg_nodes double, avg_edges double")
     return measures.conservation_rank(counts)
 
@@ -110,17 +118,17 @@ def settings() -> dict[str, Enhancements]:
 ABLATION = "switches string, time_ms double, pattern_count long, and_operations long, index_labels long, lowered long, contracted long, vectors long, overgeneral long, hidden long, labels_kept long"
 
 
-def w10_ablation(spark, built: tuple[GraphDb, Taxonomy], eps=0.1, max_edges=2, chosen: dict[str, Enhancements] | None = None, **options) -> DataFrame:
+def w10_ablation(spark, built: tuple[GraphDb, Taxonomy], eps=0.1, max_edges=2, chosen: dict[str, Enhancements] | None = None, workers: int = 1, **options) -> DataFrame:
     """Settings of the switches: time of steps 1 and 3, patterns and counters.  The classes are mined once: no switch bears on them."""
     graphs, tax = built
     classes = mine_classes(graphs, tax.unify_roots(), graphs.min_count(eps), max_edges)
     every = len(tax.local().names)
-    rows = []
-    for name, enh in (chosen or settings()).items():
-        _, run = mine(graphs, tax, eps, enh, max_edges, classes=classes, **options)
-        v = run.values
-        rows.append((name, 1000 * (v["step1_s"] + v["step3_s"]), *[int(v.get(k, 0)) for k in ("pattern_count", "and_operations", "index_labels", "lowered", "contracted", "vectors", "overgeneral", "hidden")], int(v.get("labels_kept", every))))
-    return spark.createDataFrame(rows, ABLATION)
+
+    def setting(name: str, enh: Enhancements) -> tuple:
+        v = mine(graphs, tax, eps, enh, max_edges, classes=classes, **options)[1].values
+        return name, 1000 * (v["step1_s"] + v["step3_s"]), *[int(v.get(k, 0)) for k in ("pattern_count", "and_operations", "index_labels", "lowered", "contracted", "vectors", "overgeneral", "hidden")], int(v.get("labels_kept", every))
+
+    return spark.createDataFrame(at_once([lambda x=x: setting(*x) for x in (chosen or settings()).items()], workers), ABLATION)
 
 
 def w11_shared_occurrences(spark, folder=None, shape=None) -> DataFrame:

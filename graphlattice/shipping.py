@@ -3,17 +3,23 @@
 from __future__ import annotations
 
 import tempfile
+import threading
 import zipfile
 from pathlib import Path
 
 from pyspark.sql import SparkSession
 
 _shipped: set[str] = set()
+_one = threading.Lock()
 
 
 def ship(spark: SparkSession) -> None:
     """Send the package's sources to the executors, once per application."""
-    context = spark.sparkContext
+    with _one:  # runs may go side by side
+        _ship(spark.sparkContext)
+
+
+def _ship(context) -> None:
     if context.applicationId in _shipped:
         return
     root = Path(__file__).resolve().parent
