@@ -195,38 +195,64 @@ def test_language_odd_rows(spark):
     assert language_id.identify(frame.limit(0), model).count() == 0
 
 
-def reference_lm(train, texts):
-    """Base and bigram scores by plain dictionaries."""
+def reference_lm(train, texts, asked=None):
+    """Base and trigram scores by plain dictionaries."""
     toks = lambda t: [*(t or "").encode().lower().split(), None]
-    c, pairs = Counter(), Counter()
+    c, pairs, tris = Counter(), Counter(), Counter()
     for t in train:
-        w = toks(t)
-        c.update(w)
-        pairs.update(zip(["<s>", *w[:-1]], w, strict=True))
+        w = ["<s>", *toks(t)]
+        c.update(w[1:])
+        pairs.update(zip(w, w[1:], strict=False))
+        tris.update(zip(w, w[1:], w[2:], strict=False))
     n, v, starts = sum(c.values()), len(c), len(train)
-    after, before = defaultdict(Counter), defaultdict(int)
-    for (h, w), k in pairs.items():
-        after[h][min(k, 3)] += 1
-        before[w] += 1
-    d = lm_scoring.discounts([sum(k == r for k in pairs.values()) for r in (1, 2, 3, 4)])
-    dc = lm_scoring.discounts([sum(k == r for k in before.values()) for r in (1, 2, 3, 4)])
-    cut = lambda k, ds: max(k - ([0.0, *ds][min(k, 3)]), 0)
-    total = len(pairs)
-    mass0 = sum(dc[min(k, 3) - 1] for k in before.values()) / total if total else 1.0
+    before_pair, before_word = defaultdict(set), defaultdict(set)
+    for u, x, y in tris:
+        before_pair[x, y].add(u)
+    for x, y in pairs:
+        before_word[y].add(x)
+    adjusted = {p: k if p[0] == "<s>" else len(before_pair[p]) for p, k in pairs.items()}
+    of_word = {w: len(s) for w, s in before_word.items()}
+    tally = lambda values: [sum(k == r for k in values) for r in (1, 2, 3, 4)]
+    d1, d2, d3 = (lm_scoring.discounts(tally(x.values())) for x in (of_word, adjusted, tris))
+    kept = {t: k for t, k in tris.items() if pairs[t[:2]] > 1}
+    two, three = defaultdict(list), defaultdict(list)
+    for p, k in adjusted.items():
+        two[p[0]].append(k)
+    for t, k in kept.items():
+        three[t[:2]].append(k)
+    share = lambda k, ds: max(k - [0.0, *ds][min(k, 3)], 0)
+    mass = lambda ks, ds: sum(ds[min(k, 3) - 1] for k in ks)
+
+    def chance(u, x, y):
+        p = 1 / (v + 1)
+        if not n:
+            return p
+        p = share(of_word.get(y, 0), d1) / len(pairs) + mass(of_word.values(), d1) / len(pairs) * p
+        total = starts if x == "<s>" else sum(two[x])
+        if total:
+            p = share(adjusted.get((x, y), 0), d2) / total + mass(two[x], d2) / total * p
+        if pairs.get((u, x), 0) > 1:
+            p = share(kept.get((u, x, y), 0), d3) / pairs[u, x] + mass(three[u, x], d3) / pairs[u, x] * p
+        return p
+
+    if asked is not None:
+        return chance(*asked)
     out = []
     for t in texts:
-        w = toks(t)
-        base = sum(math.log10((c[x] + 1) / (n + 1 * (v + 1))) for x in w)
-        score = 0.0
-        for h, x in zip(["<s>", *w[:-1]], w, strict=True):
-            low = (cut(before.get(x, 0), dc) / total if total else 0.0) + mass0 / (v + 1)
-            hc = starts if h == "<s>" else c[h]
-            p = cut(pairs.get((h, x), 0), d) / hc + sum(d[r - 1] * k for r, k in after[h].items()) / hc * low if hc else low
-            score += math.log10(p)
-        out.append((len(w), sum(c[x] > 0 for x in w), n, base, score))
+        w = [None, "<s>", *toks(t)]
+        base = sum(math.log10((c[x] + 1) / (n + 1 * (v + 1))) for x in w[2:])
+        score = sum(math.log10(chance(*x)) for x in zip(w, w[1:], w[2:], strict=False))
+        out.append((len(w) - 2, sum(c[x] > 0 for x in w[2:]), n, base, score))
     return out
 
 
+def test_lm_probabilities_sum_to_one():
+    """Over the vocabulary and one unknown word, after any history."""
+    train = ["a b a b c", "a b c", "b a b", "c c a b a", ""]
+    for u, x in ((None, "<s>"), ("<s>", b"a"), (b"a", b"b"), (b"b", b"a"), (b"c", b"c"), (b"c", b"zz"), (b"zz", b"a")):
+        assert abs(sum(reference_lm(train, [], (u, x, y)) for y in (b"a", b"b", b"c", None, b"zz")) - 1) < 1e-9, (u, x)
+
+
 def test_lm_equals_dictionaries(spark):
     got = {r["doc_id"]: r for r in catalogue.op9_lm_scoring(spark, "/root/testdata/sf0.001").collect()}
     docs = spark.read.parquet("/root/testdata/sf0.001/documents.parquet").collect()
@@ -243,7 +269,7 @@ def test_lm_equals_dictionaries(spark):
 def test_lm_in_many_buckets_and_odd_rows(spark):
     frame = odd(spark)
     model = lm_scoring.fit(frame, chars_per_bucket=5000)
-    assert model.pair_buckets > 10
+    assert model.buckets > 10
     got = sorted(((r["doc_id"], r["n_tokens"], r["n_known"], r["base_score"], r["score"]) for r in lm_scoring.score(frame, model).collect()), key=repr)
     texts = [r[1] for r in ODD]
     want = sorted(((r[0], *x[:2], *x[3:]) for r, x in zip(ODD, reference_lm(texts, texts), strict=True)), key=repr)
@@ -254,7 +280,7 @@ def test_lm_in_many_buckets_and_odd_rows(spark):
     assert lm_scoring.score(frame.limit(0), none).count() == 0
 
 
-def test_packed_rows_round_trip():
+def test_packed_rows_round_trip(tmp_path):
     rng = np.random.default_rng(1)
     keys = np.unique(rng.integers(0, 2**63, 5000).astype(np.uint64) * np.uint64(2))
     counts = rng.integers(1, 10**6, len(keys))
@@ -262,6 +288,14 @@ def test_packed_rows_round_trip():
     for n in (0, 1, len(keys)):
         back = lm_scoring.unpacked(lm_scoring.packed(keys[:n], counts[:n], counts[:n] // 2), 2)
         assert (back[0] == keys[:n]).all() and (back[1] == counts[:n]).all() and (back[2] == counts[:n] // 2).all()
+    for some in (keys, keys[:3], np.arange(5000, dtype=np.uint64) * np.uint64(3_000_000), keys[:0]):
+        arrays = lm_scoring.key_arrays(some, "key")
+        lm_scoring._write(f"{tmp_path}/{len(some)}-{len(arrays)}", arrays)
+        asked = np.unique(np.concatenate((some, some + np.uint64(1), np.array([0, 2**64 - 1], dtype=np.uint64))))
+        got = lm_scoring.find_keys(f"{tmp_path}/{len(some)}-{len(arrays)}", "key", asked)
+        place = {int(k): i for i, k in enumerate(some)}
+        assert got.tolist() == [place.get(int(x), -1) for x in asked]
+        assert (lm_scoring._all_keys(f"{tmp_path}/{len(some)}-{len(arrays)}", "key") == some).all()
     both = lm_scoring.merged([back, back])
     assert both[1][2] == 2**34 and lm_scoring.narrow(both[1]).dtype == np.uint64 and (lm_scoring.narrow(both[1]) == both[1]).all()
     assert lm_scoring.narrow(np.array([1, 255])).dtype == np.uint8
