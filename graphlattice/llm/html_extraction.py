@@ -24,7 +24,9 @@ import json
 import re
 import sys
 from collections import Counter
+from functools import lru_cache
 from urllib.parse import urlsplit
+from zlib import crc32
 
 import numpy as np
 import pyarrow as pa
@@ -49,9 +51,12 @@ BLOCK = frozenset(
 )
 CLOSES_P = BLOCK - {"td", "th", "tr", "tbody", "thead", "tfoot", "html", "body"}
 NOT_MAIN = frozenset("nav header footer aside form script style head title noscript button template iframe svg textarea select menu dialog object".split())
-NOT_MAIN_NAME = re.compile(
-    r"(?:^|[\s_-])(?:ads?|adverts?|advertisement|advertising|sponsor(?:ed)?|promo(?:tion)?|banner|cookies?|consent|gdpr|notice|notification|alert|popup|modal|overlay|newsletter|subscribe|signup|nav|navbar|navigation|menu|menubar|breadcrumbs?|sidebar|side-bar|rail|widget|related|recommended|share|sharing|social|comments?|commentlist|respond|disqus|replies|footer|foot|copyright|header|masthead|topbar|skip-link|pagination|pager|toolbar|search|login)(?:$|[\s_-]|\d)",
-    re.I,
+# words of class names and ids that name what is not main text, and words that say nothing beside them
+ASIDE = frozenset(
+    "ad ads advert adverts advertisement advertising sponsor sponsored promo promotion banner cookie cookies consent gdpr notice notification alert popup modal overlay newsletter subscribe signup nav navbar navigation menu menubar breadcrumb breadcrumbs sidebar rail widget related recommended share sharing social comment comments commentlist respond disqus replies footer foot copyright header masthead topbar pagination pager toolbar search login".split()
+)
+NEUTRAL = frozenset(
+    "area bar block body bottom box button buttons center class col column container content fixed form global grid group head icon icons id inner item items js left light link links list main mobile module outer page panel post posts primary right row secondary section sections side site skip slot small stories sticky text title top unit user users wide wrap wrapper".split()
 )
 NOT_MAIN_ROLE = frozenset("navigation banner contentinfo complementary search form dialog alert alertdialog menu menubar toolbar".split())
 TEXTUAL = frozenset("p h1 h2 h3 h4 h5 h6 li blockquote pre td th dd dt b i em strong a br figcaption".split())
@@ -63,12 +68,14 @@ _ATTRIBUTE = re.compile(r"([^\s=/>\"']+)(?:\s*=\s*(?:\"([^\"]*)\"|'([^']*)'|([^\
 
 
 class Node:
-    __slots__ = ("tag", "names", "main", "children", "text", "parent")
+    __slots__ = ("tag", "names", "main", "children", "text", "parent", "place", "mark", "prose", "held", "path", "tagged")
 
     def __init__(self, tag: str, names: str = "", main: bool = True, parent: Node | None = None):
         self.tag, self.names, self.main, self.parent = tag, names, main, parent
         self.children: list[Node | str] = []
-        self.text: str | None = None  # filled by visible()
+        self.text: str | None = None  # filled by text_of()
+        # a hash of the tags from the top down to here; the other attributes are filled by survey()
+        self.place: int = crc32(tag.encode(), parent.place) if parent is not None else 0
 
 
 def _names(tag: str, raw: str) -> tuple[str, bool]:
@@ -86,14 +93,26 @@ def _names(tag: str, raw: str) -> tuple[str, bool]:
         elif key == "style" and re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", value, re.I):
             main = False
     joined = " ".join(names)
-    if joined and tag not in ("html", "body", "article", "main") and NOT_MAIN_NAME.search(joined):
+    if main and joined and tag not in ("html", "body", "article", "main") and any(_aside(token) for token in joined.split()):
         main = False
     return joined, main
 
 
+_PART = re.compile(r"[A-Z]+(?![a-z])|[A-Z]?[a-z]+")
+
+
+@lru_cache(maxsize=100_000)
+def _aside(token: str) -> bool:
+    """Whether a class or id names what is not main text: a word of ASIDE, alone or beside words that say nothing.  A word
+    of another kind beside it (related-work, share-prices) makes it the name of something else."""
+    parts = [p.lower() for p in _PART.findall(token)]
+    return any(p in ASIDE for p in parts) and all(p in ASIDE or p in NEUTRAL for p in parts)
+
+
 def parse(page: str) -> Node:
     root = Node("#root")
     at, here, n = 0, root, len(page)
+    opened: Counter[str] = Counter()  # how often a tag was opened: an end tag of one that never was closes nothing
     while at < n:
         m = _TOKEN.match(page, at)
         at = m.end()
@@ -105,6 +124,8 @@ def parse(page: str) -> Node:
             continue
         tag = tag.lower()
         if m[1]:
+            if not opened[tag]:
+                continue
             up = here
             while up is not root and up.tag != tag:
                 if up.tag in ("article", "main", "body", "table") and tag not in BLOCK:
@@ -113,6 +134,7 @@ def parse(page: str) -> Node:
                 up = up.parent
             if up is not root:
                 here = up.parent
+                opened[tag] -= 1
             continue
         if tag in CLOSES_P:
             up = here
@@ -137,17 +159,18 @@ def parse(page: str) -> Node:
             node.main = False
             at = end.end() if end else n
             continue
+        opened[tag] += 1
         here = node
     return root
 
 
-def _pieces(node: Node, out: list[str], skip: frozenset[tuple[str, str]], places: frozenset[str] = frozenset()) -> None:
+def _pieces(node: Node, out: list[str], skip: frozenset[tuple[int, str]], places: frozenset[int] = frozenset()) -> None:
     """Text of a node with a line feed (\\x00) at block edges; set-aside nodes and template phrases are left out."""
     for c in node.children:
         if isinstance(c, str):
             out.append(c)
         elif c.main:
-            if skip and c.tag not in TEXTUAL and (place := _tags(c)) in places and (place, text_of(c)) in skip and _phrase(c):
+            if skip and c.place in places and c.tag not in TEXTUAL and (c.place, text_of(c)) in skip and _phrase(c):
                 continue
             if c.tag == "br":
                 out.append(" ")
@@ -168,7 +191,7 @@ def _holds_prose(node: Node) -> bool:
     return any(c.tag in PROSE or _holds_prose(c) for c in elements(node))
 
 
-def text_of(node: Node, skip: frozenset[tuple[str, str]] = frozenset()) -> str:
+def text_of(node: Node, skip: frozenset[tuple[int, str]] = frozenset()) -> str:
     if node.text is not None and not skip:
         return node.text
     out: list[str] = []
@@ -297,79 +320,100 @@ def _step(node: Node) -> tuple[str, str]:
     return node.tag, _NUMBER.sub("#", " ".join(node.names.split()))
 
 
-def path_of(node: Node) -> tuple[tuple[str, str], ...]:
-    steps = []
-    while node.parent is not None:
-        steps.append(_step(node))
-        node = node.parent
-    return tuple(reversed(steps))
-
-
-def _in_main(node: Node) -> bool:
-    while node is not None:
-        if not node.main:
-            return False
-        node = node.parent
-    return True
-
-
-def _tags(node: Node) -> str:
-    return "/".join(tag for tag, _ in path_of(node))
+_PRIME, _BASE = (1 << 61) - 1, 1_000_003_001
+_SPACES = re.compile(r"\s+")
+
+
+def survey(root: Node, paths: dict[tuple[int, tuple[str, str]], int]) -> None:
+    """Fill in, for all elements: ``mark``, a hash and the length of the main text (white space of a piece as one space);
+    ``prose``, whether it holds a paragraph, heading, list item or cell; ``held``, whether it and all above it may hold main text;
+    ``tagged``, whether an article or main element lies above; ``path``, the number of its steps from the top.  Every element
+    is looked at once, however deep it lies."""
+    order = [root]
+    root.held, root.path, root.tagged = root.main, 0, False
+    for node in order:
+        for c in elements(node):
+            c.held, c.tagged = c.main and node.held, node.tagged or node.tag in ("article", "main")
+            c.path = paths.setdefault((node.path, _step(c)), len(paths) + 1)
+            order.append(c)
+    for node in reversed(order):
+        h, n, node.prose = 0, 0, False
+        for c in node.children:
+            if isinstance(c, str):
+                piece = _SPACES.sub(" ", c)
+                if not piece or piece == " " and not n:
+                    continue
+                own, size = hash(piece) % _PRIME, len(piece)
+            else:
+                node.prose = node.prose or c.prose or c.tag in PROSE
+                if not c.main or not c.mark[1]:
+                    continue
+                own, size = c.mark
+            h, n = (h * pow(_BASE, size, _PRIME) + own) % _PRIME, n + size
+        node.mark = h, n
 
 
 def induce(pages: list[str]) -> dict:
     """The wrapper of a host from a few of its pages: {"path": ..., "steps": [...], "article": ..., "constant": [...]}.
 
     The steps are tags and names; a name is null where the pages' matched elements differ in it.  A constant is the
-    place, as tags, and the text of an element that is the same on all the pages.
+    place, as a hash of tags, and the text of an element that is the same on all the pages.
     """
     pages = list(dict.fromkeys(p for p in pages if p))
     if len(pages) < 2:
         return {}
     sys.setrecursionlimit(max(sys.getrecursionlimit(), DEEPEST))
     trees = [parse(p) for p in pages]
-    varying: Counter[tuple] = Counter()
+    paths: dict[tuple[int, tuple[str, str]], int] = {}
+    for tree in trees:
+        survey(tree, paths)
+    varying: Counter[int] = Counter()
     loose: set[tuple[str, str]] = set()
     tagged = 0
     constant: Counter[Node] = Counter()
     for k in range(1, len(trees)):
         seen = set()
-        matched = match_trees(trees[0], trees[k])
-        loose |= {_step(x) for x, y in matched if _step(x) != _step(y)}
-        for x, y in matched:
-            if not x.main or x.tag == "#root" or not _in_main(x):
+        for x, y in match_trees(trees[0], trees[k]):
+            one, two = _step(x), _step(y)
+            if one != two:
+                loose.add(one)
+            if not x.held or x.tag == "#root":
                 continue
-            a, b = text_of(x), text_of(y)
-            if a and a == b:
-                if _phrase(x):
+            if x.mark == y.mark and x.mark[1]:
+                if x.tag not in TEXTUAL and not x.prose:
                     seen.add(x)
-            elif a or b:
-                mass = min(len(a), len(b)) + 1
-                varying[path_of(x)] += mass
-                if x.tag in ("article", "main") and not any(p.tag in ("article", "main") for p in _parents(x)):
+            elif x.mark[1] or y.mark[1]:
+                mass = min(x.mark[1], y.mark[1]) + 1
+                varying[x.path] += mass
+                if x.tag in ("article", "main") and not x.tagged:
                     tagged += mass
         constant.update(seen)
     if not varying:
         return {}
     total = max(varying.values())
-    below: dict[tuple, list[tuple]] = {}
+    step_of = {number: key for key, number in paths.items()}
+    below: dict[int, list[int]] = {}
     for p in varying:
-        below.setdefault(p[:-1], []).append(p)
+        below.setdefault(step_of[p][0], []).append(p)
     # down to the deepest path that still holds nearly all of the varying text, never past paragraphs beside it
-    path = ()
+    path, steps = 0, []
     while True:
         onward = below.get(path, ())
         step = max(onward, key=lambda p: varying[p], default=None)
-        if step is None or varying[step] < 0.9 * total or step[-1][0] in TEXTUAL or any(p[-1][0] in PROSE for p in onward):
+        if step is None or varying[step] < 0.9 * total or step_of[step][1][0] in TEXTUAL or any(step_of[p][1][0] in PROSE for p in onward):
             break
         path = step
-    if not path:
+        steps.append(step_of[step][1])
+    if not steps:
         return {}
+    everywhere = {x for x, n in constant.items() if n == len(trees) - 1}
+    # what lies in a constant element goes with it, but the path may lead into one
+    outer = [x for x in everywhere if x.parent not in everywhere or x.path == path]
     return {
-        "path": "/".join(tag for tag, _ in path),
-        "steps": [[tag, None if (tag, names) in loose else names] for tag, names in path],
-        "article": path[-1][0] in ("html", "body") and 2 * tagged >= total,
-        "constant": sorted({(_tags(x), text_of(x)) for x, n in constant.items() if n == len(trees) - 1}),
+        "path": "/".join(tag for tag, _ in steps),
+        "steps": [[tag, None if (tag, names) in loose else names] for tag, names in steps],
+        "article": steps[-1][0] in ("html", "body") and 2 * tagged >= total,
+        "constant": sorted({(x.place, text_of(x)) for x in outer if text_of(x)}),
     }
 
 
@@ -396,33 +440,37 @@ def extract(page: str | None, wrapper: dict | None = None) -> str:
     root = parse(page)
     skip = frozenset((place, text) for place, text in (wrapper or {}).get("constant", ()))
     if wrapper and wrapper.get("steps") and not wrapper.get("article"):
-        text = " ".join(t for t in (text_of(n, skip) for n in _by_path(root, wrapper["steps"])) if t)
+        slots = [n for n in _by_path(root, wrapper["steps"]) if (n.place, text_of(n)) not in skip]
+        text = " ".join(t for t in (text_of(n, skip) for n in slots) if t)
         if text:
             return text
     # no wrapper for this page: its own article or main element
     nodes = [n for n in _walk(root) if n.tag == "article"] or [n for n in _walk(root) if n.tag == "main"]
-    nodes = [n for n in nodes if not any(p in nodes for p in _parents(n))]
+    inside = set(nodes)
+    nodes = [n for n in nodes if not _under(n, inside)]
     if not nodes:
         nodes = [_densest(root)]
     return " ".join(t for t in (text_of(n, skip) for n in nodes) if t)
 
 
-def _parents(node: Node) -> list[Node]:
-    out = []
+def _under(node: Node, others: set[Node]) -> bool:
     while node.parent is not None:
         node = node.parent
-        out.append(node)
-    return out
+        if node in others:
+            return True
+    return False
 
 
 def _densest(root: Node) -> Node:
     """The deepest element that holds at least nine tenths of the page's main text."""
-    here, total = root, len(text_of(root))
-    while True:
-        step = next((c for c in elements(here) if c.main and c.tag not in TEXTUAL and len(text_of(c)) >= 0.9 * total), None)
-        if step is None or not total:
-            return here
+    survey(root, {})
+    here, total = root, root.mark[1]
+    while total:
+        step = next((c for c in elements(here) if c.main and c.tag not in TEXTUAL and c.mark[1] >= 0.9 * total), None)
+        if step is None:
+            break
         here = step
+    return here
 
 
 def host_of(url: str | None) -> str:

@@ -143,3 +143,44 @@ def test_template_after_a_varying_number_of_paragraphs_is_dropped():
         wrapper = h.induce(pages)
         for k, p in enumerate(pages):
             assert h.extract(p, wrapper) == " ".join(f"page {k} paragraph {j}" for j in range(15 + 9 * k))
+
+
+def test_names_that_only_sound_like_asides_are_kept():
+    page = """<html><body><article class="post"><h1>Report {0}</h1><p>lead {0}</p><div class="related-work"><p>earlier work {0}</p></div>
+    <div class="share-prices"><p>prices rose {0}</p></div><section id="alert-systems"><p>sirens {0}</p></section><div class="searchlight"><p>beam {0}</p></div>
+    <div class="share-buttons"><p>tweet {0}</p></div><div id="siteFooter"><p>imprint {0}</p></div><div class="comment-list"><p>reader {0}</p></div><div class="AD"><p>buy {0}</p></div></article></body></html>"""
+    pages = [page.format(k) for k in range(5)]
+    for wrapper in (h.induce(pages), None):
+        for k, p in enumerate(pages):
+            assert h.extract(p, wrapper) == f"Report {k} lead {k} earlier work {k} prices rose {k} sirens {k} beam {k}"
+
+
+def test_deep_and_long_pages_take_time_in_proportion():
+    import time
+
+    deep = [f"<html><body><article><p>start {k}</p>" + "<div>" * 20_000 + f"low {k}" + "</div>" * 20_000 + "</article></body></html>" for k in range(3)]
+    at = time.perf_counter()
+    wrapper = h.induce(deep)
+    assert [h.extract(p, wrapper) for p in deep] == [f"start {k} low {k}" for k in range(3)]
+    assert [h.extract(p) for p in deep] == [f"start {k} low {k}" for k in range(3)]
+    stray = "<div>" * 20_000 + "</span>" * 20_000 + "end"
+    assert h.extract(stray) == "end"
+    long = "<html><body><article>" + "<p>word word word</p>" * 100_000 + "</article></body></html>"
+    assert len(h.extract(long)) == 100_000 * 15 - 1
+    assert time.perf_counter() - at < 60
+
+
+def test_pages_by_alignment_alone():
+    """Pages without any telling tag or name: constant parts go, varying ones stay, whatever lies between."""
+    rng = random.Random(6)
+    top = "<div><div><span>Daily</span><span>Home</span><span>World</span></div></div>"
+    end = "<div><span>All rights kept by the paper</span></div>"
+    pages, want = [], []
+    for k in range(6):
+        blocks = [" ".join(rng.choice("alpha beta gamma delta".split()) for _ in range(rng.randint(5, 40))) + f" {k}.{j}" for j in range(rng.randint(3, 9))]
+        pages.append(f"<html><body>{top}<div><div>" + "".join(f"<p>{b}</p>" for b in blocks) + f"</div></div>{end}</body></html>")
+        want.append(" ".join(blocks))
+    wrapper = h.induce(pages)
+    assert [h.extract(p, wrapper) for p in pages] == want
+    pairs = h.match_trees(h.parse(pages[0]), h.parse(pages[1]))
+    assert len(pairs) == size_by_hand(h.parse(pages[0]), h.parse(pages[1]))
