@@ -2,17 +2,20 @@
 
 from __future__ import annotations
 
+import json
 import time
 
+import pandas as pd
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..model import GraphDb
+from ..shipping import ship
 from ..storage import cut
 from ..taxonomy import Taxonomy, sendable
 from . import growth
 from .class_first import NONE, RunStats, global_label_support, mine as class_first, render
-from .walkcode import canonical, edges_of, labels_of, smallest_code
+from .walkcode import automorphisms, edges_of, labels_of, smallest_code
 
 MAX_PATTERNS = 500_000
 
@@ -44,17 +47,41 @@ def _generalised_vertices(db: GraphDb, tax: Taxonomy, m: int) -> DataFrame:
     return db.vertices.join(sendable(tax, up), "label").select("graph_id", "vid", F.col("anc").alias("mine"), F.col("label").alias("orig"))
 
 
-def overgeneral_codes(found: dict[tuple, int], parents: dict[int, list[int]]) -> set[tuple]:
-    """Codes with a one-label specialisation of equal support, by generalising every code once."""
-    out = set()
-    for code, n in found.items():
-        labels, edges = labels_of(code), tuple(edges_of(code))
-        for k, label in enumerate(labels):
-            for p in parents.get(label, ()):
-                above = smallest_code((*labels[:k], p, *labels[k + 1 :]), edges)
-                if found.get(above) == n:
-                    out.add(above)
-    return out
+#: Up to so many codes the over-general are told on the driver.
+FEW_CODES = 5_000
+
+
+def _above(code: tuple, parents: dict[int, list[int]]):
+    """The codes with one label generalised by one step."""
+    labels, edges = labels_of(code), tuple(edges_of(code))
+    for k, label in enumerate(labels):
+        for p in parents.get(label, ()):
+            yield smallest_code((*labels[:k], p, *labels[k + 1 :]), edges)
+
+
+def overgeneral_codes(found: dict[tuple, int], parents: dict[int, list[int]], spark=None) -> set[tuple]:
+    """Codes with a one-label specialisation of equal support, by generalising every code once; many of them on the workers."""
+    if spark is None or len(found) <= FEW_CODES:
+        return {above for code, n in found.items() for above in _above(code, parents) if found.get(above) == n}
+    ship(spark)
+    held = spark.sparkContext.broadcast(parents)
+    table = spark.createDataFrame([(_text(c), n) for c, n in found.items()], "code string, n long")
+
+    def run(frames):
+        for frame in frames:
+            rows = [(_text(a), n) for c, n in zip(frame["code"], frame["n"], strict=True) for a in _above(_parsed(c), held.value)]
+            yield pd.DataFrame(rows, columns=["code", "n"])
+
+    general = table.repartition(max(8, len(found) // FEW_CODES)).mapInPandas(run, "code string, n long").distinct()
+    return {_parsed(r["code"]) for r in table.join(general, ["code", "n"], "left_semi").select("code").collect()}  # at most the codes
+
+
+def _text(code: tuple) -> str:
+    return json.dumps(code, separators=(",", ":"))
+
+
+def _parsed(text: str) -> tuple:
+    return tuple((i, j, li, tuple(e), lj) for i, j, li, e, lj in json.loads(text))
 
 
 def naive(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None, row_budget: int | None = None) -> tuple[DataFrame, RunStats]:
@@ -65,7 +92,8 @@ def naive(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None,
     levels, stats = growth.mine(growth.half_edges(cut(_generalised_vertices(db, tax, m), "generalised"), db.edges, db.directed), m, max_edges, max_classes=MAX_PATTERNS, row_budget=row_budget)
     found = {c: level.counts[cid] for level in levels for cid, c in level.codes.items()}
     tests = sum(level.embeddings.count() for level in levels)
-    kept = {c: n for c, n in found.items() if c not in overgeneral_codes(found, tax.local_parents())}
+    gone = overgeneral_codes(found, tax.local_parents(), tax.spark)
+    kept = {c: n for c, n in found.items() if c not in gone}
     patterns = cut(_patterns(kept, tax, db.n_graphs), "patterns")
     run = RunStats("naive", {"vectors": len(found), "iso_tests": tests, "scans": stats.scans, "budget_exceeded": stats.budget_exceeded, "pattern_count": patterns.count()})
     run.add(overgeneral=len(found) - len(kept), total_s=time.perf_counter() - at)
@@ -89,20 +117,6 @@ def plain(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None)
 # -- level-join -----------------------------------------------------------------------------------------
 
 
-def _sub_patterns(code: tuple) -> list[tuple]:
-    """Canonical codes of the connected patterns with one edge less."""
-    labels, edges = labels_of(code), edges_of(code)
-    out = []
-    for k in range(len(edges)):
-        rest = edges[:k] + edges[k + 1 :]
-        used = sorted({x for i, j, *_ in rest for x in (i, j)})
-        if not rest or not _connected(used, rest):
-            continue
-        place = {v: n for n, v in enumerate(used)}
-        out.append(smallest_code(tuple(labels[v] for v in used), tuple((place[i], place[j], el, d) for i, j, el, d in rest)))
-    return out
-
-
 def _connected(used, edges) -> bool:
     seen, todo = {used[0]}, [used[0]]
     while todo:
@@ -115,38 +129,136 @@ def _connected(used, edges) -> bool:
     return len(seen) == len(used)
 
 
-def _joined_candidates(frequent: list[tuple], triples: set[tuple]) -> dict[tuple, tuple]:
-    """Candidates with one edge more: {code: (parent, step)}.
+def _without_one(code: tuple):
+    """(edge, labels, edges, vertices) for each edge whose removal leaves a connected part: that part and its vertices."""
+    labels, edges = labels_of(code), edges_of(code)
+    for k, edge in enumerate(edges):
+        rest = edges[:k] + edges[k + 1 :]
+        used = sorted({x for i, j, *_ in rest for x in (i, j)})
+        if rest and _connected(used, rest):
+            place = {v: n for n, v in enumerate(used)}
+            yield edge, tuple(labels[v] for v in used), tuple((place[i], place[j], el, d) for i, j, el, d in rest), used
+        elif not rest:
+            for v in dict.fromkeys(edge[:2]):
+                yield edge, (labels[v],), (), [v]
+
 
-    Joining two patterns that share all but one edge adds to the first the one edge in which the second differs; the
-    candidate is kept if all its connected patterns with an edge less are frequent.
-    """
-    known = set(frequent)
-    by_label: dict[int, list[tuple]] = {}
-    for vl, e, dl in triples:
-        by_label.setdefault(vl, []).append((e, dl))
-    out: dict[tuple, tuple] = {}
-    refused: set[tuple] = set()
-    for code in frequent:
-        labels = labels_of(code)
-        present = {(i, j, el, d) if d else (min(i, j), max(i, j), el, 0) for i, j, el, d in edges_of(code)}
-        for i, label in enumerate(labels):
-            for e, dl in by_label.get(label, ()):
-                ends = [len(labels)] + [j for j, x in enumerate(labels) if x == dl and j != i]
-                for j in ends:
-                    shape = (i, j, e[1], 1) if e[0] == 1 else (j, i, e[1], 1) if e[0] == 2 else (min(i, j), max(i, j), e[1], 0)
-                    if shape in present:
-                        continue
-                    grown = canonical((*code, (i, j, label, e, dl)))
-                    if grown in out or grown in refused:
-                        continue
-                    if all(s in known for s in _sub_patterns(grown)):
-                        out[grown] = (code, (i, j, label, e, dl))
-                    else:
-                        refused.add(grown)
+def _ordered(labels: tuple, edges: tuple) -> tuple[tuple, list[int]]:
+    """The canonical code of a graph, and which of its vertices stands at each position of the code."""
+    if not edges:
+        return ((0, 0, labels[0], (0, 0), labels[0]),), [0]  # a vertex alone
+    code = smallest_code(labels, edges)
+    want_labels, want = labels_of(code), {_shape(*e) for e in edges_of(code)}
+
+    def grow(image: list[int]) -> list[int] | None:
+        k = len(image)
+        if k == len(labels):
+            return image
+        for x in range(len(labels)):
+            if x in image or labels[x] != want_labels[k]:
+                continue
+            back = {v: p for p, v in enumerate([*image, x])}
+            if all(_shape(back[i], back[j], el, d) in want for i, j, el, d in edges if x in (i, j) and i in back and j in back) and (got := grow([*image, x])):
+                return got
+        return None
+
+    return code, grow([])
+
+
+def _shape(i: int, j: int, el: int, d: int) -> tuple:
+    return (i, j, el, 1) if d else (min(i, j), max(i, j), el, 0)
+
+
+def _cores(code: tuple) -> set[tuple[str, str]]:
+    """(core, attachment) of a pattern: what is left without one edge, and that edge in terms of the core's positions, -1
+    and its label standing for a vertex that the core lacks; under every symmetry of the core."""
+    labels = labels_of(code)
+    out = set()
+    for (i, j, el, d), part_labels, part_edges, used in _without_one(code):
+        core, order = _ordered(part_labels, part_edges)
+        position = {used[v]: k for k, v in enumerate(order)}
+        new = next((labels[v] for v in (i, j) if v not in position), -1)
+        for perm in automorphisms(core) if part_edges else [(0,)]:
+            spot = {v: perm[k] for v, k in position.items()}
+            out.add((_text(core), json.dumps([*_shape(spot.get(i, -1), spot.get(j, -1), el, d), new])))
     return out
 
 
+def _united(core: tuple, one: list, two: list) -> set[tuple]:
+    """The patterns that a core and two attachments make: vertices that both add are different ones, or the same."""
+    alone = core[0][0] == core[0][1]
+    labels, edges = ([core[0][2]], []) if alone else (list(labels_of(core)), list(edges_of(core)))
+    n, out = len(labels), set()
+
+    def edge(a, vertex):
+        i, j, el, d = a[:4]
+        return _shape(vertex if i < 0 else i, vertex if j < 0 else j, el, d)
+
+    fresh = [a[4] >= 0 for a in (one, two)]
+    for second in ([n, n + 1] if all(fresh) and one[4] == two[4] else [n + 1] if all(fresh) else [n]):
+        more = [one[4]] if fresh[0] else []
+        if fresh[1] and second == n + len(more):
+            more.append(two[4])
+        whole = {_shape(*e) for e in edges} | {edge(one, n), edge(two, second)}
+        if len(whole) == len(edges) + 2:
+            out.add(smallest_code((*labels, *more), tuple(sorted(whole))))
+    return out
+
+
+def _grown_from(code: tuple) -> tuple[list[str], tuple]:
+    """All patterns with an edge less, and how the first of them grows to this one: (parent, position, position reached, fresh,
+    direction, edge label, its end's labels, the place of each vertex of this code in parent and new vertex)."""
+    labels = labels_of(code)
+    parents, best = [], None
+    for (i, j, el, d), part_labels, part_edges, used in _without_one(code):
+        parent, order = _ordered(part_labels, part_edges)
+        parents.append(_text(parent))
+        if best is None or parents[-1] < best[0]:
+            spot = {used[v]: k for k, v in enumerate(order)}
+            a, b, way = (i, j, 1 if d else 0) if i in spot else (j, i, 2 if d else 0)
+            fresh = b not in spot
+            spot.setdefault(b, len(order))
+            best = (parents[-1], spot[a], spot[b], fresh, way, el, labels[a], labels[b], [spot[v] for v in range(len(labels))])
+    return parents, best
+
+
+def joined_candidates(spark, frequent: list[tuple], limit: int = MAX_PATTERNS) -> dict[tuple, tuple]:
+    """Candidates with one edge more: {code: (parent code, position, reached, fresh, direction, edge label, labels, places)}.
+
+    The level's table is joined with itself on the core that two patterns share; a candidate is kept if all its connected
+    patterns with an edge less are in the level.  Codes stay on the workers until they have passed.
+    """
+    ship(spark)
+    level = spark.createDataFrame([(_text(c),) for c in frequent], "code string").repartition(max(8, len(frequent) // 1000))
+
+    def cores(frames):
+        for frame in frames:
+            yield pd.DataFrame(sorted({x for c in frame["code"] for x in _cores(_parsed(c))}), columns=["core", "attach"])
+
+    def unite(frames):
+        for frame in frames:
+            made = {c for core, a, b in zip(frame["core"], frame["attach"], frame["other"], strict=True) for c in _united(_parsed(core), json.loads(a), json.loads(b))}
+            yield pd.DataFrame({"code": sorted(map(_text, made))}, dtype=object)
+
+    def subs(frames):
+        for frame in frames:
+            yield pd.DataFrame([(c, s) for c in frame["code"] for s in set(_grown_from(_parsed(c))[0])], columns=["code", "sub"])
+
+    def plans(frames):
+        for frame in frames:
+            yield pd.DataFrame([(c, *_grown_from(_parsed(c))[1]) for c in frame["code"]], columns=["code", "parent", "pos", "to", "fresh", "dir", "elabel", "vl", "dl", "place"])
+
+    attached = cut(level.mapInPandas(cores, "core string, attach string").distinct(), "join-cores")
+    pairs = attached.join(attached.select("core", F.col("attach").alias("other")), "core").where("attach <= other")
+    made = cut(pairs.mapInPandas(unite, "code string").distinct(), "join-made")
+    needed = made.mapInPandas(subs, "code string, sub string")
+    missing = needed.join(level.withColumnRenamed("code", "sub"), "sub", "left_anti").select("code").distinct()
+    rows = made.join(missing, "code", "left_anti").mapInPandas(plans, "code string, parent string, pos int, to int, fresh boolean, dir int, elabel int, vl int, dl int, place array<int>").limit(limit + 1).collect()
+    if len(rows) > limit:
+        raise RuntimeError(f"more than {limit} candidates in one level; raise the threshold")
+    return {_parsed(r["code"]): (_parsed(r["parent"]), *r[2:]) for r in rows}
+
+
 def join_levels(vertices: DataFrame, db: GraphDb, m: int, max_edges: int | None, row_budget: int | None = None, on_level=None):
     """Levels made bottom-up by candidate joins; vertices may carry several labels (column mine)."""
     spark = vertices.sparkSession
@@ -154,8 +266,6 @@ def join_levels(vertices: DataFrame, db: GraphDb, m: int, max_edges: int | None,
     stats = growth.GrowthStats(scans=1)
     half, rows = growth.pruned(half, m, MAX_PATTERNS)
     level = growth.seeds(half, rows, stats)
-    triples = {(c[0][2], c[0][3], c[0][4]) for c in level.codes.values()}
-    triples |= {(dl, ({0: 0, 1: 2, 2: 1}[e[0]], e[1]), vl) for vl, e, dl in triples}
     levels = []
     while level is not None and level.codes:
         levels.append(level)
@@ -165,18 +275,14 @@ def join_levels(vertices: DataFrame, db: GraphDb, m: int, max_edges: int | None,
         if max_edges is not None and level.n_edges >= max_edges:
             break
         number = {c: cid for cid, c in level.codes.items()}
-        candidates = _joined_candidates(sorted(level.codes.values()), triples)
+        candidates = joined_candidates(spark, sorted(level.codes.values()))
         stats.candidates += len(candidates)
         if not candidates:
             break
         first = max(level.codes) + 1
         order = sorted(candidates)
-        rows = []
-        for k, code in enumerate(order):
-            parent, (i, j, _, e, dl) = candidates[code]
-            new = j == len(labels_of(parent))
-            # positions of the candidate's canonical code in terms of parent positions
-            rows.append((first + k, number[parent], i, j, new, e[0], e[1], labels_of(parent)[i], dl, _placement(parent, (i, j, labels_of(parent)[i], e, dl), code)))
+        # places: positions of the candidate's canonical code in terms of parent positions
+        rows = [(first + k, number[parent], *step) for k, (parent, *step) in enumerate(candidates[code] for code in order)]
         asked = F.broadcast(spark.createDataFrame(rows, "new int, cid int, pos int, to int, fresh boolean, dir int, elabel int, vl int, dl int, place array<int>"))
         at = level.embeddings.join(asked, "cid").withColumn("vid", F.element_at("vmap", F.col("pos") + 1))
         edges = half.select("graph_id", "vid", F.col("vlabel").alias("vl"), "eid", "dst", F.col("dlabel").alias("dl"), "dorig", "elabel", "dir")
@@ -205,33 +311,6 @@ def join_levels(vertices: DataFrame, db: GraphDb, m: int, max_edges: int | None,
     return levels, stats
 
 
-def _placement(parent: tuple, step: tuple, code: tuple) -> list[int]:
-    """For each position of the canonical code, the position in parent-plus-step that takes it."""
-    labels, edges = labels_of((*parent, step)), edges_of((*parent, step))
-    want_labels, want = labels_of(code), {(i, j, el, d) if d else (min(i, j), max(i, j), el, 0) for i, j, el, d in edges_of(code)}
-    n = len(labels)
-
-    def grow(image: list[int]) -> list[int] | None:
-        k = len(image)
-        if k == n:
-            return image
-        for x in range(n):
-            if x in image or labels[x] != want_labels[k]:
-                continue
-            new = [*image, x]
-            back = {v: p for p, v in enumerate(new)}
-            ok = True
-            for i, j, el, d in edges:
-                if i in back and j in back and x in (i, j):
-                    e = (back[i], back[j], el, d) if d else (min(back[i], back[j]), max(back[i], back[j]), el, 0)
-                    ok = ok and e in want
-            if ok and (got := grow(new)):
-                return got
-        return None
-
-    return grow([])
-
-
 def level_join(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None, row_budget: int | None = None) -> tuple[DataFrame, RunStats]:
     """Bottom-up and level-wise: joins patterns of size k-1, counts every generalised pattern by itself, and flags
     over-general patterns as soon as their level is known.  Flagged patterns leave the output at once but stay as
@@ -246,7 +325,7 @@ def level_join(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = N
         found = {c: level.counts[cid] for cid, c in level.codes.items()}
         tests[0] += level.embeddings.count()
         tests[1] += len(found)
-        gone = overgeneral_codes(found, parents)
+        gone = overgeneral_codes(found, parents, tax.spark)
         kept.update({c: n for c, n in found.items() if c not in gone})
 
     _, stats = join_levels(cut(_generalised_vertices(db, tax, m), "generalised"), db, m, max_edges, row_budget, on_level)
