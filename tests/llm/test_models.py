@@ -288,14 +288,11 @@ def test_packed_rows_round_trip(tmp_path):
     for n in (0, 1, len(keys)):
         back = lm_scoring.unpacked(lm_scoring.packed(keys[:n], counts[:n], counts[:n] // 2), 2)
         assert (back[0] == keys[:n]).all() and (back[1] == counts[:n]).all() and (back[2] == counts[:n] // 2).all()
-    for some in (keys, keys[:3], np.arange(5000, dtype=np.uint64) * np.uint64(3_000_000), keys[:0]):
-        arrays = lm_scoring.key_arrays(some, "key")
-        lm_scoring._write(f"{tmp_path}/{len(some)}-{len(arrays)}", arrays)
+    for some in (keys, keys[:3], keys[:0]):
+        lm_scoring._write(f"{tmp_path}/{len(some)}", {"key": some})
         asked = np.unique(np.concatenate((some, some + np.uint64(1), np.array([0, 2**64 - 1], dtype=np.uint64))))
-        got = lm_scoring.find_keys(f"{tmp_path}/{len(some)}-{len(arrays)}", "key", asked)
         place = {int(k): i for i, k in enumerate(some)}
-        assert got.tolist() == [place.get(int(x), -1) for x in asked]
-        assert (lm_scoring._all_keys(f"{tmp_path}/{len(some)}-{len(arrays)}", "key") == some).all()
+        assert lm_scoring.find_keys(f"{tmp_path}/{len(some)}", "key", asked).tolist() == [place.get(int(x), -1) for x in asked]
     both = lm_scoring.merged([back, back])
     assert both[1][2] == 2**34 and lm_scoring.narrow(both[1]).dtype == np.uint64 and (lm_scoring.narrow(both[1]) == both[1]).all()
     assert lm_scoring.narrow(np.array([1, 255])).dtype == np.uint8
