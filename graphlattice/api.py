@@ -13,11 +13,15 @@ from .taxonomy import Taxonomy
 def mine(db: GraphDb, tax: Taxonomy, eps: float, method: str = "class_first", check: str | None = None, **options) -> tuple[DataFrame, RunStats]:
     """Frequent patterns of db over tax by the named method, and the run's statistics.
 
-    check: 'fail' or 'drop_vertex' treats vertices without a known label; None trusts the input.
+    check: 'fail', 'drop_vertex' or 'unknown_root' (a root of its own) treats vertices without a known label; None trusts the
+    input.
     """
     if method not in METHODS:
         raise ValueError(f"method must be one of {', '.join(METHODS)}")
-    if check:
+    if check == "unknown_root":
+        tax, vertices = tax.with_unknown(db.vertices)
+        db = GraphDb(vertices, db.edges, db.directed, db.n_graphs, db.name)
+    elif check:
         vertices = tax.validate_over(db.vertices, check)
         edges = db.edges
         for end in ("src", "dst"):

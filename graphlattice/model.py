@@ -45,6 +45,14 @@ def clean_edges(edges: DataFrame, directed: bool) -> DataFrame:
     return edges.distinct()
 
 
+def edge_faults(edges: DataFrame, directed: bool) -> DataFrame:
+    """One row: self-loops, and parallel edges of equal label beyond the first of each, that ``clean_edges`` drops."""
+    ends = ("src", "dst") if directed else (F.least("src", "dst"), F.greatest("src", "dst"))
+    plain = edges.where("src <> dst").groupBy("graph_id", ends[0], ends[1], "elabel").agg(F.count(F.lit(1)).alias("n"))
+    loops = edges.agg(F.count_if(F.col("src") == F.col("dst")).alias("self_loops"))
+    return plain.agg(F.coalesce(F.sum(F.col("n") - 1), F.lit(0)).cast("long").alias("parallel_edges")).crossJoin(F.broadcast(loops))  # one row by one row
+
+
 def profile(db: GraphDb) -> DataFrame:
     """One row: graphs, average vertices and edges, distinct labels, density as the mean of 2E/V^2 per graph."""
     v = db.vertices.groupBy("graph_id").agg(F.count(F.lit(1)).alias("v"))

@@ -9,7 +9,7 @@ from pyspark.sql import functions as F
 
 from .. import measures
 from ..functions import udfs
-from ..model import profile
+from ..model import GraphDb, profile
 from ..operators import baselines, growth, occindex
 from ..operators import patterns as given
 from ..operators.class_first import ALL, Enhancements, global_label_support, mine, mine_classes, mine_groups
@@ -39,7 +39,7 @@ def query(name: str, oracle: str | None = None):
 
 
 def as_text(patterns: DataFrame) -> DataFrame:
-    """(pattern, support_cnt) of one-edge patterns and two-edge chains, in walking order."""
+    """(pattern, support_cnt) of one-edge patterns, two-edge chains in walking order, and pairs of arms out of a middle."""
     at = lambda p: F.element_at("labels", p + 1)
     e0, e1 = F.element_at("edges", 1), F.try_element_at("edges", F.lit(2))
     one = F.when(e0["dir"] > 0, F.concat(at(e0["i"]), F.lit(" > "), at(e0["j"]))).otherwise(
@@ -47,10 +47,19 @@ def as_text(patterns: DataFrame) -> DataFrame:
     )
     forward = F.concat(at(e0["i"]), F.lit(" > "), at(e0["j"]), F.lit(" > "), at(e1["j"]))
     backward = F.concat(at(e1["i"]), F.lit(" > "), at(e1["j"]), F.lit(" > "), at(e0["j"]))
-    two = F.when(e0["j"] == e1["i"], forward).when(e1["j"] == e0["i"], backward).otherwise(F.col("code"))
+    star = F.concat(F.least(at(e0["j"]), at(e1["j"])), F.lit(" < "), at(e0["i"]), F.lit(" > "), F.greatest(at(e0["j"]), at(e1["j"])))
+    two = F.when(e0["j"] == e1["i"], forward).when(e1["j"] == e0["i"], backward).when(e0["i"] == e1["i"], star).otherwise(F.col("code"))
     return patterns.select(F.when(F.col("n_edges") == 1, one).otherwise(two).alias("pattern"), "support_cnt")
 
 
+def chain_text(patterns: DataFrame) -> DataFrame:
+    """(pattern, support_cnt) of directed chains of any length, in walking order."""
+    onward = F.map_from_entries(F.transform("edges", lambda e: F.struct(e["i"], e["j"])))
+    start = F.element_at(F.array_except(F.transform("edges", lambda e: e["i"]), F.transform("edges", lambda e: e["j"])), 1)
+    walk = F.aggregate(F.sequence(F.lit(1), F.col("n_edges")), F.array(start), lambda path, _: F.array_append(path, F.element_at(onward, F.element_at(path, -1))))
+    return patterns.select(F.array_join(F.transform(walk, lambda p: F.element_at("labels", p + 1)), " > ").alias("pattern"), "support_cnt")
+
+
 def _mined(build, eps: float, max_edges: int, method: str = "class_first", **options) -> Query:
     def run(spark: SparkSession, folder: str) -> DataFrame:
         graphs, tax = build(spark, folder)
@@ -83,8 +92,12 @@ def _register_mined() -> None:
     query("exact_1edge_trade", sql.exact_1edge(sql.TRADE, 0.005))(_mined(db.trade_star, 0.005, 1, "exact"))
     query("mined_1edge_dom")(_mined(db.page_dom, 0.5, 1))
     query("mined_2edge_dom")(_mined(db.page_dom, 0.9, 2))
-    query("mined_1edge_lines")(_mined(db.document_lines, 0.3, 1))
-    query("mined_1edge_vectors")(_mined(db.vector_neighbours, 0.3, 1))
+    query("mined_1edge_lines", sql.mined_1edge(sql.LINES, 0.3, False))(_mined(db.document_lines, 0.3, 1))
+    query("mined_1edge_vectors", sql.mined_1edge(sql.VECTORS, 0.3, False))(_mined(db.vector_neighbours, 0.3, 1))
+    query("mined_2edge_trade", sql.mined_2edge_star(sql.TRADE, 0.05))(_mined(db.trade_star, 0.05, 2))
+    query("mined_3edge_dialogue", sql.mined_3edge(sql.DIALOGUE, 0.2))(lambda s, f: chain_text(mine(*db.dialogue_path(s, f), 0.2, max_edges=3)[0]))
+    query("mined_3edge_tag_chain", sql.mined_3edge(sql.TAGS, 0.7))(lambda s, f: chain_text(mine(*db.page_tag_chain(s, f), 0.7, max_edges=3)[0]))
+    query("level_join_3edge_dialogue", sql.mined_3edge(sql.DIALOGUE, 0.2))(lambda s, f: chain_text(baselines.level_join(*db.dialogue_path(s, f), 0.2, 3)[0]))
     for name, build, base, eps, _ in cases:
         if name in ("tag_chain", "dialogue", "session"):
             query(f"overgeneral_1edge_{name}", sql.overgeneral_1edge(base, eps))(_overgeneral(build, eps))
@@ -264,6 +277,16 @@ query("classes_2edge_trade", sql.two_edge_classes_star(sql.TRADE, 0.1))(_two_edg
 query("classes_2edge_history", sql.two_edge_classes_path(sql.HISTORY, 0.1))(_two_edge_shapes(db.customer_history, 0.1))
 
 
+def _relabelled_history(spark, folder):
+    graphs, tax = db.customer_history(spark, folder)
+    roots = most_general(graphs.vertices, tax).select("graph_id", "vid", F.col("root").alias("label"))
+    return GraphDb(roots, graphs.edges, graphs.directed, graphs.n_graphs, "relabelled"), tax
+
+
+# classes of the relabelled database are those of the database itself: both queries have the same SQL
+query("classes_2edge_relabelled_history", sql.two_edge_classes_path(sql.HISTORY, 0.1))(_two_edge_shapes(_relabelled_history, 0.1))
+
+
 @query("occ_index_trade", sql.occurrence_index(sql.TRADE, 0.05))
 def occ_index_trade(spark, folder):
     graphs, tax = db.trade_star(spark, folder)
@@ -273,6 +296,14 @@ def occ_index_trade(spark, folder):
     return entry.join(F.broadcast(tax.labels), F.col("label") == F.col("label_id")).select("pos", F.col("name").alias("label"), "n_occ", "n_graphs")
 
 
+@query("covered_trade", f"SELECT pos, label FROM ({sql.occurrence_index(sql.TRADE, 1e-9)})")
+def covered_trade(spark, folder):
+    """The labels that each position of the one-edge class covers."""
+    graphs, tax = db.trade_star(spark, folder)
+    covered = occindex.covered(mine_classes(graphs, tax, 1, 1).occ, tax)
+    return covered.join(F.broadcast(tax.labels), F.col("label") == F.col("label_id")).select("pos", F.col("name").alias("label"))
+
+
 @query("occ_bitmaps_trade", f"SELECT pos, label, n_occ FROM ({sql.occurrence_index(sql.TRADE, 1e-9)})")
 def occ_bitmaps_trade(spark, folder):
     """Occurrence sets as bitmaps: the bits set equal the occurrences counted."""
@@ -329,10 +360,23 @@ def support_given_patterns(spark, folder):
 
 @query("overgeneral_literal_dialogue", f"{sql.frequent_pairs(sql.DIALOGUE, 0.2)} SELECT f.a || ' > ' || f.b AS pattern, f.n AS support_cnt FROM f JOIN over_ o ON f.a = o.a AND f.b = o.b AND f.n = o.n")
 def overgeneral_literal_dialogue(spark, folder):
-    """Over-general patterns found by comparing patterns with each other, as the definition words it."""
+    """Over-general patterns found by comparing patterns with each other, as the definition words it: the more special one may
+    have further edges (in a path no two vertices do)."""
     graphs, tax = db.dialogue_path(spark, folder)
     frequent, _ = baselines.frequent_generalised(graphs, tax, 0.2, 1)
-    return as_text(given.overgeneral(frequent, tax))
+    return as_text(given.overgeneral(frequent, tax, "one_way"))
+
+
+@query("overgeneral_rules_toy", "SELECT * FROM (VALUES ('both', 0), ('one_way', 3)) t(rule, n_overgeneral)")
+def overgeneral_rules_toy(spark, folder):
+    """Two triangles of one label: three-node chains have the support of the triangle, one edge less.  The literal rule
+    calls them over-general for that, the rule inside a class does not.  A triangle's corners differ in the edge opposite."""
+    tax = Taxonomy.of(spark, {"b": ["a"]})
+    number = {n: x for x, n in tax.local().names.items()}
+    vertices = spark.createDataFrame([(g, v, number["b"]) for g in (1, 2) for v in range(3)], "graph_id long, vid int, label int")
+    edges = spark.createDataFrame([(g, i, j, el) for g in (1, 2) for i, j, el in ((0, 1, 1), (1, 2, 2), (0, 2, 3))], "graph_id long, src int, dst int, elabel int")
+    patterns, _ = mine(GraphDb(vertices, edges, False, 2), tax, 1.0)
+    return spark.createDataFrame([(rule, given.overgeneral(patterns, tax, rule).count()) for rule in ("both", "one_way")], "rule string, n_overgeneral int")
 
 
 @query("gen_sub_iso_graphs", f"""WITH RECURSIVE {sql.DIALOGUE}, {sql._UP} SELECT g AS graph_id, bool_or(u.x = 'human' AND v.x = 'machine') AS matches FROM e JOIN anc u ON u.l = e.a JOIN anc v ON v.l = e.b GROUP BY g""")
@@ -582,10 +626,12 @@ def stream_distinct_events(spark, folder):
     return stream.run_once(stream.distinct_events(stream.events(spark, f"{folder}/events.parquet")).select("event_id"))
 
 
-@query("stream_error_sessions", "SELECT count(DISTINCT user_id) AS n_users FROM events")
+@query("stream_error_sessions", f"""WITH {sql.SESSIONS}, l AS (SELECT user_id, max(session_no) AS last_no FROM (SELECT *, sum(CASE WHEN fresh THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session_no FROM s0) GROUP BY user_id),
+n AS (SELECT *, sum(CASE WHEN fresh THEN 1 ELSE 0 END) OVER (PARTITION BY user_id ORDER BY ts, event_id ROWS UNBOUNDED PRECEDING) AS session_no FROM s0)
+SELECT user_id, count(*) AS n_events, count(*) FILTER (event_type = 'error') AS errors FROM n JOIN l USING (user_id) WHERE session_no = last_no GROUP BY user_id""")
 def stream_error_sessions(spark, folder):
-    rows = stream.run_once(stream.error_sessions(stream.events(spark, f"{folder}/events.parquet")), "update")
-    return rows.agg(F.count_distinct("user_id").alias("n_users"))
+    """Events and errors of every user's last session, from keyed state."""
+    return stream.run_once(stream.error_sessions(stream.events(spark, f"{folder}/events.parquet")), "update")
 
 
 # -- surrounding operators ----------------------------------------------------------------------------------------

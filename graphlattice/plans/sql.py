@@ -86,6 +86,27 @@ e AS (SELECT x.g, x.k AS v, x.a, y.a AS b FROM rows_ x JOIN rows_ y ON x.g = y.g
 size AS (SELECT count(DISTINCT g) AS n FROM rows_)"""
 
 
+LINES = """docs AS (SELECT doc_id, coalesce(source, chr(0)) AS g, text, concat_ws('|', lang, CASE WHEN q IS NULL THEN 'unrated' WHEN q > 0 THEN 'good' ELSE 'poor' END) AS a, lang
+         FROM documents LEFT JOIN (SELECT doc_id, max(quality) AS q FROM labels GROUP BY doc_id) USING (doc_id)),
+langs AS (SELECT DISTINCT lang FROM documents WHERE lang IS NOT NULL), ratings(r) AS (VALUES ('good'), ('poor'), ('unrated')),
+par AS (SELECT lang || '|' || r AS child, lang AS parent FROM langs, ratings UNION SELECT lang || '|' || r, r FROM langs, ratings UNION SELECT lang, 'any' FROM langs UNION SELECT r, 'any' FROM ratings),
+marks AS (SELECT DISTINCT g, doc_id, a, line FROM (SELECT g, doc_id, a, unnest(string_split(text, chr(10))) AS line FROM docs) WHERE length(line) > 20),
+chained AS (SELECT g, lag(doc_id) OVER w AS v, doc_id AS w, lag(a) OVER w AS a, a AS b FROM marks WINDOW w AS (PARTITION BY g, line ORDER BY doc_id)),
+one AS (SELECT DISTINCT * FROM chained WHERE v IS NOT NULL),
+e AS (SELECT g, v, a, b FROM one UNION SELECT g, w, b, a FROM one),
+size AS (SELECT count(DISTINCT g) AS n FROM docs)"""
+
+VECTORS = """s AS (SELECT label AS g, vec_id AS v, list_transform(embedding, lambda x: CAST(x AS DOUBLE)) AS x FROM embeddings WHERE embedding IS NOT NULL),
+rows_ AS (SELECT *, CASE WHEN x[1] >= 0 THEN '+' ELSE '-' END || CASE WHEN x[2] >= 0 THEN '+' ELSE '-' END || CASE WHEN x[3] >= 0 THEN '+' ELSE '-' END AS a,
+          list_transform(x[1:6], lambda y: y >= 0) AS cell, sqrt(list_sum(list_transform(x, lambda y: y * y))) AS norm FROM s),
+signs(c) AS (VALUES ('+'), ('-')),
+par AS (SELECT p.c || q.c || r.c AS child, p.c || q.c || '*' AS parent FROM signs p, signs q, signs r UNION SELECT p.c || q.c || '*', p.c || '**' FROM signs p, signs q UNION SELECT c || '**', '***' FROM signs),
+one AS (SELECT p.g, p.v, q.v AS w, p.a, q.a AS b FROM rows_ p JOIN rows_ q ON p.g = q.g AND p.cell = q.cell AND p.v < q.v
+        WHERE list_dot_product(p.x, q.x) >= 0.3 * p.norm * q.norm),
+e AS (SELECT g, v, a, b FROM one UNION SELECT g, w, b, a FROM one),
+size AS (SELECT count(DISTINCT g) AS n FROM rows_)"""
+
+
 def _least(eps: float) -> str:
     return f"(SELECT CAST(ceil({eps} * n - 1e-9) AS BIGINT) FROM size)"
 
@@ -128,6 +149,30 @@ def mined_2edge(base: str, eps: float) -> str:
     return f"SELECT * FROM ({one}) UNION ALL SELECT * FROM ({two})"
 
 
+def mined_3edge(base: str, eps: float) -> str:
+    """Directed chains of one to three edges of a path database, which has no other patterns of these sizes."""
+    three = f"""WITH RECURSIVE {base}, {_UP},
+c AS (SELECT x.g, x.a, x.b, y.b AS c, z.b AS d FROM e x JOIN e y ON x.g = y.g AND y.v = x.v + 1 JOIN e z ON z.g = x.g AND z.v = x.v + 2),
+often AS (SELECT x FROM e JOIN anc ON l = a OR l = b GROUP BY x HAVING count(DISTINCT g) >= {_least(eps)}),
+up AS (SELECT l, x FROM anc SEMI JOIN often USING (x)),
+up3 AS (SELECT DISTINCT c.g, p.x AS a, q.x AS b, r.x AS c, s.x AS d FROM c JOIN up p ON c.a = p.l JOIN up q ON c.b = q.l JOIN up r ON c.c = r.l JOIN up s ON c.d = s.l),
+f3 AS (SELECT a, b, c, d, count(*) AS n FROM up3 GROUP BY ALL HAVING count(*) >= {_least(eps)}),
+over3 AS (SELECT DISTINCT p.x AS a, q.x AS b, r.x AS c, s.x AS d, f.n FROM f3 f JOIN up p ON p.l = f.a JOIN up q ON q.l = f.b JOIN up r ON r.l = f.c JOIN up s ON s.l = f.d WHERE (p.x, q.x, r.x, s.x) <> (f.a, f.b, f.c, f.d))
+SELECT a || ' > ' || b || ' > ' || c || ' > ' || d AS pattern, n AS support_cnt FROM f3 ANTI JOIN over3 USING (a, b, c, d, n)"""
+    return f"SELECT * FROM ({mined_2edge(base, eps)}) UNION ALL SELECT * FROM ({three})"
+
+
+def mined_2edge_star(base: str, eps: float) -> str:
+    """One edge, and two arms out of the centre, of a star database."""
+    two = f"""WITH RECURSIVE {base}, {_UP},
+c AS (SELECT x.g, x.a, x.b, y.b AS c FROM e x JOIN e y ON x.g = y.g AND x.v <> y.v),
+up2 AS (SELECT DISTINCT c.g, p.x AS a, q.x AS b, r.x AS c FROM c JOIN anc p ON c.a = p.l JOIN anc q ON c.b = q.l JOIN anc r ON c.c = r.l),
+f2 AS (SELECT a, b, c, count(*) AS n FROM up2 GROUP BY ALL HAVING count(*) >= {_least(eps)}),
+over2 AS (SELECT DISTINCT p.x AS a, q.x AS b, r.x AS c, f.n FROM f2 f JOIN anc p ON p.l = f.a JOIN anc q ON q.l = f.b JOIN anc r ON r.l = f.c WHERE (p.x, q.x, r.x) <> (f.a, f.b, f.c))
+SELECT b || ' < ' || a || ' > ' || c AS pattern, n AS support_cnt FROM f2 ANTI JOIN over2 USING (a, b, c, n) WHERE b <= c"""
+    return f"SELECT * FROM ({mined_1edge(base, eps)}) UNION ALL SELECT * FROM ({two})"
+
+
 def closure(par: str) -> str:
     return f"""WITH RECURSIVE {par}, lab AS (SELECT child AS l FROM par UNION SELECT parent FROM par),
 d(l, x, k) AS (SELECT l, l, 0 FROM lab UNION SELECT d.l, par.parent, d.k + 1 FROM d JOIN par ON par.child = d.x)

@@ -6,7 +6,8 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from ..model import EDGES, VERTICES, GraphDb, clean_edges
-from ..taxonomy import Taxonomy
+from ..storage import cut
+from ..taxonomy import SMALL_LINKS, Taxonomy
 
 
 def _load(spark: SparkSession, path: str, fmt: str, schema: str) -> DataFrame:
@@ -36,6 +37,20 @@ def read_transactions(spark: SparkSession, path: str, directed: bool = True) ->
     return GraphDb(vertices, clean_edges(edges, directed), directed, vertices.select("graph_id").distinct().count(), "transactions")
 
 
+def read_blocks(spark: SparkSession, path: str, directed: bool = False) -> GraphDb:
+    """Files in which a line ``t # <graph>`` begins each graph, followed by ``v <vid> <label>`` and ``e <src> <dst> <elabel>``.
+
+    The reader cuts the files at the marks, so that graphs are read by any task, each as one record.
+    """
+    blocks = spark.read.option("lineSep", "t #").text(path).select(F.split("value", "\n").alias("lines"))
+    blocks = blocks.select(F.trim(F.element_at("lines", 1)).cast("long").alias("graph_id"), "lines").where("graph_id is not null")
+    parts = blocks.select("graph_id", F.explode("lines").alias("line")).select("graph_id", F.split(F.trim("line"), r"\s+").alias("p"))
+    at = lambda k: F.element_at("p", k).cast("int")
+    vertices = parts.where((F.element_at("p", 1) == "v") & (F.size("p") >= 3)).select("graph_id", at(2).alias("vid"), at(3).alias("label"))
+    edges = parts.where((F.element_at("p", 1) == "e") & (F.size("p") >= 3)).select("graph_id", at(2).alias("src"), at(3).alias("dst"), F.coalesce(F.try_element_at("p", F.lit(4)).cast("int"), F.lit(0)).alias("elabel"))
+    return GraphDb(vertices, clean_edges(edges, directed), directed, blocks.count(), "blocks")
+
+
 def write_transactions(db: GraphDb, path: str) -> None:
     v = db.vertices.select(F.concat_ws(" ", F.lit("v"), "graph_id", "vid", "label").alias("value"))
     e = db.edges.select(F.concat_ws(" ", F.lit("e"), "graph_id", "src", "dst", "elabel").alias("value"))
@@ -45,11 +60,26 @@ def write_transactions(db: GraphDb, path: str) -> None:
 def read_taxonomy(spark: SparkSession, path: str, fmt: str = "csv", rels: tuple[str, ...] = ("is_a", "part_of")) -> Taxonomy:
     """Links (child, parent, rel) by name; links of other relations are ignored."""
     links = _load(spark, path, fmt, "child string, parent string, rel string").where(F.col("rel").isNull() | F.col("rel").isin(*rels))
-    rows = links.select("child", "parent").distinct().toLocalIterator()
-    parents: dict[str, list[str]] = {}
-    for r in rows:
-        parents.setdefault(r["child"], []).append(r["parent"])
-    return Taxonomy.of(spark, parents)
+    links = cut(links.select("child", "parent").distinct(), "taxonomy-links")
+    if links.limit(SMALL_LINKS + 1).count() <= SMALL_LINKS:
+        parents: dict[str, list[str]] = {}
+        for r in links.collect():  # at most SMALL_LINKS
+            parents.setdefault(r["child"], []).append(r["parent"])
+        return Taxonomy.of(spark, parents)
+    # a large taxonomy is numbered where it lies: names in order, by partitions of ranges
+    names = links.select(F.col("child").alias("name")).union(links.select("parent")).distinct()
+    labels = cut(names.repartitionByRange("name").sortWithinPartitions("name").withColumn("at", F.monotonically_increasing_id()), "taxonomy-names")
+    part = (F.shiftright("at", 33)).cast("int")
+    sizes = labels.groupBy(part.alias("part")).count().orderBy("part").collect()  # a row per partition
+    first, starts = 1, []
+    for r in sizes:
+        starts.append((r["part"], first))
+        first += r["count"]
+    offset = F.broadcast(spark.createDataFrame(starts, "part int, first int"))
+    row = F.col("at") - F.shiftleft(F.col("part").cast("long"), 33)
+    labels = cut(labels.withColumn("part", part).join(offset, "part").select((F.col("first") + row).cast("int").alias("label_id"), "name"), "taxonomy-labels")
+    a, b = labels.select(F.col("name").alias("child"), F.col("label_id").alias("c")), labels.select(F.col("name").alias("parent"), F.col("label_id").alias("p"))
+    return Taxonomy(labels, links.join(a, "child").join(b, "parent").select(F.col("c").alias("child"), F.col("p").alias("parent")))
 
 
 def nested(db: GraphDb) -> DataFrame:
@@ -85,9 +115,11 @@ def append_stats(stats: DataFrame, path: str) -> None:
 
 
 def register(spark: SparkSession, tax: Taxonomy, db: GraphDb, patterns: DataFrame) -> None:
-    """Temporary views tax_labels, tax_closure, graph_vertices, graph_edges and patterns."""
+    """Temporary views tax_labels, tax_closure, graph_vertices, graph_edges and patterns, and the SQL function support_of(code)."""
     tax.labels.createOrReplaceTempView("tax_labels")
     tax.closure().createOrReplaceTempView("tax_closure")
     db.vertices.createOrReplaceTempView("graph_vertices")
     db.edges.createOrReplaceTempView("graph_edges")
     patterns.createOrReplaceTempView("patterns")
+    if "code" in patterns.columns:
+        spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION support_of(pattern STRING) RETURNS BIGINT RETURN (SELECT max(support_cnt) FROM patterns WHERE code = pattern)")

@@ -55,18 +55,25 @@ def session_graphs(stream: DataFrame, gap: str = "12 hours") -> DataFrame:
 
 
 def error_sessions(stream: DataFrame, gap_s: int = 43_200) -> DataFrame:
-    """Custom keyed state: per user, the number of events of the running session and of errors in it, as they arrive."""
+    """Custom keyed state: per user, the number of events of the running session and of errors in it, as they arrive.
+
+    A timer in event time drops the state of a user whose session the watermark has closed: later events open a new one.
+    """
 
     def step(key, frames: Iterator[pd.DataFrame], state) -> Iterator[pd.DataFrame]:
-        last, n, errors = state.get if state.exists else (0.0, 0, 0)
+        if state.hasTimedOut:
+            state.remove()
+            return
+        last, n, errors = state.get if state.exists else (float("-inf"), 0, 0)
         for frame in frames:
             for at, kind in sorted(zip(frame["ts"].astype("int64") / 1e9, frame["event_type"], strict=True)):
                 n, errors = (0, 0) if at - last > gap_s else (n, errors)
                 last, n, errors = at, n + 1, errors + (kind == "error")
         state.update((last, n, errors))
+        state.setTimeoutTimestamp(max(int((last + gap_s) * 1000), state.getCurrentWatermarkMs()) + 1)
         yield pd.DataFrame({"user_id": [key[0]], "n_events": [n], "errors": [errors]})
 
-    return stream.groupBy("user_id").applyInPandasWithState(step, "user_id long, n_events long, errors long", "last double, n long, errors long", "update", "NoTimeout")
+    return stream.groupBy("user_id").applyInPandasWithState(step, "user_id long, n_events long, errors long", "last double, n long, errors long", "update", "EventTimeTimeout")
 
 
 def view_to_purchase(stream: DataFrame, within: str = "2 hours") -> DataFrame:

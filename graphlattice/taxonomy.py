@@ -264,6 +264,14 @@ class Taxonomy:
             out[r["child"]].append(r["parent"])
         return {k: sorted(v) for k, v in out.items()}
 
+    def with_unknown(self, vertices: DataFrame) -> tuple[Taxonomy, DataFrame]:
+        """The taxonomy with one more root, and the vertices with that for every label that is null or unknown."""
+        free = self.labels.agg(F.coalesce(F.max("label_id"), F.lit(0))).first()[0] + 1
+        more = self.spark.createDataFrame([(free, "?", False)], "label_id int, name string, is_artificial boolean")
+        known = sendable(self, self.labels.select(F.col("label_id").alias("label"), F.lit(True).alias("known")))
+        told = vertices.join(known, "label", "left").withColumn("label", F.when(F.col("known"), F.col("label")).otherwise(F.lit(free)))
+        return Taxonomy(self.labels.select("label_id", "name", "is_artificial").union(more), self.isa), told.select(*vertices.columns)
+
     def validate_over(self, vertices: DataFrame, mode: str = "fail") -> DataFrame:
         """Vertices whose label is null or unknown: raise ('fail') or leave them out ('drop_vertex')."""
         known = vertices.join(self.labels.select(F.col("label_id").alias("label")), "label", "left_semi")
