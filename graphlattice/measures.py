@@ -15,6 +15,7 @@ from .taxonomy import Taxonomy
 METHODS: dict[str, Callable] = {
     "class_first": class_first.mine,
     "plain_class_first": baselines.plain,
+    "uncut_class_first": baselines.uncut,
     "naive": baselines.naive,
     "level_join": baselines.level_join,
     "exact": baselines.exact,

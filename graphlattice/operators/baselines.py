@@ -14,7 +14,7 @@ from ..shipping import ship
 from ..storage import cut
 from ..taxonomy import Taxonomy, sendable
 from . import growth
-from .class_first import NONE, RunStats, global_label_support, mine as class_first, render
+from .class_first import NONE, Enhancements, RunStats, global_label_support, mine as class_first, render
 from .walkcode import automorphisms, edges_of, labels_of, smallest_code
 
 MAX_PATTERNS = 500_000
@@ -114,6 +114,12 @@ def plain(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None)
     return class_first(db, tax, eps, NONE, max_edges)
 
 
+def uncut(db: GraphDb, tax: Taxonomy, eps: float, max_edges: int | None = None, **options) -> tuple[DataFrame, RunStats]:
+    """The class-first miner that only stops below infrequent vectors.  Over taxonomies of thousands of labels ``plain``, which
+    does not even do that, makes every vector that occurs at all, and does not end in useful time."""
+    return class_first(db, tax, eps, Enhancements(True, False, False, False, False), max_edges, **options)
+
+
 # -- level-join -----------------------------------------------------------------------------------------
 
 

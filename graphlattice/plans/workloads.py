@@ -33,7 +33,7 @@ def _run(spark: SparkSession, workload: str, points, methods, eps, max_edges, bu
     return spark.createDataFrame(rows, RESULT)
 
 
-THREE = ("class_first", "plain_class_first", "level_join")
+THREE = ("class_first", "uncut_class_first", "level_join")
 
 
 def at_once(jobs: list, workers: int = 4) -> list:
