@@ -43,7 +43,7 @@ def read_blocks(spark: SparkSession, path: str, directed: bool = False) -> Graph
     The reader cuts the files at the marks, so that graphs are read by any task, each as one record.
     """
     blocks = spark.read.option("lineSep", "t #").text(path).select(F.split("value", "\n").alias("lines"))
-    blocks = blocks.select(F.trim(F.element_at("lines", 1)).cast("long").alias("graph_id"), "lines").where("graph_id is not null")
+    blocks = blocks.select(F.trim(F.element_at("lines", 1)).try_cast("long").alias("graph_id"), "lines").where("graph_id is not null")
     parts = blocks.select("graph_id", F.explode("lines").alias("line")).select("graph_id", F.split(F.trim("line"), r"\s+").alias("p"))
     at = lambda k: F.element_at("p", k).cast("int")
     vertices = parts.where((F.element_at("p", 1) == "v") & (F.size("p") >= 3)).select("graph_id", at(2).alias("vid"), at(3).alias("label"))
