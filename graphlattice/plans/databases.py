@@ -329,7 +329,8 @@ def synthetic_graphs(spark: SparkSession, n: int, tax: Taxonomy, density: float,
         graphs = graphs.withColumn("e", F.greatest(F.lit(1), F.round(F.col("v") * F.col("v") * F.lit(density / 2))))
     graphs = graphs.withColumn("e", F.least("e", F.col("v") * (F.col("v") - 1) / 2).cast("int")).select("graph_id", "v", "e")
     levels = sorted(tax.by_level)
-    table = F.array(*[F.array(*[F.lit(x) for x in tax.by_level[lv]]) for lv in levels])
+    # one parsed expression: a call into the JVM for each of thousands of labels takes seconds
+    table = F.expr("array(" + ", ".join("array(" + ", ".join(map(str, tax.by_level[lv])) + ")" for lv in levels) + ")")
     vertices = graphs.select("graph_id", F.explode(F.sequence(F.lit(0), F.col("v") - 1)).alias("vid"))
     own = F.element_at(table, (_hash(seed, "level", F.col("graph_id"), F.col("vid")) % len(levels) + 1).cast("int"))
     vertices = vertices.withColumn("own", own).select("graph_id", "vid", F.element_at("own", (_hash(seed, "label", F.col("graph_id"), F.col("vid")) % F.size("own") + 1).cast("int")).alias("label"))
