@@ -5,6 +5,7 @@ from __future__ import annotations
 import uuid
 from collections.abc import Iterator
 
+import numpy as np
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -64,16 +65,23 @@ def error_sessions(stream: DataFrame, gap_s: int = 43_200) -> DataFrame:
         if state.hasTimedOut:
             state.remove()
             return
-        last, n, errors = state.get if state.exists else (float("-inf"), 0, 0)
-        for frame in frames:
-            for at, kind in sorted(zip(frame["ts"].astype("int64") / 1e9, frame["event_type"], strict=True)):
-                n, errors = (0, 0) if at - last > gap_s else (n, errors)
-                last, n, errors = at, n + 1, errors + (kind == "error")
+        last, n, errors = state.get if state.exists else (None, 0, 0)
+        # a user's rows come in any number of frames and any order: their times and kinds are gathered, then sorted
+        gathered = [(frame["us"].to_numpy(), frame["error"].to_numpy()) for frame in frames]
+        times, wrong = (np.concatenate(x) for x in zip(*gathered, strict=True))
+        order = np.argsort(times, kind="stable")
+        times, wrong = times[order], wrong[order]
+        opens = np.flatnonzero(np.diff(times, prepend=times[0] if last is None else last) > gap_s * 1_000_000)
+        if len(opens):
+            n, errors, times, wrong = 0, 0, times[opens[-1] :], wrong[opens[-1] :]
+        last = int(times[-1]) if last is None else max(last, int(times[-1]))
+        n, errors = n + len(times), errors + int(np.count_nonzero(wrong))
         state.update((last, n, errors))
-        state.setTimeoutTimestamp(max(int((last + gap_s) * 1000), state.getCurrentWatermarkMs()) + 1)
+        state.setTimeoutTimestamp(max(last // 1000 + gap_s * 1000, state.getCurrentWatermarkMs()) + 1)
         yield pd.DataFrame({"user_id": [key[0]], "n_events": [n], "errors": [errors]})
 
-    return stream.groupBy("user_id").applyInPandasWithState(step, "user_id long, n_events long, errors long", "last double, n long, errors long", "update", "EventTimeTimeout")
+    told = stream.select("user_id", "ts", F.unix_micros("ts").alias("us"), F.coalesce(F.col("event_type") == "error", F.lit(False)).alias("error"))
+    return told.groupBy("user_id").applyInPandasWithState(step, "user_id long, n_events long, errors long", "last long, n long, errors long", "update", "EventTimeTimeout")
 
 
 def view_to_purchase(stream: DataFrame, within: str = "2 hours") -> DataFrame:
